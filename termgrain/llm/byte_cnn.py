@@ -147,17 +147,25 @@ def train(texts: list[bytes], labels: list[int], filters: int = 16, embedding: i
     return ByteCnn(tables, weights["bias"].astype(np.float32), weights["out"], float(weights["out_bias"][0]))
 
 
-def fit(docs: DataFrame, labels: DataFrame, per_class: int = 1500, longest: int = 40_000) -> ByteCnn:
-    """Fits on a bounded sample: of each class the ``per_class`` labelled rows (doc_id, label) that come first
-    by a hash of doc_id, among texts of at most ``longest`` characters.  Bounds: 3,000 rows, 120 MB."""
-    pool = (
-        docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-        .where(F.length("text") <= longest)
-        .join(labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("label").cast("int").alias("label")), "doc_id")
-    )
-    rows = []
+def labelled_sample(docs: DataFrame, labels: DataFrame, per_class: int, longest: int) -> list[DataFrame]:
+    """For label 0 and 1, (label, text) of at most ``per_class`` rows of at most ``longest`` characters.
+
+    The 2 * per_class labels of a class that come first by a hash of doc_id are looked up in one scan; being
+    so few, they are broadcast, so no text is shuffled but the sample's own."""
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+    known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("label").cast("int").alias("label"))
+    out = []
     for label in (0, 1):
-        rows += pool.where(F.col("label") == label).orderBy(F.xxhash64("doc_id"), "doc_id", "text").limit(per_class).collect()
+        first = known.where(F.col("label") == label).orderBy(F.xxhash64("doc_id"), "doc_id").limit(2 * per_class)
+        own = texts.join(F.broadcast(first), "doc_id").where(F.length("text") <= longest)
+        out.append(own.orderBy(F.xxhash64("doc_id"), "doc_id", "text").limit(per_class).select("label", "text"))
+    return out
+
+
+def fit(docs: DataFrame, labels: DataFrame, per_class: int = 1500, longest: int = 40_000) -> ByteCnn:
+    """Fits on a bounded sample: of each class the first ``per_class`` labelled rows (doc_id, label) by a hash of
+    doc_id, among texts of at most ``longest`` characters.  Bounds: 3,000 rows, 120 MB."""
+    rows = [r for part in labelled_sample(docs, labels, per_class, longest) for r in part.collect()]
     return train([r["text"].encode() for r in rows], [int(r["label"]) for r in rows])
 
 

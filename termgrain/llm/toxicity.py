@@ -23,6 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernel as K
+from .byte_cnn import labelled_sample
 
 BUCKETS = 1 << 20
 PREFIX = 5
@@ -126,15 +127,9 @@ def _term_lists(batches):
 def fit(docs: DataFrame, labels: DataFrame, per_class: int = 4000, longest: int = 40_000) -> Machine:
     """Fits on a bounded sample: of each class the ``per_class`` labelled rows (doc_id, label) that come first
     by a hash of doc_id, among texts of at most ``longest`` characters."""
-    pool = (
-        docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-        .where(F.length("text") <= longest)
-        .join(labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("label").cast("int").alias("label")), "doc_id")
-    )
     rows, kinds = [], []
-    for label in (0, 1):
-        first = pool.where(F.col("label") == label).orderBy(F.xxhash64("doc_id"), "doc_id", "text").limit(per_class)
-        got = first.select("label", "text").mapInArrow(_term_lists, "label int, terms array<int>").toArrow()
+    for part in labelled_sample(docs, labels, per_class, longest):
+        got = part.mapInArrow(_term_lists, "label int, terms array<int>").toArrow()
         cut = got.column("terms").combine_chunks()
         flat, offsets = np.asarray(cut.flatten()), np.asarray(cut.offsets)
         rows += [flat[offsets[i] - offsets[0] : offsets[i + 1] - offsets[0]] for i in range(len(cut))]
