@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from termgrain.llm import byte_cnn
+from termgrain.llm import byte_cnn, simhash
 from termgrain.llm.queries import quality_model
 from termgrain.llm.store import written
 
@@ -14,7 +14,12 @@ def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
     return byte_cnn.keep_clean(docs, quality_model(spark, sf_dir))
 
 
-STAGES = [("quality_classifier", keep_quality)]
+def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each group of near-duplicates (fingerprints linked at two differing bits) the smallest doc_id stays."""
+    return simhash.keep_one(docs)
+
+
+STAGES = [("quality_classifier", keep_quality), ("near_duplicates", keep_one_of_each_group)]
 
 ORACLE_SQL = None
 
