@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from termgrain.llm import byte_cnn, simhash
+from termgrain.llm import byte_cnn, simhash, substring
 from termgrain.llm.queries import quality_model
 from termgrain.llm.store import written
 
@@ -19,7 +19,12 @@ def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
     return simhash.keep_one(docs)
 
 
-STAGES = [("quality_classifier", keep_quality), ("near_duplicates", keep_one_of_each_group)]
+def remove_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Words covered by a 20-word window that stands earlier too are taken out of the texts; every row stays."""
+    return substring.without_repeats(docs)
+
+
+STAGES = [("quality_classifier", keep_quality), ("near_duplicates", keep_one_of_each_group), ("substring_dedup", remove_repeats)]
 
 ORACLE_SQL = None
 

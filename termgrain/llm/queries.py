@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import byte_cnn, quality_rules, simhash, token_counts, toxicity
+from . import byte_cnn, quality_rules, simhash, substring, token_counts, toxicity
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -36,6 +36,10 @@ def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.token_counts(_read(spark, sf_dir, "documents"))
 
 
+def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring.kept_digests(_read(spark, sf_dir, "documents"))
+
+
 def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _read(spark, sf_dir, "documents")
     labels = _read(spark, sf_dir, "labels").where(~byte_cnn.in_fold(F.col("doc_id"), 5, 0) & F.col("toxic").isNotNull())
@@ -44,6 +48,26 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", byte_cnn.in_fold(F.col("doc_id"), 5, 0).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
 
-QUERIES = {f.__name__: f for f in (op1_quality_rules, op3_quality_classifier, op4_simhash, op5_token_counts, op10_toxicity)}
-
-ORACLES: dict[str, str] = {}
+QUERIES = {f.__name__: f for f in (op1_quality_rules, op3_quality_classifier, op4_simhash, op5_token_counts, op7_substring_dedup, op10_toxicity)}
+
+OP7_SQL = r"""
+with word as (
+  select doc_id, w, i, len(ws) as n
+  from (select doc_id, list_filter(regexp_split_to_array(coalesce(text, ''), '[\x20\x09-\x0D]+'), lambda x: x <> '') as ws from documents),
+       unnest(ws) with ordinality as t(w, i)
+), win as (
+  select doc_id, i, string_agg(w, ' ') over (partition by doc_id order by i rows between current row and 19 following) as seq
+  from word qualify i + 19 <= n
+), later as (
+  select doc_id, i from win
+  qualify row_number() over (partition by seq order by doc_id, i) > 1
+), covered as (
+  select distinct doc_id, i + k as i from later, range(20) as r(k)
+)
+select d.doc_id, count(word.i)::bigint as n_words, count(covered.i)::bigint as n_removed,
+       sha256(coalesce(string_agg(word.w, ' ' order by word.i) filter (where covered.i is null), '')) as kept_sha256
+from documents d left join word on word.doc_id = d.doc_id left join covered on covered.doc_id = word.doc_id and covered.i = word.i
+group by d.doc_id
+"""
+
+ORACLES: dict[str, str] = {"op7_substring_dedup": OP7_SQL}
