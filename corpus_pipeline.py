@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from termgrain.llm import byte_cnn, simhash, substring
+from termgrain.llm import bpe, byte_cnn, decontam, simhash, substring
 from termgrain.llm.queries import quality_model
 from termgrain.llm.store import written
 
@@ -24,7 +24,23 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
     return substring.without_repeats(docs)
 
 
-STAGES = [("quality_classifier", keep_quality), ("near_duplicates", keep_one_of_each_group), ("substring_dedup", remove_repeats)]
+def remove_benchmark_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that hold at least half of a benchmark item's template windows, with consistent slots, go."""
+    return decontam.without_leaks(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+
+
+def encode_texts(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """doc_id, n_tokens, ids and round_trip of every document left."""
+    return bpe.encode(docs)
+
+
+STAGES = [
+    ("quality_classifier", keep_quality),
+    ("near_duplicates", keep_one_of_each_group),
+    ("substring_dedup", remove_repeats),
+    ("benchmark_decontamination", remove_benchmark_leaks),
+    ("byte_bpe", encode_texts),
+]
 
 ORACLE_SQL = None
 

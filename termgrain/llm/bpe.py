@@ -196,16 +196,21 @@ def round_trip(docs: DataFrame, path: str | None = None, pattern: str | None = N
 
 
 def encode(docs: DataFrame, path: str | None = None, pattern: str | None = None) -> DataFrame:
-    """doc_id, ids (array of int): every whole text's token ids."""
+    """doc_id, n_tokens, ids (array of int), round_trip (whether the ids decode to the text's bytes)."""
     path, pattern = (path, pattern) if path else default_paths()
 
     def run(batches):
         codec = _codec(path, pattern)
         for rows, data, offsets in K.blocks(batches):
             ids, at = encode_block(codec, data, offsets)
-            yield pa.RecordBatch.from_arrays([rows.column(rows.schema.get_field_index("doc_id")), pa.ListArray.from_arrays(pa.array(at.astype(np.int32)), pa.array(ids.astype(np.int32)))], names=["doc_id", "ids"])
+            raw = data.tobytes()
+            same = [raw[a:b] == x for a, b, x in zip(offsets[:-1].tolist(), offsets[1:].tolist(), codec.decode(ids, at), strict=True)]
+            yield pa.RecordBatch.from_arrays(
+                [rows.column(rows.schema.get_field_index("doc_id")), pa.array(np.diff(at)), pa.ListArray.from_arrays(pa.array(at.astype(np.int32)), pa.array(ids.astype(np.int32))), pa.array(same, pa.bool_())],
+                names=["doc_id", "n_tokens", "ids", "round_trip"],
+            )
 
-    return _texts(docs).mapInArrow(run, "doc_id long, ids array<int>")
+    return _texts(docs).mapInArrow(run, "doc_id long, n_tokens long, ids array<int>, round_trip boolean")
 
 
 def decode(coded: DataFrame, path: str | None = None) -> DataFrame:

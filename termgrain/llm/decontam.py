@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 WINDOW = 8
 LEAST_COVERAGE = 0.5
-BROADCAST_WINDOWS = 200_000
+BROADCAST_WINDOWS = 50_000
 UNITS = "mm cm m km in ft yd mi mg g kg t lb oz ml l s sec secs min mins h hr hrs hour hours minute minutes second seconds day days week weeks month months year years percent dollars dollar euros euro cents miles meters metres kilometers kilometres grams kilograms liters litres inches feet pounds".split()
 _PLACES = ("<num>", "<unit>", "<name>")
 #: Marks that the canonical text puts before the tokens that are names and units.
@@ -65,10 +65,17 @@ def with_template(df: DataFrame, text: str = "text") -> DataFrame:
     return df.withColumn("plain", canonical(F.col(text))).withColumns({"raw": raw_tokens(F.col("plain")), "template": template_tokens(F.col("plain"))}).drop("plain")
 
 
-def _window_hashes(template: Column, width: int) -> Column:
-    """Hash of every window of ``width`` template tokens; empty for shorter texts."""
-    n = F.size(template) - width
-    return F.when(n >= 0, F.transform(F.sequence(F.lit(1), n + 1), lambda i: F.xxhash64(F.slice(template, i, width)))).otherwise(F.array().cast("array<bigint>"))
+def _window_hashes(template: Column, width: int, known: Column | None) -> Column:
+    """(pos, hash) of the windows of ``width`` template tokens; none for shorter texts.
+
+    ``known``: for each token whether the benchmark has it at all; a window that holds an unknown token at
+    its ends or in its middle can't match and isn't hashed."""
+    last = F.size(template) - width
+    places = F.when(last >= 0, F.sequence(F.lit(0), last)).otherwise(F.array().cast("array<int>"))
+    if known is not None:
+        at = sorted({0, width // 2, width - 1})
+        places = F.filter(places, lambda i: sum((F.get(known, i + k).cast("int") for k in at[1:]), F.get(known, i).cast("int")) == len(at))
+    return F.transform(places, lambda i: F.struct(i.alias("pos"), F.xxhash64(F.slice(template, i + 1, width)).alias("hash")))
 
 
 def _slots(raw: Column, template: Column, at: Column, width: Column) -> Column:
@@ -109,19 +116,36 @@ def leaks(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, least_cov
     fit = F.broadcast if few else (lambda df: df)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     plain = texts.select("doc_id", canonical(F.col("text")).alias("plain")).select("doc_id", template_tokens(F.col("plain")).alias("template"))
+    known = None
+    if few:  # then the benchmark's tokens are few as well: at most ``window`` times its windows
+        vocabulary = [r[0] for r in target.select(F.explode("piece").alias("t")).distinct().collect()]
+        plain, known = plain.withColumn("known", F.transform("template", lambda t: t.isin(vocabulary))), F.col("known")
     found = None
     for width in sorted(r["width"] for r in size):
         own = target.where(F.col("width") == width)
-        met = plain.select("doc_id", F.posexplode(_window_hashes(F.col("template"), width)).alias("pos", "hash")).join(fit(own), "hash")
+        # the outer form: else Spark infers a filter on the array's size, which repeats the work below it
+        met = plain.select("doc_id", F.explode_outer(_window_hashes(F.col("template"), width, known)).alias("w")).select("doc_id", "w.pos", "w.hash").join(fit(own), "hash")
         found = met if found is None else found.unionByName(met)
     if found is None:
         return spark.createDataFrame([], "doc_id long, item_id long, n_windows long, n_met long, coverage double")
-    met = found.groupBy("doc_id").agg(F.collect_list(F.struct("item_id", "hash", "pos", "width", "piece", "slots")).alias("met"))
+    met = found.groupBy("doc_id").agg(F.collect_list(F.struct("item_id", "at", "hash", "pos", "width", "piece", "slots")).alias("met"))
     again = with_template(texts.join(met, "doc_id")).drop("text")
     window_at = lambda m: F.slice("template", m["pos"] + 1, m["width"])
     right = F.filter("met", lambda m: (window_at(m) == m["piece"]) & _consistent(m["slots"], _slots(F.col("raw"), F.col("template"), m["pos"], m["width"])))
-    verified = again.select("doc_id", F.explode(F.array_distinct(F.transform(right, lambda m: F.struct(m["item_id"].alias("item_id"), m["hash"].alias("hash"))))).alias("m")).select("doc_id", "m.item_id", "m.hash")
-    counted = verified.distinct().groupBy("doc_id", "item_id").agg(F.count("*").alias("n_met"))
+    values = F.transform(
+        right,
+        lambda m: F.struct(
+            m["item_id"].alias("item_id"),
+            (m["pos"] - m["at"]).alias("shift"),
+            m["hash"].alias("hash"),
+            F.zip_with(m["slots"], _slots(F.col("raw"), F.col("template"), m["pos"], m["width"]), lambda b, d: F.struct(b["kind"].alias("kind"), b["value"].alias("left"), d["value"].alias("right"))).alias("pairs"),
+        ),
+    )
+    verified = again.select("doc_id", F.explode_outer(values).alias("m")).select("doc_id", "m.*").where("item_id is not null")
+    # all windows at one displacement of an item must agree on which value stands for which
+    aligned = verified.groupBy("doc_id", "item_id", "shift").agg(F.collect_set("hash").alias("hashes"), F.array_distinct(F.flatten(F.collect_list("pairs"))).alias("pairs"))
+    one_way = lambda side: F.size(F.array_distinct(F.transform("pairs", lambda p: F.struct(p["kind"], p[side])))) == F.size("pairs")
+    counted = aligned.where(one_way("left") & one_way("right")).groupBy("doc_id", "item_id").agg(F.size(F.array_distinct(F.flatten(F.collect_list("hashes")))).cast("long").alias("n_met"))
     joined = counted.join(fit(total), "item_id").withColumn("coverage", F.round(F.col("n_met") / F.col("n_windows"), 6))
     return joined.where(F.col("coverage") >= least_coverage).select("doc_id", "item_id", "n_windows", "n_met", "coverage")
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, byte_cnn, quality_rules, simhash, substring, token_counts, toxicity
+from . import bpe, byte_cnn, decontam, quality_rules, simhash, substring, token_counts, toxicity
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -44,6 +44,10 @@ def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring.kept_digests(_read(spark, sf_dir, "documents"))
 
 
+def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontam.leaks(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "benchmark"))
+
+
 def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _read(spark, sf_dir, "documents")
     labels = _read(spark, sf_dir, "labels").where(~byte_cnn.in_fold(F.col("doc_id"), 5, 0) & F.col("toxic").isNotNull())
@@ -52,7 +56,7 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", byte_cnn.in_fold(F.col("doc_id"), 5, 0).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
 
-QUERIES = {f.__name__: f for f in (op1_quality_rules, op3_quality_classifier, op4_simhash, op5_token_counts, op6_byte_bpe, op7_substring_dedup, op10_toxicity)}
+QUERIES = {f.__name__: f for f in (op1_quality_rules, op3_quality_classifier, op4_simhash, op5_token_counts, op6_byte_bpe, op7_substring_dedup, op9_decontamination, op10_toxicity)}
 
 OP7_SQL = r"""
 with word as (
