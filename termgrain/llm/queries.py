@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, byte_cnn, decontam, quality_rules, simhash, substring, token_counts, toxicity
+from . import bpe, byte_cnn, decontam, licenses, quality_rules, simhash, substring, token_counts, toxicity
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -44,6 +44,11 @@ def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring.kept_digests(_read(spark, sf_dir, "documents"))
 
 
+def op8_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = licenses.license_scan(_read(spark, sf_dir, "documents"))
+    return found.drop("detections")
+
+
 def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontam.leaks(_read(spark, sf_dir, "documents"), _read(spark, sf_dir, "benchmark"))
 
@@ -56,7 +61,7 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", byte_cnn.in_fold(F.col("doc_id"), 5, 0).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
 
-QUERIES = {f.__name__: f for f in (op1_quality_rules, op3_quality_classifier, op4_simhash, op5_token_counts, op6_byte_bpe, op7_substring_dedup, op9_decontamination, op10_toxicity)}
+QUERIES = {f.__name__: f for f in (op1_quality_rules, op3_quality_classifier, op4_simhash, op5_token_counts, op6_byte_bpe, op7_substring_dedup, op8_license_scan, op9_decontamination, op10_toxicity)}
 
 OP7_SQL = r"""
 with word as (
@@ -78,4 +83,47 @@ from documents d left join word on word.doc_id = d.doc_id left join covered on c
 group by d.doc_id
 """
 
-ORACLES: dict[str, str] = {"op7_substring_dedup": OP7_SQL}
+
+
+def _op8_sql() -> str:
+    quote = lambda x: "'" + x.replace("'", "''") + "'"
+    table = ",\n  ".join(f"({i}, {quote(r.label)}, {r.priority}, {r.weight}::double, {quote(r.keyword)}, {quote(r.pattern)})" for i, r in enumerate(licenses.rules()))
+    stems = " or ".join(f"contains(low, {quote(x)})" for x in licenses.STEMS)
+    phrases = " union all ".join(
+        f"select doc_id, i - 1 as start, '{label}' as label from word where " + " and ".join(f"words[i + {k}] = '{w}'" for k, w in enumerate(phrase)) for phrase, label in licenses.BASE
+    )
+    return f"""
+with doc as (
+  select doc_id, low, regexp_extract_all(low, {quote(licenses.WORD)}) as words, {stems} as gate
+  from (select doc_id, translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') as low from documents)
+), rule(id, label, priority, weight, keyword, pattern) as (values
+  {table}
+), hit as (
+  select doc_id, id, label, priority, weight, string_split_regex(low, pattern) as gaps, regexp_extract_all(low, pattern) as matches
+  from doc join rule on gate and contains(low, keyword) and regexp_matches(low, pattern)
+), place as (
+  select doc_id, id, label, priority, weight, k,
+         (list_sum([length(x) for x in gaps[1:k]]) + coalesce(list_sum([length(x) for x in matches[1:k - 1]]), 0))::bigint as b, length(matches[k]) as n
+  from hit, unnest(range(1, len(matches) + 1)) as t(k)
+), kept as (
+  select doc_id, label, weight from place h where not exists (
+    select 1 from place g where g.doc_id = h.doc_id and g.b <= h.b and g.b + g.n >= h.b + h.n
+      and (g.priority < h.priority or g.priority = h.priority and (g.n > h.n or g.n = h.n and g.id < h.id)))
+), word as (
+  select doc_id, words, i from doc, unnest(range(1, len(words) + 1)) as t(i) where contains(low, 'license')
+), base as ({phrases}
+), based as (
+  select doc_id, count(*) as n_base, min(start) as first_word, max(start) as last_word, string_agg(distinct label, ',' order by label) as base_labels
+  from base group by doc_id
+), labelled as (
+  select doc_id, string_agg(distinct label, ',' order by label) as labels
+  from (select doc_id, label from kept union select doc_id, label from base) group by doc_id
+), weighed as (select doc_id, max(weight) as weight from kept group by doc_id)
+select d.doc_id, len(d.words)::bigint as n_words, coalesce(n_base, 0)::bigint as n_base, first_word::bigint as first_word, last_word::bigint as last_word,
+       coalesce(base_labels, '') as base_labels, coalesce(labels, '') as labels,
+       greatest(coalesce(weight, 0), case when n_base > 0 then {licenses.BASE_SCORE} else 0 end)::double as score
+from doc d left join based using (doc_id) left join labelled using (doc_id) left join weighed using (doc_id)
+"""
+
+
+ORACLES: dict[str, str] = {"op8_license_scan": _op8_sql(), "op7_substring_dedup": OP7_SQL}
