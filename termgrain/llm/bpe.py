@@ -26,7 +26,7 @@ from . import kernel as K
 from .token_counts import pieces, vocabulary_path
 
 FILE = "byte_bpe_multi_50k.tiktoken"
-_KNOWN_WORDS = 600_000
+_KNOWN_WORDS = 700_000
 _WORDS_AT_ONCE = 60_000
 
 #: A merge's code holds its rank, then the bytes of its left token; with the position between them, the
@@ -65,7 +65,7 @@ class Codec:
                 if line.strip():
                     token, rank = line.split()
                     self.ranks[base64.b64decode(token)] = int(rank)
-        self.known: dict[bytes, bytes] = {}  # ids as little-endian 32-bit integers
+        self.known: dict[bytes, bytes] = {}  # words' ids as little-endian 32-bit integers
         self.db = duckdb.connect(":memory:", config={"threads": 1, "memory_limit": "300MB"})
         lhs, rhs, made, code = [], [], [], []
         for token, rank in self.ranks.items():
@@ -105,31 +105,51 @@ class Codec:
             self.db.register("start", start)
             got = self.db.sql(_STEPS).to_arrow_table()
             self.db.unregister("start")
-            word, tok = got.column("word").to_numpy(), got.column("tok").to_numpy().astype(np.uint32)
-            for w, ids in zip(batch, np.split(tok, np.flatnonzero(np.diff(word)) + 1), strict=True):
-                self.known[w] = ids.astype("<u4").tobytes()
+            word, ids = got.column("word").to_numpy(), got.column("tok").to_numpy().astype("<u4").tobytes()
+            edges = [0, *(4 * (np.flatnonzero(np.diff(word)) + 1)).tolist(), len(ids)]
+            self.known.update(zip(batch, [ids[a:b] for a, b in zip(edges[:-1], edges[1:], strict=True)], strict=True))
             at = to
 
     def encode_pieces(self, texts: list[bytes]) -> list[bytes]:
-        """Token ids of each text; the texts are cut by the pattern first."""
-        cut = [[w.encode() for w in self.split.findall(t.decode())] for t in texts]
+        """Token ids of each text; those that aren't known words are cut by the pattern first."""
         if len(self.known) > _KNOWN_WORDS:
             self.known.clear()
-        self.learn(sorted({w for words in cut for w in words if w not in self.known}))
-        known = self.known
-        return [b"".join([known[w] for w in words]) for words in cut]
+        known, split = self.known, self.split.findall
+        out = [known.get(t) for t in texts]
+        todo, several = set(), []
+        for i, t in enumerate(texts):
+            if out[i] is None:
+                words = split(t.decode())
+                if len(words) == 1:
+                    todo.add(t)
+                else:
+                    raw = [w.encode() for w in words]
+                    todo.update(raw)
+                    several.append((i, raw))
+        self.learn(sorted(w for w in todo if w not in known))
+        for i, raw in several:
+            out[i] = b"".join([known[w] for w in raw])
+        return [known[t] if x is None else x for t, x in zip(texts, out, strict=True)]
 
     def decode(self, ids: np.ndarray, offsets: np.ndarray) -> list[bytes]:
         """The bytes of each run of ids, by ordered aggregation."""
         rows = pa.table({"place": np.arange(len(ids), dtype=np.int64), "row": np.repeat(np.arange(len(offsets) - 1, dtype=np.int32), np.diff(offsets)), "id": ids.astype(np.int32)})
         self.db.register("coded", rows)
-        got = self.db.sql("select row, count(id) as n, count(bytes) as known, string_agg(hex(bytes), '' order by place) as bytes from coded left join vocabulary using (id) group by row").to_arrow_table()
+        got = self.db.sql("select row, list(bytes order by place) as parts from coded left join vocabulary using (id) group by row").to_arrow_table().combine_chunks()
         self.db.unregister("coded")
+        if not len(got):
+            return [b""] * (len(offsets) - 1)
+        lists = got.column("parts").chunk(0)
+        parts = lists.flatten()
+        if parts.null_count:
+            raise ValueError("an id is not in the vocabulary")
+        # the parts lie one after another, so a row's text is the bytes between its first and last part
+        data, edges = K.text_buffers(parts)
+        cut = edges[np.concatenate([[0], np.cumsum(lists.value_lengths().to_numpy())])].tolist()
+        body = data.tobytes()
         out = [b""] * (len(offsets) - 1)
-        for row, n, known, body in zip(*(c.to_pylist() for c in got.columns), strict=True):
-            if n != known:
-                raise ValueError("an id is not in the vocabulary")
-            out[row] = bytes.fromhex(body)
+        for row, a, b in zip(got.column("row").to_pylist(), cut[:-1], cut[1:], strict=True):
+            out[row] = body[a:b]
         return out
 
 
