@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, byte_cnn, decontam, licenses, quality_rules, simhash, substring, token_counts, toxicity
+from . import bpe, byte_cnn, decontam, licenses, lm_trie, quality_rules, simhash, substring, token_counts, toxicity
 
 
 def _read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -16,6 +16,12 @@ def op1_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.quality_rules(_read(spark, sf_dir, "documents"))
 
 
+def op2_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _read(spark, sf_dir, "documents")
+    trie = lm_trie.build(docs.where(~byte_cnn.in_fold(F.col("doc_id"), 5, 1)))
+    return lm_trie.score(docs, trie).withColumn("held_out", byte_cnn.in_fold(F.col("doc_id"), 5, 1))
+
+
 def quality_model(spark: SparkSession, sf_dir: str) -> byte_cnn.ByteCnn:
     """Labels of the training fold only; the fit takes a bounded sample of those rows."""
     labels = _read(spark, sf_dir, "labels").where(~byte_cnn.in_fold(F.col("doc_id"), 3, 1) & F.col("quality").isNotNull())
@@ -61,7 +67,7 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", byte_cnn.in_fold(F.col("doc_id"), 5, 0).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
 
-QUERIES = {f.__name__: f for f in (op1_quality_rules, op3_quality_classifier, op4_simhash, op5_token_counts, op6_byte_bpe, op7_substring_dedup, op8_license_scan, op9_decontamination, op10_toxicity)}
+QUERIES = {f.__name__: f for f in (op1_quality_rules, op2_lm_scoring, op3_quality_classifier, op4_simhash, op5_token_counts, op6_byte_bpe, op7_substring_dedup, op8_license_scan, op9_decontamination, op10_toxicity)}
 
 OP7_SQL = r"""
 with word as (

@@ -18,16 +18,12 @@ RUN = "shard int, run binary"
 
 
 def pack(*arrays: np.ndarray) -> bytes:
-    """Arrays of one length, as one buffer; 64-bit integers are stored by halves, so that shuffle compression
-    finds the empty ones."""
+    """Arrays of one length, as one buffer; integers are stored byte plane by byte plane, so that shuffle
+    compression finds the empty ones."""
     n = len(arrays[0])
     parts = [np.array([n, len(arrays)], dtype=np.int64).tobytes(), "".join(a.dtype.char for a in arrays).encode().ljust(8)]
     for a in arrays:
-        if a.dtype.itemsize == 8:
-            halves = np.ascontiguousarray(a).view(np.uint32)
-            parts += [halves[0::2].tobytes(), halves[1::2].tobytes()]
-        else:
-            parts.append(np.ascontiguousarray(a).tobytes())
+        parts.append(np.ascontiguousarray(np.ascontiguousarray(a).view(np.uint8).reshape(n, a.dtype.itemsize).T).tobytes())
     return b"".join(parts)
 
 
@@ -37,17 +33,35 @@ def unpack(buffer) -> list[np.ndarray]:
     out, at = [], 24
     for kind in kinds[:k]:
         dtype = np.dtype(kind)
-        if dtype.itemsize == 8:
-            halves = np.empty(2 * n, dtype=np.uint32)
-            halves[0::2] = np.frombuffer(buffer, dtype=np.uint32, count=n, offset=at)
-            halves[1::2] = np.frombuffer(buffer, dtype=np.uint32, count=n, offset=at + 4 * n)
-            out.append(halves.view(dtype))
-        else:
-            out.append(np.frombuffer(buffer, dtype=dtype, count=n, offset=at))
+        planes = np.frombuffer(buffer, dtype=np.uint8, count=n * dtype.itemsize, offset=at)
+        out.append(np.ascontiguousarray(planes.reshape(dtype.itemsize, n).T).view(dtype).reshape(n))
         at += dtype.itemsize * n
     return out
 
 
+def flat_pack(arrays: list[np.ndarray]) -> list[bytes]:
+    """Arrays of any lengths, in a layout that ``flat_open`` reads without copying."""
+    head = [len(arrays)]
+    for a in arrays:
+        head += [len(a), ord(a.dtype.char)]
+    parts = [np.array(head, dtype=np.int64).tobytes()]
+    for a in arrays:
+        body = np.ascontiguousarray(a).tobytes()
+        parts.append(body + bytes(-len(body) % 8))
+    return parts
+
+
+def flat_open(buffer) -> list[np.ndarray]:
+    k = int(np.frombuffer(buffer, dtype=np.int64, count=1)[0])
+    head = np.frombuffer(buffer, dtype=np.int64, count=2 * k, offset=8).reshape(k, 2)
+    out, at = [], 8 + 16 * k
+    for n, kind in head.tolist():
+        dtype = np.dtype(chr(kind))
+        out.append(np.frombuffer(buffer, dtype=dtype, count=n, offset=at))
+        at += -(-n * dtype.itemsize // 8) * 8
+    return out
+
+
 def shard_count(df: DataFrame, bytes_each: int = 2 << 20, least: int = 256) -> int:
     """A power of two that follows the input's size, as Spark's own statistics give it."""
     size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
@@ -79,6 +93,15 @@ def send(sorted_arrays: list[np.ndarray], shards: int) -> Iterator[pa.RecordBatc
         yield rows(own.tolist(), [pack(*(a[edges[s] : edges[s + 1]] for a in sorted_arrays)) for s in own.tolist()])
 
 
+def send_to(shard: np.ndarray, arrays: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+    """One row per shard present; ``shard`` is ascending."""
+    begin = np.flatnonzero(np.concatenate([[True], shard[1:] != shard[:-1]])) if len(shard) else np.empty(0, dtype=np.int64)
+    end = np.append(begin[1:], len(shard))
+    for at in range(0, len(begin), 4096):
+        own = [(int(shard[b]), b, e) for b, e in zip(begin[at : at + 4096].tolist(), end[at : at + 4096].tolist(), strict=True)]
+        yield rows([s for s, _, _ in own], [pack(*(a[b:e] for a in arrays)) for _, b, e in own])
+
+
 def gathered(batches: Iterator[list[np.ndarray]], limit: int) -> Iterator[list[np.ndarray]]:
     """Concatenates parallel arrays until they hold ``limit`` records."""
     held: list[list[np.ndarray]] = []
