@@ -30,7 +30,7 @@ from .store import written
 SEED = 42
 SHINGLE = 3
 BITS = 2
-_KEYS_AT_ONCE = 4_000_000
+_KEYS_AT_ONCE = 1_000_000
 
 
 def _majority(digests: bytes) -> int:
