@@ -2,5 +2,7 @@
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from .plans import term_queries
+
+QUERIES: dict = {**term_queries.QUERIES}
+ORACLES: dict = {**term_queries.ORACLES}
