@@ -119,7 +119,8 @@ class Codec:
         todo, several = set(), []
         for i, t in enumerate(texts):
             if out[i] is None:
-                words = split(t.decode())
+                # a space and ASCII letters are one word for the pattern
+                words = split(t.decode()) if not t[1:].isalpha() or not (t[:1] == b" " or t[:1].isalpha()) else (t,)
                 if len(words) == 1:
                     todo.add(t)
                 else:
@@ -131,6 +132,11 @@ class Codec:
             out[i] = b"".join([known[w] for w in raw])
         return [known[t] if x is None else x for t, x in zip(texts, out, strict=True)]
 
+    def forget(self) -> None:
+        """Drops the known words at a task's end, for the worker may serve other stages next."""
+        self.known.clear()
+        K.release()
+
     def decode(self, ids: np.ndarray, offsets: np.ndarray) -> list[bytes]:
         """The bytes of each run of ids, by ordered aggregation."""
         rows = pa.table({"place": np.arange(len(ids), dtype=np.int64), "row": np.repeat(np.arange(len(offsets) - 1, dtype=np.int32), np.diff(offsets)), "id": ids.astype(np.int32)})
@@ -201,6 +207,7 @@ def _digests(path: str, pattern: str):
                 ],
                 names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"],
             )
+        codec.forget()
 
     return run
 
@@ -229,6 +236,7 @@ def encode(docs: DataFrame, path: str | None = None, pattern: str | None = None)
                 [rows.column(rows.schema.get_field_index("doc_id")), pa.array(np.diff(at)), pa.ListArray.from_arrays(pa.array(at.astype(np.int32)), pa.array(ids.astype(np.int32))), pa.array(same, pa.bool_())],
                 names=["doc_id", "n_tokens", "ids", "round_trip"],
             )
+        codec.forget()
 
     return _texts(docs).mapInArrow(run, "doc_id long, n_tokens long, ids array<int>, round_trip boolean")
 

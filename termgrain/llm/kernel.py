@@ -9,6 +9,7 @@ Nulls count as empty texts everywhere in this module.
 
 from __future__ import annotations
 
+import ctypes
 import sys
 import types
 from collections.abc import Iterator
@@ -17,8 +18,8 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 
-BLOCK_BYTES = 3_000_000
-_HASH_BYTES = 1_000_000
+BLOCK_BYTES = 2_500_000
+_HASH_BYTES = 250_000
 
 _U = np.uint64
 _MASK = (1 << 64) - 1
@@ -37,6 +38,15 @@ def worker_cache() -> dict:
     return sys.modules[name].store
 
 
+def release() -> None:
+    """Gives freed memory back to the system; idle workers of earlier stages else keep it."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):
+        pass  # another C library
+
+
 def _powers(base: int, n: int, key: str) -> np.ndarray:
     """base**0 .. base**(n-1) modulo 2**64; grown by doubling and kept in the worker."""
     cache = worker_cache()
@@ -159,6 +169,8 @@ def blocks(batches: Iterator[pa.RecordBatch], text: str = "text", limit: int = B
             to = min(to, batch.num_rows)
             yield batch.slice(at, to - at), data[offsets[at] : offsets[to]], offsets[at : to + 1] - offsets[at]
             at = to
+        del batch, data
+    release()
 
 
 def per_row(flags: np.ndarray, offsets: np.ndarray) -> np.ndarray:

@@ -14,6 +14,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import kernel as K
+
 RUN = "shard int, run binary"
 
 
@@ -135,6 +137,8 @@ def by_shard(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, list[list
             held.append(unpack(run.as_buffer()))
     if held:
         yield now, held
+    held = []
+    K.release()
 
 
 def merged(runs: list[list[np.ndarray]]) -> list[np.ndarray]:

@@ -102,7 +102,7 @@ def _opened(uri: str) -> list[np.ndarray] | None:
         if len(cache) > 20_000:
             cache.clear()
         fs, path = filesystem(uri)
-        cache[uri] = R.unpack(map_file(uri)) if fs.get_file_info(path).is_file else None
+        cache[uri] = R.flat_open(map_file(uri)) if fs.get_file_info(path).is_file else None
     return cache[uri]
 
 
@@ -123,9 +123,9 @@ def _join_anchors(history: list[str], own: str, shared: str):
             met = got[0][at] == key
             many |= met
             owners.append(got[1][at[met]])
-        put_file(_run_file(own, shard), [R.pack(key, doc)])
+        put_file(_run_file(own, shard), R.flat_pack([key, doc]))
         if many.any():
-            put_file(_run_file(shared, shard), [R.pack(key[many])])
+            put_file(_run_file(shared, shard), R.flat_pack([key[many]]))
         found = np.unique(np.concatenate(owners)) if owners else np.empty(0, dtype=np.int64)
         yield pa.RecordBatch.from_arrays([pa.array([len(key)]), pa.array([int(many.sum())]), pa.array([found.tolist()], pa.list_(pa.int64()))], names=["n", "n_shared", "owners"])
 
@@ -272,7 +272,7 @@ class FingerprintIndex:
                     if got:
                         key, doc = R.merged(got)
                         key, first = np.unique(key, return_index=True)
-                        put_file(_run_file(into, shard), [R.pack(key, doc[first])])
+                        put_file(_run_file(into, shard), R.flat_pack([key, doc[first]]))
                     yield pa.RecordBatch.from_arrays([pa.array([len(got)])], names=["n"])
 
         spark.range(self.shards, numPartitions=min(self.shards, 256)).mapInArrow(merge, "n long").agg(F.sum("n")).collect()
