@@ -37,6 +37,11 @@ def _chosen(spans: Column, policy: str) -> Column:
 
 
 def _joined(tokens: Column, chosen: Column) -> Column:
+    """The tokens with the chosen spans joined; both arguments are bound once."""
+    return F.transform(F.array(F.struct(tokens.alias("w"), chosen.alias("c"))), lambda x: _join_spans(x["w"], x["c"]))[0]
+
+
+def _join_spans(tokens: Column, chosen: Column) -> Column:
     places = F.filter(F.sequence(F.lit(0), F.size(tokens) - 1), lambda i: ~F.exists(chosen, lambda c: (i > c["start"]) & (i < c["start"] + c["n"])))
     length = lambda i: F.coalesce(F.get(F.filter(chosen, lambda c: c["start"] == i), F.lit(0))["n"], F.lit(1))
     return F.transform(places, lambda i: F.array_join(F.slice(tokens, i + 1, length(i)), MARK))
@@ -65,17 +70,17 @@ def retokenize_pairs(bitext: DataFrame, pairs: DataFrame, scope: str = "paired",
     src = bitext.select("sent_id", F.explode_outer(windows("src")).alias("src_key")).join(keys, "src_key")
     tgt = bitext.select("sent_id", F.explode_outer(windows("tgt")).alias("tgt_key")).join(keys.select("tgt_key").distinct(), "tgt_key", "left_semi")
     both = src.join(tgt, ["sent_id", "tgt_key"])
-    here = both.groupBy("sent_id").agg(F.collect_set("src_key").alias("s"), F.collect_set("tgt_key").alias("t"))
+    here = both.groupBy("sent_id").agg(F.collect_set("src_key").alias("src_keys"), F.collect_set("tgt_key").alias("tgt_keys"))
 
     def side(column, keys_column):
         spans = F.expr(
             f"filter(flatten(transform(sequence(0, size({column}) - 1), i -> transform(sequence(1, least(6, size({column}) - i)), n ->"
-            f" named_struct('start', i, 'n', n, 'key', array_join(slice({column}, i + 1, n), ' '), 'score', 0D)))), s -> s.n > 1 and array_contains({keys_column}, s.key))"
+            f" named_struct('start', i, 'n', n, 'key', array_join(slice({column}, i + 1, n), ' '), 'score', 0D)))), x -> x.n > 1 and array_contains({keys_column}, x.key))"
         )
         return F.when(F.col(keys_column).isNull(), F.col(column)).otherwise(_joined(F.col(column), _chosen(spans, policy)))
 
     out = bitext.join(here, "sent_id", "left")
-    return out.withColumns({"src": side("src", "s"), "tgt": side("tgt", "t")}).drop("s", "t")
+    return out.withColumns({"src": side("src", "src_keys"), "tgt": side("tgt", "tgt_keys")}).drop("src_keys", "tgt_keys")
 
 
 def unmarked(tokens: Column) -> Column:

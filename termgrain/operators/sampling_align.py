@@ -12,6 +12,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.text import md5_number
+from ..sources.store import materialize
 
 BUCKETS = 64
 LARGEST = 1000
@@ -82,8 +83,8 @@ def translation_probs(counts: DataFrame) -> DataFrame:
 
 def align(bitext: DataFrame, draws: int, seed: str = "7", largest: int = LARGEST, max_tokens: int = 1) -> DataFrame:
     """Counts of one run of draws; ``bitext`` (sent_id, src, tgt)."""
-    dense = dense_ids(bitext.select("sent_id", "src", "tgt"))
-    n = bitext.count()
+    dense = materialize(dense_ids(bitext.select("sent_id", "src", "tgt")))
+    n = dense.count()
     if n == 0:
         return bitext.sparkSession.createDataFrame([], "src string, tgt string, c long")
     members = draw_members(draw_plan(bitext.sparkSession, n, draws, seed, largest), n, seed)

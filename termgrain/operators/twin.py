@@ -34,14 +34,16 @@ def twin_tokens(tokens: Column) -> Column:
         half = F.floor(F.length(r) / 2).cast("int")
         return F.when((F.length(w) >= 8) & (F.floor(h / 10) % 3 == 0), F.array(F.substring(r, F.lit(1), half), F.substring(r, half + 1, F.length(r)))).otherwise(F.array(r))
 
-    flat = F.flatten(F.transform(tokens, parts))
+    def merged(flat):
+        def pair(i):
+            both = F.slice(flat, 2 * i + 1, 2)
+            total = F.aggregate(both, F.lit(0).cast("long"), lambda a, x: a + md5_number(x))
+            return F.when((F.size(both) == 2) & (total % 11 == 0), F.array(F.array_join(both, ""))).otherwise(both)
 
-    def pair(i):
-        both = F.slice(flat, 2 * i + 1, 2)
-        total = F.aggregate(both, F.lit(0).cast("long"), lambda a, x: a + md5_number(x))
-        return F.when((F.size(both) == 2) & (total % 11 == 0), F.array(F.array_join(both, ""))).otherwise(both)
+        return F.flatten(F.transform(F.sequence(F.lit(0), F.floor((F.size(flat) - 1) / 2).cast("int")), pair))
 
-    return F.flatten(F.transform(F.sequence(F.lit(0), F.floor((F.size(flat) - 1) / 2).cast("int")), pair))
+    # the one-element array binds the parts, which the loop would else compute again at every step
+    return F.transform(F.array(F.flatten(F.transform(tokens, parts))), merged)[0]
 
 
 def order_bitext(lineitem: DataFrame, part: DataFrame) -> DataFrame:
