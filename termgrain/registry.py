@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from .plans import align_queries, mt_queries, term_queries
+from .plans import align_queries, mt_queries, relational, term_queries
 
-QUERIES: dict = {**term_queries.QUERIES, **align_queries.QUERIES, **mt_queries.QUERIES}
-ORACLES: dict = {**term_queries.ORACLES, **align_queries.ORACLES, **mt_queries.ORACLES}
+QUERIES: dict = {**term_queries.QUERIES, **align_queries.QUERIES, **mt_queries.QUERIES, **relational.QUERIES}
+ORACLES: dict = {**term_queries.ORACLES, **align_queries.ORACLES, **mt_queries.ORACLES, **relational.ORACLES}
