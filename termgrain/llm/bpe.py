@@ -16,6 +16,7 @@ from __future__ import annotations
 
 import base64
 import hashlib
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
@@ -27,13 +28,15 @@ from .token_counts import pieces, vocabulary_path
 
 FILE = "byte_bpe_multi_50k.tiktoken"
 _KNOWN_WORDS = 700_000
+_KEPT_WORDS = 200_000
+_BLOCK_BYTES = 3_000_000
 _WORDS_AT_ONCE = 60_000
 
 #: A merge's code holds its rank, then the bytes of its left token; with the position between them, the
 #: least code of a word names its leftmost pair of least rank and the token after it.
 _STEPS = """
 with recursive step(n, word, pos, tok, next) as (
-  select 0, word, pos, tok, lead(tok) over (partition by word order by pos) from start
+  select 0, word, pos, tok, next from start
   union all
   select n + 1, word, pos, tok, lead(tok) over (partition by word order by pos)
   from (
@@ -66,7 +69,7 @@ class Codec:
                     token, rank = line.split()
                     self.ranks[base64.b64decode(token)] = int(rank)
         self.known: dict[bytes, bytes] = {}  # words' ids as little-endian 32-bit integers
-        self.db = duckdb.connect(":memory:", config={"threads": 1, "memory_limit": "300MB"})
+        self.db = duckdb.connect(":memory:", config={"threads": 1, "memory_limit": "500MB"})
         lhs, rhs, made, code = [], [], [], []
         for token, rank in self.ranks.items():
             for k in range(1, len(token)):
@@ -101,7 +104,11 @@ class Codec:
             lengths = np.fromiter(map(len, batch), dtype=np.int64, count=len(batch))
             raw = np.frombuffer(b"".join(batch), dtype=np.uint8)
             begin = np.concatenate([[0], np.cumsum(lengths)[:-1]])
-            start = pa.table({"word": np.repeat(np.arange(len(batch), dtype=np.int32), lengths), "pos": np.arange(len(raw), dtype=np.int64) - np.repeat(begin, lengths), "tok": self.single[raw]})
+            tok = self.single[raw]
+            following = np.full(len(tok), -1, dtype=np.int32)
+            following[:-1] = tok[1:]
+            following[begin[1:] - 1] = following[-1] = -1  # -1 joins with nothing
+            start = pa.table({"word": np.repeat(np.arange(len(batch), dtype=np.int32), lengths), "pos": np.arange(len(raw), dtype=np.int64) - np.repeat(begin, lengths), "tok": tok, "next": following})
             self.db.register("start", start)
             got = self.db.sql(_STEPS).to_arrow_table()
             self.db.unregister("start")
@@ -113,7 +120,7 @@ class Codec:
     def encode_pieces(self, texts: list[bytes]) -> list[bytes]:
         """Token ids of each text; those that aren't known words are cut by the pattern first."""
         if len(self.known) > _KNOWN_WORDS:
-            self.known.clear()
+            self.forget()
         known, split = self.known, self.split.findall
         out = [known.get(t) for t in texts]
         todo, several = set(), []
@@ -133,8 +140,8 @@ class Codec:
         return [known[t] if x is None else x for t, x in zip(texts, out, strict=True)]
 
     def forget(self) -> None:
-        """Drops the known words at a task's end, for the worker may serve other stages next."""
-        self.known.clear()
+        """Keeps only the words met first, which are the frequent ones; the worker may serve other stages next."""
+        self.known = dict(islice(self.known.items(), _KEPT_WORDS))
         K.release()
 
     def decode(self, ids: np.ndarray, offsets: np.ndarray) -> list[bytes]:
@@ -194,7 +201,7 @@ def default_paths() -> tuple[str, str]:
 def _digests(path: str, pattern: str):
     def run(batches):
         codec = _codec(path, pattern)
-        for rows, data, offsets in K.blocks(batches):
+        for rows, data, offsets in K.blocks(batches, limit=_BLOCK_BYTES):
             ids, at = encode_block(codec, data, offsets)
             decoded = codec.decode(ids, at)
             edges = at.tolist()
@@ -228,7 +235,7 @@ def encode(docs: DataFrame, path: str | None = None, pattern: str | None = None)
 
     def run(batches):
         codec = _codec(path, pattern)
-        for rows, data, offsets in K.blocks(batches):
+        for rows, data, offsets in K.blocks(batches, limit=_BLOCK_BYTES):
             ids, at = encode_block(codec, data, offsets)
             raw = data.tobytes()
             same = [raw[a:b] == x for a, b, x in zip(offsets[:-1].tolist(), offsets[1:].tolist(), codec.decode(ids, at), strict=True)]
