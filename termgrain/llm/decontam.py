@@ -23,6 +23,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .store import free_name
+
 WINDOW = 8
 LEAST_COVERAGE = 0.5
 BROADCAST_WINDOWS = 50_000
@@ -152,5 +154,6 @@ def leaks(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, least_cov
 
 def without_leaks(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """The rows of ``docs``, all columns, whose doc_id leaks no item."""
-    leaking = leaks(docs, benchmark).select(F.col("doc_id").alias("leaking_id")).distinct()
-    return docs.join(leaking, docs["doc_id"] == leaking["leaking_id"], "left_anti")
+    name = free_name(docs, "leaking_id")
+    leaking = leaks(docs, benchmark).select(F.col("doc_id").alias(name)).distinct()
+    return docs.join(leaking, F.col("doc_id") == F.col(name), "left_anti")

@@ -305,7 +305,9 @@ def _level2(trie: Trie):
 
 def _ranges(shard: np.ndarray):
     """(shard, its slice) of ascending shard numbers."""
-    begin = np.flatnonzero(np.concatenate([[True], shard[1:] != shard[:-1]])) if len(shard) else []
+    if not len(shard):
+        return
+    begin = np.flatnonzero(np.concatenate([[True], shard[1:] != shard[:-1]]))
     for b, e in zip(begin, [*begin[1:], len(shard)], strict=True):
         yield int(shard[b]), slice(int(b), int(e))
 

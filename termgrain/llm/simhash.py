@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from . import kernel as K
 from .components import components
-from .store import written
+from .store import free_name, written
 
 SEED = 42
 SHINGLE = 3
@@ -164,10 +164,11 @@ def keep_one(docs: DataFrame) -> DataFrame:
     """The rows of ``docs``, all columns, whose doc_id names their component, and one row of each repeated doc_id;
     rows without a doc_id stay only where their component has no other."""
     found = written(near_duplicates(docs), "near-duplicates")
-    gone = found.where("component_id is not null and (doc_id is null or doc_id <> component_id)").select(F.col("doc_id").alias("gone_id")).distinct()
-    kept = docs.join(gone, docs["doc_id"].eqNullSafe(gone["gone_id"]), "left_anti")
-    twice = found.groupBy("doc_id").count().where("count > 1 and doc_id is not null").select(F.col("doc_id").alias("twice_id"))
+    mine, more = free_name(docs, "gone_id"), free_name(docs, "twice_id")
+    gone = found.where("component_id is not null and (doc_id is null or doc_id <> component_id)").select(F.col("doc_id").alias(mine)).distinct()
+    kept = docs.join(gone, F.col("doc_id").eqNullSafe(F.col(mine)), "left_anti")
+    twice = found.groupBy("doc_id").count().where("count > 1 and doc_id is not null").select(F.col("doc_id").alias(more))
     if twice.isEmpty():
         return kept
-    single = kept.join(twice, kept["doc_id"] == twice["twice_id"], "left_anti")
-    return single.unionByName(kept.join(twice, kept["doc_id"] == twice["twice_id"], "left_semi").dropDuplicates(["doc_id"]))
+    single = kept.join(twice, F.col("doc_id") == F.col(more), "left_anti")
+    return single.unionByName(kept.join(twice, F.col("doc_id") == F.col(more), "left_semi").dropDuplicates(["doc_id"]))

@@ -72,3 +72,11 @@ def map_file(uri: str):
         return pa.memory_map(path).read_buffer() if os.path.getsize(path) else pa.py_buffer(b"")
     with fs.open_input_file(path) as f:
         return f.read_buffer()
+
+
+def free_name(df: DataFrame, name: str) -> str:
+    """A column name that the table doesn't use, in any case."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name

@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 
 from . import kernel as K
 from . import runs as R
-from .store import filesystem, fresh_path, map_file, put_file
+from .store import filesystem, free_name, fresh_path, map_file, put_file
 
 WINDOW = 20
 GRAM = 8
@@ -299,8 +299,11 @@ def kept_words(text: bytes, ranges: bytes | None) -> tuple[list[bytes], int]:
     return keep + words[at:], len(words)
 
 
-def _with_ranges(docs: DataFrame, ranges: DataFrame) -> DataFrame:
-    return docs.join(ranges, F.coalesce(docs["doc_id"].cast("long"), F.lit(_NO_ID)) == ranges["gone_id"], "left").drop("gone_id")
+def _with_ranges(docs: DataFrame, ranges: DataFrame, name: str) -> DataFrame:
+    """``docs`` with their ranges in a column of this name."""
+    key = free_name(docs, "gone_id")
+    ranges = ranges.select(F.col("gone_id").alias(key), F.col("ranges").alias(name))
+    return docs.join(ranges, F.coalesce(F.col("doc_id").cast("long"), F.lit(_NO_ID)) == F.col(key), "left").drop(key)
 
 
 def _digests(batches):
@@ -318,23 +321,24 @@ def _digests(batches):
 def kept_digests(docs: DataFrame) -> DataFrame:
     """doc_id, n_words, n_removed, kept_sha256: one row per input row, one batch against an empty index."""
     ranges = new_index(docs.sparkSession).add(docs)
-    return _with_ranges(_texts(docs), ranges).mapInArrow(_digests, "doc_id long, n_words long, n_removed long, kept_sha256 string")
+    return _with_ranges(_texts(docs), ranges, "ranges").mapInArrow(_digests, "doc_id long, n_words long, n_removed long, kept_sha256 string")
 
 
 def without_repeats(docs: DataFrame) -> DataFrame:
     """The rows of ``docs``, all columns.  Texts that lose words become their kept words, joined by spaces; the rest
     stay unchanged, and so does a column ``n_chars`` except that it follows the new text."""
     ranges = new_index(docs.sparkSession).add(docs)
+    name = free_name(docs, "ranges")
 
     def run(batches):
         for rows, data, offsets in K.blocks(batches):
-            held = rows.column(rows.schema.get_field_index("ranges")).to_pylist()
+            held = rows.column(rows.schema.get_field_index(name)).to_pylist()
             at = rows.schema.get_field_index("text")
             if any(held):
                 raw, old = data.tobytes(), rows.column(at).to_pylist()
                 texts = [b" ".join(kept_words(raw[a:b], r)[0]).decode() if r else t for a, b, r, t in zip(offsets[:-1].tolist(), offsets[1:].tolist(), held, old, strict=True)]
                 rows = rows.set_column(at, rows.schema.field(at), pa.array(texts, rows.schema.field(at).type))
-            yield rows.drop_columns(["ranges"])
+            yield rows.drop_columns([name])
 
-    out = _with_ranges(docs, ranges).mapInArrow(run, docs.schema)
+    out = _with_ranges(docs, ranges, name).mapInArrow(run, docs.schema)
     return out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else out
