@@ -65,10 +65,13 @@ def flat_open(buffer) -> list[np.ndarray]:
 
 
 def shard_count(df: DataFrame, bytes_each: int = 2 << 20, least: int = 256) -> int:
-    """A power of two that follows the input's size, as Spark's own statistics give it."""
+    """A power of two that follows the input's size, as Spark's own statistics give it; where they don't know it
+    (rows that came from the driver or a checkpoint) the texts' bytes are summed."""
     size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    if size >= 1 << 55:
+        size = df.agg(F.sum(F.octet_length(F.col("text").cast("string")))).first()[0] or 0
     n = least
-    while n < 1 << 22 and n * bytes_each < min(size, 1 << 50):
+    while n < 1 << 22 and n * bytes_each < size:
         n *= 2
     return n
 

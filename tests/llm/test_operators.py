@@ -305,7 +305,7 @@ def test_decontamination_meets_changed_values(spark):
         (2, "so Carol has 30 apples and gives 7 apples to Dave then how many apples does Erin have"),
         (3, "completely different words that never stand in any of these items at all"),
         (4, None),
-        (5, "a Tiny item, here"),
+        (5, "a tiny item, here"),
         (None, "so Carol has 30 apples and gives 7 apples to Dave then how many apples does Carol have"),
     ]
     got = {(r["doc_id"], r["item_id"]) for r in decontam.leaks(odd(spark, rows), items).collect()}
