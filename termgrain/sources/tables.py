@@ -18,7 +18,7 @@ def read_lines(spark: SparkSession, path: str) -> DataFrame:
     """(line_no, value): files of one item a line; the number counts within a file, so it survives any splitting.
 
     Each file is one value here: use for aligned line files, whose two sides must agree line by line."""
-    whole = spark.read.option("wholetext", True).text(path).select(F.regexp_replace("value", r"\n$", "").alias("body"))
+    whole = spark.read.text(path, wholetext=True).select(F.regexp_replace("value", r"\n$", "").alias("body"))
     return whole.select(F.posexplode(F.split("body", "\n")).alias("line_no", "value"))
 
 
