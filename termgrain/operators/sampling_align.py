@@ -16,6 +16,9 @@ from ..sources.store import materialize
 
 BUCKETS = 64
 LARGEST = 1000
+#: Slots of all draws together for each sentence, where the number of draws follows the corpus; about exp(-10) of
+#: the sentences are then never drawn.
+PER_SENTENCE = 10.0
 
 
 def size_weights(sentences: int, largest: int = LARGEST) -> list[float]:
@@ -30,6 +33,13 @@ def size_weights(sentences: int, largest: int = LARGEST) -> list[float]:
     return out
 
 
+def draws_for(sentences: int, per_sentence: float = PER_SENTENCE, largest: int = LARGEST) -> int:
+    """How many draws hold ``per_sentence`` slots for each sentence in expectation."""
+    cumulative = size_weights(sentences, largest)
+    mean = 1.0 + sum(1.0 - c for c in cumulative)
+    return max(1, math.ceil(per_sentence * sentences / mean))
+
+
 def dense_ids(df: DataFrame) -> DataFrame:
     """Adds ``idx``, 0 .. rows - 1, without a global sort: by hash bucket, then sent_id inside the bucket."""
     df = df.withColumn("_bucket", md5_number(F.col("sent_id").cast("string")) % BUCKETS)
@@ -81,12 +91,14 @@ def translation_probs(counts: DataFrame) -> DataFrame:
     return out.select("src", "tgt", "c", "c_s", "c_t", F.round(F.col("c") / F.col("c_s"), 6).alias("p_ts"), F.round(F.col("c") / F.col("c_t"), 6).alias("p_st"))
 
 
-def align(bitext: DataFrame, draws: int, seed: str = "7", largest: int = LARGEST, max_tokens: int = 1) -> DataFrame:
-    """Counts of one run of draws; ``bitext`` (sent_id, src, tgt)."""
+def align(bitext: DataFrame, draws: int | None = None, seed: str = "7", largest: int = LARGEST, max_tokens: int = 1) -> DataFrame:
+    """Counts of one run of draws; ``bitext`` (sent_id, src, tgt).  Without ``draws`` their number follows the corpus."""
     dense = materialize(dense_ids(bitext.select("sent_id", "src", "tgt")))
     n = dense.count()
     if n == 0:
         return bitext.sparkSession.createDataFrame([], "src string, tgt string, c long")
+    if draws is None:
+        draws = draws_for(n, largest=largest)
     members = draw_members(draw_plan(bitext.sparkSession, n, draws, seed, largest), n, seed)
     return count_pairs(perfect_groups(members, dense), max_tokens)
 

@@ -18,6 +18,7 @@ from .term_queries import ORDER_TERMS, TRUTH, _docs, _order, _tagged, order_tagg
 QUERIES: dict = {}
 ORACLES: dict = {}
 TERMS = 64
+#: The SQL equivalents fix this number at every size.  What has none takes as many draws as the corpus asks for.
 DRAWS = 3000
 SEED = "7"
 
@@ -153,6 +154,11 @@ def probs(spark, d):
     return materialize(A.translation_probs(counts(spark, d)))
 
 
+def covering_probs(spark, d):
+    """As ``probs``, from draws that reach the whole corpus."""
+    return materialize(A.translation_probs(A.align(retok(spark, d), seed=SEED)))
+
+
 @query("q_draw_plan", f"with {S.ORDER_SRC}, {_cumulative_sql('order_src')} select draw, size from plan")
 def q_draw_plan(spark, d):
     return _plan(spark, d)[0]
@@ -193,8 +199,7 @@ def q_align_full(spark, d):
 
 @query("q_align_ngrams")
 def q_align_ngrams(spark, d):
-    plan, n = _plan(spark, d)
-    return A.count_pairs(A.perfect_groups(A.draw_members(plan, n, SEED), A.dense_ids(retok(spark, d))), 3)
+    return A.align(retok(spark, d), seed=SEED, max_tokens=3)
 
 
 @query("q_dice_pairs", f"""with {RETOK}, s as (select distinct sent_id, unnest(src) as src from rsrc), t as (select distinct sent_id, unnest(tgt) as tgt from rtgt),
@@ -357,7 +362,8 @@ PAIRS = f"{ALIGN}, {AB_SQL}, {C_SQL}, pairs as (select src, tgt from ab where {_
 
 @query("q_retok_pairs")
 def q_retok_pairs(spark, d):
-    pairs = P.combine(P.filter_b(P.filter_a(probs(spark, d), 0.6)), P.conversion_pairs(probs(spark, d)))
+    p = covering_probs(spark, d)
+    pairs = P.combine(P.filter_b(P.filter_a(p, 0.6)), P.conversion_pairs(p))
     out = R.retokenize_pairs(_order(spark, d).select("sent_id", "src", "tgt"), pairs)
     return out.select("sent_id", F.array_join("src", " ").alias("src"), F.array_join("tgt", " ").alias("tgt"))
 

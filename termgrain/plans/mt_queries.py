@@ -12,7 +12,7 @@ from ..operators import phrases as H
 from ..operators import retoken as R
 from ..sources.store import materialize
 from . import sql as S
-from .align_queries import RETOK, probs, retok
+from .align_queries import RETOK, covering_probs, retok
 from .term_queries import _order
 
 QUERIES: dict = {}
@@ -200,7 +200,7 @@ def run_system(spark, d, pairs=None, rounds: int = 3):
 
 
 def _abc(spark, d, threshold: float):
-    p = probs(spark, d)
+    p = covering_probs(spark, d)
     return P.filter_a(p, threshold).select("src", "tgt"), P.combine(P.filter_b(P.filter_a(p, threshold)), P.conversion_pairs(p)).select("src", "tgt")
 
 

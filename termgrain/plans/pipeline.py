@@ -13,9 +13,11 @@ from ..sources.store import materialize
 
 @dataclass
 class TermPipeline:
-    """Steps share their results through materialised tables, so that many systems reuse one alignment."""
+    """Steps share their results through materialised tables, so that many systems reuse one alignment.
 
-    draws: int = 3000
+    draws: None for as many as the corpus asks for (``sampling_align.PER_SENTENCE``)."""
+
+    draws: int | None = None
     seed: str = "7"
     threshold: float = 0.6
     ratio: float = 2.0

@@ -71,6 +71,15 @@ def test_probabilities_sum_to_one_and_are_one_to_one_above_half(spark):
     assert len({r["src"] for r in high}) == len(high) == len({r["tgt"] for r in high})
 
 
+def test_draws_follow_the_corpus(spark):
+    from termgrain.plans.pipeline import TermPipeline
+
+    n = 20_000
+    rows = spark.range(n).select(F.col("id").alias("sent_id"), F.array(F.concat(F.lit("a"), "id"), F.lit("x")).alias("src"), F.array(F.concat(F.lit("b"), "id"), F.lit("y")).alias("tgt"))
+    p = TermPipeline().align(rows)
+    assert p.where("substr(src, 2) = substr(tgt, 2) and src like 'a%'").count() >= 0.99 * n
+
+
 def test_dense_ids(spark):
     ids = [r["idx"] for r in sampling_align.dense_ids(bitext(spark)).collect()]
     assert sorted(ids) == list(range(40))
