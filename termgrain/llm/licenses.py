@@ -1,7 +1,9 @@
 """License scans by ordered signature rules, in DataFrame functions only.
 
-Every rule is a regular expression with a label, a priority, a weight and a keyword.  A document is looked
-at only if it holds one of a few stems, and a rule is tried only if its keyword stands in the document.
+Every rule is a regular expression with a label, a priority, a weight and a keyword that each of its matches
+holds.  A document is looked at only if it holds one of a few stems, and a rule is tried only if its keyword
+stands in the document.  Between the words of a phrase any white space may stand, with comment marks at the
+beginnings of lines, so that wrapped headers match.
 All places where a rule matches are detections; a detection that lies inside another is suppressed if the
 other has the better priority, or the same one and is longer, or the same length and an earlier rule.  What
 is left gives the labels; the score is the greatest weight among them.
@@ -16,6 +18,7 @@ whole; repeated rows alike; an empty table gives an empty result; other columns
 
 from __future__ import annotations
 
+import re
 from dataclasses import dataclass
 from functools import reduce
 from operator import and_
@@ -29,9 +32,13 @@ _ANY_CASE_WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 BASE = ((("mit", "license"), "mit"), (("apache", "license"), "apache"), (("general", "public", "license"), "gpl"))
 BASE_SCORE = 0.5
 #: Each keyword of a rule holds one of these.
-STEMS = ("licen", "copyright", "spdx", "permission", "redistribut", "warrant", "public domain", "rights reserved", "creativecommons", "opensource", "copyleft", "proprietary")
+STEMS = ("licen", "copyright", "spdx", "permission", "redistribut", "warrant", "domain", "reserved", "creative", "cc0", "1.0", "2.0", "2.5", "3.0", "4.0", "opensource", "copyleft", "proprietary")
 
-_V = r"(?:,? ?(?:version|ver\.?|v\.?))? ?"
+#: White space, with the marks that begin a line of a comment; stands for each space of the patterns below.
+_GAP = r"[\x09-\x0D\x20]+(?:(?:[*#;%>!|]+|//+|--+)[\x09-\x0D\x20]+)*"
+_VERSION = r",? ?(?:version|ver\.?|v\.?) ?"
+#: A bare digit on a new line may be a list's number: beyond a space it needs the word or its decimal.
+_V = rf"(?:{_VERSION}|\x20?)"
 #: SPDX identifier | how the title is written | keyword of the title.
 _LICENSES = r"""
 MIT | mit licen[sc]e | licen
@@ -117,29 +124,29 @@ _ELEMENTS = {
 }
 #: Phrases of license texts and notices: label | weight | keyword | pattern.
 _TEXTS = r"""
-mit | 0.95 | permission is hereby granted | permission is hereby granted,? free of charge,? to any person obtaining a copy
-isc | 0.9 | permission to use | permission to use,? copy,? modify,? and(?:/or)? distribute this software for any purpose
-bsd | 0.95 | redistribution and use | redistribution and use in source and binary forms
-apache-2.0 | 0.95 | copyright licen | hereby grants to you a perpetual,? worldwide,? non-exclusive,? no-charge,? royalty-free,? irrevocable copyright licen[sc]e
+mit | 0.95 | permission | permission is hereby granted,? free of charge,? to any person obtaining a copy
+isc | 0.9 | permission | permission to use,? copy,? modify,? and(?:/or)? distribute this software for any purpose
+bsd | 0.95 | redistribution | redistribution and use in source and binary forms
+apache-2.0 | 0.95 | copyright | hereby grants to you a perpetual,? worldwide,? non-exclusive,? no-charge,? royalty-free,? irrevocable copyright licen[sc]e
 apache-2.0 | 0.9 | warrant | unless required by applicable law or agreed to in writing,? software distributed under the licen[sc]e is distributed on an "?as is"? basis,? without warrant
 gpl | 0.9 | redistribut | this program is free software[:;,]? you can redistribute it
 gpl | 0.7 | warrant | without even the implied warranty of merchantability
 mpl-2.0 | 0.95 | licen | this source code form is subject to the terms of the mozilla public licen[sc]e
-public-domain | 0.9 | public domain | (?:released|placed|dedicated|is|are) (?:in|into|to) the public domain
-public-domain | 0.5 | public domain | public domain
+public-domain | 0.9 | domain | (?:released|placed|dedicated|is|are) (?:in|into|to) the public domain
+public-domain | 0.5 | domain | public domain
 copyright-notice | 0.6 | copyright | copyright (?:\(c\)|©)? ?[12][0-9]{3}
 copyright-notice | 0.4 | copyright | (?:\(c\)|©) copyright
-all-rights-reserved | 0.8 | rights reserved | all rights reserved
+all-rights-reserved | 0.8 | reserved | all rights reserved
 proprietary | 0.7 | proprietary | proprietary (?:and confidential|licen[sc]e|software)
 copyleft | 0.3 | copyleft | copyleft
 warranty-disclaimer | 0.5 | warrant | without warrant(?:y|ies) (?:of any kind|or conditions)
 license-file | 0.4 | licen | see (?:the )?(?:accompanying |included )?licen[sc]e(?:\.txt|\.md)?(?: file)? for (?:more )?(?:details|information)
-gpl | 0.5 | general public licen | general public licen[sc]e
-apache | 0.5 | apache licen | apache licen[sc]e
+gpl | 0.5 | licen | general public licen[sc]e
+apache | 0.5 | licen | apache licen[sc]e
 creative-commons | 0.5 | licen | creative commons licen[sc]e
 permissive | 0.3 | licen | permissive licen[sc]e
 commercial | 0.5 | licen | commercial licen[sc]e
-license-mention | 0.2 | licensed under | licensed under
+license-mention | 0.2 | licensed | licensed under
 license-mention | 0.1 | license | license
 """
 _UNDER = r"(?:licen[sc]ed|released|distributed|available|published|provided|covered|governed) (?:under|by) (?:the )?(?:terms (?:and conditions )?of (?:the )?)?"
@@ -154,25 +161,37 @@ class Rule:
     pattern: str
 
 
+def _spaced(pattern: str) -> str:
+    for old, new in (("[- ]", "(?:-|\0)"), (r"\s?", "(?:\0)?"), (" ?", "(?:\0)?"), (" ", "\0"), ("\0", _GAP)):
+        pattern = pattern.replace(old, new)
+    return pattern
+
+
+def _title(pattern: str) -> str:
+    pattern = re.sub(r"\{v\}(\d)\(\?:\\\.0\)\?", lambda m: rf"(?:{_V}{m[1]}(?:\.0)?| {m[1]}\.0)", pattern)
+    pattern = re.sub(r"\{v\}(?=\d\\\.)", lambda _: f"(?:{_VERSION}| ?)", pattern)
+    return pattern.replace("{v}", _V)
+
+
 def rules() -> list[Rule]:
     """The rules in order: identifiers, links, grants, titles, then phrases of texts and mentions."""
     rows = [tuple(x.strip() for x in line.split(" | ")) for line in _LICENSES.strip().splitlines()]
-    titles = [(spdx, title.replace("{v}", _V), keyword) for spdx, title, keyword in rows]
+    titles = [(spdx, _title(title), keyword) for spdx, title, keyword in rows]
     for code, words in _ELEMENTS.items():
         for version in ("1.0", "2.0", "2.5", "3.0", "4.0"):
             v = version.replace(".", r"\.")
-            titles.append((f"CC-{code.upper()}-{version}", rf"(?:cc[- ]{code}[- ]{v}|creative commons {words} {v}(?: international)?(?: licen[sc]e)?)", ""))
-    titles += [("CC0-1.0", r"(?:cc0(?:[- ]1\.0)?|creative commons zero)", "")]
+            titles.append((f"CC-{code.upper()}-{version}", rf"(?:cc[- ]{code}[- ]{v}|creative commons {words} {v}(?: international)?(?: licen[sc]e)?)", version))
+    titles += [("CC0-1.0", r"cc0(?:[- ]1\.0)?", "cc0"), ("CC0-1.0", r"creative commons zero", "creative")]
     escape = lambda x: "".join("\\" + c if c in ".+" else c for c in x.lower())
-    out = [Rule(spdx.lower(), 0, 1.0, "spdx-license-identifier", rf"spdx-license-identifier:\s*{escape(spdx)}(?:-only|-or-later)?\b") for spdx, _, _ in titles]
+    out = [Rule(spdx.lower(), 0, 1.0, "spdx-license-identifier", rf"spdx-license-identifier:\s*{escape(spdx)}(?:-only|-or-later)?\b") for spdx in dict.fromkeys(spdx for spdx, _, _ in titles)]
     out += [Rule(f"cc-{code}-{v}", 1, 0.95, f"creativecommons.org/licenses/{code}/{v}", rf"creativecommons\.org/licenses/{code}/{escape(v)}") for code in _ELEMENTS for v in ("1.0", "2.0", "2.5", "3.0", "4.0")]
     links = {"apache-2.0": "apache.org/licenses/license-2.0", "mit": "opensource.org/licenses/mit", "gpl-3.0": "gnu.org/licenses/gpl-3.0", "gpl-2.0": "gnu.org/licenses/gpl-2.0", "lgpl-3.0": "gnu.org/licenses/lgpl-3.0", "agpl-3.0": "gnu.org/licenses/agpl-3.0", "mpl-2.0": "mozilla.org/mpl/2.0/license", "bsd-3-clause": "opensource.org/licenses/bsd-3-clause", "bsd-2-clause": "opensource.org/licenses/bsd-2-clause", "cc0-1.0": "creativecommons.org/publicdomain/zero/1.0"}
     out += [Rule(label, 1, 0.95, link, escape(link)) for label, link in links.items()]
-    out += [Rule(spdx.lower(), 2, 0.9, "licen", r"\b" + _UNDER + title + r"\b") for spdx, title, keyword in titles]
-    out += [Rule(spdx.lower(), 3, 0.7, keyword or "licen", r"\b" + title + r"\b") for spdx, title, keyword in titles]
+    out += [Rule(spdx.lower(), 2, 0.9, keyword, r"\b" + _spaced(_UNDER + title) + r"\b") for spdx, title, keyword in titles]
+    out += [Rule(spdx.lower(), 3, 0.7, keyword, r"\b" + _spaced(title) + r"\b") for spdx, title, keyword in titles]
     for line in _TEXTS.strip().splitlines():
         label, weight, keyword, pattern = (x.strip() for x in line.split(" | "))
-        out.append(Rule(label, 4 if float(weight) > 0.5 else 5, float(weight), keyword, pattern))
+        out.append(Rule(label, 4 if float(weight) > 0.5 else 5, float(weight), keyword, _spaced(pattern)))
     return out
 
 

@@ -298,6 +298,27 @@ def test_license_rules(spark):
     assert licenses.license_scan(odd(spark)).count() == len(ODD)
 
 
+def test_license_rules_read_wrapped_texts_and_creative_commons(spark):
+    rows = [
+        (1, "released under CC BY-SA 4.0"),
+        (2, "Creative Commons Attribution 4.0 International"),
+        (3, "cc0 or Creative Commons Zero"),
+        (4, " * Unless required by applicable law or agreed to in writing, software\n * distributed under the License is distributed on an \"AS IS\" BASIS,\n * WITHOUT WARRANTIES"),
+        (5, "# This is the GNU General Public\n# License, version\n# 3"),
+        (6, "// Permission is\n// hereby granted, free of charge, to any\n// person obtaining a copy"),
+        (7, "in the public\ndomain"),
+        (8, "the GNU General Public License\n\n3. Conveying"),
+        (9, "All rights\r\n\treserved"),
+        (10, "Apache License\n2.0"),
+    ]
+    got = {r["doc_id"]: set(r["labels"].split(",")) for r in licenses.license_scan(odd(spark, rows)).collect()}
+    assert got[1] == {"cc-by-sa-4.0"} and got[2] == {"cc-by-4.0"} and got[3] == {"cc0-1.0"}
+    assert "apache-2.0" in got[4] and "gpl-3.0" in got[5] and "mit" in got[6] and got[7] == {"public-domain"}
+    assert got[8] == {"gpl"} and got[9] == {"all-rights-reserved"} and "apache-2.0" in got[10]
+    for rule in licenses.rules():
+        assert any(x in rule.keyword for x in licenses.STEMS)
+
+
 def test_decontamination_meets_changed_values(spark):
     items = spark.createDataFrame([(1, "so Alice has 12 apples and gives 5 apples to Bob then how many apples does Alice have"), (2, None), (3, ""), (4, "tiny item")], "item_id long, text string")
     rows = [
