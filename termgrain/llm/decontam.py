@@ -7,13 +7,17 @@ that stood there must be consistent: two slots of the benchmark that held the sa
 value in the document, and different ones different ones.  So a question whose numbers or names were
 exchanged is still met, and a chance agreement of placeholders is not.
 
-A document leaks an item if consistent windows cover at least half of the item's windows.
+Windows whose tokens are more than half placeholders say too little as templates;
+they are met by their exact tokens instead, lower-cased, with the punctuation around words taken off.
+
+A document leaks an item if met windows cover at least half of the item's template windows or of all its windows,
+or if windows met at one displacement run on over at least ``LEAST_RUN`` tokens of the item, whatever its length.
 
 Cases: null texts count as empty and leak nothing; items and texts without tokens have no windows; items of
-fewer than eight tokens have one window, the whole item; windows whose tokens are more than half
-placeholders or empty (bare punctuation) are not used, and an item without usable windows is never
-leaked; null and repeated ids are kept as they are (repeated item_ids count as one item whose windows are
-pooled); empty tables give empty results; other columns are ignored.
+fewer than eight tokens have one window, the whole item; bare punctuation is no token, and an item of nothing
+else is never leaked; every distinct text of a doc_id is judged on its own; rows without a
+doc_id are passed over unless ``null_ids`` is set; repeated item_ids count as one item whose windows are pooled;
+empty tables give empty results; other columns are ignored.
 
 The benchmark's windows are broadcast if there are at most ``BROADCAST_WINDOWS``; beyond, the join shuffles.
 """
@@ -27,6 +31,7 @@ from .store import free_name
 
 WINDOW = 8
 LEAST_COVERAGE = 0.5
+LEAST_RUN = 20
 BROADCAST_WINDOWS = 50_000
 UNITS = "mm cm m km in ft yd mi mg g kg t lb oz ml l s sec secs min mins h hr hrs hour hours minute minutes second seconds day days week weeks month months year years percent dollars dollar euros euro cents miles meters metres kilometers kilometres grams kilograms liters litres inches feet pounds".split()
 _PLACES = ("<num>", "<unit>", "<name>")
@@ -62,13 +67,29 @@ def template_tokens(text: Column) -> Column:
     return _split(F.lower(marked))
 
 
+def exact_tokens(text: Column) -> Column:
+    """As many tokens of the text as it stands: lower-cased, without the punctuation around them."""
+    text = F.translate(F.coalesce(text, F.lit("")), _NAME + _UNIT, "")
+    text = F.regexp_replace(text, r"[^\p{L}\p{N}\s]++(?!\S)|(?<!\S)[^\p{L}\p{N}\s]++", "")
+    return _split(F.lower(text))
+
+
 def with_template(df: DataFrame, text: str = "text") -> DataFrame:
-    """Adds ``raw`` (tokens) and ``template`` (as many template tokens)."""
-    return df.withColumn("plain", canonical(F.col(text))).withColumns({"raw": raw_tokens(F.col("plain")), "template": template_tokens(F.col("plain"))}).drop("plain")
+    """Adds ``raw`` (tokens), ``template`` (as many template tokens) and ``exact``."""
+    df = df.withColumn("plain", canonical(F.col(text)))
+    return df.withColumns({"raw": raw_tokens(F.col("plain")), "template": template_tokens(F.col("plain")), "exact": exact_tokens(F.col(text))}).drop("plain")
+
 
+def _row_key(text: Column) -> Column:
+    return F.xxhash64(text.cast("string"))
 
-def _window_hashes(template: Column, width: int, known: Column | None) -> Column:
-    """(pos, hash) of the windows of ``width`` template tokens; none for shorter texts.
+
+def _hash(piece: Column, exact: bool) -> Column:
+    return F.xxhash64(F.lit("="), piece) if exact else F.xxhash64(piece)
+
+
+def _window_hashes(template: Column, width: int, known: Column | None, exact: bool = False) -> Column:
+    """(pos, hash) of the windows of ``width`` template (or exact) tokens; none for shorter texts.
 
     ``known``: for each token whether the benchmark has it at all; a window that holds an unknown token at
     its ends or in its middle can't match and isn't hashed."""
@@ -77,7 +98,7 @@ def _window_hashes(template: Column, width: int, known: Column | None) -> Column
     if known is not None:
         at = sorted({0, width // 2, width - 1})
         places = F.filter(places, lambda i: sum((F.get(known, i + k).cast("int") for k in at[1:]), F.get(known, i).cast("int")) == len(at))
-    return F.transform(places, lambda i: F.struct(i.alias("pos"), F.xxhash64(F.slice(template, i + 1, width)).alias("hash")))
+    return F.transform(places, lambda i: F.struct(i.alias("pos"), _hash(F.slice(template, i + 1, width), exact).alias("hash")))
 
 
 def _slots(raw: Column, template: Column, at: Column, width: Column) -> Column:
@@ -100,60 +121,110 @@ def _consistent(left: Column, right: Column) -> Column:
 
 
 def benchmark_windows(benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
-    """(item_id, width, at, hash, template window, slots) of the usable windows."""
-    items = with_template(benchmark.select("item_id", F.col("text").cast("string").alias("text"))).where(F.col("template") != F.array(F.lit("")))
-    items = items.withColumn("width", F.least(F.lit(window), F.size("template"))).withColumn("at", F.explode(F.expr("sequence(0, size(template) - width)")))
-    items = items.withColumn("piece", F.expr("slice(template, at + 1, width)"))
+    """(item_id, part, width, at, exact, hash, piece of template or exact tokens, slots) of the windows; ``part`` tells the
+    texts of an item apart."""
+    items = benchmark.select("item_id", F.col("text").cast("string").alias("text")).withColumn("part", _row_key(F.col("text")))
+    template = with_template(items)
     usable = 2 * F.size(F.filter("piece", lambda t: t.isin(*_PLACES) | (t == ""))) <= F.col("width")
-    return items.where(usable).select("item_id", "width", "at", F.xxhash64("piece").alias("hash"), "piece", _slots(F.col("raw"), F.col("template"), F.col("at"), F.col("width")).alias("slots"))
+    template = template.where(F.col("template") != F.array(F.lit("")))
+    template = template.withColumn("width", F.least(F.lit(window), F.size("template"))).withColumn("at", F.explode(F.expr("sequence(0, size(template) - width)")))
+    template = template.withColumn("piece", F.expr("slice(template, at + 1, width)")).withColumn("exact_piece", F.expr("slice(exact, at + 1, width)"))
+    slots = _slots(F.col("raw"), F.col("template"), F.col("at"), F.col("width"))
+    plain = template.where(usable).select("item_id", "part", "width", "at", F.lit(False).alias("exact"), _hash(F.col("piece"), False).alias("hash"), "piece", slots.alias("slots"))
+    kind = plain.schema["slots"].dataType
+    exact = template.where(~usable).select("item_id", "part", "width", "at", F.lit(True).alias("exact"), _hash(F.col("exact_piece"), True).alias("hash"), F.col("exact_piece").alias("piece"), F.array().cast(kind).alias("slots"))
+    return plain.unionByName(exact)
+
 
+def _longest(places: Column) -> Column:
+    """How many numbers the longest run of consecutive ones in an array of distinct ints has."""
+    state = lambda last, run, best: F.struct(last.cast("int").alias("last"), run.cast("int").alias("run"), best.cast("int").alias("best"))
 
-def leaks(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, least_coverage: float = LEAST_COVERAGE) -> DataFrame:
-    """(doc_id, item_id, n_windows, n_met, coverage): one row for every leaked item of every document."""
+    def step(a, p):
+        run = F.when(p == a["last"] + 1, a["run"] + 1).otherwise(1)
+        return state(p, run, F.greatest(a["best"], run))
+
+    return F.aggregate(F.array_sort(places), state(F.lit(-2), F.lit(0), F.lit(0)), step, lambda a: a["best"])
+
+
+def _leaking(docs: DataFrame, benchmark: DataFrame, window: int, least_coverage: float, least_run: int, null_ids: bool) -> DataFrame:
+    """The rows of ``leaks``, each with ``row``, the key of its text."""
     spark = docs.sparkSession
     target = benchmark_windows(benchmark, window)
-    size = target.groupBy("width").count().collect()  # at most ``window`` rows
-    total = target.groupBy("item_id").agg(F.count_distinct("hash").alias("n_windows"))
+    size = target.groupBy("width", "exact").count().collect()  # at most twice ``window`` rows
+    total = target.groupBy("item_id").agg(F.count_distinct("hash").alias("n_windows"), F.count_distinct(F.when(~F.col("exact"), F.col("hash"))).alias("n_template"))
     few = sum(r["count"] for r in size) <= BROADCAST_WINDOWS
     fit = F.broadcast if few else (lambda df: df)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    plain = texts.select("doc_id", canonical(F.col("text")).alias("plain")).select("doc_id", template_tokens(F.col("plain")).alias("template"))
-    known = None
+    if not null_ids:
+        texts = texts.where("doc_id is not null")
+    texts = texts.withColumn("row", _row_key(F.col("text")))
+    vocabulary = {}
     if few:  # then the benchmark's tokens are few as well: at most ``window`` times its windows
-        vocabulary = [r[0] for r in target.select(F.explode("piece").alias("t")).distinct().collect()]
-        plain, known = plain.withColumn("known", F.transform("template", lambda t: t.isin(vocabulary))), F.col("known")
+        for r in target.select("exact", F.explode("piece").alias("t")).distinct().collect():
+            vocabulary.setdefault(r["exact"], []).append(r["t"])
+
+    def tokens(exact: bool) -> DataFrame:
+        own = texts.select("doc_id", "row", exact_tokens(F.col("text")).alias("tokens")) if exact else texts.select("doc_id", "row", canonical(F.col("text")).alias("plain")).select("doc_id", "row", template_tokens(F.col("plain")).alias("tokens"))
+        return own.withColumn("known", F.transform("tokens", lambda t: t.isin(vocabulary[exact]))) if few else own
+
     found = None
-    for width in sorted(r["width"] for r in size):
-        own = target.where(F.col("width") == width)
+    for exact, width in sorted((r["exact"], r["width"]) for r in size):
+        own = target.where((F.col("width") == width) & (F.col("exact") == exact))
         # the outer form: else Spark infers a filter on the array's size, which repeats the work below it
-        met = plain.select("doc_id", F.explode_outer(_window_hashes(F.col("template"), width, known)).alias("w")).select("doc_id", "w.pos", "w.hash").join(fit(own), "hash")
+        met = tokens(exact).select("doc_id", "row", F.explode_outer(_window_hashes(F.col("tokens"), width, F.col("known") if few else None, exact)).alias("w")).select("doc_id", "row", "w.pos", "w.hash").join(fit(own), "hash")
         found = met if found is None else found.unionByName(met)
     if found is None:
-        return spark.createDataFrame([], "doc_id long, item_id long, n_windows long, n_met long, coverage double")
-    met = found.groupBy("doc_id").agg(F.collect_list(F.struct("item_id", "at", "hash", "pos", "width", "piece", "slots")).alias("met"))
-    again = with_template(texts.join(met, "doc_id")).drop("text")
-    window_at = lambda m: F.slice("template", m["pos"] + 1, m["width"])
-    right = F.filter("met", lambda m: (window_at(m) == m["piece"]) & _consistent(m["slots"], _slots(F.col("raw"), F.col("template"), m["pos"], m["width"])))
+        return spark.createDataFrame([], "doc_id long, row long, item_id long, n_windows long, n_met long, coverage double")
+    met = found.groupBy(F.col("doc_id").alias("met_id"), F.col("row").alias("met_row")).agg(F.collect_list(F.struct("item_id", "part", "at", "exact", "hash", "pos", "width", "piece", "slots")).alias("met"))
+    again = with_template(texts.join(met, (F.col("row") == F.col("met_row")) & F.col("doc_id").eqNullSafe(F.col("met_id")))).drop("text")
+    window_at = lambda m: F.when(m["exact"], F.slice("exact", m["pos"] + 1, m["width"])).otherwise(F.slice("template", m["pos"] + 1, m["width"]))
+    slots_at = lambda m: F.filter(_slots(F.col("raw"), F.col("template"), m["pos"], m["width"]), lambda _: ~m["exact"])
+    right = F.filter("met", lambda m: (window_at(m) == m["piece"]) & _consistent(m["slots"], slots_at(m)))
     values = F.transform(
         right,
         lambda m: F.struct(
             m["item_id"].alias("item_id"),
+            m["part"].alias("part"),
+            m["at"].alias("at"),
+            m["width"].alias("width"),
             (m["pos"] - m["at"]).alias("shift"),
+            m["exact"].alias("exact"),
             m["hash"].alias("hash"),
-            F.zip_with(m["slots"], _slots(F.col("raw"), F.col("template"), m["pos"], m["width"]), lambda b, d: F.struct(b["kind"].alias("kind"), b["value"].alias("left"), d["value"].alias("right"))).alias("pairs"),
+            F.zip_with(m["slots"], slots_at(m), lambda b, d: F.struct(b["kind"].alias("kind"), b["value"].alias("left"), d["value"].alias("right"))).alias("pairs"),
         ),
     )
-    verified = again.select("doc_id", F.explode_outer(values).alias("m")).select("doc_id", "m.*").where("item_id is not null")
-    # all windows at one displacement of an item must agree on which value stands for which
-    aligned = verified.groupBy("doc_id", "item_id", "shift").agg(F.collect_set("hash").alias("hashes"), F.array_distinct(F.flatten(F.collect_list("pairs"))).alias("pairs"))
+    verified = again.select("doc_id", "row", F.explode_outer(values).alias("m")).select("doc_id", "row", "m.*").where("item_id is not null")
+    literal = F.forall("pairs", lambda p: p["left"] == p["right"])
+    window_of = F.struct("hash", "exact")
+    aligned = verified.groupBy("doc_id", "row", "item_id", "part", "shift").agg(
+        F.collect_set(window_of).alias("windows"), F.collect_set(F.when(literal, window_of)).alias("literal_windows"),
+        F.collect_set("at").alias("places"), F.collect_set(F.when(literal, F.col("at"))).alias("literal_places"),
+        F.max("width").alias("width"), F.array_distinct(F.flatten(F.collect_list("pairs"))).alias("pairs"),
+    )
+    # windows at one displacement of an item must agree on which value stands for which; where they don't, those
+    # met word by word are left
     one_way = lambda side: F.size(F.array_distinct(F.transform("pairs", lambda p: F.struct(p["kind"], p[side])))) == F.size("pairs")
-    counted = aligned.where(one_way("left") & one_way("right")).groupBy("doc_id", "item_id").agg(F.size(F.array_distinct(F.flatten(F.collect_list("hashes")))).cast("long").alias("n_met"))
-    joined = counted.join(fit(total), "item_id").withColumn("coverage", F.round(F.col("n_met") / F.col("n_windows"), 6))
-    return joined.where(F.col("coverage") >= least_coverage).select("doc_id", "item_id", "n_windows", "n_met", "coverage")
+    agree = one_way("left") & one_way("right")
+    pick = lambda all_, some: F.when(agree, F.col(all_)).otherwise(F.col(some))
+    judged = aligned.select("doc_id", "row", "item_id", pick("windows", "literal_windows").alias("windows"), _longest(pick("places", "literal_places")).alias("run"), "width").where(F.size("windows") > 0)
+    counted = judged.groupBy("doc_id", "row", "item_id").agg(F.array_distinct(F.flatten(F.collect_list("windows"))).alias("windows"), F.max(F.col("run") + F.col("width") - 1).alias("run"))
+    counted = counted.select("doc_id", "row", "item_id", "run", F.size("windows").cast("long").alias("n_met"), F.size(F.filter("windows", lambda w: ~w["exact"])).alias("n_met_template"))
+    share = F.greatest(F.col("n_met") / F.col("n_windows"), F.when(F.col("n_template") > 0, F.col("n_met_template") / F.col("n_template")))
+    joined = counted.join(fit(total), "item_id").withColumn("coverage", F.round(share, 6))
+    return joined.where((F.col("coverage") >= least_coverage) | (F.col("run") >= least_run)).select("doc_id", "row", "item_id", "n_windows", "n_met", "coverage")
+
+
+def leaks(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, least_coverage: float = LEAST_COVERAGE, least_run: int = LEAST_RUN, null_ids: bool = False) -> DataFrame:
+    """(doc_id, item_id, n_windows, n_met, coverage): one row for every leaked item of every document.
+
+    ``coverage`` is the greater of the shares met of all windows and of the template windows."""
+    return _leaking(docs, benchmark, window, least_coverage, least_run, null_ids).drop("row")
 
 
-def without_leaks(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """The rows of ``docs``, all columns, whose doc_id leaks no item."""
-    name = free_name(docs, "leaking_id")
-    leaking = leaks(docs, benchmark).select(F.col("doc_id").alias(name)).distinct()
-    return docs.join(leaking, F.col("doc_id") == F.col(name), "left_anti")
+def without_leaks(docs: DataFrame, benchmark: DataFrame, null_ids: bool = False) -> DataFrame:
+    """The rows of ``docs``, all columns, that leak no item; those without a doc_id stay unless ``null_ids`` is set."""
+    name, row = free_name(docs, "leaking_id"), free_name(docs, "leaking_row")
+    found = _leaking(docs, benchmark, WINDOW, LEAST_COVERAGE, LEAST_RUN, null_ids)
+    leaking = found.select(F.col("doc_id").alias(name), F.col("row").alias(row)).distinct()
+    return docs.join(leaking, (_row_key(docs["text"]) == F.col(row)) & docs["doc_id"].cast("long").eqNullSafe(F.col(name)), "left_anti")

@@ -337,6 +337,26 @@ def test_decontamination_meets_changed_values(spark):
     assert decontam.leaks(odd(spark, []), items).count() == 0
 
 
+def test_decontamination_meets_verbatim_leaks(spark):
+    long = " ".join(f"word{chr(97 + i % 26)}{chr(97 + i // 26)}" for i in range(59))
+    items = spark.createDataFrame([(1, "12 kg 30 kg Alice 7 km Bob 44 55 66 77 Carol"), (2, long), (3, "- ? - ?")], "item_id long, text string")
+    some = " ".join(long.split()[20:45])
+    rows = [
+        (1, "so it says: 12 kg 30 kg Alice 7 km Bob 44 55 66 77 Carol, and so on"),
+        (2, "13 kg 31 kg Dave 8 km Erin 45 56 67 78 Frank"),
+        (3, f"before {some} after"),
+        (4, f"before {' '.join(some.split()[:15])} after"),
+        (None, f"no id, {long} at all"),
+        (None, "no id and no leak - ? - ?"),
+        (5, "the other text of five"),
+        (5, long),
+    ]
+    got = {(r["doc_id"], r["item_id"]) for r in decontam.leaks(odd(spark, rows), items, null_ids=True).collect()}
+    assert got == {(1, 1), (3, 2), (None, 2), (5, 2)}
+    kept = decontam.without_leaks(odd(spark, rows), items, null_ids=True)
+    assert sorted(r["text"] for r in kept.collect()) == sorted(rows[i][1] for i in (1, 3, 5, 6)) and kept.columns == odd(spark, rows).columns
+
+
 def test_toxicity_interactions_beat_single_terms(spark):
     rng = np.random.default_rng(2)
     neutral = [f"word{i}" for i in range(50)]
