@@ -2,8 +2,9 @@
 
 Counting.  Three passes over the training texts send sorted runs of counts, by shard, to reducers: words,
 then word pairs as pairs of word ids, then triples as (index of the first pair in the trie, place of the
-last word among the successors of the middle one).  Nothing is sampled or capped; pairs and triples seen
-once are left out of the trie (their mass goes to the lower order), words never are.
+last word among the successors of the middle one).  Nothing is sampled or capped.  ``build`` keeps pairs and
+triples seen at least ``least`` times (the mass of others goes to the lower order); at 1, as op2 has it, it
+keeps all.  Words are never left out.
 
 Trie.  Level 1 holds the words' hashes and counts.  Levels 2 and 3 hold, for each context, the successors
 as one Elias-Fano sequence, offset by context so that the whole level is monotone; monotone pointers, also
@@ -37,7 +38,7 @@ from .elias_fano import EliasFano
 from .store import filesystem, fresh_path, map_file, put_file, written
 
 END = np.uint64(0x5E4D0FE4D0FE4D0F)  # stands for the end sign among word hashes
-LEAST = 2  # pairs and triples seen less often are not in the trie
+LEAST = 2  # without another ``least``, pairs and triples seen less often are not in the trie
 _DECADES = 8.0
 
 
@@ -97,6 +98,7 @@ class Trie:
     n_docs: int = 0
     discount: float = 0.5
     base2: np.ndarray | None = None  # first entry index of every file of level 2
+    least: int = LEAST
 
     def range_of(self, i: np.ndarray, total: int) -> np.ndarray:
         """The file of a context index; ranges of equal width."""
@@ -257,7 +259,7 @@ def _pairs_reduce(trie: Trie):
             key, count = _received(held)
             once += int((count == 1).sum())
             twice += int((count == 2).sum())
-            key, count = key[count >= LEAST], count[count >= LEAST]
+            key, count = key[count >= trie.least], count[count >= trie.least]
             yield from R.send_to(trie.range_of(_halves(key)[0], trie.contexts).astype(np.int32), [key, count.astype(np.uint32)])
         yield R.rows([-1], [R.pack(np.array([once, twice], dtype=np.int64))])
 
@@ -397,7 +399,7 @@ def _pair_counts(trie: Trie, begin: int, end: int) -> np.ndarray:
 def _level3(trie: Trie):
     def run(shard, held):
         key, count = _received(held)
-        key, count = key[count >= LEAST], count[count >= LEAST]
+        key, count = key[count >= trie.least], count[count >= trie.least]
         begin, end = trie.range_begin(shard, trie.n_pairs), trie.range_begin(shard + 1, trie.n_pairs)
         first, place = _halves(key)
         context = first - begin
@@ -412,12 +414,12 @@ def _texts(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
 
 
-def build(docs: DataFrame) -> Trie:
+def build(docs: DataFrame, least: int = LEAST) -> Trie:
     """Counts all of ``docs`` and writes the trie into the shared folder; the driver learns three numbers a file."""
     texts = _texts(docs).select("text")
     shards = R.shard_count(docs, bytes_each=4 << 20, least=64)
     path = fresh_path(docs.sparkSession, "trie")
-    trie = Trie(path, shards, np.zeros(shards + 1, dtype=np.int64))
+    trie = Trie(path, shards, np.zeros(shards + 1, dtype=np.int64), least=least)
     sizes = np.zeros((shards, 2), dtype=np.int64)
     for r in R.reduced(texts.mapInArrow(_words_map(shards), R.RUN), shards, _words_reduce(path), "shard int, n long, total long").collect():
         sizes[r["shard"]] = r["n"], r["total"]

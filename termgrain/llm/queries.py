@@ -18,7 +18,7 @@ def op1_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op2_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = _read(spark, sf_dir, "documents")
-    trie = lm_trie.build(docs.where(~byte_cnn.in_fold(F.col("doc_id"), 5, 1)))
+    trie = lm_trie.build(docs.where(~byte_cnn.in_fold(F.col("doc_id"), 5, 1)), least=1)
     return lm_trie.score(docs, trie).withColumn("held_out", byte_cnn.in_fold(F.col("doc_id"), 5, 1))
 
 

@@ -128,6 +128,20 @@ def test_language_model_matches_brute_force(spark, sf):
     assert all(np.isfinite(r["score"]) for r in lm_trie.score(odd(spark), empty).collect())
 
 
+def test_language_model_query_keeps_what_is_seen_once(spark, sf, monkeypatch):
+    from termgrain.llm import queries
+
+    tries = []
+    score = lm_trie.score
+    monkeypatch.setattr(lm_trie, "score", lambda docs, trie: tries.append(trie) or score(docs, trie))
+    got = queries.op2_lm_scoring(spark, sf).collect()
+    pairs = set()
+    for r in spark.read.parquet(f"{sf}/documents.parquet").where(~byte_cnn.in_fold(F.col("doc_id"), 5, 1)).collect():
+        x = [*words("".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in r["text"] or "")), None]
+        pairs |= set(zip(["<s>", *x], x))
+    assert all(np.isfinite(r["score"]) for r in got) and tries[0].n_pairs == len(pairs)
+
+
 def test_byte_cnn_learns_and_reads_whole_texts(spark):
     clean = [f"plain words number {i} and more of the same".encode() for i in range(120)]
     junk = [f"WORDS!! LIKE!! THESE!! {i}!!".encode() for i in range(120)]
