@@ -2,8 +2,8 @@
 
 A window of 20 words is represented by the smallest hash among its 13 runs of 8 words; equal windows have
 equal representatives, and about one window in seven brings a new one.  The index stores the
-representatives of all documents added so far as immutable sorted runs, one per batch, cut into shards by
-hash.  Adding a batch
+representatives of all documents added so far, each with every document that owns it, as immutable sorted
+runs, one per batch, cut into shards by hash.  Adding a batch
   1. sorts the batch's representatives into a run and merge-joins it, shard by shard, with the runs of
      the index; representatives met before, or twice in the batch, are "shared";
   2. verifies: every window with a shared representative, of the batch and of the earlier documents that
@@ -71,6 +71,21 @@ def _hashes(data: np.ndarray, offsets: np.ndarray):
     return w, K.span_hashes(data, w.starts, w.ends)
 
 
+def _owned(key: np.ndarray, doc: np.ndarray, twice: np.ndarray | None = None):
+    """Sorted distinct (key, doc), and for each whether its key was given more than once, or as ``twice``."""
+    order = np.lexsort((doc, key))
+    key, doc = key[order], doc[order]
+    if not len(key):
+        return key, doc, np.empty(0, dtype=bool)
+    first = np.concatenate([[True], key[1:] != key[:-1]])
+    begin = np.flatnonzero(first)
+    many = np.diff(np.append(begin, len(key))) > 1
+    if twice is not None:
+        many |= np.logical_or.reduceat(twice[order], begin)
+    new = first | np.concatenate([[True], doc[1:] != doc[:-1]])
+    return key[new], doc[new], many[np.cumsum(first) - 1][new]
+
+
 def _map_anchors(shards: int):
     def anchors(batches):
         for rows, data, offsets in K.blocks(batches):
@@ -82,11 +97,8 @@ def _map_anchors(shards: int):
 
     def run(batches):
         for key, doc in R.gathered(anchors(batches), 800_000):
-            order = np.lexsort((doc, key))
-            key, doc = key[order], doc[order]
-            first = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
-            twice = np.diff(np.append(first, len(key))) > 1
-            yield from R.send([key[first], doc[first], twice], shards)
+            key, doc, twice = _owned(key, doc)
+            yield from R.send([key, doc, twice], shards)
 
     return run
 
@@ -108,26 +120,23 @@ def _opened(uri: str) -> list[np.ndarray] | None:
 
 def _join_anchors(history: list[str], own: str, shared: str):
     def run(shard, held):
-        key, doc, twice = R.merged(held)
-        order = np.lexsort((doc, key))
-        key, doc, twice = key[order], doc[order], twice[order]
+        key, doc, twice = _owned(*R.merged(held))
         first = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
-        many = (np.diff(np.append(first, len(key))) > 1) | np.logical_or.reduceat(twice, first)
-        key, doc = key[first], doc[first]
+        distinct, many = key[first], twice[first]
         owners = []
         for old in history:
             got = _opened(_run_file(old, shard))
             if got is None or not len(got[0]):
                 continue
-            at = np.minimum(np.searchsorted(got[0], key), len(got[0]) - 1)
-            met = got[0][at] == key
-            many |= met
-            owners.append(got[1][at[met]])
+            at = np.minimum(np.searchsorted(distinct, got[0]), len(distinct) - 1)
+            met = distinct[at] == got[0]
+            many[at[met]] = True
+            owners.append(np.unique(got[1][met]))
         put_file(_run_file(own, shard), R.flat_pack([key, doc]))
         if many.any():
-            put_file(_run_file(shared, shard), R.flat_pack([key[many]]))
+            put_file(_run_file(shared, shard), R.flat_pack([distinct[many]]))
         found = np.unique(np.concatenate(owners)) if owners else np.empty(0, dtype=np.int64)
-        yield pa.RecordBatch.from_arrays([pa.array([len(key)]), pa.array([int(many.sum())]), pa.array([found.tolist()], pa.list_(pa.int64()))], names=["n", "n_shared", "owners"])
+        yield pa.RecordBatch.from_arrays([pa.array([len(distinct)]), pa.array([int(many.sum())]), pa.array([found.tolist()], pa.list_(pa.int64()))], names=["n", "n_shared", "owners"])
 
     return run
 
@@ -233,16 +242,20 @@ class FingerprintIndex:
     path: str
     shards: int = 0
     runs: list[str] = field(default_factory=list)
+    added: int = 0
 
     def add(self, docs: DataFrame, history: DataFrame | None = None) -> DataFrame:
         """Adds a batch (doc_id, text); returns (gone_id, ranges) of its documents that lose words.
 
-        ``history``: the documents of the earlier batches, from which those that own a match are read again;
-        every earlier batch counts as earlier.  The returned table is lazy and reads the batch again."""
+        ``history``: the documents of all earlier batches, from which those that own a match are read again,
+        required unless the batch is the first; every earlier batch counts as earlier.  The returned table is lazy and reads the batch again."""
+        if self.runs and history is None:
+            raise ValueError("the index holds earlier batches: their documents are needed as history")
         spark = docs.sparkSession
         texts = _texts(docs)
         self.shards = self.shards or R.shard_count(docs)
-        n = len(self.runs)
+        n = self.added
+        self.added += 1
         own, shared = f"{self.path}/run-{n}", f"{self.path}/shared-{n}"
         joined = R.reduced(texts.mapInArrow(_map_anchors(self.shards), R.RUN), self.shards, _join_anchors(list(self.runs), own, shared), "n long, n_shared long, owners array<long>")
         if self.runs:
@@ -251,7 +264,7 @@ class FingerprintIndex:
         else:
             joined.agg(F.sum("n")).collect()
         windows = texts.withColumn("fresh", F.lit(True))
-        if self.runs and history is not None:
+        if self.runs:
             met = spark.read.parquet(owners).select(F.col("doc_id").alias("met_id"))
             old = _texts(history)
             windows = windows.unionByName(old.join(met, F.coalesce("doc_id", F.lit(_NO_ID)) == F.col("met_id"), "left_semi").withColumn("fresh", F.lit(False)))
@@ -260,7 +273,7 @@ class FingerprintIndex:
         return R.reduced(sent, self.shards, _ranges, "gone_id long, ranges binary")
 
     def compact(self, spark) -> None:
-        """Merges all runs into one; of equal representatives the oldest run's entry stays."""
+        """Merges all runs into one, with all owners of every representative."""
         if len(self.runs) < 2:
             return
         runs, into = list(self.runs), f"{self.path}/compact-{len(self.runs)}-{hashlib.md5(''.join(self.runs).encode()).hexdigest()[:8]}"
@@ -270,9 +283,8 @@ class FingerprintIndex:
                 for shard in batch.column(0).to_pylist():
                     got = [x for x in (_opened(_run_file(r, shard)) for r in runs) if x is not None]
                     if got:
-                        key, doc = R.merged(got)
-                        key, first = np.unique(key, return_index=True)
-                        put_file(_run_file(into, shard), R.flat_pack([key, doc[first]]))
+                        key, doc, _ = _owned(*R.merged(got))
+                        put_file(_run_file(into, shard), R.flat_pack([key, doc]))
                     yield pa.RecordBatch.from_arrays([pa.array([len(got)])], names=["n"])
 
         spark.range(self.shards, numPartitions=min(self.shards, 256)).mapInArrow(merge, "n long").agg(F.sum("n")).collect()

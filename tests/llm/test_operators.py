@@ -294,6 +294,27 @@ def test_substring_index_by_batches(spark):
     assert len(index.runs) == 1
 
 
+def test_substring_index_keeps_all_owners_of_a_representative(spark):
+    rng = np.random.default_rng(8)
+    make = lambda n: " ".join(f"v{x}" for x in rng.integers(0, 100_000, n))
+    # all 60 share a gram of eight words and differ around it; each window of 20 stands once in the early batch
+    gram = make(8)
+    early = [(i, f"{make(12)} {gram} {make(12)}") for i in range(60)]
+    late = [(100 + i, " ".join(t.split()[k : k + 20])) for i, t in early for k in (6 + i % 7,)]
+    whole = {r["gone_id"]: bytes(r["ranges"]) for r in substring.new_index(spark).add(odd(spark, early + late)).collect()}
+    assert set(whole) == {i for i, _ in late}
+    for compacted in (False, True):
+        index = substring.new_index(spark)
+        index.add(odd(spark, early[:30])).collect()
+        index.add(odd(spark, early[30:]), history=odd(spark, early[:30])).collect()
+        if compacted:
+            index.compact(spark)
+        got = {r["gone_id"]: bytes(r["ranges"]) for r in index.add(odd(spark, late), history=odd(spark, early)).collect()}
+        assert got == whole
+    with pytest.raises(ValueError):
+        index.add(odd(spark, late))
+
+
 def test_license_rules(spark):
     rows = [
         (1, "Licensed under the Apache License, Version 2.0. MIT License! SPDX-License-Identifier: GPL-3.0-only"),
