@@ -199,9 +199,7 @@ def run_system(spark, d, pairs=None, rounds: int = 3):
     return H.decode_monotone(own, table).join(own.select("sent_id", F.col("tgt").alias("ref")), "sent_id")
 
 
-def _abc(spark, d, threshold: float):
-    p = covering_probs(spark, d)
-    return P.filter_a(p, threshold).select("src", "tgt"), P.combine(P.filter_b(P.filter_a(p, threshold)), P.conversion_pairs(p)).select("src", "tgt")
+THRESHOLDS = tuple(k / 10 for k in range(10))
 
 
 @query("q_decode")
@@ -211,10 +209,18 @@ def q_decode(spark, d):
 
 @query("q_systems")
 def q_systems(spark, d):
-    """(system, bleu, c, r): no re-tokenisation, filter (a) alone, and a + b + c, at threshold 0.6."""
-    a, abc = _abc(spark, d, 0.6)
+    """(system, bleu, c, r) of 21 systems: no re-tokenisation, and at each of ten thresholds filter (a) alone and a + b + c;
+    all share one alignment."""
+    p = covering_probs(spark, d)
+    converted = P.conversion_pairs(p)
+    systems = [("baseline", None)]
+    for t in THRESHOLDS:
+        kept = P.filter_a(p, t)
+        systems.append((f"a {t}", kept.select("src", "tgt")))
+        systems.append((f"a+b+c {t}", P.combine(P.filter_b(kept), converted).select("src", "tgt")))
     out = None
-    for name, pairs in (("baseline", None), ("a", a), ("a+b+c", abc)):
-        own = M.bleu(run_system(spark, d, pairs)).withColumn("system", F.lit(name))
+    for name, pairs in systems:
+        # one row each, computed at once: the plans of all systems together would be too large
+        own = materialize(M.bleu(run_system(spark, d, pairs))).withColumn("system", F.lit(name))
         out = own if out is None else out.unionByName(own)
     return out

@@ -80,6 +80,19 @@ def test_draws_follow_the_corpus(spark):
     assert p.where("substr(src, 2) = substr(tgt, 2) and src like 'a%'").count() >= 0.99 * n
 
 
+def test_systems_at_all_thresholds(spark, sf, monkeypatch):
+    from termgrain.plans import mt_queries
+
+    given = []
+    p = spark.createDataFrame([("a__b", "x__y", 1, 0.45, 0.65)], "src string, tgt string, c long, p_ts double, p_st double")
+    monkeypatch.setattr(mt_queries, "covering_probs", lambda *_: p)
+    one = spark.createDataFrame([(1, ["a", "b", "c", "d"], ["a", "b", "c", "d"])], "sent_id long, hyp array<string>, ref array<string>")
+    monkeypatch.setattr(mt_queries, "run_system", lambda _, __, pairs: given.append(pairs and pairs.count()) or one)
+    got = {r["system"] for r in mt_queries.q_systems(spark, sf).collect()}
+    assert got == {"baseline"} | {f"{kind} {k / 10}" for kind in ("a", "a+b+c") for k in range(10)}
+    assert given == [None] + [1] * 10 + [0] * 10
+
+
 def test_dense_ids(spark):
     ids = [r["idx"] for r in sampling_align.dense_ids(bitext(spark)).collect()]
     assert sorted(ids) == list(range(40))
