@@ -97,6 +97,28 @@ def span_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, fold: np
     return mix(out)
 
 
+def distinct_spans(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(first, which): one index for every distinct span, and each span's place among those.
+
+    Spans are sorted and don't overlap.  They are grouped by hash and then compared byte by byte with the first of
+    their group; should a hash ever deceive, all are compared as byte strings."""
+    _, first, which = np.unique(span_hashes(data, starts, ends), return_index=True, return_inverse=True)
+    leader = first[which]
+    length = ends - starts
+    if (length == length[leader]).all():
+        begin = np.cumsum(length) - length
+        place = np.arange(int(length.sum()))
+        if (data[place + np.repeat(starts - begin, length)] == data[place + np.repeat(starts[leader] - begin, length)]).all():
+            return first, which
+    seen: dict[bytes, int] = {}
+    firsts, places = [], np.empty(len(starts), dtype=np.int64)
+    for i, (a, b) in enumerate(zip(starts.tolist(), ends.tolist(), strict=True)):
+        places[i] = seen.setdefault(data[a:b].tobytes(), len(seen))
+        if places[i] == len(firsts):
+            firsts.append(i)
+    return np.array(firsts, dtype=np.int64), places
+
+
 @dataclass
 class Words:
     """Words of a block: byte spans, the row each belongs to, and for each row the range of its words."""

@@ -1,7 +1,7 @@
 """The shared folder: where operators put written tables and model files that all executors read.
 
-The folder is the one the cluster names in ``spark.checkpoint.dir``; only where that is unset (local
-tests) a folder of this machine is set.  Model files go through ``pyarrow.fs``, so any store that
+The folder is the one the cluster names in ``spark.checkpoint.dir``; only where that is unset and Spark runs
+on this machine alone (local tests) a folder of this machine is set; on a cluster its absence is an error.  Model files go through ``pyarrow.fs``, so any store that
 pyarrow knows will do; a store on this machine is memory-mapped in place.
 """
 
@@ -22,6 +22,8 @@ def shared_dir(spark: SparkSession) -> str:
     known = sc.getCheckpointDir()
     if known is None:
         if named is None:
+            if sc.master.split("[")[0] != "local":
+                raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
             named = "file://" + tempfile.mkdtemp(prefix="termgrain-")
         sc.setCheckpointDir(named)
     elif named is None:
@@ -74,6 +76,34 @@ def map_file(uri: str):
         return f.read_buffer()
 
 
+#: Bytes of opened files that a worker keeps: those it read, and those it only mapped.
+_KEPT_READ, _KEPT_MAPPED = 256 << 20, 4 << 30
+
+
+def cached_file(uri: str, parse):
+    """``parse`` of the file's buffer, or None where there is no file; looked up once and kept while the files a
+    worker holds stay within a bound of bytes, the longest unused leaving first."""
+    from .kernel import worker_cache
+
+    cache = worker_cache().setdefault("files", {"held": {}, "bytes": 0})
+    held = cache["held"]
+    if uri in held:
+        held[uri] = got = held.pop(uri)  # now the last
+        return got[0]
+    fs, path = filesystem(uri)
+    if fs.get_file_info(path).is_file:
+        buffer = map_file(uri)
+        value, size = parse(buffer), buffer.size
+    else:
+        value, size = None, 0
+    held[uri] = value, size + 256
+    cache["bytes"] += size + 256
+    bound = _KEPT_MAPPED if isinstance(fs, pafs.LocalFileSystem) else _KEPT_READ
+    while cache["bytes"] > bound and len(held) > 1:
+        cache["bytes"] -= held.pop(next(iter(held)))[1]
+    return value
+
+
 def free_name(df: DataFrame, name: str) -> str:
     """A column name that the table doesn't use, in any case."""
     taken = {c.lower() for c in df.columns}

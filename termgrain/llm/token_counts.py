@@ -57,8 +57,7 @@ def pieces(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarra
 
 def count_tokens(texts_data: np.ndarray, offsets: np.ndarray, encoder) -> np.ndarray:
     starts, ends, row = pieces(texts_data, offsets)
-    key = K.span_hashes(texts_data, starts, ends)
-    _, first, which = np.unique(key, return_index=True, return_inverse=True)
+    first, which = K.distinct_spans(texts_data, starts, ends)
     raw = texts_data.tobytes()
     s, e = starts[first], ends[first]
     lengths = np.empty(len(first), dtype=np.int64)

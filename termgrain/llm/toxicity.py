@@ -5,8 +5,7 @@ counts once per document.  A document scores
     bias + sum w_i + 1/2 sum_f [(sum_i v_if)**2 - sum_i v_if**2],
 so a pair of terms (an insult and a group's mention) can weigh more, or less, than the two alone.
 
-Terms are screened on the training sample: only those whose share among toxic documents differs
-clearly from the rest take part; all others weigh zero.
+All terms of the training sample take part, with a weight and factors; terms it lacks weigh zero.
 
 Cases: null and empty texts score by the bias alone; whole texts are read; repeated rows score alike; an
 empty table gives an empty result; without labels of both classes the score is the share of label 1
@@ -73,46 +72,67 @@ class Machine:
         return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
 
 
-def train(rows: list[np.ndarray], labels: list[int], factors: int = 4, screen: int = 20_000, least_docs: int = 3, least_gap: float = 2.5, rounds: int = 120, rate: float = 0.1, decay: float = 2e-4, seed: int = 11) -> Machine:
-    """``rows``: each document's distinct buckets.  Adam on the full sample's logistic loss, classes balanced.
+def _sums(values: np.ndarray, edges: np.ndarray) -> np.ndarray:
+    """Sums of the rows of ``values`` between consecutive edges."""
+    out = np.add.reduceat(np.concatenate([values, np.zeros_like(values[:1])]), edges[:-1], axis=0)
+    out[edges[:-1] == edges[1:]] = 0
+    return out
+
+
+class _Steps:
+    """Adam's averages, with a step that divides by a mixture of the greatest second moment and the own one.
+
+    Dividing by the own one alone would let rare terms, whose gradients are noise, move as far as the others."""
+
+    def __init__(self, shape, rate: float, mixture: float):
+        self.m, self.s, self.n = np.zeros(shape, dtype=np.float32), np.zeros(shape, dtype=np.float32), 0
+        self.rate, self.mixture = rate, mixture
 
-    Screening keeps terms in at least ``least_docs`` documents whose toxic share is ``least_gap`` standard
-    errors from the sample's, at most ``screen`` of them."""
-    y = np.asarray(labels, dtype=np.float64)
+    def of(self, grad: np.ndarray) -> np.ndarray:
+        self.n += 1
+        self.m += 0.1 * (grad - self.m)
+        self.s += 0.01 * (grad * grad - self.s)
+        s = self.s / (1 - 0.99**self.n)
+        return self.rate * (self.m / (1 - 0.9**self.n)) / (np.sqrt(self.mixture * s.max() + (1 - self.mixture) * s) + 1e-8)
+
+
+def train(rows: list[np.ndarray], labels: list[int], factors: int = 4, alone: int = 50, rounds: int = 50, rate: float = 0.1, pair_rate: float = 0.03, start: float = 0.02, decay: float = 1e-3, pair_decay: float = 1e-4, seed: int = 11) -> Machine:
+    """``rows``: each document's distinct buckets.  The full sample's logistic loss, classes balanced.
+
+    Every bucket of the sample gets a weight and factors; none is chosen by its own association with the label.
+    The first ``alone`` rounds fit the weights, and the ``rounds`` after them both, so that factors learn what the
+    weights leave over."""
+    y = np.asarray(labels, dtype=np.float32)
     if len(set(labels)) < 2:
         share = (y.sum() + 1) / (len(y) + 2) if len(y) else 0.5
         return Machine(float(np.log(share / (1 - share))), None, None, None)
-    doc = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
-    term = np.concatenate(rows).astype(np.int64)
-    df = np.bincount(term, minlength=BUCKETS)
-    toxic = np.bincount(term, weights=y[doc], minlength=BUCKETS)
-    base = y.mean()
-    gap = np.abs(toxic - base * df) / np.sqrt(base * (1 - base) * np.maximum(df, 1))
-    gap[df < least_docs] = 0
-    chosen = np.argsort(-gap, kind="stable")[:screen]
-    chosen = np.sort(chosen[gap[chosen] >= least_gap])
-    slot = np.zeros(BUCKETS, dtype=np.int32)
-    slot[chosen] = np.arange(1, len(chosen) + 1)
-    at = slot[term]
-    doc, at = doc[at > 0], at[at > 0].astype(np.int64) - 1
+    n = len(rows)
+    size = [len(r) for r in rows]
+    doc = np.repeat(np.arange(n, dtype=np.int32), size)
+    known, at = np.unique(np.concatenate(rows).astype(np.int64), return_inverse=True)
+    by_doc = np.concatenate([[0], np.cumsum(size)])
+    doc_of = doc[np.argsort(at, kind="stable")]  # the documents of each term, term after term
+    by_term = np.concatenate([[0], np.cumsum(np.bincount(at, minlength=len(known)))])
     rng = np.random.default_rng(seed)
-    d, n = len(chosen), len(rows)
-    w, v, b = np.zeros(d), rng.normal(0, 0.02, (d, factors)), np.zeros(1)
-    weight = np.where(y == 1, n / (2 * y.sum()), n / (2 * (n - y.sum())))
-    state = [[np.zeros_like(x), np.zeros_like(x)] for x in (w, v, b)]
-    for step in range(1, rounds + 1):
-        sums = np.stack([np.bincount(doc, weights=v[at, f], minlength=n) for f in range(factors)], 1)
-        squares = np.bincount(doc, weights=(v[at] ** 2).sum(1), minlength=n)
-        z = b[0] + np.bincount(doc, weights=w[at], minlength=n) + 0.5 * ((sums**2).sum(1) - squares)
-        g = (1 / (1 + np.exp(-np.clip(z, -30, 30))) - y) * weight / n
-        gd = g[doc]
-        gv = np.stack([np.bincount(at, weights=gd * (sums[doc, f] - v[at, f]), minlength=d) for f in range(factors)], 1) + decay * v
-        gw = np.bincount(at, weights=gd, minlength=d) + decay * w
-        for x, gx, (m, s), lr in zip((w, v, b), (gw, gv, np.array([g.sum()])), state, (rate, rate / 4, rate), strict=True):
-            m += 0.1 * (gx - m)
-            s += 0.01 * (gx * gx - s)
-            x -= lr * (m / (1 - 0.9**step)) / (np.sqrt(s / (1 - 0.99**step)) + 1e-8)
-    return Machine(float(b[0]), slot, w, v)
+    w, v, bias = np.zeros(len(known), dtype=np.float32), rng.normal(0, start, (len(known), factors)).astype(np.float32), np.zeros(1, dtype=np.float32)
+    weight = np.where(y == 1, n / (2 * y.sum()), n / (2 * (n - y.sum()))).astype(np.float32)
+    steps_w, steps_v, steps_b = _Steps(w.shape, rate, 0.01), _Steps(v.shape, pair_rate, 1.0), _Steps(1, rate, 0.0)
+    for step in range(alone + rounds):
+        z = bias[0] + _sums(w[at], by_doc)
+        if step >= alone:
+            own = v[at]
+            sums = _sums(own, by_doc)
+            z += 0.5 * ((sums**2).sum(1) - _sums(np.einsum("ij,ij->i", own, own), by_doc))
+        g = ((1 / (1 + np.exp(-np.clip(z, -30, 30))) - y) * weight / n).astype(np.float32)
+        total = _sums(g[doc_of], by_term)
+        if step >= alone:
+            # of a factor: the sum of g times what the document's other terms add up to
+            v -= steps_v.of(_sums((g[:, None] * sums)[doc_of], by_term) - total[:, None] * v + pair_decay * v)
+        w -= steps_w.of(total + decay * w)
+        bias -= steps_b.of(g.sum(keepdims=True))
+    slot = np.zeros(BUCKETS, dtype=np.int32)
+    slot[known] = np.arange(1, len(known) + 1)
+    return Machine(float(bias[0]), slot, w, v)
 
 
 def _term_lists(batches):

@@ -412,6 +412,41 @@ def test_toxicity_interactions_beat_single_terms(spark):
     assert toxicity.train([], []).slot is None
 
 
+def _term_rows(texts):
+    rows = []
+    for t in texts:
+        raw = np.frombuffer(t.encode(), dtype=np.uint8)
+        rows.append(np.unique(toxicity.terms(raw, np.array([0, len(raw)]))[1]))
+    return rows
+
+
+def test_toxicity_learns_pairs_of_terms_that_are_neutral_alone(spark):
+    rng = np.random.default_rng(2)
+    plain = [f"word{i}" for i in range(300)]
+    doc = lambda *extra: " ".join([*rng.choice(plain, 20), *extra])
+    # a quarter of all documents is toxic, and a quarter of those with either term
+    texts = [doc("insult", "group") for _ in range(100)] + [doc("insult") for _ in range(300)] + [doc("group") for _ in range(300)] + [doc("slur") for _ in range(150)] + [doc() for _ in range(150)]
+    model = toxicity.train(_term_rows(texts), [1] * 100 + [0] * 600 + [1] * 150 + [0] * 150)
+    got = {r["doc_id"]: r["score"] for r in toxicity.score(odd(spark, [(1, "an insult at a Group here"), (2, "an insult only"), (3, "a group only"), (4, "a slur"), (5, "nothing")]), model).collect()}
+    assert min(got[1], got[4]) > 0.5 > max(got[2], got[3], got[5])
+
+
+def test_toxicity_score_equals_the_formula(spark):
+    rng = np.random.default_rng(4)
+    texts = [t or "" for _, t in ODD] + ["Zebra zebra lions", "an insult at a Group here"]
+    known = np.unique(np.concatenate(_term_rows(texts)))[::2]
+    slot = np.zeros(toxicity.BUCKETS, dtype=np.int32)
+    slot[known] = np.arange(1, len(known) + 1)
+    model = toxicity.Machine(0.3, slot, rng.normal(0, 1, len(known)), rng.normal(0, 1, (len(known), 3)))
+    got = sorted(r["score"] for r in toxicity.score(odd(spark, list(enumerate(texts))), model).collect())
+    want = []
+    for buckets in _term_rows(texts):
+        own = [int(slot[b]) - 1 for b in buckets if slot[b]]
+        z = 0.3 + sum(model.linear[i] for i in own) + sum(float(model.factors[i] @ model.factors[j]) for i in own for j in own if i < j)
+        want.append(1 / (1 + np.exp(-np.clip(z, -30, 30))))
+    assert got == pytest.approx(sorted(want), abs=1e-9)
+
+
 def test_held_out_accuracy(spark):
     from termgrain.llm import queries
 
