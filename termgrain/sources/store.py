@@ -11,5 +11,8 @@ def materialize(df: DataFrame) -> DataFrame:
     """Cuts the plan here by a reliable checkpoint; lost executors don't undo it."""
     sc = df.sparkSession.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="termgrain-"))
+        named = df.sparkSession.conf.get("spark.checkpoint.dir", None)
+        if named is None and sc.master.split("[")[0] != "local":
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
+        sc.setCheckpointDir(named or "file://" + tempfile.mkdtemp(prefix="termgrain-"))
     return df.checkpoint()
