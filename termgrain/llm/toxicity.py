@@ -88,15 +88,15 @@ class _Steps:
         self.m, self.s, self.n = np.zeros(shape, dtype=np.float32), np.zeros(shape, dtype=np.float32), 0
         self.rate, self.mixture = rate, mixture
 
-    def of(self, grad: np.ndarray) -> np.ndarray:
+    def of(self, grad: np.ndarray, share: float = 1.0) -> np.ndarray:
         self.n += 1
         self.m += 0.1 * (grad - self.m)
         self.s += 0.01 * (grad * grad - self.s)
         s = self.s / (1 - 0.99**self.n)
-        return self.rate * (self.m / (1 - 0.9**self.n)) / (np.sqrt(self.mixture * s.max() + (1 - self.mixture) * s) + 1e-8)
+        return self.rate * share * (self.m / (1 - 0.9**self.n)) / (np.sqrt(self.mixture * s.max() + (1 - self.mixture) * s) + 1e-8)
 
 
-def train(rows: list[np.ndarray], labels: list[int], factors: int = 4, alone: int = 50, rounds: int = 50, rate: float = 0.1, pair_rate: float = 0.03, start: float = 0.02, decay: float = 1e-3, pair_decay: float = 1e-4, seed: int = 11) -> Machine:
+def train(rows: list[np.ndarray], labels: list[int], factors: int = 4, alone: int = 50, rounds: int = 60, rate: float = 0.1, pair_rate: float = 0.06, start: float = 0.01, decay: float = 1e-3, pair_decay: float = 3e-3, seed: int = 11) -> Machine:
     """``rows``: each document's distinct buckets.  The full sample's logistic loss, classes balanced.
 
     Every bucket of the sample gets a weight and factors; none is chosen by its own association with the label.
@@ -118,6 +118,7 @@ def train(rows: list[np.ndarray], labels: list[int], factors: int = 4, alone: in
     weight = np.where(y == 1, n / (2 * y.sum()), n / (2 * (n - y.sum()))).astype(np.float32)
     steps_w, steps_v, steps_b = _Steps(w.shape, rate, 0.01), _Steps(v.shape, pair_rate, 1.0), _Steps(1, rate, 0.0)
     for step in range(alone + rounds):
+        share = min(1.0, (alone + rounds - step) / max(rounds, 1))  # steps shrink towards the end
         z = bias[0] + _sums(w[at], by_doc)
         if step >= alone:
             own = v[at]
@@ -127,9 +128,9 @@ def train(rows: list[np.ndarray], labels: list[int], factors: int = 4, alone: in
         total = _sums(g[doc_of], by_term)
         if step >= alone:
             # of a factor: the sum of g times what the document's other terms add up to
-            v -= steps_v.of(_sums((g[:, None] * sums)[doc_of], by_term) - total[:, None] * v + pair_decay * v)
-        w -= steps_w.of(total + decay * w)
-        bias -= steps_b.of(g.sum(keepdims=True))
+            v -= steps_v.of(_sums((g[:, None] * sums)[doc_of], by_term) - total[:, None] * v + pair_decay * v, share)
+        w -= steps_w.of(total + decay * w, share)
+        bias -= steps_b.of(g.sum(keepdims=True), share)
     slot = np.zeros(BUCKETS, dtype=np.int32)
     slot[known] = np.arange(1, len(known) + 1)
     return Machine(float(bias[0]), slot, w, v)
