@@ -149,6 +149,8 @@ commercial | 0.5 | licen | commercial licen[sc]e
 license-mention | 0.2 | licensed | licensed under
 license-mention | 0.1 | license | license
 """
+#: Detections of a text that a fold gathers at a time.
+_BLOCK = 256
 _UNDER = r"(?:licen[sc]ed|released|distributed|available|published|provided|covered|governed) (?:under|by) (?:the )?(?:terms (?:and conditions )?of (?:the )?)?"
 
 
@@ -203,28 +205,44 @@ def _detections() -> Column:
     """All detections in column ``low``: (rule, label, priority, weight, begin, end), begin and end in characters."""
     table = F.array(*(F.struct(F.lit(i).alias("rule"), F.lit(r.label).alias("label"), F.lit(r.priority).alias("priority"), F.lit(r.weight).alias("weight"), F.lit(r.keyword).alias("keyword"), F.lit(r.pattern).alias("pattern")) for i, r in enumerate(rules())))
     tried = F.filter(table, lambda r: F.contains(F.col("low"), r["keyword"]) & F.regexp_like("low", r["pattern"]))
-    kind = "array<struct<rule:int,label:string,priority:int,weight:double,begin:int,end:int>>"
-
     def places(r):
         # what stands between the matches, and the matches, give every match its place
-        steps = F.zip_with(F.split("low", r["pattern"], -1), F.regexp_extract_all("low", r["pattern"], F.lit(0)), lambda gap, match: F.struct(F.length(gap).alias("gap"), F.length(match).alias("len")))
-        return F.aggregate(
-            F.filter(steps, lambda s: s["len"].isNotNull()),
-            F.struct(F.lit(0).alias("at"), F.array().cast(kind).alias("out")),
-            lambda a, s: F.struct(
-                (a["at"] + s["gap"] + s["len"]).alias("at"),
-                F.concat(a["out"], F.array(F.struct(r["rule"].alias("rule"), r["label"].alias("label"), r["priority"].alias("priority"), r["weight"].alias("weight"), (a["at"] + s["gap"]).alias("begin"), (a["at"] + s["gap"] + s["len"]).alias("end")))).cast(kind).alias("out"),
-            ),
-            lambda a: a["out"],
-        )
+        matches = F.regexp_extract_all("low", r["pattern"], F.lit(0))
+        steps = F.zip_with(F.split("low", r["pattern"], -1), matches, lambda gap, match: F.struct(F.length(gap).alias("gap"), F.length(match).alias("len")))
+        ends = lambda at, s: at + s["gap"] + s["len"]
+        spans = _scan(F.filter(steps, lambda s: s["len"].isNotNull()), F.lit(0), ends, lambda at, s: F.struct((at + s["gap"]).alias("begin"), ends(at, s).alias("end")), "array<struct<begin:int,end:int>>")
+        return F.transform(spans, lambda x: F.struct(r["rule"].alias("rule"), r["label"].alias("label"), r["priority"].alias("priority"), r["weight"].alias("weight"), x["begin"].alias("begin"), x["end"].alias("end")))
 
     return F.flatten(F.transform(tried, places))
 
 
+def _scan(items: Column, start: Column, step, result, kind: str) -> Column:
+    """``result`` of every item and the state before it, where ``step`` gives the state after it.
+
+    Results are gathered in blocks, since an array grown by one item is copied each time."""
+    blocks = F.transform(F.sequence(F.lit(0), F.floor((F.size(items) - 1) / _BLOCK).cast("int")), lambda i: F.slice(items, i * _BLOCK + 1, F.lit(_BLOCK)))
+    state = lambda at, out, t: F.struct(at.alias("at"), out.cast(t).alias("out"))
+
+    def block(a, own):
+        inner = F.aggregate(own, state(a["at"], F.array(), kind), lambda b, x: state(step(b["at"], x), F.concat(b["out"], F.array(result(b["at"], x))), kind))
+        bound = F.transform(F.array(inner), lambda i: state(i["at"], F.concat(a["out"], F.array(i["out"])), f"array<{kind}>"))
+        return bound[0]
+
+    return F.when(F.size(items) == 0, F.array().cast(kind)).otherwise(F.aggregate(blocks, state(start, F.array(), f"array<{kind}>"), block, lambda a: F.flatten(a["out"])))
+
+
 def _kept(found: Column) -> Column:
-    longer = lambda g, h: g["end"] - g["begin"] > h["end"] - h["begin"]
-    beats = lambda g, h: (g["priority"] < h["priority"]) | ((g["priority"] == h["priority"]) & (longer(g, h) | (~longer(h, g) & (g["rule"] < h["rule"]))))
-    return F.filter(found, lambda h: ~F.exists(found, lambda g: (g["begin"] <= h["begin"]) & (g["end"] >= h["end"]) & beats(g, h)))
+    """Sweeps the detections from left to right, longer ones first where they begin together, and keeps for every
+    priority how far its detections reach: a detection is suppressed if one of its own priority or a better one
+    reaches its end."""
+    levels = F.sequence(F.lit(0), F.lit(max(r.priority for r in rules())))
+    keyed = F.array_sort(F.transform(found, lambda d: F.struct(d["begin"].alias("begin"), (-d["end"]).alias("back"), d["priority"].alias("priority"), d["rule"].alias("rule"), d["label"].alias("label"), d["weight"].alias("weight"))))
+    reach = F.transform(levels, lambda _: F.lit(-1))
+    after = lambda at, d: F.transform(at, lambda e, p: F.when(p == d["priority"], F.greatest(e, -d["back"])).otherwise(e))
+    free = lambda at, d: F.array_max(F.slice(at, F.lit(1), d["priority"] + 1)) < -d["back"]
+    flags = _scan(keyed, reach, after, free, "array<boolean>")
+    kept = F.filter(F.arrays_zip(keyed.alias("d"), flags.alias("free")), lambda x: x["free"])
+    return F.transform(kept, lambda x: F.struct(x["d"]["label"].alias("label"), x["d"]["weight"].alias("weight"), x["d"]["begin"].alias("begin"), (-x["d"]["back"]).alias("end")))
 
 
 def _base_places() -> Column:

@@ -96,7 +96,7 @@ class _Steps:
         return self.rate * share * (self.m / (1 - 0.9**self.n)) / (np.sqrt(self.mixture * s.max() + (1 - self.mixture) * s) + 1e-8)
 
 
-def train(rows: list[np.ndarray], labels: list[int], factors: int = 4, alone: int = 50, rounds: int = 60, rate: float = 0.1, pair_rate: float = 0.06, start: float = 0.01, decay: float = 1e-3, pair_decay: float = 3e-3, seed: int = 11) -> Machine:
+def train(rows: list[np.ndarray], labels: list[int], factors: int = 4, alone: int = 50, rounds: int = 70, rate: float = 0.1, pair_rate: float = 0.06, start: float = 0.01, decay: float = 4e-3, pair_decay: float = 3e-3, seed: int = 11) -> Machine:
     """``rows``: each document's distinct buckets.  The full sample's logistic loss, classes balanced.
 
     Every bucket of the sample gets a weight and factors; none is chosen by its own association with the label.

@@ -2,6 +2,7 @@
 
 import hashlib
 import re
+import time
 
 import numpy as np
 import pytest
@@ -333,6 +334,15 @@ def test_license_rules(spark):
     assert licenses.license_scan(odd(spark)).count() == len(ODD)
 
 
+def test_license_scan_of_very_many_detections(spark):
+    text = "mit license and general public license v3, all rights reserved. " * 12_000
+    began = time.time()
+    got = licenses.license_scan(odd(spark, [(1, text), (2, "mit license")])).where("doc_id = 1").first()
+    assert got["n_base"] == 24_000 and len(got["detections"]) == 36_000
+    assert set(got["labels"].split(",")) == {"mit", "gpl", "gpl-3.0", "all-rights-reserved"}
+    assert time.time() - began < 60
+
+
 def test_license_rules_read_wrapped_texts_and_creative_commons(spark):
     rows = [
         (1, "released under CC BY-SA 4.0"),
