@@ -64,14 +64,21 @@ def flat_open(buffer) -> list[np.ndarray]:
     return out
 
 
+#: Beyond these many shards, shards grow to the greatest size before there are more of them.
+_MANY, _LARGEST = 1 << 16, 256 << 20
+
+
 def shard_count(df: DataFrame, bytes_each: int = 2 << 20, least: int = 256) -> int:
     """A power of two that follows the input's size, as Spark's own statistics give it; where they don't know it
-    (rows that came from the driver or a checkpoint) the texts' bytes are summed."""
+    (rows that came from the driver or a checkpoint) the texts' bytes are summed.
+
+    Shards of ``bytes_each`` input bytes keep tasks small; from 65,536 shards on they grow up to 256 MB first, since
+    every mapper sends a row a shard."""
     size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
     if size >= 1 << 55:
         size = df.agg(F.sum(F.octet_length(F.col("text").cast("string")))).first()[0] or 0
     n = least
-    while n < 1 << 22 and n * bytes_each < size:
+    while n * (bytes_each if n < _MANY else _LARGEST) < size:
         n *= 2
     return n
 
@@ -123,7 +130,8 @@ def gathered(batches: Iterator[list[np.ndarray]], limit: int) -> Iterator[list[n
 
 
 def dealt(df: DataFrame, shards: int) -> DataFrame:
-    """Rows of one shard in one partition, next to each other; four shards a partition."""
+    """Rows of one shard in one partition, next to each other; four shards a partition.  Shard numbers may run on
+    beyond ``shards`` for records of another kind."""
     n = max(1, shards // 4)
     return df.repartitionById(n, F.pmod("shard", F.lit(n)).cast("int")).sortWithinPartitions("shard")
 

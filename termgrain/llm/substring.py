@@ -6,14 +6,17 @@ representatives of all documents added so far, each with every document that own
 runs, one per batch, cut into shards by hash.  Adding a batch
   1. sorts the batch's representatives into a run and merge-joins it, shard by shard, with the runs of
      the index; representatives met before, or twice in the batch, are "shared";
-  2. verifies: every window with a shared representative, of the batch and of the earlier documents that
-     own a match, is compared as a whole by two independent hashes of its words (96 bits); all but the
-     earliest of equal windows are found;
-  3. leaves the batch's run in the index.  ``compact`` merges runs.
-Words covered by a found window are removed.
-
-Mappers resolve what they can among their own windows and send only the first of equals, so a passage held
-by a third of all documents reaches its reducer once per mapper.
+  2. groups every window with a shared representative, of the batch and of the earlier documents that
+     own a match, by two independent hashes of its words (96 bits); all but the earliest of a group become
+     segments: a range of words, and the place of an earlier document where the same words should stand;
+  3. verifies the segments on the words themselves: the places they name are read once into passage files,
+     in which each document's task looks its segments up; words that differ stay;
+  4. leaves the batch's run in the index.  ``compact`` merges runs.
+Words covered by a verified window are removed.
+
+Owners, segments and passages are small sorted files by document, which the tasks that read texts map into
+memory; no text is shuffled but the passages.  Mappers resolve what they can among their own windows and send
+only the first of equals, so a passage held by a third of all documents reaches its reducer once per mapper.
 
 Cases: null and short texts have no windows and lose nothing; repeated words make overlapping windows,
 judged on the input; doc_id must be unique within the index (rows that repeat a doc_id and a text lose
@@ -33,10 +36,12 @@ from pyspark.sql import functions as F
 
 from . import kernel as K
 from . import runs as R
-from .store import filesystem, free_name, fresh_path, map_file, put_file
+from .store import cached_file, fresh_path, put_file
 
 WINDOW = 20
 GRAM = 8
+#: How many batches the queries add a table in.
+BATCHES = 3
 _NO_ID = np.iinfo(np.int64).max
 
 
@@ -108,39 +113,75 @@ def _run_file(run: str, shard: int) -> str:
 
 
 def _opened(uri: str) -> list[np.ndarray] | None:
-    """The arrays of a shard file, or None where there is none; looked up once per worker."""
-    cache = K.worker_cache().setdefault("run-files", {})
-    if uri not in cache:
-        if len(cache) > 20_000:
-            cache.clear()
-        fs, path = filesystem(uri)
-        cache[uri] = R.flat_open(map_file(uri)) if fs.get_file_info(path).is_file else None
-    return cache[uri]
+    """The arrays of a shard file, or None where there is none."""
+    return cached_file(uri, R.flat_open)
+
+
+#: Spreads documents over the shards.
+def _doc_key(doc: np.ndarray) -> np.ndarray:
+    return K.mix(doc.view(np.uint64) + np.uint64(0x51))
+
+
+def _join_anchors(history: list[str], own: str, shared: str, shards: int):
+    """Writes the batch's run and its shared representatives; sends the earlier documents that own a match."""
+
+    def run(batches):
+        for shard, held in R.by_shard(batches):
+            key, doc, twice = _owned(*R.merged(held))
+            first = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
+            distinct, many = key[first], twice[first]
+            owners = []
+            for old in history:
+                got = _opened(_run_file(old, shard))
+                if got is None or not len(got[0]):
+                    continue
+                at = np.minimum(np.searchsorted(distinct, got[0]), len(distinct) - 1)
+                met = distinct[at] == got[0]
+                many[at[met]] = True
+                owners.append(got[1][met])
+            put_file(_run_file(own, shard), R.flat_pack([key, doc]))
+            if many.any():
+                put_file(_run_file(shared, shard), R.flat_pack([distinct[many]]))
+            if owners:
+                found = np.unique(np.concatenate(owners))
+                order = np.argsort(_doc_key(found))
+                yield from R.send([_doc_key(found)[order], found[order]], shards)
+
+    return run
+
+
+def _written_rows(n: int) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array([n])], names=["n"])
 
 
-def _join_anchors(history: list[str], own: str, shared: str):
+def _store_ids(path: str):
     def run(shard, held):
-        key, doc, twice = _owned(*R.merged(held))
-        first = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
-        distinct, many = key[first], twice[first]
-        owners = []
-        for old in history:
-            got = _opened(_run_file(old, shard))
-            if got is None or not len(got[0]):
-                continue
-            at = np.minimum(np.searchsorted(distinct, got[0]), len(distinct) - 1)
-            met = distinct[at] == got[0]
-            many[at[met]] = True
-            owners.append(np.unique(got[1][met]))
-        put_file(_run_file(own, shard), R.flat_pack([key, doc]))
-        if many.any():
-            put_file(_run_file(shared, shard), R.flat_pack([distinct[many]]))
-        found = np.unique(np.concatenate(owners)) if owners else np.empty(0, dtype=np.int64)
-        yield pa.RecordBatch.from_arrays([pa.array([len(distinct)]), pa.array([int(many.sum())]), pa.array([found.tolist()], pa.list_(pa.int64()))], names=["n", "n_shared", "owners"])
+        ids = np.unique(R.merged(held)[1])
+        put_file(_run_file(path, shard), R.flat_pack([ids]))
+        yield _written_rows(len(ids))
 
     return run
 
 
+def _spans_of(path: str, shards: int, ids: np.ndarray):
+    """For every id: the file of its shard under ``path``, which begins with sorted ids, and the range of its rows."""
+    out = [(None, 0, 0)] * len(ids)
+    shard = R.shard_of(_doc_key(ids), shards)
+    for s in np.unique(shard).tolist():
+        got = _opened(_run_file(path, s))
+        if got is None:
+            continue
+        own = np.flatnonzero(shard == s)
+        lo, hi = np.searchsorted(got[0], ids[own], "left"), np.searchsorted(got[0], ids[own], "right")
+        for i, a, b in zip(own.tolist(), lo.tolist(), hi.tolist(), strict=True):
+            out[i] = got, a, b
+    return out
+
+
+def _members(path: str, shards: int, ids: np.ndarray) -> np.ndarray:
+    return np.array([a < b for _, a, b in _spans_of(path, shards, ids)], dtype=bool)
+
+
 def _is_shared(key: np.ndarray, shared: str, shards: int) -> np.ndarray:
     """Which keys (sorted, distinct) the batch's shared-representative files hold."""
     out = np.zeros(len(key), dtype=bool)
@@ -154,7 +195,8 @@ def _is_shared(key: np.ndarray, shared: str, shards: int) -> np.ndarray:
 
 
 def _order_windows(key, check, fresh, doc, pos):
-    """Sorts by window, then earliest first; and for each record whether an earlier one equals it."""
+    """Sorts by window, then earliest first; whether each record is the first of its window, the index of that first
+    one, and whether the record comes later."""
     order = np.lexsort((pos, doc, fresh, check, key))
     key, check, fresh, doc, pos = (x[order] for x in (key, check, fresh, doc, pos))
     new = np.ones(len(key), dtype=bool)
@@ -162,17 +204,45 @@ def _order_windows(key, check, fresh, doc, pos):
     head = np.maximum.accumulate(np.where(new, np.arange(len(key)), 0))
     # repeated rows share doc_id and position with the first and stay with it
     later = (doc != doc[head]) | (pos != pos[head]) | (fresh != fresh[head])
-    return key, check, fresh, doc, pos, new, later
+    return key, check, fresh, doc, pos, new, head, later
 
 
-#: A removal travels with the windows as a record of its own; its key spreads documents over the shards.
-def _doc_key(doc: np.ndarray) -> np.ndarray:
-    return K.mix(doc.view(np.uint64) + np.uint64(0x51))
+def _segments(doc, pos, head, head_pos):
+    """(doc, begin, end, head, begin there) of runs of later windows that stand at one displacement from their firsts."""
+    pos, head_pos = pos.astype(np.int64), head_pos.astype(np.int64)
+    shift = pos - head_pos
+    order = np.lexsort((pos, shift, head, doc))
+    doc, pos, head, head_pos, shift = (x[order] for x in (doc, pos, head, head_pos, shift))
+    new = np.ones(len(doc), dtype=bool)
+    new[1:] = (doc[1:] != doc[:-1]) | (head[1:] != head[:-1]) | (shift[1:] != shift[:-1]) | (pos[1:] > pos[:-1] + WINDOW)
+    begin = np.flatnonzero(new)
+    end = np.append(begin[1:], len(doc)) - 1 if len(doc) else begin
+    return doc[begin], pos[begin].astype(np.uint32), (pos[end] + WINDOW).astype(np.uint32), head[begin], head_pos[begin].astype(np.uint32)
+
+
+def _send_by_doc(arrays, shards: int, beyond: int = 0):
+    """Sends records by their first array, a document; ``beyond`` is added to the shard numbers."""
+    key = _doc_key(arrays[0])
+    order = np.argsort(key, kind="stable")
+    for batch in R.send([key[order], *(a[order] for a in arrays)], shards):
+        yield R.rows([s + beyond for s in batch.column(0).to_pylist()], batch.column(1)) if beyond else batch
 
 
-def _map_windows(shared: str, shards: int):
+def _map_windows(shared: str, owners: str, shards: int):
+    """Windows with a shared representative, of fresh rows and of earlier ones that own a match.  Segments found here
+    travel under shard numbers beyond those of windows."""
+
+    def relevant(batches):
+        for batch in batches:
+            fresh = batch.column(batch.schema.get_field_index("fresh")).to_numpy(zero_copy_only=False)
+            if not fresh.all():
+                keep = fresh.astype(bool)
+                keep[~keep] = _members(owners, shards, _ids(batch)[~keep])
+                batch = batch.filter(pa.array(keep))
+            yield batch
+
     def found(batches):
-        for rows, data, offsets in K.blocks(batches):
+        for rows, data, offsets in K.blocks(relevant(batches)):
             w, hashes = _hashes(data, offsets)
             least, _, at = _representatives(hashes, w.row)
             if not len(least):
@@ -190,49 +260,181 @@ def _map_windows(shared: str, shards: int):
 
     def run(batches):
         for got in R.gathered(found(batches), 500_000):
-            key, check, fresh, doc, pos, new, later = _order_windows(*got)
+            key, check, fresh, doc, pos, new, head, later = _order_windows(*got)
             gone = later & (fresh == 1)
-            sent = new
-            keys = np.concatenate([key[sent], _doc_key(doc[gone])])
-            arrays = [keys, *(np.concatenate(x) for x in ((check[sent], np.zeros(gone.sum(), np.uint32)), (fresh[sent], np.full(gone.sum(), 2, np.uint8)), (doc[sent], doc[gone]), (pos[sent], pos[gone])))]
-            order = np.argsort(keys, kind="stable")
-            yield from R.send([a[order] for a in arrays], shards)
+            yield from R.send([x[new] for x in (key, check, fresh, doc, pos)], shards)
+            yield from _send_by_doc(_segments(doc[gone], pos[gone], doc[head[gone]], pos[head[gone]]), shards, shards)
 
     return run
 
 
 def _join_windows(shards: int):
-    def removals(batches):
-        for _, held in R.by_shard(batches):
-            key, check, fresh, doc, pos = R.merged(held)
-            passed = fresh == 2
-            yield [doc[passed], pos[passed]]
-            key, check, fresh, doc, pos, _, later = _order_windows(*(x[~passed] for x in (key, check, fresh, doc, pos)))
+    def segments(batches):
+        for shard, held in R.by_shard(batches):
+            if shard >= shards:
+                yield R.merged(held)[1:]
+                continue
+            _, _, fresh, doc, pos, _, head, later = _order_windows(*R.merged(held))
             gone = later & (fresh == 1)
-            yield [doc[gone], pos[gone]]
+            yield list(_segments(doc[gone], pos[gone], doc[head[gone]], pos[head[gone]]))
 
     def run(batches):
-        for doc, pos in R.gathered(removals(batches), 500_000):
-            key = _doc_key(doc)
-            order = np.argsort(key, kind="stable")
-            yield from R.send([key[order], doc[order], pos[order]], shards)
+        for got in R.gathered(segments(batches), 500_000):
+            yield from _send_by_doc(got, shards)
 
     return run
 
 
-def _ranges(_, held):
-    """(doc_id, ranges): the covered words of each document as sorted pairs [begin, end) of int32."""
-    _, doc, pos = R.merged(held)
-    order = np.lexsort((pos, doc))
-    doc, pos = doc[order], pos[order].astype(np.int64)
-    new = np.ones(len(doc), dtype=bool)
-    new[1:] = (doc[1:] != doc[:-1]) | (pos[1:] > pos[:-1] + WINDOW)
-    begin = np.flatnonzero(new)
-    end = np.append(begin[1:], len(doc)) - 1
-    pairs = np.stack([pos[begin], pos[end] + WINDOW], 1).astype(np.int32)
-    head = np.flatnonzero(np.concatenate([[True], doc[begin][1:] != doc[begin][:-1]]))
-    blobs = [x.tobytes() for x in np.split(pairs, head[1:])]
-    yield pa.RecordBatch.from_arrays([pa.array(doc[begin][head]), pa.array(blobs, pa.binary())], names=["gone_id", "ranges"])
+def _unions(doc, begin, end):
+    """Sorted (doc, begin, end) with overlapping ranges of a document merged."""
+    order = np.lexsort((begin, doc))
+    doc, begin, end = doc[order], begin[order].astype(np.int64), end[order].astype(np.int64)
+    if not len(doc):
+        return doc, begin, end
+    first = np.concatenate([[True], doc[1:] != doc[:-1]])
+    # ends grow along a document once they carry its number in front
+    which = np.cumsum(first) - 1
+    reach = np.maximum.accumulate(end + (which << 33))
+    new = first.copy()
+    new[1:] |= begin[1:] + (which[1:] << 33) > reach[:-1]
+    at = np.flatnonzero(new)
+    last = np.append(at[1:], len(doc)) - 1
+    return doc[at], begin[at], reach[last] - (which[last] << 33)
+
+
+def _store_segments(path: str, shards: int):
+    """Writes each shard's segments, sorted by document; sends the places they name."""
+
+    def run(batches):
+        for shard, held in R.by_shard(batches):
+            _, doc, begin, end, head, there = R.merged(held)
+            order = np.lexsort((there, head, end, begin, doc))
+            doc, begin, end, head, there = (x[order] for x in (doc, begin, end, head, there))
+            put_file(_run_file(path, shard), R.flat_pack([doc, begin, end, head, there]))
+            yield from _send_by_doc(_unions(head, there, there + (end - begin)), shards)
+
+    return run
+
+
+def _store_wanted(path: str):
+    def run(shard, held):
+        put_file(_run_file(path, shard), R.flat_pack(list(_unions(*R.merged(held)[1:]))))
+        yield _written_rows(1)
+
+    return run
+
+
+def _map_passages(wanted: list[str], shards: int):
+    """Sends, by document, the words of the wanted ranges, joined by spaces; for few blocks together."""
+
+    def packed(found):
+        ids = np.array([f[0] for f in found], dtype=np.int64)
+        shard = R.shard_of(_doc_key(ids), shards)
+        for s in np.unique(shard).tolist():
+            own = [found[i] for i in np.flatnonzero(shard == s).tolist()]
+            body = b"".join(f[3] for f in own)
+            edges = np.concatenate([[0], np.cumsum([len(f[3]) for f in own])])
+            arrays = [np.array([f[k] for f in own], dtype=np.int64) for k in range(3)]
+            yield R.rows([s], [b"".join(R.flat_pack([*arrays, edges, np.frombuffer(body, dtype=np.uint8)]))])
+
+    def run(batches):
+        found, size = [], 0
+        for rows, data, offsets in K.blocks(batches):
+            ids = _ids(rows)
+            for path in wanted:
+                for i, (got, a, b) in enumerate(_spans_of(path, shards, ids)):
+                    if a == b:
+                        continue
+                    words = data[offsets[i] : offsets[i + 1]].tobytes().split()
+                    for begin, end in zip(got[1][a:b].tolist(), got[2][a:b].tolist(), strict=True):
+                        if end <= len(words):  # else another row of this doc_id is meant
+                            found.append((int(ids[i]), begin, end, b" ".join(words[begin:end])))
+                            size += len(found[-1][3])
+            if size > 4_000_000:
+                yield from packed(found)
+                found, size = [], 0
+        if found:
+            yield from packed(found)
+
+    return run
+
+
+def _store_passages(path: str):
+    def run(batches):
+        now, held = None, []
+
+        def store():
+            doc, begin, end = (np.concatenate([h[k] for h in held]) for k in range(3))
+            size = np.concatenate([np.diff(h[3]) for h in held])
+            edges = np.concatenate([[0], np.cumsum(size)])
+            order = np.lexsort((begin, doc))
+            body = np.concatenate([h[4] for h in held]).tobytes()
+            cut = b"".join(body[edges[i] : edges[i + 1]] for i in order.tolist())
+            put_file(_run_file(path, now), R.flat_pack([doc[order], begin[order], end[order], np.concatenate([[0], np.cumsum(size[order])]), np.frombuffer(cut, dtype=np.uint8)]))
+            return _written_rows(len(doc))
+
+        for batch in batches:
+            for shard, run_ in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                if shard != now:
+                    if held:
+                        yield store()
+                    now, held = shard, []
+                held.append(R.flat_open(run_.as_buffer()))
+        if held:
+            yield store()
+        held = []
+        K.release()
+
+    return run
+
+
+@dataclass(frozen=True)
+class Removals:
+    """Where the segments of some batches and the passages they name are."""
+
+    segments: tuple[str, ...]
+    passages: str
+    shards: int
+
+    def _earlier(self, head: int, begin: int, end: int, split: dict) -> list[list[bytes]]:
+        """The words begin..end-1 of an earlier document; of each, where several rows share its doc_id."""
+        out = []
+        for got, a, b in _spans_of(self.passages, self.shards, np.array([head])):
+            for k in range(a, b):
+                if got[1][k] <= begin and end <= got[2][k]:
+                    if (head, k) not in split:
+                        split[head, k] = got[4][got[3][k] : got[3][k + 1]].tobytes().split()
+                    out.append(split[head, k][begin - int(got[1][k]) : end - int(got[1][k])])
+        return out
+
+    def of(self, ids: np.ndarray, data: np.ndarray, offsets: np.ndarray) -> list[bytes | None]:
+        """For every row its verified ranges as pairs [begin, end) of int32, or None."""
+        out: list[bytes | None] = [None] * len(ids)
+        split: dict = {}
+        for path in self.segments:
+            for i, (got, a, b) in enumerate(_spans_of(path, self.shards, ids)):
+                if a == b:
+                    continue
+                words = data[offsets[i] : offsets[i + 1]].tobytes().split()
+                gone = np.zeros(len(words) + 1, dtype=bool)
+                for begin, end, head, there in zip(*(x[a:b].tolist() for x in got[1:]), strict=True):
+                    if end > len(words):
+                        continue
+                    own = words[begin:end]
+                    for earlier in self._earlier(head, there, there + end - begin, split):
+                        if own == earlier:
+                            gone[begin:end] = True
+                        else:
+                            same = np.array([x == y for x, y in zip(own, earlier, strict=True)], dtype=np.int64)
+                            whole = np.flatnonzero(np.convolve(same, np.ones(WINDOW, dtype=np.int64), "valid") == WINDOW)
+                            for k in whole.tolist():
+                                gone[begin + k : begin + k + WINDOW] = True
+                edge = np.flatnonzero(np.diff(np.concatenate([[False], gone]).astype(np.int8)))
+                if len(edge):
+                    out[i] = edge.astype(np.int32).tobytes()
+            if len(split) > 10_000:
+                split.clear()
+        return out
 
 
 @dataclass
@@ -244,33 +446,48 @@ class FingerprintIndex:
     runs: list[str] = field(default_factory=list)
     added: int = 0
 
-    def add(self, docs: DataFrame, history: DataFrame | None = None) -> DataFrame:
-        """Adds a batch (doc_id, text); returns (gone_id, ranges) of its documents that lose words.
-
-        ``history``: the documents of all earlier batches, from which those that own a match are read again,
-        required unless the batch is the first; every earlier batch counts as earlier.  The returned table is lazy and reads the batch again."""
+    def find(self, docs: DataFrame, history: DataFrame | None = None) -> tuple[str, str]:
+        """Adds a batch (doc_id, text); returns the folders of its unverified segments and of the places they name."""
         if self.runs and history is None:
             raise ValueError("the index holds earlier batches: their documents are needed as history")
-        spark = docs.sparkSession
         texts = _texts(docs)
         self.shards = self.shards or R.shard_count(docs)
-        n = self.added
+        n, shards = self.added, self.shards
         self.added += 1
-        own, shared = f"{self.path}/run-{n}", f"{self.path}/shared-{n}"
-        joined = R.reduced(texts.mapInArrow(_map_anchors(self.shards), R.RUN), self.shards, _join_anchors(list(self.runs), own, shared), "n long, n_shared long, owners array<long>")
-        if self.runs:
-            owners = fresh_path(spark, "owners")
-            joined.select(F.explode("owners").alias("doc_id")).distinct().write.parquet(owners)
-        else:
-            joined.agg(F.sum("n")).collect()
+        own, shared, owners, segments, wanted = (f"{self.path}/{kind}-{n}" for kind in ("run", "shared", "owners", "segments", "wanted"))
+        joined = R.dealt(texts.mapInArrow(_map_anchors(shards), R.RUN), shards).mapInArrow(_join_anchors(list(self.runs), own, shared, shards), R.RUN)
+        R.reduced(joined, shards, _store_ids(owners), "n long").agg(F.sum("n")).collect()
         windows = texts.withColumn("fresh", F.lit(True))
         if self.runs:
-            met = spark.read.parquet(owners).select(F.col("doc_id").alias("met_id"))
-            old = _texts(history)
-            windows = windows.unionByName(old.join(met, F.coalesce("doc_id", F.lit(_NO_ID)) == F.col("met_id"), "left_semi").withColumn("fresh", F.lit(False)))
+            windows = windows.unionByName(_texts(history).withColumn("fresh", F.lit(False)))
         self.runs.append(own)
-        sent = R.dealt(windows.mapInArrow(_map_windows(shared, self.shards), R.RUN), self.shards).mapInArrow(_join_windows(self.shards), R.RUN)
-        return R.reduced(sent, self.shards, _ranges, "gone_id long, ranges binary")
+        sent = R.dealt(windows.mapInArrow(_map_windows(shared, owners, shards), R.RUN), shards).mapInArrow(_join_windows(shards), R.RUN)
+        stored = R.dealt(sent, shards).mapInArrow(_store_segments(segments, shards), R.RUN)
+        R.reduced(stored, shards, _store_wanted(wanted), "n long").agg(F.sum("n")).collect()
+        return segments, wanted
+
+    def removals(self, found: list[tuple[str, str]], docs: DataFrame) -> Removals:
+        """Reads the places that some batches' segments name from ``docs``, all documents up to those batches."""
+        passages = f"{self.path}/passages-{hashlib.md5(repr(found).encode()).hexdigest()[:12]}"
+        sent = _texts(docs).mapInArrow(_map_passages([w for _, w in found], self.shards), R.RUN)
+        R.dealt(sent, self.shards).mapInArrow(_store_passages(passages), "n long").agg(F.sum("n")).collect()
+        return Removals(tuple(s for s, _ in found), passages, self.shards)
+
+    def add(self, docs: DataFrame, history: DataFrame | None = None) -> DataFrame:
+        """Adds a batch (doc_id, text); returns (gone_id, ranges) of its documents that lose words.
+
+        ``history``: the documents of all earlier batches, from which those that own a match are read again,
+        required unless the batch is the first; every earlier batch counts as earlier.  The returned table is lazy and reads the batch again."""
+        found = self.find(docs, history)
+        removals = self.removals([found], _texts(docs) if history is None else _texts(docs).unionByName(_texts(history)))
+
+        def run(batches):
+            for rows, data, offsets in K.blocks(batches):
+                got = removals.of(_ids(rows), data, offsets)
+                keep = [i for i, r in enumerate(got) if r]
+                yield pa.RecordBatch.from_arrays([pa.array(_ids(rows)[keep]), pa.array([got[i] for i in keep], pa.binary())], names=["gone_id", "ranges"])
+
+        return _texts(docs).mapInArrow(run, "gone_id long, ranges binary")
 
     def compact(self, spark) -> None:
         """Merges all runs into one, with all owners of every representative."""
@@ -285,9 +502,9 @@ class FingerprintIndex:
                     if got:
                         key, doc, _ = _owned(*R.merged(got))
                         put_file(_run_file(into, shard), R.flat_pack([key, doc]))
-                    yield pa.RecordBatch.from_arrays([pa.array([len(got)])], names=["n"])
+                    yield _written_rows(len(got))
 
-        spark.range(self.shards, numPartitions=min(self.shards, 256)).mapInArrow(merge, "n long").agg(F.sum("n")).collect()
+        spark.range(self.shards, numPartitions=max(1, self.shards // 4)).mapInArrow(merge, "n long").agg(F.sum("n")).collect()
         self.runs = [into]
 
 
@@ -295,8 +512,25 @@ def _texts(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
 
 
-def new_index(spark) -> FingerprintIndex:
-    return FingerprintIndex(fresh_path(spark, "fingerprints"))
+def new_index(spark, shards: int = 0) -> FingerprintIndex:
+    return FingerprintIndex(fresh_path(spark, "fingerprints"), shards)
+
+
+def index_in_batches(docs: DataFrame, batches: int = BATCHES) -> Removals:
+    """Adds ``docs`` to a new index in batches of ascending doc_ids (null ones last), compacting it before the last
+    batch, as a growing corpus would be; the removals are those of one batch."""
+    index = new_index(docs.sparkSession, R.shard_count(docs))
+    at = F.col("doc_id").cast("long")
+    cuts = docs.agg(F.percentile_approx(at, [k / batches for k in range(1, batches)], 1000)).first()[0] if batches > 1 else None
+    cuts = sorted(set(cuts or []))
+    found = []
+    for k in range(len(cuts) + 1):
+        after = docs if k == 0 else docs.where(at.isNull() | (at > cuts[k - 1]))
+        own = after if k == len(cuts) else after.where(at <= cuts[k])
+        if k == len(cuts):
+            index.compact(docs.sparkSession)
+        found.append(index.find(own, docs.where(at <= cuts[k - 1]) if k else None))
+    return index.removals(found, docs)
 
 
 def kept_words(text: bytes, ranges: bytes | None) -> tuple[list[bytes], int]:
@@ -311,46 +545,39 @@ def kept_words(text: bytes, ranges: bytes | None) -> tuple[list[bytes], int]:
     return keep + words[at:], len(words)
 
 
-def _with_ranges(docs: DataFrame, ranges: DataFrame, name: str) -> DataFrame:
-    """``docs`` with their ranges in a column of this name."""
-    key = free_name(docs, "gone_id")
-    ranges = ranges.select(F.col("gone_id").alias(key), F.col("ranges").alias(name))
-    return docs.join(ranges, F.coalesce(F.col("doc_id").cast("long"), F.lit(_NO_ID)) == F.col(key), "left").drop(key)
-
-
-def _digests(batches):
-    for rows, data, offsets in K.blocks(batches):
-        raw = data.tobytes()
-        total, gone, digest = [], [], []
-        for a, b, r in zip(offsets[:-1].tolist(), offsets[1:].tolist(), rows.column(rows.schema.get_field_index("ranges")).to_pylist(), strict=True):
-            kept, n = kept_words(raw[a:b], r)
-            total.append(n)
-            gone.append(n - len(kept))
-            digest.append(hashlib.sha256(b" ".join(kept)).hexdigest())
-        yield pa.RecordBatch.from_arrays([rows.column(rows.schema.get_field_index("doc_id")), pa.array(total, pa.int64()), pa.array(gone, pa.int64()), pa.array(digest)], names=["doc_id", "n_words", "n_removed", "kept_sha256"])
+def kept_digests(docs: DataFrame, batches: int = BATCHES) -> DataFrame:
+    """doc_id, n_words, n_removed, kept_sha256: one row per input row."""
+    removals = index_in_batches(docs, batches)
 
+    def run(batches):
+        for rows, data, offsets in K.blocks(batches):
+            raw = data.tobytes()
+            total, gone, digest = [], [], []
+            for a, b, r in zip(offsets[:-1].tolist(), offsets[1:].tolist(), removals.of(_ids(rows), data, offsets), strict=True):
+                kept, n = kept_words(raw[a:b], r)
+                total.append(n)
+                gone.append(n - len(kept))
+                digest.append(hashlib.sha256(b" ".join(kept)).hexdigest())
+            yield pa.RecordBatch.from_arrays([rows.column(rows.schema.get_field_index("doc_id")), pa.array(total, pa.int64()), pa.array(gone, pa.int64()), pa.array(digest)], names=["doc_id", "n_words", "n_removed", "kept_sha256"])
 
-def kept_digests(docs: DataFrame) -> DataFrame:
-    """doc_id, n_words, n_removed, kept_sha256: one row per input row, one batch against an empty index."""
-    ranges = new_index(docs.sparkSession).add(docs)
-    return _with_ranges(_texts(docs), ranges, "ranges").mapInArrow(_digests, "doc_id long, n_words long, n_removed long, kept_sha256 string")
+    return _texts(docs).mapInArrow(run, "doc_id long, n_words long, n_removed long, kept_sha256 string")
 
 
-def without_repeats(docs: DataFrame) -> DataFrame:
+def without_repeats(docs: DataFrame, batches: int = BATCHES) -> DataFrame:
     """The rows of ``docs``, all columns.  Texts that lose words become their kept words, joined by spaces; the rest
     stay unchanged, and so does a column ``n_chars`` except that it follows the new text."""
-    ranges = new_index(docs.sparkSession).add(docs)
-    name = free_name(docs, "ranges")
+    removals = index_in_batches(docs, batches)
 
     def run(batches):
         for rows, data, offsets in K.blocks(batches):
-            held = rows.column(rows.schema.get_field_index(name)).to_pylist()
             at = rows.schema.get_field_index("text")
+            ids = rows.column(rows.schema.get_field_index("doc_id")).cast(pa.int64()).fill_null(_NO_ID).to_numpy(zero_copy_only=False)
+            held = removals.of(ids, data, offsets)
             if any(held):
                 raw, old = data.tobytes(), rows.column(at).to_pylist()
                 texts = [b" ".join(kept_words(raw[a:b], r)[0]).decode() if r else t for a, b, r, t in zip(offsets[:-1].tolist(), offsets[1:].tolist(), held, old, strict=True)]
                 rows = rows.set_column(at, rows.schema.field(at), pa.array(texts, rows.schema.field(at).type))
-            yield rows.drop_columns([name])
+            yield rows
 
-    out = _with_ranges(docs, ranges, name).mapInArrow(run, docs.schema)
+    out = docs.mapInArrow(run, docs.schema)
     return out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in docs.columns else out

@@ -316,6 +316,38 @@ def test_substring_index_keeps_all_owners_of_a_representative(spark):
         index.add(odd(spark, late))
 
 
+def test_substring_batches_lose_nothing_where_windows_share_a_run_of_words(spark):
+    rng = np.random.default_rng(12)
+    make = lambda n: " ".join(f"u{x}" for x in rng.integers(0, 10_000, n))
+    rows = []
+    for k in range(80):
+        run, left = make(8), make(6)
+        rows += [(4 * k, f"{left} {run} {make(6)}"), (4 * k + 1, f"{make(6)} {run} {make(6)}")]
+    rows += [(1000 + i, f"{make(2)} {t} {make(2)}") for i, t in rows if i % 4 == 1]
+    want = {i: hashlib.sha256(" ".join(w).encode()).hexdigest() for i, w in brute_removed(rows).items()}
+    for batches in (1, 2, 5):
+        got = {r["doc_id"]: r for r in substring.kept_digests(odd(spark, rows), batches).collect()}
+        assert {i: r["kept_sha256"] for i, r in got.items()} == want
+        assert all(got[i]["n_removed"] == (20 if i >= 1000 else 0) for i in got)
+
+
+def test_substring_words_decide_where_hashes_agree(spark, monkeypatch):
+    # as if all window hashes were equal: the words must still keep apart what differs
+    rows = [(i, t) for i, t in passages() if t and i < 12]
+    want = brute_removed(rows)
+    index = substring.new_index(spark, 256)
+    found = index.find(odd(spark, rows))
+    removals = index.removals([found], odd(spark, rows))
+    raw = [t.encode() for _, t in rows]
+    data, offsets = np.frombuffer(b"".join(raw), dtype=np.uint8), np.concatenate([[0], np.cumsum([len(x) for x in raw])])
+    ids = np.array([i for i, _ in rows])
+    right = [substring.kept_words(x, r)[0] for x, r in zip(raw, removals.of(ids, data, offsets), strict=True)]
+    assert [[w.decode() for w in x] for x in right] == [want[i] for i, _ in rows]
+    # segments that name a place with other words remove only whole windows that are the same
+    monkeypatch.setattr(substring.Removals, "_earlier", lambda self, head, begin, end, split: [[b"never"] * (end - begin)])
+    assert not any(removals.of(ids, data, offsets))
+
+
 def test_license_rules(spark):
     rows = [
         (1, "Licensed under the Apache License, Version 2.0. MIT License! SPDX-License-Identifier: GPL-3.0-only"),
