@@ -11,6 +11,8 @@ only if flipping at most one bit in each can make them equal.  Members of a poin
 equal flips name verified links, and only a spanning set of links leaves the task, so a group of any size
 gives fewer links than it has members and no pair list is ever formed.
 
+Links and components are between fingerprints, not documents; a component's name is found afterwards.
+
 Cases: null and wordless texts have fingerprint zero and are linked like any other; a null doc_id gets a
 fingerprint, is never a component's name unless all its members' are null, and repeated doc_ids are judged
 row by row; an empty table gives an empty result; other input columns are ignored.
@@ -31,6 +33,8 @@ SEED = 42
 SHINGLE = 3
 BITS = 2
 _KEYS_AT_ONCE = 1_000_000
+#: A fingerprint of over this share of all rows is hot; so there are at most so many hot ones.
+_HOT = 10_000
 
 
 def _majority(digests: bytes) -> int:
@@ -63,6 +67,13 @@ def _fingerprints(batches):
         yield pa.RecordBatch.from_arrays([rows.column(rows.schema.get_field_index("doc_id")), pa.array(got.view(np.int64))], names=["doc_id", "fp"])
 
 
+def _keyed_fingerprints(batches):
+    for rows, data, offsets in K.blocks(batches):
+        raw = data.tobytes()
+        got = np.array([fingerprint(raw[a:b]) for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)], dtype=np.uint64)
+        yield pa.RecordBatch.from_arrays([rows.column(rows.schema.get_field_index(c)) for c in ("doc_id", "key")] + [pa.array(got.view(np.int64))], names=["doc_id", "key", "fp"])
+
+
 def fingerprints(docs: DataFrame) -> DataFrame:
     """doc_id, fp (the fingerprint's 64 bits as a long): one row per input row."""
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(_fingerprints, "doc_id long, fp long")
@@ -151,24 +162,57 @@ def links(classes: DataFrame) -> DataFrame:
     return dealt.mapInArrow(_links, "u long, v long")
 
 
+def _with_component(prints: DataFrame, named: DataFrame, rows: int) -> DataFrame:
+    """``prints`` with the columns of ``named`` (fp, its number of rows ``n``, ...) for their fingerprint.
+
+    Fingerprints held by over one in ``_HOT`` of all rows, at most ``_HOT`` of them, are joined by broadcast, so that
+    no task meets all rows of one; the rest are shuffled."""
+    hot = F.col("n") > max(100, rows // _HOT)
+    few = F.broadcast(named.where(hot).withColumn("_hot", F.lit(True)))
+    seen = prints.join(few, "fp", "left")
+    columns = [*prints.columns, *(c for c in named.columns if c not in ("fp", "n"))]
+    cold = prints.join(few.select("fp"), "fp", "left_anti").join(named.where(~hot), "fp")
+    return seen.where("_hot").select(*columns).unionByName(cold.select(*columns))
+
+
+def _linked(prints: DataFrame) -> DataFrame:
+    """``prints`` with ``root``, the smallest fingerprint (as a signed long) that its own is linked to."""
+    classes = written(prints.groupBy("fp").agg(F.count("*").alias("n")), "fingerprint-classes")
+    roots = components(links(classes.select("fp", F.col("fp").alias("id"))))
+    named = classes.join(roots, classes["fp"] == roots["node"], "left").select("fp", "n", F.coalesce("root", "fp").alias("root"))
+    return _with_component(prints, written(named, "fingerprint-roots"), prints.count())
+
+
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """doc_id, fp, component_id: one row per input row."""
-    prints = written(fingerprints(docs), "fingerprints")
-    classes = prints.groupBy("fp").agg(F.min("doc_id").alias("id"))
-    roots = components(links(classes.where("id is not null")))
-    named = classes.join(roots, classes["id"] == roots["node"], "left").select("fp", F.coalesce("root", "id").alias("component_id"))
-    return prints.join(named, "fp", "left").select("doc_id", "fp", "component_id")
+    linked = written(_linked(written(fingerprints(docs), "fingerprints")), "linked-fingerprints")
+    sizes = linked.groupBy("root").agg(F.count("*").alias("n"), F.min("doc_id").alias("component_id"))
+    named = written(sizes.withColumnRenamed("root", "fp"), "components")
+    return _with_component(linked.select("doc_id", F.col("fp").alias("own"), F.col("root").alias("fp")), named, linked.count()).select("doc_id", F.col("own").alias("fp"), "component_id")
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
-    """The rows of ``docs``, all columns, whose doc_id names their component, and one row of each repeated doc_id;
-    rows without a doc_id stay only where their component has no other."""
-    found = written(near_duplicates(docs), "near-duplicates")
-    mine, more = free_name(docs, "gone_id"), free_name(docs, "twice_id")
-    gone = found.where("component_id is not null and (doc_id is null or doc_id <> component_id)").select(F.col("doc_id").alias(mine)).distinct()
-    kept = docs.join(gone, F.col("doc_id").eqNullSafe(F.col(mine)), "left_anti")
-    twice = found.groupBy("doc_id").count().where("count > 1 and doc_id is not null").select(F.col("doc_id").alias(more))
+    """One row of each component, all its columns: that of the smallest doc_id, null ones last, and among rows of
+    this doc_id the one whose text has the smallest hash; of rows with the same doc_id and text the smallest by all
+    columns, as JSON.  Every row is judged by its own text, whether or not others share its doc_id."""
+    text = F.coalesce(F.col("text").cast("string"), F.lit(""))
+    key = F.xxhash64(text)
+    keyed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text"), key.alias("key"))
+    prints = written(keyed.mapInArrow(_keyed_fingerprints, "doc_id long, key long, fp long"), "fingerprints")
+    linked = _linked(prints)
+    order = F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "key")
+    best = linked.groupBy("root").agg(F.min(order).alias("b")).select("b.doc_id", "b.key")
+    best = written(best, "kept-rows")
+    mine, mark = free_name(docs, "kept_id"), free_name(docs, "kept_key")
+    named = best.select(F.col("doc_id").alias(mine), F.col("key").alias(mark))
+    kept = docs.join(named, (key == F.col(mark)) & F.col("doc_id").cast("long").eqNullSafe(F.col(mine)), "left_semi")
+    # rows that repeat a doc_id and its text: rare, and found without the texts
+    twice = prints.groupBy("doc_id", "key").count().where("count > 1").join(best.withColumnRenamed("doc_id", "b_id").withColumnRenamed("key", "b_key"), F.expr("doc_id <=> b_id and key = b_key"), "left_semi")
+    twice = written(twice.select(F.col("doc_id").alias(mine), F.col("key").alias(mark)), "repeated-rows")
     if twice.isEmpty():
         return kept
-    single = kept.join(twice, F.col("doc_id") == F.col(more), "left_anti")
-    return single.unionByName(kept.join(twice, F.col("doc_id") == F.col(more), "left_semi").dropDuplicates(["doc_id"]))
+    same = (key == F.col(mark)) & F.col("doc_id").cast("long").eqNullSafe(F.col(mine))
+    whole, first = free_name(docs, "whole_row"), free_name(docs, "first_row")
+    copies = kept.join(twice, same).withColumn(whole, F.struct(F.to_json(F.struct(*(docs[c] for c in docs.columns))).alias("j"), F.struct(*(docs[c] for c in docs.columns)).alias("r")))
+    single = copies.groupBy(mine, mark).agg(F.min_by(F.col(f"{whole}.r"), F.col(f"{whole}.j")).alias(first)).select(f"{first}.*")
+    return kept.join(twice, same, "left_anti").unionByName(single)

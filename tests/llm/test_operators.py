@@ -204,6 +204,46 @@ def test_simhash_components_match_brute_force(spark):
     assert [roots.get(i, i) for i in range(len(fps))] == [root(i) for i in range(len(fps))]
 
 
+def brute_components(rows):
+    fps = [brute_fingerprint(t) for _, t in rows]
+    parent = list(range(len(rows)))
+
+    def root(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for i in range(len(rows)):
+        for j in range(i):
+            if (fps[i] ^ fps[j]).bit_count() <= 2:
+                a, b = root(i), root(j)
+                parent[max(a, b)] = min(a, b)
+    return fps, [root(i) for i in range(len(rows))]
+
+
+def test_simhash_query_matches_brute_force(spark, sf):
+    rows = [*ODD, (None, "no id here"), (None, None)] + [(r["doc_id"] + 100, r["text"]) for r in spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").collect()]
+    rows += [(900_000 + i, "the same text of many rows") for i in range(400)]  # a hot fingerprint
+    fps, root = brute_components(rows)
+    least = {}
+    for (i, _), r in zip(rows, root):
+        least[r] = min(x for x in (least.get(r), i) if x is not None) if (least.get(r), i) != (None, None) else None
+    want = sorted(((i is None, i or 0), f, least[r] or 0) for (i, _), f, r in zip(rows, fps, root))
+    got = sorted(((r["doc_id"] is None, r["doc_id"] or 0), r["fp"] & (2**64 - 1), r["component_id"] or 0) for r in simhash.near_duplicates(odd(spark, rows)).collect())
+    assert got == want
+    kept = simhash.keep_one(odd(spark, rows)).collect()
+    assert len(kept) == len(set(root))
+    assert sorted((r["doc_id"] is None, r["doc_id"] or 0) for r in kept) == sorted((x is None, x or 0) for x in least.values())
+
+
+def test_simhash_keep_one_judges_rows(spark):
+    a, b, c = ("first text with some words of its own %s" % x * 20 for x in ("alpha", "beta", "gamma"))
+    rows = [(1, a), (1, b), (None, a), (None, c), (None, "another text without an id " * 9), (2, b)]
+    got = sorted((r["doc_id"] or 0, r["text"]) for r in simhash.keep_one(odd(spark, rows)).collect())
+    _, root = brute_components(rows)
+    assert len(set(root)) == len(got) and (1, a) in got and (1, b) in got
+
+
 def test_simhash_keep_one_with_odd_rows(spark):
     kept = simhash.keep_one(odd(spark))
     assert kept.columns == odd(spark).columns
