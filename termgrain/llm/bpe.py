@@ -6,6 +6,13 @@ tokens with the merge table, finds each word's leftmost pair of least rank, cont
 without a pair, until none is left.  A word that is itself a token is that token.  Decoding joins token ids
 with the vocabulary and aggregates their bytes in order.
 
+Words of over ``_LONG`` bytes contract many pairs a step, all of them the next ones of their surroundings.  What could
+change a pair before its turn comes must end up in one token with one of its own, so it stands no farther off than
+the longest token that the words hold.  A pair is contracted if none of lower rank stands so near, and none of the same rank
+stands there before it whose contraction would make a pair of lower rank; where pairs of one rank overlap, every
+second one from the left is.  A word of n bytes so takes steps by its densest surroundings, not n of them.  The
+recursion stops after a few steps and begins again with its result, so that it doesn't hold every step.
+
 Bounds: words go to DuckDB in batches of bounded bytes, a worker keeps the ids of a bounded number of
 words, and DuckDB runs in memory on one thread.  Cases: null texts count as empty (no tokens; sha256 of
 nothing); texts of any length are encoded whole; repeated rows alike; an empty table gives an empty
@@ -24,13 +31,16 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernel as K
-from .token_counts import pieces, vocabulary_path
+from .token_counts import vocabulary_path
 
 FILE = "byte_bpe_multi_50k.tiktoken"
 _KNOWN_WORDS = 700_000
 _KEPT_WORDS = 200_000
 _BLOCK_BYTES = 3_000_000
 _WORDS_AT_ONCE = 60_000
+_LONG = 64
+_LONG_BYTES_AT_ONCE = 200_000
+_SHORT_TOKEN = 9
 
 #: A merge's code holds its rank, then the bytes of its left token; with the position between them, the
 #: least code of a word names its leftmost pair of least rank and the token after it.
@@ -53,6 +63,48 @@ with recursive step(n, word, pos, tok, next) as (
 select word, tok from step join last using (word, n) order by word, pos
 """
 
+#: As above for long words; ``place`` is the byte where a token begins.  ``left`` and ``right`` are the ranks of the pairs
+#: that a contraction would make with its neighbours, ``own`` that of two tokens it makes.
+_LONG_STEPS = """
+with recursive step(n, word, place, tok) as (
+  select 0, word, place, tok from start
+  union all
+  select n + 1, word, place, case when chosen then made else tok end
+  from (
+    select *, lag(chosen, 1, false) over (partition by word order by place) as gone, bool_or(chosen) over (partition by word) as more
+    from (
+      select *, ready and nth % 2 = 1 and sum((not ready)::int) over (partition by word, run order by place) = 0 as chosen
+      from (
+        select *, row_number() over (partition by word, run order by place) as nth
+        from (
+          select *, sum((least_code is null or before is null or least_code <> before)::int) over (partition by word order by place) as run,
+                 coalesce(least_code = near and (risky is null or risky > least_code), false) as ready
+          from (
+            select *, lag(least_code) over (partition by word order by place) as before,
+                   min(least_code) over (partition by word order by place range between {reach} preceding and size + {reach} following) as near,
+                   min(case when least(left_code, right_code, own_code) < least_code then least_code end) over (partition by word order by place range between {reach} preceding and 1 preceding) as risky
+            from (
+              select s.n, s.word, s.place, s.tok, s.size, m.made, m.code >> 46 as least_code, l.code >> 46 as left_code, r.code >> 46 as right_code, o.code >> 46 as own_code
+              from (
+                select *, lead(tok) over (partition by word order by place) as next, lag(tok) over (partition by word order by place) as previous, lead(tok, 2) over (partition by word order by place) as later, coalesce(lead(place) over (partition by word order by place) - place, 0) as size
+                from step where n < {steps}
+              ) s
+              left join merges m on m.lhs = s.tok and m.rhs = s.next
+              left join merges l on l.lhs = s.previous and l.rhs = m.made
+              left join merges r on r.lhs = m.made and r.rhs = s.later
+              left join merges o on o.lhs = m.made and o.rhs = m.made
+            )
+          )
+        )
+      )
+    )
+  ) where more and not gone
+), last as (select word, max(n) as n from step group by word)
+select n, word, place, tok from step join last using (word, n) order by word, place
+"""
+#: Steps of one recursion over long words.
+_STEPS_AT_ONCE = 6
+
 
 class Codec:
     """Encodes words and decodes ids with the rank file at ``path``; one instance per worker."""
@@ -69,7 +121,7 @@ class Codec:
                     token, rank = line.split()
                     self.ranks[base64.b64decode(token)] = int(rank)
         self.known: dict[bytes, bytes] = {}  # words' ids as little-endian 32-bit integers
-        self.db = duckdb.connect(":memory:", config={"threads": 1, "memory_limit": "500MB"})
+        self.db = duckdb.connect(":memory:", config={"threads": 1, "memory_limit": "700MB", "temp_directory": ""})
         lhs, rhs, made, code = [], [], [], []
         for token, rank in self.ranks.items():
             for k in range(1, len(token)):
@@ -84,6 +136,7 @@ class Codec:
         tokens = pa.table({"id": pa.array(list(self.ranks.values()), pa.int32()), "bytes": pa.array(list(self.ranks), pa.binary())})
         self.db.execute("create table vocabulary as select id, bytes from tokens")
         self.single = np.array([self.ranks[bytes([b])] for b in range(256)], dtype=np.int32)
+        self.longest = sorted((t for t in self.ranks if len(t) > _SHORT_TOKEN), key=len, reverse=True)
 
     def learn(self, words: list[bytes]) -> None:
         """Adds the ids of the words, distinct and new, to ``known``."""
@@ -94,6 +147,8 @@ class Codec:
                 open_words.append(w)
             else:
                 self.known[w] = rank.to_bytes(4, "little")
+        self._learn_long([w for w in open_words if len(w) > _LONG])
+        open_words = [w for w in open_words if len(w) <= _LONG]
         at = 0
         while at < len(open_words):
             to, size = at, 0
@@ -117,27 +172,54 @@ class Codec:
             self.known.update(zip(batch, [ids[a:b] for a, b in zip(edges[:-1], edges[1:], strict=True)], strict=True))
             at = to
 
-    def encode_pieces(self, texts: list[bytes]) -> list[bytes]:
-        """Token ids of each text; those that aren't known words are cut by the pattern first."""
+    def _learn_long(self, words: list[bytes]) -> None:
+        while words:
+            to, size = 0, 0
+            while to < len(words) and (to == 0 or size + len(words[to]) < _LONG_BYTES_AT_ONCE):
+                size += len(words[to])
+                to += 1
+            batch, words = words[:to], words[to:]
+            lengths = np.fromiter(map(len, batch), dtype=np.int64, count=len(batch))
+            raw = np.frombuffer(b"".join(batch), dtype=np.uint8)
+            at = np.arange(len(raw)) - np.repeat(np.cumsum(lengths) - lengths, lengths)
+            # no token longer than those that stand in the words can be made
+            whole = b"\0".join(batch)
+            reach = next((len(t) for t in self.longest if t in whole), _SHORT_TOKEN)
+            steps = _LONG_STEPS.format(reach=reach, steps=_STEPS_AT_ONCE)
+            start = pa.table({"word": np.repeat(np.arange(len(batch), dtype=np.int32), lengths), "place": at, "tok": self.single[raw]})
+            while len(start):
+                self.db.register("start", start)
+                got = self.db.sql(steps).to_arrow_table()
+                self.db.unregister("start")
+                done = got.column("n").to_numpy() < _STEPS_AT_ONCE
+                word, ids = got.column("word").to_numpy()[done], got.column("tok").to_numpy()[done].astype("<u4")
+                cut = np.flatnonzero(np.diff(word)) + 1
+                for k, own in zip(word[np.concatenate([[0], cut])].tolist() if len(word) else [], np.split(ids, cut), strict=False):
+                    self.known[batch[k]] = own.tobytes()
+                start = got.filter(pa.array(~done)).select(["word", "place", "tok"])
+
+    def encode_pieces(self, texts: list[bytes], single: list[bool]) -> list[bytes]:
+        """Token ids of each of the texts, distinct ones; those that aren't single words are cut by the pattern first."""
         if len(self.known) > _KNOWN_WORDS:
             self.forget()
-        known, split = self.known, self.split.findall
+        known = self.known
         out = [known.get(t) for t in texts]
-        todo, several = set(), []
-        for i, t in enumerate(texts):
-            if out[i] is None:
-                # a space and ASCII letters are one word for the pattern
-                words = split(t.decode()) if not t[1:].isalpha() or not (t[:1] == b" " or t[:1].isalpha()) else (t,)
-                if len(words) == 1:
-                    todo.add(t)
-                else:
-                    raw = [w.encode() for w in words]
-                    todo.update(raw)
-                    several.append((i, raw))
+        missing = [i for i, x in enumerate(out) if x is None]
+        cut, todo = {}, set()
+        for i in missing:
+            if not single[i]:
+                text = texts[i].decode()
+                if not (text[1:] if text[0] == " " else text).isalpha():
+                    words = [w.encode() for w in self.split.findall(text)]
+                    if len(words) > 1:
+                        cut[i] = words
+                        todo.update(words)
+                        continue
+            todo.add(texts[i])
         self.learn(sorted(w for w in todo if w not in known))
-        for i, raw in several:
-            out[i] = b"".join([known[w] for w in raw])
-        return [known[t] if x is None else x for t, x in zip(texts, out, strict=True)]
+        for i in missing:
+            out[i] = b"".join([known[w] for w in cut[i]]) if i in cut else known[texts[i]]
+        return out
 
     def forget(self) -> None:
         """Keeps only the words met first, which are the frequent ones; the worker may serve other stages next."""
@@ -173,16 +255,47 @@ def _codec(path: str, pattern: str) -> Codec:
     return cache["codec", path, pattern]
 
 
+def _kinds() -> np.ndarray:
+    """0 for bytes that aren't printable ASCII, 1 letters, 2 digits, 3 other marks, 4 the apostrophe, 5 the space."""
+    out = np.zeros(256, dtype=np.uint8)
+    out[33:127] = 3
+    out[65:91] = out[97:123] = 1
+    out[48:58] = 2
+    out[39], out[32] = 4, 5
+    return out
+
+
+def words_of_pattern(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Starts and ends of pieces that no match of the pattern crosses, and whether each is a single match.
+
+    Between printable ASCII characters the pattern ends a match before a single space, and where letters, digits and
+    marks meet, except after an apostrophe, which may begin a contraction."""
+    kind = _kinds()[data]
+    cut = np.zeros(len(data) + 1, dtype=bool)
+    if len(data) > 1:
+        a, b = kind[:-1], kind[1:]
+        cut[1:-1] = (a > 0) & (b > 0) & (a < 4) & (b < 5) & (a != b) & ~((a == 3) & (b == 4))
+    if len(data) > 2:
+        before, after = kind[:-2], kind[2:]
+        cut[1:-2] |= (kind[1:-1] == 5) & (before > 0) & (before < 5) & (after > 0) & (after < 5)
+    cut[offsets] = True
+    edges = np.flatnonzero(cut)
+    starts, ends = edges[:-1], edges[1:]
+    odd = (kind == 0) | (kind >= 4)
+    first = np.flatnonzero(kind[starts] == 5) if len(starts) else starts
+    odd[starts[first[ends[first] - starts[first] > 1]]] = False  # a space before the piece's other characters
+    sums = np.concatenate([[0], np.cumsum(odd)])
+    return starts, ends, sums[ends] == sums[starts]
+
+
 def encode_block(codec: Codec, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Token ids of the rows, and where each row's begin.  Pieces between safe boundaries (see token_counts)
-    are encoded once for each distinct one."""
-    starts, ends, row = pieces(data, offsets)
+    """Token ids of the rows, and where each row's begin.  Each distinct piece is encoded once."""
+    starts, ends, single = words_of_pattern(data, offsets)
     if not len(starts):
         return np.empty(0, dtype=np.uint32), np.zeros(len(offsets), dtype=np.int64)
-    key = K.span_hashes(data, starts, ends)
-    _, first, which = np.unique(key, return_index=True, return_inverse=True)
+    first, which = K.distinct_spans(data, starts, ends)
     raw = data.tobytes()
-    coded = codec.encode_pieces([raw[a:b] for a, b in zip(starts[first].tolist(), ends[first].tolist(), strict=True)])
+    coded = codec.encode_pieces([raw[a:b] for a, b in zip(starts[first].tolist(), ends[first].tolist(), strict=True)], single[first].tolist())
     size = np.fromiter(map(len, coded), dtype=np.int64, count=len(coded)) // 4
     begin = np.concatenate([[0], np.cumsum(size)])
     flat = np.frombuffer(b"".join(coded), dtype="<u4")

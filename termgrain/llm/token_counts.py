@@ -1,7 +1,7 @@
 """Token counts: batch encoding in Arrow functions that return lengths only.
 
 Work is balanced by bytes, not rows: rows are taken in blocks of bounded text bytes.  Each text is cut at
-safe boundaries - before a space that stands between two ASCII letters, where the vocabulary's splitting
+safe boundaries - before a space that stands between two visible ASCII characters, where the vocabulary's splitting
 pattern always ends one piece and begins the next - so a long text becomes many short pieces.  Each
 distinct piece of a block is encoded once by the library; a text's count is the sum over its pieces.
 
@@ -43,12 +43,12 @@ def _encoder(path: str):
 
 def pieces(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Starts, ends and rows of the pieces between safe boundaries; empty rows have none."""
-    letter = np.zeros(256, dtype=bool)
-    letter[65:91] = letter[97:123] = True
-    is_letter = letter[data]
+    visible = np.zeros(256, dtype=bool)
+    visible[33:127] = True
+    is_visible = visible[data]
     cut = np.zeros(len(data) + 1, dtype=bool)
     if len(data) > 2:
-        cut[1:-2] = (data[1:-1] == 32) & is_letter[:-2] & is_letter[2:]
+        cut[1:-2] = (data[1:-1] == 32) & is_visible[:-2] & is_visible[2:]
     cut[offsets] = True
     edges = np.flatnonzero(cut)
     starts, ends = edges[:-1], edges[1:]

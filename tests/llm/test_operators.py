@@ -287,6 +287,41 @@ def test_byte_bpe_equals_the_library(spark, sf):
     assert {bytes(r["bytes"]) for r in bpe.decode(coded).collect()} == {(t or "").encode() for _, t in ODD}
 
 
+def test_byte_bpe_of_long_words_equals_the_library(spark):
+    import base64
+
+    from termgrain import _tokenizer_assets
+    import tiktoken
+
+    path, _ = bpe.default_paths()
+    ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, open(path, "rb"))}
+    lib = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    rng = np.random.default_rng(6)
+    letters = lambda n, of="abcdefghijklmnopqrstuvwxyz": "".join(rng.choice(list(of), n))
+    tokens = [t.decode() for t in ranks if t.isalpha() and t.isascii()]
+    texts = [letters(int(n)) for n in rng.integers(60, 400, 80)] + [letters(int(n), "abn") for n in rng.integers(60, 400, 80)]
+    texts += ["".join(tokens[i] for i in rng.integers(0, len(tokens), 60)) for _ in range(80)]
+    texts += ["".join(chr(x) for x in rng.integers(0x4E00, 0x5E00, 120)) for _ in range(20)] + ["=" * 300, "a" * 999, "ab" * 300, letters(20_000)]
+    texts += ["a'b 'll x's'' ('s ''ll it'S a''t 1's2 '3 -'d", "x \u00a0y\u3000z \x1c a", "a,b;c1d2,,3 4.5e6 (a)-[b] a\tb\n\n c  d"]
+    texts += ["".join(rng.choice(list("ab1'., \n\tsé東"), 60)) for _ in range(400)]
+    began = time.time()
+    got = {r["doc_id"]: r for r in bpe.round_trip(odd(spark, [*enumerate(texts), (10_000, "z" * 1_000_000)])).collect()}
+    assert time.time() - began < 120
+    for i, t in enumerate(texts):
+        ids = lib.encode_ordinary(t)
+        assert (got[i]["n_tokens"], got[i]["ids_sha256"]) == (len(ids), hashlib.sha256(np.array(ids, dtype="<u4").tobytes()).hexdigest()), t
+        assert got[i]["decoded_sha256"] == hashlib.sha256(t.encode()).hexdigest()
+    assert got[10_000]["decoded_sha256"] == hashlib.sha256(b"z" * 1_000_000).hexdigest()
+
+
+def test_equal_hashes_of_other_bytes_stay_apart(monkeypatch):
+    data = np.frombuffer(b"aabbccaabb", dtype=np.uint8)
+    starts = np.arange(0, 10, 2)
+    monkeypatch.setattr(kernel, "span_hashes", lambda *_: np.zeros(5, dtype=np.uint64))
+    first, which = kernel.distinct_spans(data, starts, starts + 2)
+    assert first.tolist() == [0, 1, 2] and which.tolist() == [0, 1, 2, 0, 1]
+
+
 def brute_removed(rows):
     seen, out = set(), {}
     for i, t in sorted(rows, key=lambda r: r[0]):
