@@ -11,17 +11,29 @@ import numpy as np
 _U = np.uint64
 
 
+def _places_in_byte() -> np.ndarray:
+    """Position of the k-th one of every byte, at byte * 8 + k."""
+    out = np.zeros((256, 8), dtype=np.int64)
+    for byte in range(256):
+        ones = [i for i in range(8) if byte >> i & 1]
+        out[byte, : len(ones)] = ones
+    return out.ravel()
+
+
+_IN_BYTE = _places_in_byte()
+_EACH, _TOPS = _U(0x0101010101010101), _U(0x8080808080808080)
+
+
 def _select_in_word(word: np.ndarray, rank: np.ndarray) -> np.ndarray:
-    """Position of the one with this rank (from 0) in each word."""
-    pos = np.zeros(len(word), dtype=np.int64)
-    for width in (32, 16, 8, 4, 2, 1):
-        low = word & _U((1 << width) - 1)
-        ones = np.bitwise_count(low).astype(np.int64)
-        over = rank >= ones
-        rank = np.where(over, rank - ones, rank)
-        word = np.where(over, word >> _U(width), low)
-        pos += width * over
-    return pos
+    """Position of the one with this rank (from 0) in each word: first its byte, from the running counts of ones of
+    all eight bytes at once, then its place in the byte."""
+    ones = word - ((word >> _U(1)) & _U(0x5555555555555555))
+    ones = (ones & _U(0x3333333333333333)) + ((ones >> _U(2)) & _U(0x3333333333333333))
+    running = ((ones + (ones >> _U(4))) & _U(0x0F0F0F0F0F0F0F0F)) * _EACH
+    rank = rank.astype(_U)
+    shift = np.bitwise_count(((rank * _EACH) | _TOPS) - running & _TOPS).astype(_U) << _U(3)
+    before = ((running << _U(8)) >> shift) & _U(255)
+    return (shift + _IN_BYTE[(((word >> shift) & _U(255)) << _U(3)) + rank - before].astype(_U)).astype(np.int64)
 
 
 class EliasFano:

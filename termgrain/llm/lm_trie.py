@@ -2,9 +2,9 @@
 
 Counting.  Three passes over the training texts send sorted runs of counts, by shard, to reducers: words,
 then word pairs as pairs of word ids, then triples as (index of the first pair in the trie, place of the
-last word among the successors of the middle one).  Nothing is sampled or capped.  ``build`` keeps pairs and
-triples seen at least ``least`` times (the mass of others goes to the lower order); at 1, as op2 has it, it
-keeps all.  Words are never left out.
+last word among the successors of the middle one).  Nothing is sampled or capped: all words, pairs and triples
+are kept.  (With ``least`` above 1, ``build`` leaves out pairs and triples seen less often, their mass going to the
+lower order; no query asks for that.)  Distinct words must be fewer than 2**32; pairs and triples may be any number.
 
 Trie.  Level 1 holds the words' hashes and counts.  Levels 2 and 3 hold, for each context, the successors
 as one Elias-Fano sequence, offset by context so that the whole level is monotone; monotone pointers, also
@@ -35,10 +35,9 @@ from pyspark.sql import functions as F
 from . import kernel as K
 from . import runs as R
 from .elias_fano import EliasFano
-from .store import filesystem, fresh_path, map_file, put_file, written
+from .store import cached_file, fresh_path, map_file, put_file, written
 
 END = np.uint64(0x5E4D0FE4D0FE4D0F)  # stands for the end sign among word hashes
-LEAST = 2  # without another ``least``, pairs and triples seen less often are not in the trie
 _DECADES = 8.0
 
 
@@ -61,6 +60,24 @@ def _halves(key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return (key >> np.uint64(32)).astype(np.int64), (key & np.uint64(0xFFFFFFFF)).astype(np.int64)
 
 
+def _distinct_pairs(i: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The distinct (i, j), sorted, and for every given pair its place among them; j is below 2**32, i of any size."""
+    if not len(i) or int(i.max()) < 1 << 32:
+        distinct, which = np.unique(_key(i, j), return_inverse=True)
+        return *_halves(distinct), which
+    own, place = np.unique(i, return_inverse=True)
+    distinct, which = np.unique(_key(place, j), return_inverse=True)
+    a, b = _halves(distinct)
+    return own[a], b, which
+
+
+def _runs_of(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct ones of ascending values, and the place of each value among them."""
+    new = np.ones(len(values), dtype=bool)
+    new[1:] = values[1:] != values[:-1]
+    return values[new], np.cumsum(new) - 1
+
+
 def _summed(key: np.ndarray, count: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     order = np.argsort(key, kind="stable")
     key, count = key[order], count[order]
@@ -98,7 +115,7 @@ class Trie:
     n_docs: int = 0
     discount: float = 0.5
     base2: np.ndarray | None = None  # first entry index of every file of level 2
-    least: int = LEAST
+    least: int = 1
 
     def range_of(self, i: np.ndarray, total: int) -> np.ndarray:
         """The file of a context index; ranges of equal width."""
@@ -117,16 +134,9 @@ class Trie:
 
 
 def _opened(uri: str):
-    cache = K.worker_cache().setdefault("trie-files", {})
-    if uri not in cache:
-        if len(cache) > 20_000:
-            cache.clear()
-        fs, path = filesystem(uri)
-        arrays = R.flat_open(map_file(uri)) if fs.get_file_info(path).is_file else None
-        if arrays is not None and not uri.rpartition("/")[2].startswith("1-"):
-            arrays = Level(arrays)
-        cache[uri] = arrays
-    return cache[uri]
+    if uri.rpartition("/")[2].startswith("1-"):
+        return cached_file(uri, R.flat_open)
+    return cached_file(uri, lambda buffer: Level(R.flat_open(buffer)))
 
 
 class Level:
@@ -324,7 +334,7 @@ def _pair_entries(trie: Trie, context: np.ndarray, word: np.ndarray):
         if level is None:
             continue
         local = context[own] - trie.range_begin(s, trie.contexts)
-        distinct, which = np.unique(local, return_inverse=True)
+        distinct, which = _runs_of(local)
         begin, end, offset = (x[which] for x in level.bounds(distinct))
         at = level.successors.find(word[own] + offset, begin, end)
         hit = at >= 0
@@ -369,13 +379,17 @@ def _triples_map(trie: Trie):
         for rows, data, offsets in K.blocks(batches):
             t = _tokens(trie, rows, data, offsets)
             _, context, place = _triples(t, _pairs(trie, t))
-            yield [_key(context, place)]
+            yield [context, place]
 
     def run(batches):
-        for (key,) in R.gathered(keys(batches), 2_000_000):
-            key, count = np.unique(key, return_counts=True)
-            shard = trie.range_of(_halves(key)[0], trie.n_pairs)
+        for context, place in R.gathered(keys(batches), 2_000_000):
+            context, place, which = _distinct_pairs(context, place)
+            count = np.bincount(which, minlength=len(context))
+            shard = trie.range_of(context, trie.n_pairs)
             begin = np.flatnonzero(np.concatenate([[True], shard[1:] != shard[:-1]]))
+            # inside a file contexts count from its first one
+            first = np.array([trie.range_begin(int(s), trie.n_pairs) for s in shard[begin]], dtype=np.int64)
+            key = _key(context - np.repeat(first, np.diff(np.append(begin, len(shard)))), place)
             step = key.copy()
             step[1:] -= key[:-1]
             step[begin] = key[begin]
@@ -401,8 +415,7 @@ def _level3(trie: Trie):
         key, count = _received(held)
         key, count = key[count >= trie.least], count[count >= trie.least]
         begin, end = trie.range_begin(shard, trie.n_pairs), trie.range_begin(shard + 1, trie.n_pairs)
-        first, place = _halves(key)
-        context = first - begin
+        context, place = _halves(key)
         prob = (count - trie.discount) / np.maximum(_pair_counts(trie, begin, end)[context], count)
         put_file(f"{trie.path}/3-{shard:07d}", R.flat_pack(Level.arrays_of(context, end - begin, place, prob, _left_over(context, end - begin, prob))))
         yield pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), pa.array([len(key)])], names=["shard", "n"])
@@ -414,7 +427,7 @@ def _texts(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
 
 
-def build(docs: DataFrame, least: int = LEAST) -> Trie:
+def build(docs: DataFrame, least: int = 1) -> Trie:
     """Counts all of ``docs`` and writes the trie into the shared folder; the driver learns three numbers a file."""
     texts = _texts(docs).select("text")
     shards = R.shard_count(docs, bytes_each=4 << 20, least=64)
@@ -440,8 +453,6 @@ def build(docs: DataFrame, least: int = LEAST) -> Trie:
     for r in R.reduced(counted.where("shard >= 0"), shards, _level2(trie), "shard int, n long").collect():
         sizes[r["shard"]] = r["n"]
     trie.base2[1:] = np.cumsum(sizes)
-    if trie.n_pairs >= 1 << 32:
-        raise ValueError("more than 2**32 pairs")
     if trie.n_pairs:
         R.reduced(texts.mapInArrow(_triples_map(trie), R.RUN), shards, _level3(trie), "shard int, n long").agg(F.sum("n")).collect()
     return trie
@@ -460,15 +471,15 @@ def _block_scores(trie: Trie, rows, data, offsets):
         context = _previous(index, t.first, -1)
         at = np.flatnonzero(context >= 0)
         place = np.where(index[at] >= 0, p.place[p.which[at]], 0xFFFFFFFF)
-        distinct, which = np.unique(_key(context[at], place), return_inverse=True)
-        c, s = _halves(distinct)
+        c, s, which = _distinct_pairs(context[at], place)
         found, weight = np.zeros(len(c)), np.ones(len(c))
         for shard, own in _ranges(trie.range_of(c, trie.n_pairs)):
             level = _opened(f"{trie.path}/3-{shard:07d}")
             if level is None:
                 continue
             local = c[own] - trie.range_begin(shard, trie.n_pairs)
-            begin, end, offset = level.bounds(local)
+            distinct, of = _runs_of(local)
+            begin, end, offset = (x[of] for x in level.bounds(distinct))
             entry = level.successors.find(s[own] + offset, begin, end)
             if len(level.prob):
                 found[own] = np.where(entry >= 0, from_code(level.prob[np.maximum(entry, 0)]), 0.0)

@@ -103,32 +103,41 @@ def test_language_model_matches_brute_force(spark, sf):
     c3 = collections.Counter(t for x in text.values() for t in zip(["<s>", *x], x, x[1:]))
     ctx = {**c1, "<s>": len(text)}
     d = trie.discount
-    k2, k3 = {k: c for k, c in c2.items() if c > 1}, {k: c for k, c in c3.items() if c > 1}
     l2, l3 = collections.Counter(), collections.Counter()
-    for (a, _), c in k2.items():
+    for (a, _), c in c2.items():
         l2[a] += (c - d) / ctx[a]
-    for (a, b, _), c in k3.items():
+    for (a, b, _), c in c3.items():
         l3[a, b] += (c - d) / c2[a, b]
-    assert (trie.n_tokens, trie.n_types, trie.n_pairs) == (n, v, len(k2))
+    assert (trie.n_tokens, trie.n_types, trie.n_pairs) == (n, v, len(c2))
+    # probabilities and weights as they are kept: 255 steps over eight decades
+    kept = lambda x: 10 ** (-8 * round(min(8.0, -math.log10(max(x, 1e-12))) / 8 * 254) / 254)
+    rest = lambda x: kept(min(max(1 - x, 1e-7), 1.0))
     for i, x in list(text.items())[:60]:
         base = own = 0.0
         for j, w in enumerate(x):
             p1 = (c1[w] + 0.5) / (n + 0.5 * (v + 1))
             u = x[j - 1] if j else "<s>"
-            p = max(k2.get((u, w), 0) - d, 0) / ctx[u] + (1 - l2[u]) * p1
+            p = (kept((c2[u, w] - d) / ctx[u]) if (u, w) in c2 else 0) + rest(l2[u]) * p1
             if j:
                 t = x[j - 2] if j > 1 else "<s>"
-                if (t, u) in k2:
-                    p = max(k3.get((t, u, w), 0) - d, 0) / c2[t, u] + (1 - l3[t, u]) * p
+                if (t, u) in c2:
+                    p = (kept((c3[t, u, w] - d) / c2[t, u]) if (t, u, w) in c3 else 0) + rest(l3[t, u]) * p
             base += math.log10(p1)
-            own += math.log10(p)
+            own += math.log10(min(p, 1.0))
         assert got[i]["base_score"] == pytest.approx(base, abs=1e-6)
-        assert got[i]["score"] == pytest.approx(own, abs=0.03 * len(x))  # one byte a probability
+        # a value on the edge of two steps may fall on either
+        assert got[i]["score"] == pytest.approx(own, abs=0.04 + 1e-9 * len(x))
     assert lm_trie.score(odd(spark), trie).count() == len(ODD)
     empty = lm_trie.build(docs.limit(0))
     assert all(np.isfinite(r["score"]) for r in lm_trie.score(odd(spark), empty).collect())
 
 
+def test_language_model_pairs_beyond_32_bits():
+    i, j = np.array([1 << 40, 5, 1 << 40, 5, 7]), np.array([3, 9, 3, 8, 0])
+    a, b, which = lm_trie._distinct_pairs(i, j)
+    assert list(zip(a.tolist(), b.tolist())) == [(5, 8), (5, 9), (7, 0), (1 << 40, 3)] and which.tolist() == [3, 1, 3, 0, 2]
+
+
 def test_language_model_query_keeps_what_is_seen_once(spark, sf, monkeypatch):
     from termgrain.llm import queries
 
