@@ -27,12 +27,15 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .store import free_name
+from .store import free_name, written
 
 WINDOW = 8
 LEAST_COVERAGE = 0.5
 LEAST_RUN = 20
 BROADCAST_WINDOWS = 50_000
+#: Distinct tokens of a benchmark up to these many stand in the plan as a set, so that windows without them needn't
+#: be hashed; with more all windows are.
+LITERAL_TOKENS = 20_000
 UNITS = "mm cm m km in ft yd mi mg g kg t lb oz ml l s sec secs min mins h hr hrs hour hours minute minutes second seconds day days week weeks month months year years percent dollars dollar euros euro cents miles meters metres kilometers kilometres grams kilograms liters litres inches feet pounds".split()
 _PLACES = ("<num>", "<unit>", "<name>")
 #: Marks that the canonical text puts before the tokens that are names and units.
@@ -150,51 +153,47 @@ def _longest(places: Column) -> Column:
 def _leaking(docs: DataFrame, benchmark: DataFrame, window: int, least_coverage: float, least_run: int, null_ids: bool) -> DataFrame:
     """The rows of ``leaks``, each with ``row``, the key of its text."""
     spark = docs.sparkSession
-    target = benchmark_windows(benchmark, window)
+    target = written(benchmark_windows(benchmark, window), "benchmark-windows")
     size = target.groupBy("width", "exact").count().collect()  # at most twice ``window`` rows
+    n_windows = sum(r["count"] for r in size)
+    if not n_windows:
+        return spark.createDataFrame([], "doc_id long, row long, item_id long, n_windows long, n_met long, coverage double")
     total = target.groupBy("item_id").agg(F.count_distinct("hash").alias("n_windows"), F.count_distinct(F.when(~F.col("exact"), F.col("hash"))).alias("n_template"))
-    few = sum(r["count"] for r in size) <= BROADCAST_WINDOWS
-    fit = F.broadcast if few else (lambda df: df)
+    fit = F.broadcast if n_windows <= BROADCAST_WINDOWS else (lambda df: df)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     if not null_ids:
         texts = texts.where("doc_id is not null")
     texts = texts.withColumn("row", _row_key(F.col("text")))
-    vocabulary = {}
-    if few:  # then the benchmark's tokens are few as well: at most ``window`` times its windows
-        for r in target.select("exact", F.explode("piece").alias("t")).distinct().collect():
-            vocabulary.setdefault(r["exact"], []).append(r["t"])
+    own_tokens = {exact: target.where(F.col("exact") == exact).select(F.explode("piece").alias("t")).distinct() for exact in sorted({r["exact"] for r in size})}
+    known = {}
+    for exact, own in own_tokens.items():
+        some = [r["t"] for r in own.limit(LITERAL_TOKENS + 1).collect()]
+        known[exact] = some if len(some) <= LITERAL_TOKENS else None
 
     def tokens(exact: bool) -> DataFrame:
         own = texts.select("doc_id", "row", exact_tokens(F.col("text")).alias("tokens")) if exact else texts.select("doc_id", "row", canonical(F.col("text")).alias("plain")).select("doc_id", "row", template_tokens(F.col("plain")).alias("tokens"))
-        return own.withColumn("known", F.transform("tokens", lambda t: t.isin(vocabulary[exact]))) if few else own
+        return own.withColumn("known", F.transform("tokens", lambda t: t.isin(known[exact]))) if known[exact] is not None else own
 
     found = None
     for exact, width in sorted((r["exact"], r["width"]) for r in size):
-        own = target.where((F.col("width") == width) & (F.col("exact") == exact))
+        own = target.where((F.col("width") == width) & (F.col("exact") == exact)).select("hash").distinct()
         # the outer form: else Spark infers a filter on the array's size, which repeats the work below it
-        met = tokens(exact).select("doc_id", "row", F.explode_outer(_window_hashes(F.col("tokens"), width, F.col("known") if few else None, exact)).alias("w")).select("doc_id", "row", "w.pos", "w.hash").join(fit(own), "hash")
+        met = tokens(exact).select("doc_id", "row", F.explode_outer(_window_hashes(F.col("tokens"), width, F.col("known") if known[exact] is not None else None, exact)).alias("w")).select("doc_id", "row", "w.pos", "w.hash").join(fit(own), "hash", "left_semi")
+        met = met.select("doc_id", "row", F.struct("pos", F.lit(width).alias("width"), F.lit(exact).alias("exact")).alias("m"))
         found = met if found is None else found.unionByName(met)
-    if found is None:
-        return spark.createDataFrame([], "doc_id long, row long, item_id long, n_windows long, n_met long, coverage double")
-    met = found.groupBy(F.col("doc_id").alias("met_id"), F.col("row").alias("met_row")).agg(F.collect_list(F.struct("item_id", "part", "at", "exact", "hash", "pos", "width", "piece", "slots")).alias("met"))
-    again = with_template(texts.join(met, (F.col("row") == F.col("met_row")) & F.col("doc_id").eqNullSafe(F.col("met_id")))).drop("text")
-    window_at = lambda m: F.when(m["exact"], F.slice("exact", m["pos"] + 1, m["width"])).otherwise(F.slice("template", m["pos"] + 1, m["width"]))
-    slots_at = lambda m: F.filter(_slots(F.col("raw"), F.col("template"), m["pos"], m["width"]), lambda _: ~m["exact"])
-    right = F.filter("met", lambda m: (window_at(m) == m["piece"]) & _consistent(m["slots"], slots_at(m)))
-    values = F.transform(
-        right,
-        lambda m: F.struct(
-            m["item_id"].alias("item_id"),
-            m["part"].alias("part"),
-            m["at"].alias("at"),
-            m["width"].alias("width"),
-            (m["pos"] - m["at"]).alias("shift"),
-            m["exact"].alias("exact"),
-            m["hash"].alias("hash"),
-            F.zip_with(m["slots"], slots_at(m), lambda b, d: F.struct(b["kind"].alias("kind"), b["value"].alias("left"), d["value"].alias("right"))).alias("pairs"),
-        ),
-    )
-    verified = again.select("doc_id", "row", F.explode_outer(values).alias("m")).select("doc_id", "row", "m.*").where("item_id is not null")
+    # of every text the places of its met windows, no more than it has tokens; items come in only afterwards
+    places = found.groupBy(F.col("doc_id").alias("met_id"), F.col("row").alias("met_row")).agg(F.collect_set("m").alias("met"))
+    again = with_template(texts.join(places, (F.col("row") == F.col("met_row")) & F.col("doc_id").eqNullSafe(F.col("met_id")))).drop("text")
+    window_at = lambda x, m: F.when(m["exact"], F.slice(x["exact"], m["pos"] + 1, m["width"])).otherwise(F.slice(x["template"], m["pos"] + 1, m["width"]))
+    slots_at = lambda x, m: F.filter(_slots(x["raw"], x["template"], m["pos"], m["width"]), lambda _: ~m["exact"])
+    # the one-element array binds the tokens, which every window would else compute again
+    bound = F.array(F.struct("raw", "template", "exact", "met"))
+    held = F.transform(bound, lambda x: F.transform(x["met"], lambda m: F.struct(m["pos"].alias("pos"), m["width"].alias("width"), m["exact"].alias("exact"), window_at(x, m).alias("own_piece"), slots_at(x, m).alias("own_slots"))))[0]
+    windows = again.select("doc_id", "row", F.explode_outer(held).alias("m")).select("doc_id", "row", "m.*")
+    windows = windows.withColumn("hash", F.when(F.col("exact"), _hash(F.col("own_piece"), True)).otherwise(_hash(F.col("own_piece"), False)))
+    met = windows.join(fit(target), ["hash", "width", "exact"]).where((F.col("own_piece") == F.col("piece")) & _consistent(F.col("slots"), F.col("own_slots")))
+    pairs = F.zip_with("slots", "own_slots", lambda b, d: F.struct(b["kind"].alias("kind"), b["value"].alias("left"), d["value"].alias("right")))
+    verified = met.select("doc_id", "row", "item_id", "part", "at", "width", (F.col("pos") - F.col("at")).alias("shift"), "exact", "hash", pairs.alias("pairs"))
     literal = F.forall("pairs", lambda p: p["left"] == p["right"])
     window_of = F.struct("hash", "exact")
     aligned = verified.groupBy("doc_id", "row", "item_id", "part", "shift").agg(

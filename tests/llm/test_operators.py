@@ -518,6 +518,45 @@ def test_decontamination_meets_verbatim_leaks(spark):
     assert sorted(r["text"] for r in kept.collect()) == sorted(rows[i][1] for i in (1, 3, 5, 6)) and kept.columns == odd(spark, rows).columns
 
 
+def test_decontamination_matches_brute_force(spark, sf, monkeypatch):
+    """Items without names, numbers or units: windows are equal or not, word by word."""
+    rng = np.random.default_rng(9)
+    bank = [f"term{chr(97 + i % 26)}{chr(97 + i // 26)}" for i in range(60)]
+    pick = lambda n: [bank[i] for i in rng.integers(0, len(bank), n)]
+    items = {i: pick(int(n)) for i, n in enumerate([8, 9, 12, 20, 30, 45, 60, 3, 5, 30])}
+    items[9] = items[4][:15] + pick(15)  # shares windows with another item
+    rows = []
+    for k in range(160):
+        own = items[k % 10]
+        a = int(rng.integers(0, len(own) // 2))
+        b = int(rng.integers(a, len(own))) + 1
+        rows.append((k, " ".join([*pick(12), *own[a:b], *pick(9)])))
+    rows += [(500, None), (501, ""), (502, " ".join(items[6])), (502, " ".join(pick(30))), (503, " ".join([*items[5][:20], "x", *items[5][20:]]))]
+    want = set()
+    for i, t in rows:
+        words_ = (t or "").split()
+        for item, own in items.items():
+            width = min(8, len(own))
+            places = {a: tuple(own[a : a + width]) for a in range(len(own) - width + 1)}
+            at = {}
+            for p in range(len(words_) - width + 1):
+                at.setdefault(tuple(words_[p : p + width]), []).append(p)
+            met = {w for w in places.values() if w in at}
+            runs = {}
+            for a, w in places.items():
+                for p in at.get(w, []):
+                    runs.setdefault(p - a, set()).add(a)
+            longest = max((len([x for x in range(a, a + len(s) + 1) if set(range(a, x + 1)) <= s]) for s in runs.values() for a in s), default=0)
+            if len(met) / len(set(places.values())) >= 0.5 or (longest and longest + width - 1 >= 20):
+                want.add((i, item))
+    benchmark = spark.createDataFrame([(i, " ".join(w)) for i, w in items.items()], "item_id long, text string")
+    assert 10 < len(want) < 160
+    for literal, broadcast in ((20_000, 50_000), (3, 0)):  # small benchmarks, and the ways for big ones
+        monkeypatch.setattr(decontam, "LITERAL_TOKENS", literal)
+        monkeypatch.setattr(decontam, "BROADCAST_WINDOWS", broadcast)
+        assert {(r["doc_id"], r["item_id"]) for r in decontam.leaks(odd(spark, rows), benchmark).collect()} == want
+
+
 def test_toxicity_interactions_beat_single_terms(spark):
     rng = np.random.default_rng(2)
     neutral = [f"word{i}" for i in range(50)]
