@@ -396,44 +396,52 @@ class Removals:
     passages: str
     shards: int
 
-    def _earlier(self, head: int, begin: int, end: int, split: dict) -> list[list[bytes]]:
+    def _earlier(self, spans, begin: int, end: int, split: dict) -> list[list[bytes]]:
         """The words begin..end-1 of an earlier document; of each, where several rows share its doc_id."""
+        got, a, b = spans
         out = []
-        for got, a, b in _spans_of(self.passages, self.shards, np.array([head])):
-            for k in range(a, b):
-                if got[1][k] <= begin and end <= got[2][k]:
-                    if (head, k) not in split:
-                        split[head, k] = got[4][got[3][k] : got[3][k + 1]].tobytes().split()
-                    out.append(split[head, k][begin - int(got[1][k]) : end - int(got[1][k])])
+        for k in range(a, b):
+            first = int(got[1][k])
+            if first <= begin and end <= got[2][k]:
+                key = id(got), k
+                if key not in split:
+                    split[key] = got[4][got[3][k] : got[3][k + 1]].tobytes().split()
+                out.append(split[key][begin - first : end - first])
         return out
 
     def of(self, ids: np.ndarray, data: np.ndarray, offsets: np.ndarray) -> list[bytes | None]:
         """For every row its verified ranges as pairs [begin, end) of int32, or None."""
-        out: list[bytes | None] = [None] * len(ids)
-        split: dict = {}
+        own: dict[int, list[np.ndarray]] = {}
         for path in self.segments:
             for i, (got, a, b) in enumerate(_spans_of(path, self.shards, ids)):
-                if a == b:
+                if a < b:
+                    own.setdefault(i, []).append(np.stack([x[a:b].astype(np.int64) for x in got[1:]], 1))
+        out: list[bytes | None] = [None] * len(ids)
+        if not own:
+            return out
+        rows = {i: np.concatenate(x) for i, x in own.items()}
+        heads = np.unique(np.concatenate([x[:, 2] for x in rows.values()]))
+        places = dict(zip(heads.tolist(), _spans_of(self.passages, self.shards, heads), strict=True))
+        split: dict = {}
+        for i, segments in rows.items():
+            words = data[offsets[i] : offsets[i + 1]].tobytes().split()
+            gone = np.zeros(len(words) + 1, dtype=bool)
+            # long ones first: what they cover needs no second look
+            for begin, end, head, there in segments[np.argsort(segments[:, 0] - segments[:, 1], kind="stable")].tolist():
+                if end > len(words) or gone[begin:end].all():
                     continue
-                words = data[offsets[i] : offsets[i + 1]].tobytes().split()
-                gone = np.zeros(len(words) + 1, dtype=bool)
-                for begin, end, head, there in zip(*(x[a:b].tolist() for x in got[1:]), strict=True):
-                    if end > len(words):
-                        continue
-                    own = words[begin:end]
-                    for earlier in self._earlier(head, there, there + end - begin, split):
-                        if own == earlier:
-                            gone[begin:end] = True
-                        else:
-                            same = np.array([x == y for x, y in zip(own, earlier, strict=True)], dtype=np.int64)
-                            whole = np.flatnonzero(np.convolve(same, np.ones(WINDOW, dtype=np.int64), "valid") == WINDOW)
-                            for k in whole.tolist():
-                                gone[begin + k : begin + k + WINDOW] = True
-                edge = np.flatnonzero(np.diff(np.concatenate([[False], gone]).astype(np.int8)))
-                if len(edge):
-                    out[i] = edge.astype(np.int32).tobytes()
-            if len(split) > 10_000:
-                split.clear()
+                mine = words[begin:end]
+                for earlier in self._earlier(places[head], there, there + end - begin, split):
+                    if mine == earlier:
+                        gone[begin:end] = True
+                        break
+                    same = np.array([x == y for x, y in zip(mine, earlier, strict=True)], dtype=np.int64)
+                    whole = np.flatnonzero(np.convolve(same, np.ones(WINDOW, dtype=np.int64), "valid") == WINDOW)
+                    for k in whole.tolist():
+                        gone[begin + k : begin + k + WINDOW] = True
+            edge = np.flatnonzero(np.diff(np.concatenate([[False], gone]).astype(np.int8)))
+            if len(edge):
+                out[i] = edge.astype(np.int32).tobytes()
         return out
 
 

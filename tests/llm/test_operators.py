@@ -428,7 +428,7 @@ def test_substring_words_decide_where_hashes_agree(spark, monkeypatch):
     right = [substring.kept_words(x, r)[0] for x, r in zip(raw, removals.of(ids, data, offsets), strict=True)]
     assert [[w.decode() for w in x] for x in right] == [want[i] for i, _ in rows]
     # segments that name a place with other words remove only whole windows that are the same
-    monkeypatch.setattr(substring.Removals, "_earlier", lambda self, head, begin, end, split: [[b"never"] * (end - begin)])
+    monkeypatch.setattr(substring.Removals, "_earlier", lambda self, spans, begin, end, split: [[b"never"] * (end - begin)])
     assert not any(removals.of(ids, data, offsets))
 
 
