@@ -6,6 +6,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 MARK = "__"
+#: More than an array can hold: sent_id is doc_id times this, plus the piece's number; document ids must stay below 2**32.
+PIECES = 1 << 31
 
 #: Function words by language (fixed list).
 STOP_WORDS = {
@@ -23,7 +25,7 @@ TAG_NAMES = {"JJ": "J", "JJR": "J", "NN": "N", "NNS": "N", "NNP": "N", "VBG": "N
 def sentences(df: DataFrame, text: str = "text", key: str = "doc_id", keep: tuple[str, ...] = ("lang",)) -> DataFrame:
     """(sent_id, key, ordinal, kept columns, raw): pieces between sentence ends; row-local."""
     pieces = df.select(key, *keep, F.posexplode(F.split(F.coalesce(F.col(text), F.lit("")), r"[.!?\n]+")).alias("ordinal", "raw"))
-    return pieces.select((F.col(key) * 100000 + F.col("ordinal")).alias("sent_id"), key, F.col("ordinal").cast("long").alias("ordinal"), *keep, "raw")
+    return pieces.select((F.col(key) * PIECES + F.col("ordinal")).alias("sent_id"), key, F.col("ordinal").cast("long").alias("ordinal"), *keep, "raw")
 
 
 def tokenize(raw: Column, scheme: str = "letters", lower: bool = True) -> Column:

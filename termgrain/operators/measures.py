@@ -81,6 +81,33 @@ def approx_randomization(stats: DataFrame, new: str, old: str, rounds: int = 100
     return out.withColumn("p", F.round((F.col("as_large") + 1) / (F.col("rounds") + 1), 6))
 
 
+def against(stats: DataFrame, baseline: str, replicates: int = 200, seed: str = "7") -> DataFrame:
+    """(system, bleu, c, r, p_bootstrap, p_randomization) from the ten sums of every sentence of every system: BLEU, and
+    how likely so great a lead over ``baseline`` is by chance, both ways.  Null for the baseline itself.
+
+    Only the ten numbers are repeated, once a replicate; both tests draw the same for all systems."""
+    total = stats.groupBy("system").agg(*(F.sum(x).alias(x) for x in STATS)).select("system", F.round(bleu_expr(), 6).alias("bleu"), "c", "r")
+    per = replicate_stats(stats, replicates, seed).select("replicate", "system", bleu_expr().alias("x"))
+    base = per.where(F.col("system") == baseline).select("replicate", F.col("x").alias("y"))
+    boot = per.where(F.col("system") != baseline).join(base, "replicate").groupBy("system").agg(F.round(F.count_if(F.col("x") <= F.col("y")) / F.count("*"), 6).alias("p_bootstrap"))
+    old = stats.where(F.col("system") == baseline).select("sent_id", *(F.col(x).alias(f"b_{x}") for x in STATS))
+    rows = stats.where(F.col("system") != baseline).join(old, "sent_id").withColumn("round", F.explode(F.sequence(F.lit(0), F.lit(replicates))))
+    # round 0 swaps nothing: the lead as observed
+    swap = (F.col("round") > 0) & (md5_number(F.concat_ws("|", F.lit(seed), F.col("round").cast("string"), F.col("sent_id").cast("string"))) % 2 == 1)
+    sums = rows.groupBy("system", "round").agg(*(F.sum(F.when(swap, F.col(f"b_{x}")).otherwise(F.col(x))).alias(x) for x in STATS), *(F.sum(F.when(swap, F.col(x)).otherwise(F.col(f"b_{x}"))).alias(f"b_{x}") for x in STATS))
+    first = sums.select("system", "round", bleu_expr().alias("x"), *(F.col(f"b_{x}") for x in STATS))
+    lead = first.select("system", "round", "x", *(F.col(f"b_{x}").alias(x) for x in STATS)).select("system", "round", F.abs(F.col("x") - bleu_expr()).alias("lead"))
+    seen = lead.where("round = 0").select("system", F.col("lead").alias("observed"))
+    rand = lead.where("round > 0").join(seen, "system").groupBy("system").agg(F.round((F.count_if(F.col("lead") >= F.col("observed")) + 1) / (F.count("*") + 1), 6).alias("p_randomization"))
+    return total.join(boot, "system", "left").join(rand, "system", "left")
+
+
+def span_usage(decoded: DataFrame) -> DataFrame:
+    """(words, spans) of the source spans in ``trace``."""
+    spans = decoded.select(F.explode("trace").alias("span")).select(F.split("span", "-").alias("s"))
+    return spans.groupBy((F.col("s")[1].cast("long") - F.col("s")[0].cast("long")).alias("words")).agg(F.count("*").alias("spans"))
+
+
 def wilson(correct: Column, n: Column, z: float = 1.96) -> tuple[Column, Column]:
     """The Wilson interval of a share."""
     p = correct / n

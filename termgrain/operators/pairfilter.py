@@ -111,9 +111,38 @@ def conversion_origin(align: DataFrame) -> DataFrame:
     return either_marked(align).select("src", "tgt", origin.alias("origin")).where("origin is not null")
 
 
-def third_case(align: DataFrame, scripts=TWIN_SCRIPTS) -> DataFrame:
-    """Alignments with a marked side that hold loan script or share no letters: left to future methods."""
-    return either_marked(align).where(strip_marks(F.col("tgt")).rlike(f"[{scripts['loan']}]")).select("src", "tgt")
+def third_case(align: DataFrame, scripts=TWIN_SCRIPTS, origins=(1, 2, 3)) -> DataFrame:
+    """(src, tgt, kind): alignments with a marked side whose target holds loan script (``loan``), or is of shared
+    letters and yet, converted, doesn't spell the source (``unshared``): left to future methods."""
+    bare = strip_marks(F.col("tgt"))
+    loan = bare.rlike(f"[{scripts['loan']}]")
+    unshared = bare.rlike(f"^[{scripts['ideograph']}]+$") & (convert(bare, origins) != strip_marks(F.col("src")))
+    return either_marked(align).select("src", "tgt", F.when(loan, "loan").when(unshared, "unshared").alias("kind")).where("kind is not null")
+
+
+def level(pairs: DataFrame) -> Column:
+    """The highest tenth that both probabilities reach, 0 .. 9."""
+    return F.least(F.floor(least_prob() * 10 + 1e-9), F.lit(9)).cast("long")
+
+
+def judged_sweep(probs: DataFrame, right: Column, ratio: float = 2.0, scripts=TWIN_SCRIPTS, origins=(1, 2, 3)) -> DataFrame:
+    """(p, and for the pairs by threshold alone, with filter b, and joined with those of conversion: their number and
+    how many are ``right``), at ten thresholds in one pass: every pair counts up to its own level, a pair of
+    conversion at all."""
+    a = is_marked(F.col("src")) & is_marked(F.col("tgt"))
+    b = a & (ratio_expr() <= ratio) & ~has_native(scripts)
+    bare = strip_marks(F.col("tgt"))
+    c = (is_marked(F.col("src")) | is_marked(F.col("tgt"))) & bare.rlike(f"^[{scripts['ideograph']}]+$") & (convert(bare, origins) == strip_marks(F.col("src")))
+    kinds = F.struct(
+        F.when(a, level(probs)).otherwise(-1).alias("a"), F.when(b, level(probs)).otherwise(-1).alias("ab"), F.when(c, 9).when(b, level(probs)).otherwise(-1).alias("abc"),
+    )
+    counts = probs.select(kinds.alias("k"), right.alias("good")).groupBy("k", "good").agg(F.count("*").alias("n"))  # at most 2 * 11**3 rows
+    grid = probs.sparkSession.range(10).select(F.col("id").alias("t"))
+    at = F.broadcast(grid).crossJoin(counts)
+    total = lambda kind, only: F.coalesce(F.sum(F.when((F.col(f"k.{kind}") >= F.col("t")) & (F.col("good") if only else F.lit(True)), F.col("n"))), F.lit(0))
+    columns = [total(kind, only).alias(f"{name}_{kind}") for kind in ("a", "ab", "abc") for name, only in (("n", False), ("right", True))]
+    out = at.groupBy("t").agg(*columns)
+    return out.select((F.col("t") / 10).cast("decimal(2,1)").alias("p"), *(c for c in out.columns if c != "t"))
 
 
 def combine(ab: DataFrame, c: DataFrame) -> DataFrame:

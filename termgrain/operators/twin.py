@@ -24,13 +24,25 @@ def order_sources(lineitem: DataFrame, part: DataFrame) -> DataFrame:
     return lines.select("sent_id", side("a", "b").alias("src"), F.array_join(F.transform("lines", lambda x: F.when(odd(x), "JNX").otherwise("JN")), "").alias("tags"), side("b", "a").alias("swapped"))
 
 
+def role(w: Column) -> Column:
+    """The target form of a word by its hash: shared letters, loan script, or a native ending."""
+    h = md5_number(w)
+    accented = F.translate(w, VOWELS, ACCENTED)
+    return F.when(h % 10 <= 6, accented).when(h % 10 <= 8, F.concat(F.lit(LOAN), F.reverse(w))).otherwise(F.concat(accented, F.lit(NATIVE)))
+
+
+def is_right(src: Column, tgt: Column) -> Column:
+    """Whether a pair of marked terms of the prose corpus is true: the target spells the source's words in order,
+    wherever its own boundaries stand."""
+    return F.replace(tgt, F.lit("__"), F.lit("")) == F.array_join(F.transform(F.split(src, "__"), role), "")
+
+
 def twin_tokens(tokens: Column) -> Column:
     """The target side: roles by hash (shared, loan, native), long tokens cut in two, some neighbours merged."""
 
     def parts(w):
         h = md5_number(w)
-        accented = F.translate(w, VOWELS, ACCENTED)
-        r = F.when(h % 10 <= 6, accented).when(h % 10 <= 8, F.concat(F.lit(LOAN), F.reverse(w))).otherwise(F.concat(accented, F.lit(NATIVE)))
+        r = role(w)
         half = F.floor(F.length(r) / 2).cast("int")
         return F.when((F.length(w) >= 8) & (F.floor(h / 10) % 3 == 0), F.array(F.substring(r, F.lit(1), half), F.substring(r, half + 1, F.length(r)))).otherwise(F.array(r))
 

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from ..functions import text as T
+from ..operators import measures as M
 from ..operators import pairfilter as P
 from ..operators import retoken as R
 from ..operators import sampling_align as A
@@ -13,13 +14,13 @@ from ..operators import twin as W
 from ..sources.store import materialize
 from ..sources.tables import load
 from . import sql as S
-from .term_queries import ORDER_TERMS, TRUTH, _docs, _order, _tagged, order_tagged
+from .term_queries import PROSE_BITEXT, TRUTH, _docs, _order, _tagged, order_tagged
 
 QUERIES: dict = {}
 ORACLES: dict = {}
 TERMS = 64
-#: The SQL equivalents fix this number at every size.  What has none takes as many draws as the corpus asks for.
-DRAWS = 3000
+#: Best terms of either side of the prose corpus.
+PROSE_TERMS = 400
 SEED = "7"
 
 
@@ -69,8 +70,7 @@ def order_terms(spark, d, k: int = TERMS):
 
 def retok(spark, d):
     """The order corpus with the best terms of either side joined; read again by every later step."""
-    src, tgt = order_terms(spark, d)
-    return materialize(R.retokenize_both(_order(spark, d).select("sent_id", "src", "tgt"), src, tgt))
+    return shared(spark, d, "order retok", lambda: R.retokenize_both(_order(spark, d).select("sent_id", "src", "tgt"), *order_terms(spark, d)))
 
 
 _MONO_TERMS = f"mono_terms as (with {S.win()}, {S.types()}, {S.NEST}, {S.HOOD}, {S.RANKED} select distinct term_key from ranked where rank <= 500)"
@@ -113,7 +113,8 @@ def _cumulative_sql(n: str) -> str:
   select k, round(sum(w) over (order by k) / sum(w) over (), 12) as c from weight
 ), plan as (
   select d as draw, least(1 + (select count(*) from cum where c < u), (select max(k) from cum)) as size
-  from (select d, {S.H.format(f"'{SEED}|' || d || '|size'")} / 4294967296.0::double as u from unnest(range({DRAWS})) as t(d))
+  from (select d, {S.H.format(f"'{SEED}|' || d || '|size'")} / 4294967296.0::double as u
+        from (select unnest(range((select greatest(1, ceil({A.PER_SENTENCE} * (select count(*) from {n}) / (1 + sum(1 - c)))::bigint) from cum))) as d))
 )"""
 
 
@@ -139,24 +140,56 @@ PROBS = """probs as (
          round(c / sum(c) over (partition by src), 6) as p_ts, round(c / sum(c) over (partition by tgt), 6) as p_st from counts
 )"""
 ALIGN = ",\n".join((RETOK, DENSE, MEMBERS, _groups_sql("member", "dense"), PROBS))
+PROSE_EN = f"""{PROSE_BITEXT}, en_src as (select sent_id, swapped as src, array_to_string(list_transform(swapped, lambda t: {S.LETTER}), '') as tags from prose_src where lang = 'en'
+), en_tgt as (select sent_id, tgt from prose_tgt semi join en_src using (sent_id)),
+src_tagged as (select sent_id, sent_id as doc_id, 'src' as lang, src as tokens, tags from en_src),
+tgt_tagged as (select sent_id, sent_id as doc_id, 'tgt' as lang, tgt as tokens, array_to_string(list_transform(tgt, lambda t: case when length(t) < 5 then 'X' else 'N' end), '') as tags from en_tgt)"""
+PROSE_RETOK = ",\n".join((PROSE_EN, _top("src_tagged", PROSE_TERMS, "src_terms"), _top("tgt_tagged", PROSE_TERMS, "tgt_terms"), _retok_sql("en_src", "src", "src_terms", "rsrc"), _retok_sql("en_tgt", "tgt", "tgt_terms", "rtgt")))
+PROSE_ALIGN = ",\n".join((PROSE_RETOK, DENSE, MEMBERS, _groups_sql("member", "dense"), PROBS))
+_ROLE = f"case when {S.H.format('w')} % 10 <= 6 then translate(w, 'aeiou', 'áéíóú') when {S.H.format('w')} % 10 <= 8 then 'ŵ' || reverse(w) else translate(w, 'aeiou', 'áéíóú') || 'ø' end"
+_RIGHT = f"replace(tgt, '__', '') = array_to_string(list_transform(string_split(src, '__'), lambda w: {_ROLE}), '')"
 
 
 def _plan(spark, d):
     n = _order(spark, d).count()
-    return A.draw_plan(spark, n, DRAWS, SEED), n
+    return A.draw_plan(spark, n, A.draws_for(n), SEED), n
 
 
 def counts(spark, d):
-    return A.align(retok(spark, d), DRAWS, SEED)
+    return A.align(retok(spark, d), seed=SEED)
+
+
+#: Tables that many queries share, by application, folder and name: written once and read again.
+_SHARED: dict = {}
+
+
+def shared(spark, d, name, make):
+    key = spark.sparkContext.applicationId, d, name
+    if key not in _SHARED:
+        _SHARED[key] = materialize(make())
+    return _SHARED[key]
 
 
 def probs(spark, d):
-    return materialize(A.translation_probs(counts(spark, d)))
+    return shared(spark, d, "order probs", lambda: A.translation_probs(counts(spark, d)))
+
+
+def prose(spark, d):
+    """The English prose corpus: (sent_id, src, tgt, tags)."""
+    return W.prose_bitext(_docs(spark, d).where("lang = 'en'")).select("sent_id", "src", "tgt", "tags")
+
+
+def prose_retok(spark, d, corpus=None):
+    """The prose corpus with the best terms of either side joined."""
+    corpus = prose(spark, d) if corpus is None else corpus
+    src = corpus.select("sent_id", F.col("sent_id").alias("doc_id"), F.lit("src").alias("lang"), F.col("src").alias("tokens"), "tags")
+    tgt = corpus.select("sent_id", F.col("sent_id").alias("doc_id"), F.lit("tgt").alias("lang"), F.col("tgt").alias("tokens"), F.array_join(F.transform("tgt", lambda t: F.when(F.length(t) < 5, "X").otherwise("N")), "").alias("tags"))
+    best = lambda tagged: H.ranked(H.termhood(H.frequencies(H.windows(tagged)))).where(F.col("rank") <= PROSE_TERMS).select("term_key", "score")
+    return materialize(R.retokenize_both(corpus.select("sent_id", "src", "tgt"), best(src), best(tgt)))
 
 
-def covering_probs(spark, d):
-    """As ``probs``, from draws that reach the whole corpus."""
-    return materialize(A.translation_probs(A.align(retok(spark, d), seed=SEED)))
+def prose_probs(spark, d):
+    return shared(spark, d, "prose probs", lambda: A.translation_probs(A.align(prose_retok(spark, d), seed=SEED)))
 
 
 @query("q_draw_plan", f"with {S.ORDER_SRC}, {_cumulative_sql('order_src')} select draw, size from plan")
@@ -252,9 +285,9 @@ def q_ratio_sweep(spark, d):
     return at.groupBy(F.col("r").cast("decimal(2,1)").alias("r")).agg(F.count("src").alias("pairs"), F.count("correct").alias("correct"))
 
 
-@query("q_component_filter", f"with {ALIGN}, {A_SQL} select regexp_matches({_BARE}, 'ø') as native, count(*) as n from a group by 1")
+@query("q_component_filter", f"with {PROSE_ALIGN}, {A_SQL} select regexp_matches({_BARE}, 'ø') as native, count(*) as n from a group by 1")
 def q_component_filter(spark, d):
-    return P.both_marked(probs(spark, d)).groupBy(P.has_native().alias("native")).agg(F.count("*").alias("n"))
+    return P.both_marked(prose_probs(spark, d)).groupBy(P.has_native().alias("native")).agg(F.count("*").alias("n"))
 
 
 _CLASS = f"""case when regexp_matches({_BARE}, '^[{_IDEO}]+$') then 'ideograph' when regexp_matches({_BARE}, 'ŵ') and not regexp_matches({_BARE}, 'ø') then 'loan'
@@ -262,25 +295,25 @@ _CLASS = f"""case when regexp_matches({_BARE}, '^[{_IDEO}]+$') then 'ideograph'
  when regexp_matches({_BARE}, '[{_IDEO}]') and regexp_matches({_BARE}, 'ø') and regexp_matches({_BARE}, 'ŵ') then 'ideograph+native+loan' else 'other' end"""
 
 
-@query("q_script_dist", f"with {ALIGN}, {A_SQL} select {_CLASS} as class, count(*) as n, round(count(*) / sum(count(*)) over (), 6) as share from a group by 1")
+@query("q_script_dist", f"with {PROSE_ALIGN}, {A_SQL} select {_CLASS} as class, count(*) as n, round(count(*) / sum(count(*)) over (), 6) as share from a group by 1")
 def q_script_dist(spark, d):
-    return P.script_distribution(P.both_marked(probs(spark, d)))
+    return P.script_distribution(P.both_marked(prose_probs(spark, d)))
 
 
-@query("q_reject_reasons", f"""with {ALIGN} select src, tgt, array_to_string(list_filter([case when not ({_BOTH}) then 'not multi-word' end, case when {_LEAST} < 0.6 then 'below threshold' end,
+@query("q_reject_reasons", f"""with {PROSE_ALIGN} select src, tgt, array_to_string(list_filter([case when not ({_BOTH}) then 'not multi-word' end, case when {_LEAST} < 0.6 then 'below threshold' end,
  case when {_RATIO} > 2.0 then 'length ratio' end, case when regexp_matches({_BARE}, 'ø') then 'native script' end], lambda x: x is not null), ',') as reasons from probs""")
 def q_reject_reasons(spark, d):
-    return P.reject_reasons(probs(spark, d))
+    return P.reject_reasons(prose_probs(spark, d))
 
 
-@query("q_either_mwt", f"with {ALIGN} select src, tgt, c from probs where contains(src, '__') or contains(tgt, '__')")
+@query("q_either_mwt", f"with {PROSE_ALIGN} select src, tgt, c from probs where contains(src, '__') or contains(tgt, '__')")
 def q_either_mwt(spark, d):
-    return P.either_marked(probs(spark, d)).select("src", "tgt", "c")
+    return P.either_marked(prose_probs(spark, d)).select("src", "tgt", "c")
 
 
-@query("q_all_shared", f"with {ALIGN} select src, tgt from probs where (contains(src, '__') or contains(tgt, '__')) and regexp_matches({_BARE}, '^[{_IDEO}]+$')")
+@query("q_all_shared", f"with {PROSE_ALIGN} select src, tgt from probs where (contains(src, '__') or contains(tgt, '__')) and regexp_matches({_BARE}, '^[{_IDEO}]+$')")
 def q_all_shared(spark, d):
-    return P.all_shared(P.either_marked(probs(spark, d))).select("src", "tgt")
+    return P.all_shared(P.either_marked(prose_probs(spark, d))).select("src", "tgt")
 
 
 _ORIGINS = ", ".join(f"({o}, '{a}', '{b}')" for o, (frm, to) in P.CHARMAP.items() for a, b in zip(frm, to, strict=True))
@@ -297,14 +330,14 @@ def q_convert(spark, d):
     return _order(spark, d).select(F.explode("tgt").alias("tgt")).distinct().select("tgt", P.convert(F.col("tgt")).alias("converted"))
 
 
-@query("q_triples", f"with {ALIGN} select src, tgt, translate(tgt, '{_MAP[0]}', '{_MAP[1]}') as converted from probs where (contains(src, '__') or contains(tgt, '__')) and regexp_matches({_BARE}, '^[{_IDEO}]+$')")
+@query("q_triples", f"with {PROSE_ALIGN} select src, tgt, translate(tgt, '{_MAP[0]}', '{_MAP[1]}') as converted from probs where (contains(src, '__') or contains(tgt, '__')) and regexp_matches({_BARE}, '^[{_IDEO}]+$')")
 def q_triples(spark, d):
-    return P.triples(P.all_shared(P.either_marked(probs(spark, d))))
+    return P.triples(P.all_shared(P.either_marked(prose_probs(spark, d))))
 
 
-@query("q_conversion_pairs", f"with {ALIGN}, {C_SQL} select * from c")
+@query("q_conversion_pairs", f"with {PROSE_ALIGN}, {C_SQL} select * from c")
 def q_conversion_pairs(spark, d):
-    return P.conversion_pairs(probs(spark, d))
+    return P.conversion_pairs(prose_probs(spark, d))
 
 
 def _same(origins) -> str:
@@ -312,28 +345,28 @@ def _same(origins) -> str:
     return f"replace({f'translate(tgt, {chr(39)}{frm}{chr(39)}, {chr(39)}{to}{chr(39)})' if frm else 'tgt'}, '__', '') = replace(src, '__', '')"
 
 
-@query("q_conversion_origin", f"with {ALIGN}, o as (select src, tgt, case when {_same(())} then 0 when {_same((1,))} then 1 when {_same((1, 2))} then 2 when {_same((1, 2, 3))} then 3 end as origin from probs where contains(src, '__') or contains(tgt, '__')) select * from o where origin is not null")
+@query("q_conversion_origin", f"with {PROSE_ALIGN}, o as (select src, tgt, case when {_same(())} then 0 when {_same((1,))} then 1 when {_same((1, 2))} then 2 when {_same((1, 2, 3))} then 3 end as origin from probs where contains(src, '__') or contains(tgt, '__')) select * from o where origin is not null")
 def q_conversion_origin(spark, d):
-    return P.conversion_origin(probs(spark, d))
+    return P.conversion_origin(prose_probs(spark, d))
 
 
-@query("q_conversion_yield", f"with {ALIGN}, {C_SQL} select (select count(*) from probs) as alignments, (select count(*) from probs where contains(src, '__') or contains(tgt, '__')) as marked, (select count(*) from c) as kept")
+@query("q_conversion_yield", f"with {PROSE_ALIGN}, {C_SQL} select (select count(*) from probs) as alignments, (select count(*) from probs where contains(src, '__') or contains(tgt, '__')) as marked, (select count(*) from c) as kept")
 def q_conversion_yield(spark, d):
-    p = probs(spark, d)
+    p = prose_probs(spark, d)
     return p.agg(F.count("*").alias("alignments"), F.count_if(T.is_marked(F.col("src")) | T.is_marked(F.col("tgt"))).alias("marked")).crossJoin(P.conversion_pairs(p).agg(F.count("*").alias("kept")))
 
 
-@query("q_third_case", f"with {ALIGN} select src, tgt from probs where (contains(src, '__') or contains(tgt, '__')) and regexp_matches({_BARE}, 'ŵ')")
+@query("q_third_case", f"with {PROSE_ALIGN} select * from (select src, tgt, case when regexp_matches({_BARE}, 'ŵ') then 'loan' when regexp_matches({_BARE}, '^[{_IDEO}]+$') and translate({_BARE}, '{_MAP[0]}', '{_MAP[1]}') <> replace(src, '__', '') then 'unshared' end as kind from probs where contains(src, '__') or contains(tgt, '__')) where kind is not null")
 def q_third_case(spark, d):
-    return P.third_case(probs(spark, d))
+    return P.third_case(prose_probs(spark, d))
 
 
 def _abc(spark, d):
-    p = probs(spark, d)
+    p = prose_probs(spark, d)
     return P.filter_b(P.both_marked(p)), P.conversion_pairs(p)
 
 
-@query("q_sweep_abc", f"with {ALIGN}, {AB_SQL}, {C_SQL} select (k / 10)::decimal(2, 1) as p, (select count(*) from (select src, tgt from ab where least(floor({_LEAST} * 10 + 1e-9), 9) >= k union select src, tgt from c)) as n from unnest(range(10)) as t(k)")
+@query("q_sweep_abc", f"with {PROSE_ALIGN}, {AB_SQL}, {C_SQL} select (k / 10)::decimal(2, 1) as p, (select count(*) from (select src, tgt from ab where least(floor({_LEAST} * 10 + 1e-9), 9) >= k union select src, tgt from c)) as n from unnest(range(10)) as t(k)")
 def q_sweep_abc(spark, d):
     # a pair of (c) counts at every threshold, others up to their own: one pass over the union
     ab, c = _abc(spark, d)
@@ -343,7 +376,7 @@ def q_sweep_abc(spark, d):
     return F.broadcast(grid).join(best, F.col("b") >= F.col("k"), "left").groupBy("k").agg(F.count("src").alias("n")).select((F.col("k") / 10).cast("decimal(2,1)").alias("p"), "n")
 
 
-@query("q_added_by_c", f"with {ALIGN}, {AB_SQL}, {C_SQL} select (k / 10)::decimal(2, 1) as p, (select count(*) from c left join (select src, tgt, least(floor({_LEAST} * 10 + 1e-9), 9) as b from ab) x using (src, tgt) where coalesce(b, -1) < k) as n from unnest(range(10)) as t(k)")
+@query("q_added_by_c", f"with {PROSE_ALIGN}, {AB_SQL}, {C_SQL} select (k / 10)::decimal(2, 1) as p, (select count(*) from c left join (select src, tgt, least(floor({_LEAST} * 10 + 1e-9), 9) as b from ab) x using (src, tgt) where coalesce(b, -1) < k) as n from unnest(range(10)) as t(k)")
 def q_added_by_c(spark, d):
     ab, c = _abc(spark, d)
     own = c.join(ab.select("src", "tgt", F.least(F.floor(P.least_prob() * 10 + 1e-9), F.lit(9)).alias("b")), ["src", "tgt"], "left")
@@ -351,18 +384,18 @@ def q_added_by_c(spark, d):
     return F.broadcast(grid).join(own, F.coalesce("b", F.lit(-1)) < F.col("k"), "left").groupBy("k").agg(F.count("src").alias("n")).select((F.col("k") / 10).cast("decimal(2,1)").alias("p"), "n")
 
 
-@query("q_combined", f"with {ALIGN}, {AB_SQL}, {C_SQL} select src, tgt, bool_or(f) as by_filter, bool_or(not f) as by_conversion from (select src, tgt, true as f from ab where {_LEAST} >= 0.6 union all select src, tgt, false from c) group by all")
+@query("q_combined", f"with {PROSE_ALIGN}, {AB_SQL}, {C_SQL} select src, tgt, bool_or(f) as by_filter, bool_or(not f) as by_conversion from (select src, tgt, true as f from ab where {_LEAST} >= 0.6 union all select src, tgt, false from c) group by all")
 def q_combined(spark, d):
-    p = probs(spark, d)
+    p = prose_probs(spark, d)
     return P.combine(P.filter_b(P.filter_a(p, 0.6)), P.conversion_pairs(p))
 
 
-PAIRS = f"{ALIGN}, {AB_SQL}, {C_SQL}, pairs as (select src, tgt from ab where {_LEAST} >= 0.6 union select src, tgt from c)"
+PAIRS = f"{PROSE_ALIGN}, {AB_SQL}, {C_SQL}, pairs as (select src, tgt from ab where {_LEAST} >= 0.6 union select src, tgt from c)"
 
 
 @query("q_retok_pairs")
 def q_retok_pairs(spark, d):
-    p = covering_probs(spark, d)
+    p = probs(spark, d)
     pairs = P.combine(P.filter_b(P.filter_a(p, 0.6)), P.conversion_pairs(p))
     out = R.retokenize_pairs(_order(spark, d).select("sent_id", "src", "tgt"), pairs)
     return out.select("sent_id", F.array_join("src", " ").alias("src"), F.array_join("tgt", " ").alias("tgt"))
@@ -391,7 +424,7 @@ _CONTROL = r"""control as (
 
 @query("q_negative_control", f"with {_CONTROL}, dense as (select *, row_number() over (order by {S.H.format('sent_id::varchar')} % {A.BUCKETS}, sent_id) - 1 as idx from control), {MEMBERS}, {_groups_sql('member', 'dense')}, {PROBS} select count(*) as pairs, count(*) filter (where least(p_ts, p_st) >= 0.6 and c >= 20) as strong from probs")
 def q_negative_control(spark, d):
-    p = A.translation_probs(A.align(W.control_pairs(load(spark, d, "conversations")), DRAWS, SEED))
+    p = A.translation_probs(A.align(W.control_pairs(load(spark, d, "conversations")), seed=SEED))
     return p.agg(F.count("*").alias("pairs"), F.count_if((P.least_prob() >= 0.6) & (F.col("c") >= 20)).alias("strong"))
 
 
@@ -403,3 +436,50 @@ def q_corpus_stats(spark, d):
     b = T.md5_number(F.concat(F.lit("split"), F.col("sent_id").cast("string"))) % 100
     split = F.when(b < 98, "train").when(b == 98, "tune").otherwise("test")
     return lengths.groupBy(split.alias("split"), "side").agg(F.count("*").alias("sentences"), F.sum("n").alias("words"), F.round(F.avg("n"), 6).alias("mean"), F.round(F.stddev_samp("n"), 6).alias("sd"))
+
+
+@query("q_prose_retok", f"with {PROSE_RETOK} select sent_id, array_to_string(src, ' ') as src, array_to_string(tgt, ' ') as tgt from rsrc join rtgt using (sent_id)")
+def q_prose_retok(spark, d):
+    return prose_retok(spark, d).select("sent_id", F.array_join("src", " ").alias("src"), F.array_join("tgt", " ").alias("tgt"))
+
+
+@query("q_prose_probs", f"with {PROSE_ALIGN} select src, tgt, c, p_ts, p_st from probs")
+def q_prose_probs(spark, d):
+    return prose_probs(spark, d).select("src", "tgt", "c", "p_ts", "p_st")
+
+
+@query("q_prose_pairs_p06", f"with {PROSE_ALIGN} select src, tgt, p_ts, p_st, {_RIGHT} as is_right from probs where {_BOTH} and {_LEAST} >= 0.6")
+def q_prose_pairs_p06(spark, d):
+    return P.filter_a(prose_probs(spark, d), 0.6).select("src", "tgt", "p_ts", "p_st", W.is_right(F.col("src"), F.col("tgt")).alias("is_right"))
+
+
+@query("q_prose_ratio_sweep", f"with {PROSE_ALIGN}, {A_SQL} select r, count(*) filter (where {_RATIO} <= r) as pairs, count(*) filter (where {_RATIO} <= r and {_RIGHT}) as correct from a, (values (1.0), (1.5), (2.0), (2.5)) t(r) where {_LEAST} >= 0.6 group by r")
+def q_prose_ratio_sweep(spark, d):
+    pairs = P.filter_a(prose_probs(spark, d), 0.6).select(P.ratio_expr().alias("ratio"), W.is_right(F.col("src"), F.col("tgt")).alias("good"))
+    grid = spark.createDataFrame([(r,) for r in P.RATIOS], "r double")
+    at = F.broadcast(grid).crossJoin(pairs)
+    return at.groupBy(F.col("r").cast("decimal(2,1)").alias("r")).agg(F.count_if(F.col("ratio") <= F.col("r")).alias("pairs"), F.count_if((F.col("ratio") <= F.col("r")) & F.col("good")).alias("correct"))
+
+
+_LEVEL = f"least(floor({_LEAST} * 10 + 1e-9), 9)"
+_IN_C = f"(contains(src, '__') or contains(tgt, '__')) and regexp_matches({_BARE}, '^[{_IDEO}]+$') and translate({_BARE}, '{_MAP[0]}', '{_MAP[1]}') = replace(src, '__', '')"
+
+
+@query("q_prose_sweep", f"""with {PROSE_ALIGN}, j as (select *, {_BOTH} as a, {_BOTH} and {_AB} as ab, {_IN_C} as c, {_LEVEL} as l, {_RIGHT} as good from probs)
+select (k / 10)::decimal(2, 1) as p, count(*) filter (where a and l >= k) as n_a, count(*) filter (where a and l >= k and good) as right_a,
+ count(*) filter (where ab and l >= k) as n_ab, count(*) filter (where ab and l >= k and good) as right_ab,
+ count(*) filter (where c or (ab and l >= k)) as n_abc, count(*) filter (where (c or (ab and l >= k)) and good) as right_abc from j, unnest(range(10)) as t(k) group by k""".replace("*, contains", "src, tgt, contains"))
+def q_prose_sweep(spark, d):
+    """Numbers of pairs and of right ones, by threshold: alone, with the filters, and joined with conversion."""
+    return P.judged_sweep(prose_probs(spark, d), W.is_right(F.col("src"), F.col("tgt")))
+
+
+@query("q_prose_precision", f"with {PROSE_ALIGN}, {AB_SQL}, {C_SQL}, pairs as (select src, tgt from ab where {_LEAST} >= 0.6 union select src, tgt from c), s as (select src, tgt from pairs order by md5('{SEED}' || src || '|' || tgt), src, tgt limit 100), m as (select count(*)::double as n, count(*) filter (where {_RIGHT})::double as k from s) select n::bigint as n, k::bigint as correct, round((k / n + 3.8416 / (2 * n) - 1.96 * sqrt(k / n * (1 - k / n) / n + 3.8416 / (4 * n * n))) / (1 + 3.8416 / n), 6) as low, round((k / n + 3.8416 / (2 * n) + 1.96 * sqrt(k / n * (1 - k / n) / n + 3.8416 / (4 * n * n))) / (1 + 3.8416 / n), 6) as high from m")
+def q_prose_precision(spark, d):
+    """Precision of a hashed sample of 100 pairs at 0.6, with its Wilson interval."""
+    p = prose_probs(spark, d)
+    pairs = P.combine(P.filter_b(P.filter_a(p, 0.6)), P.conversion_pairs(p)).select("src", "tgt")
+    sample = pairs.orderBy(F.md5(F.concat(F.lit(SEED), "src", F.lit("|"), "tgt").cast("binary")), "src", "tgt").limit(100)
+    counted = sample.agg(F.count("*").alias("n"), F.count_if(W.is_right(F.col("src"), F.col("tgt"))).alias("correct"))
+    low, high = M.wilson(F.col("correct"), F.col("n"))
+    return counted.select("n", "correct", F.round(low, 6).alias("low"), F.round(high, 6).alias("high"))

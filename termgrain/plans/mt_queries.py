@@ -10,9 +10,10 @@ from ..operators import measures as M
 from ..operators import pairfilter as P
 from ..operators import phrases as H
 from ..operators import retoken as R
+from ..operators import sampling_align as A
 from ..sources.store import materialize
 from . import sql as S
-from .align_queries import RETOK, covering_probs, retok
+from .align_queries import RETOK, SEED, order_terms, retok, shared
 from .term_queries import _order
 
 QUERIES: dict = {}
@@ -181,36 +182,52 @@ def q_lm_logp(spark, d):
     return H.lm_logp(H.lm_counts(_order(spark, d), "tgt")).select(F.col("n").cast("long").alias("n"), "gram", "logp")
 
 
-def run_system(spark, d, pairs=None, rounds: int = 3):
-    """(sent_id, hyp, ref) of the test part: trained on the corpus re-tokenised by ``pairs`` (None: as it is), marks
-    stripped from the phrase table, monotone decoding."""
-    b = materialize(_order(spark, d).select("sent_id", "src", "tgt"))
-    test = T.in_bucket(F.col("sent_id"), 10, salt="split")
-    train = b.where(~test)
-    if pairs is not None:
-        train = R.retokenize_pairs(train, pairs)
-    train = materialize(train)
-    back = train.select("sent_id", F.col("tgt").alias("src"), F.col("src").alias("tgt"))
-    forward = E.viterbi(train, E.lexical_em(train, rounds))
-    backward = E.viterbi(back, E.lexical_em(back, rounds)).select("sent_id", F.col("j").alias("i"), F.col("i").alias("j"))
-    table = H.extract_phrases(E.symmetrize(forward, backward), train, 4)
-    table = materialize(H.score_phrases(R.strip_markers(table)))
-    own = b.where(test)
-    return H.decode_monotone(own, table).join(own.select("sent_id", F.col("tgt").alias("ref")), "sent_id")
+#: Sentences by their hash bucket of 100, one split for all systems: train below 98, tune 98, test 99.
+TRAIN, TEST = (0, 98), (99, 100)
 
 
-THRESHOLDS = tuple(k / 10 for k in range(10))
+def part(spark, d, buckets):
+    b = T.md5_number(F.concat(F.lit("split"), F.col("sent_id").cast("string"))) % 100
+    whole = shared(spark, d, "order bitext", lambda: _order(spark, d).select("sent_id", "src", "tgt"))
+    return whole.where((b >= buckets[0]) & (b < buckets[1]))
 
 
-@query("q_decode")
-def q_decode(spark, d):
-    return run_system(spark, d).select("sent_id", F.array_join("hyp", " ").alias("hyp"), F.array_join("trace", " ").alias("trace"))
+def covering_probs(spark, d):
+    """Probabilities of pairs aligned in the training part alone, re-tokenised by the best terms of either side."""
 
+    def make():
+        train = R.retokenize_both(part(spark, d, TRAIN), *order_terms(spark, d))
+        return A.translation_probs(A.align(train, seed=SEED))
 
-@query("q_systems")
-def q_systems(spark, d):
-    """(system, bleu, c, r) of 21 systems: no re-tokenisation, and at each of ten thresholds filter (a) alone and a + b + c;
-    all share one alignment."""
+    return shared(spark, d, "train probs", make)
+
+
+def run_system(spark, d, pairs=None, rounds: int = 3, test=TEST):
+    """(sent_id, hyp, trace, ref) of the test part: trained on the training part re-tokenised by ``pairs`` (None: as it
+    is), marks stripped from the phrase table, monotone decoding.  Equal sets of pairs are trained once."""
+    signature = None if pairs is None else tuple(pairs.select(F.xxhash64("src", "tgt").alias("h")).agg(F.count("*"), F.bit_xor("h"), F.sum(F.col("h") % 1_000_003)).first())
+
+    def train():
+        corpus = part(spark, d, TRAIN)
+        if pairs is not None:
+            corpus = R.retokenize_pairs(corpus, pairs)
+        corpus = materialize(corpus)
+        back = corpus.select("sent_id", F.col("tgt").alias("src"), F.col("src").alias("tgt"))
+        forward = E.viterbi(corpus, E.lexical_em(corpus, rounds))
+        backward = E.viterbi(back, E.lexical_em(back, rounds)).select("sent_id", F.col("j").alias("i"), F.col("i").alias("j"))
+        table = H.extract_phrases(E.symmetrize(forward, backward), corpus, 4)
+        return H.score_phrases(R.strip_markers(table))
+
+    table = shared(spark, d, f"phrase table {signature} {rounds}", train)
+    own = part(spark, d, test)
+    return H.decode_monotone(own, table).join(own.select("sent_id", F.col("tgt").alias("ref")), "sent_id")
+
+
+THRESHOLDS = tuple(k / 10 for k in range(10))
+
+
+def system_pairs(spark, d):
+    """(name, pairs) of the 21 systems: no re-tokenisation, and at each threshold filter (a) alone and a + b + c."""
     p = covering_probs(spark, d)
     converted = P.conversion_pairs(p)
     systems = [("baseline", None)]
@@ -218,9 +235,45 @@ def q_systems(spark, d):
         kept = P.filter_a(p, t)
         systems.append((f"a {t}", kept.select("src", "tgt")))
         systems.append((f"a+b+c {t}", P.combine(P.filter_b(kept), converted).select("src", "tgt")))
-    out = None
-    for name, pairs in systems:
-        # one row each, computed at once: the plans of all systems together would be too large
-        own = materialize(M.bleu(run_system(spark, d, pairs))).withColumn("system", F.lit(name))
-        out = own if out is None else out.unionByName(own)
-    return out
+    return systems
+
+
+@query("q_decode")
+def q_decode(spark, d):
+    return run_system(spark, d).select("sent_id", F.array_join("hyp", " ").alias("hyp"), F.array_join("trace", " ").alias("trace"))
+
+
+@query("q_systems")
+def q_systems(spark, d):
+    """(system, bleu, c, r, p_bootstrap, p_randomization) of the 21 systems, p-values against the baseline; all share one
+    alignment of the training part."""
+    stats = None
+    for name, pairs in system_pairs(spark, d):
+        # ten numbers a test sentence, computed at once: the plans of all systems together would be too large
+        own = materialize(M.bleu_stats(run_system(spark, d, pairs)).withColumn("system", F.lit(name)))
+        stats = own if stats is None else stats.unionByName(own)
+    return M.against(stats, "baseline")
+
+
+@query("q_retest")
+def q_retest(spark, d):
+    """The baseline and a + b + c at 0.6 again, on twice the test sentences (tune and test parts)."""
+    systems = dict(system_pairs(spark, d))
+    both = [materialize(M.bleu_stats(run_system(spark, d, systems[n], test=(98, 100))).withColumn("system", F.lit(n))) for n in ("baseline", "a+b+c 0.6")]
+    return M.against(both[0].unionByName(both[1]), "baseline")
+
+
+@query("q_system_gains")
+def q_system_gains(spark, d):
+    """The ten test sentences that gain most sentence BLEU from a + b + c at 0.6, with both outputs and their source spans."""
+    systems = dict(system_pairs(spark, d))
+    one = lambda name: materialize(run_system(spark, d, systems[name], test=(98, 100)))
+    scored = lambda df, x: df.join(M.bleu_stats(df).select("sent_id", *M.STATS), "sent_id").select("sent_id", F.array_join("hyp", " ").alias(f"hyp_{x}"), F.array_join("trace", " ").alias(f"trace_{x}"), M.bleu_expr(smooth=True).alias(f"bleu_{x}"))
+    both = scored(one("baseline"), "old").join(scored(one("a+b+c 0.6"), "new"), "sent_id")
+    return both.withColumn("gain", F.round(F.col("bleu_new") - F.col("bleu_old"), 6)).drop("bleu_old", "bleu_new").orderBy(F.desc("gain"), "sent_id").limit(10)
+
+
+@query("q_span_usage")
+def q_span_usage(spark, d):
+    """(words, spans): how many source spans of each length the baseline's translations use."""
+    return M.span_usage(run_system(spark, d))

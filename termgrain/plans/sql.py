@@ -9,7 +9,7 @@ _ADJ = " or ".join(f"(lang = '{code}' and ({' or '.join(f't like {chr(39)}%{e}{c
 LETTER = f"case when {_STOP} then 'S' when length(t) < 5 then 'X' when {_ADJ} then 'J' else 'N' end"
 
 SENTENCE = r"""sentence as (
-  select doc_id * 100000 + ord - 1 as sent_id, doc_id, ord - 1 as ordinal, lang, raw
+  select doc_id * 2147483648 + ord - 1 as sent_id, doc_id, ord - 1 as ordinal, lang, raw
   from documents, unnest(string_split_regex(coalesce(text, ''), '[.!?\n]+')) with ordinality as t(raw, ord)
 )"""
 TOKS = r"""toks as (
