@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 MARK = "__"
@@ -70,6 +70,20 @@ def clean_pairs(bitext: DataFrame, least: int = 1, most: int = 80) -> DataFrame:
     return bitext.where(F.size("src").between(least, most) & F.size("tgt").between(least, most))
 
 
+def extract_exact(df: DataFrame, sizes: dict[str, int], seed: str = "7", key: str = "sent_id") -> DataFrame:
+    """(key, split): disjoint random extractions of exactly these sizes (fewer only if the rows run out).
+
+    The rows that come first by a hash of the key are the sample; only so many as are asked for meet in one task."""
+    order = [F.md5(F.concat(F.lit(seed), F.col(key).cast("string")).cast("binary")), F.col(key)]
+    first = df.select(key).orderBy(*order).limit(sum(sizes.values()))
+    placed = first.withColumn("_at", F.row_number().over(Window.orderBy(*order)))
+    split, until = F.lit(None).cast("string"), 0
+    for name, n in sizes.items():
+        split = F.coalesce(split, F.when(F.col("_at").between(until + 1, until + n), F.lit(name)))
+        until += n
+    return placed.select(key, split.alias("split"))
+
+
 def dedup_sentences(df: DataFrame, *columns: str) -> DataFrame:
     """One row, that of the smallest sent_id, for each distinct content."""
     return df.groupBy(*columns).agg(F.min("sent_id").alias("sent_id"))

@@ -10,6 +10,8 @@ from ..functions.text import is_marked, n_words, script_class, strip_marks
 RATIOS = (1.0, 1.5, 2.0, 2.5)
 #: Letters of the twin corpora by role.
 TWIN_SCRIPTS = {"ideograph": "a-zßàáâäæçèéêëìíîïñòóôöùúûüÿœ", "loan": "ŵ", "native": "ø"}
+#: Code-point ranges of real text in three scripts, for targets that are not twins.
+CJK_SCRIPTS = {"ideograph": r"\x{3400}-\x{9fff}\x{3005}", "loan": r"\x{30a0}-\x{30ff}", "native": r"\x{3040}-\x{309f}"}
 #: Character map by origin: variant letters, other diacritics, letters proper to the target (fixed table).
 CHARMAP = {1: ("áéíóú", "aeiou"), 2: ("àâäçèêëîïñôöùûüßœ", "aaaceeeiinoouuuso"), 3: ("ŵø", "wo")}
 
@@ -98,9 +100,9 @@ def triples(df: DataFrame, origins=(1, 2, 3)) -> DataFrame:
     return df.select("src", "tgt", convert(F.col("tgt"), origins).alias("converted"))
 
 
-def conversion_pairs(align: DataFrame, origins=(1, 2, 3)) -> DataFrame:
+def conversion_pairs(align: DataFrame, origins=(1, 2, 3), scripts=TWIN_SCRIPTS) -> DataFrame:
     """Alignments of which either side is marked, whose target is of shared letters and, converted, spells the source."""
-    kept = triples(all_shared(either_marked(align)), origins)
+    kept = triples(all_shared(either_marked(align), scripts), origins)
     return kept.where(strip_marks(F.col("converted")) == strip_marks(F.col("src")))
 
 

@@ -55,6 +55,45 @@ def retokenize(corpus: DataFrame, terms: DataFrame, column: str = "tokens", poli
     return out.withColumn(column, F.when(F.col("_chosen").isNull(), F.col(column)).otherwise(_joined(F.col(column), F.col("_chosen")))).drop("_chosen")
 
 
+def retokenize_arrow(corpus: DataFrame, terms: DataFrame, column: str = "tokens", most: int = 6) -> DataFrame:
+    """As ``retokenize`` with the leftmost-longest policy, by a dictionary of terms in Arrow functions: one pass, no
+    exchange.  The list must have at most ``BROADCAST_TERMS`` rows; longer ones go to ``retokenize``."""
+    held = terms.select("term_key").distinct().limit(BROADCAST_TERMS + 1).collect()
+    if len(held) > BROADCAST_TERMS:
+        return retokenize(corpus, terms, column, most=most)
+    known = corpus.sparkSession.sparkContext.broadcast({r["term_key"] for r in held})
+
+    def joined(tokens):
+        out, i, keys = [], 0, known.value
+        while i < len(tokens):
+            n = next((n for n in range(min(most, len(tokens) - i), 1, -1) if " ".join(tokens[i : i + n]) in keys), 1)
+            out.append(MARK.join(tokens[i : i + n]))
+            i += n
+        return out
+
+    def run(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            at = batch.schema.get_field_index(column)
+            field = batch.schema.field(at)
+            yield batch.set_column(at, field, pa.array([None if t is None else joined(t) for t in batch.column(at).to_pylist()], field.type))
+
+    return corpus.mapInArrow(run, corpus.schema)
+
+
+def harmonize_source(bitext: DataFrame, converted, most: int = 6) -> DataFrame:
+    """The one-sided baseline: source words are joined where together they spell one target token, converted by
+    ``converted``; the target stays.  Row-local."""
+    windows = F.expr(
+        f"flatten(transform(sequence(0, greatest(size(src) - 2, 0)), i -> transform(filter(sequence(2, {most}), n -> i + n <= size(src)), n ->"
+        " named_struct('start', i, 'n', n, 'key', array_join(slice(src, i + 1, n), ''), 'score', 0D))))"
+    )
+    bound = F.array(F.struct(F.col("src").alias("src"), windows.alias("w"), F.transform("tgt", lambda t: converted(t)).alias("t")))
+    spans = F.transform(bound, lambda x: F.filter(x["w"], lambda s: F.array_contains(x["t"], s["key"])))[0]
+    return bitext.withColumn("src", F.when(F.size("src") < 2, F.col("src")).otherwise(_joined(F.col("src"), _chosen(spans, "longest"))))
+
+
 def retokenize_both(bitext: DataFrame, src_terms: DataFrame, tgt_terms: DataFrame, policy: str = "longest") -> DataFrame:
     return retokenize(retokenize(bitext, src_terms, "src", policy), tgt_terms, "tgt", policy)
 

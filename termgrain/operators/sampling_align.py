@@ -66,13 +66,34 @@ def draw_members(plan: DataFrame, sentences: int, seed: str = "7") -> DataFrame:
 def perfect_groups(members: DataFrame, bitext: DataFrame) -> DataFrame:
     """(draw, src array, tgt array, size): tokens of either side with the same set of member sentences.
 
-    The set is kept as a sorted array of dense ids; at larger draws it would be its hash, then verified."""
+    A set is known by its size and two sums of 64-bit hashes of its members, so no task gathers a frequent token's
+    sentences: two sets are taken for one with a probability of about 2**-120."""
     own = members.join(bitext.select("idx", "src", "tgt"), "idx")
     side = lambda column, name: own.select("draw", "idx", F.lit(name).alias("side"), F.explode(F.array_distinct(column)).alias("token"))
-    sets = side("src", "s").unionByName(side("tgt", "t")).groupBy("draw", "side", "token").agg(F.sort_array(F.collect_list("idx")).alias("signature"))
+    mark = F.xxhash64("idx")
+    signature = [F.count("*").alias("size"), F.bit_xor(mark).alias("x"), F.sum(F.shiftrightunsigned(F.xxhash64(F.lit(7), "idx"), 1).cast("decimal(38,0)")).alias("s")]
+    sets = side("src", "s").unionByName(side("tgt", "t")).groupBy("draw", "side", "token").agg(*signature)
     pick = lambda name: F.sort_array(F.collect_list(F.when(F.col("side") == name, F.col("token"))))
-    groups = sets.groupBy("draw", "signature").agg(pick("s").alias("src"), pick("t").alias("tgt"))
-    return groups.where((F.size("src") > 0) & (F.size("tgt") > 0)).select("draw", "src", "tgt", F.size("signature").cast("long").alias("size"))
+    groups = sets.groupBy("draw", "size", "x", "s").agg(pick("s").alias("src"), pick("t").alias("tgt"))
+    return groups.where((F.size("src") > 0) & (F.size("tgt") > 0)).select("draw", "src", "tgt", F.col("size").cast("long").alias("size"))
+
+
+def contiguous_groups(groups: DataFrame, members: DataFrame, bitext: DataFrame, max_tokens: int) -> DataFrame:
+    """The groups of at most ``max_tokens`` tokens a side whose tokens stand next to each other, once and in one order,
+    in every one of their sentences; ``src`` and ``tgt`` in that order."""
+    small = groups.where((F.size("src") <= max_tokens) & (F.size("tgt") <= max_tokens)).withColumn("g", F.monotonically_increasing_id())
+    small = materialize(small)
+    own = members.join(bitext.select("idx", "src", "tgt"), "idx")
+
+    def ordered(column: str) -> DataFrame:
+        wanted = small.select("g", "draw", F.size(column).alias("n"), F.explode(column).alias("token"))
+        at = own.select("draw", "idx", F.posexplode(column).alias("pos", "token")).join(wanted, ["draw", "token"])
+        lines = at.groupBy("g", "n", "idx").agg(F.count("*").alias("c"), F.min("pos").alias("lo"), F.max("pos").alias("hi"), F.sort_array(F.collect_list(F.struct("pos", "token"))).alias("w"))
+        together = (F.col("n") == 1) | ((F.col("c") == F.col("n")) & (F.col("hi") - F.col("lo") + 1 == F.col("n")))
+        lines = lines.select("g", together.alias("ok"), F.array_distinct(F.transform("w", lambda x: x["token"])).alias("w"))
+        return lines.groupBy("g").agg(F.bool_and("ok").alias("ok"), F.min("w").alias("least"), F.max("w").alias("most")).where("ok and least = most").select("g", F.col("least").alias(column))
+
+    return small.select("g", "draw", "size").join(ordered("src"), "g").join(ordered("tgt"), "g").select("draw", "src", "tgt", "size")
 
 
 def count_pairs(groups: DataFrame, max_tokens: int = 1) -> DataFrame:
@@ -100,7 +121,8 @@ def align(bitext: DataFrame, draws: int | None = None, seed: str = "7", largest:
     if draws is None:
         draws = draws_for(n, largest=largest)
     members = draw_members(draw_plan(bitext.sparkSession, n, draws, seed, largest), n, seed)
-    return count_pairs(perfect_groups(members, dense), max_tokens)
+    groups = perfect_groups(members, dense)
+    return count_pairs(contiguous_groups(groups, members, dense, max_tokens) if max_tokens > 1 else groups, max_tokens)
 
 
 def align_until(bitext: DataFrame, batch: int, min_new_rate: float, most_batches: int, written, seed: str = "7", largest: int = LARGEST) -> tuple[DataFrame, list[int]]:
@@ -127,6 +149,19 @@ def align_full(bitext: DataFrame) -> DataFrame:
     return count_pairs(perfect_groups(whole, bitext.select(F.col("sent_id").alias("idx"), "src", "tgt")))
 
 
+def association(bitext: DataFrame, least: int = 2) -> DataFrame:
+    """(src, tgt, both, dice, pmi, log_likelihood) of sentence presence: the plain association baselines."""
+    s = bitext.select("sent_id", F.explode(F.array_distinct("src")).alias("src"))
+    t = bitext.select("sent_id", F.explode(F.array_distinct("tgt")).alias("tgt"))
+    both = s.join(t, "sent_id").groupBy("src", "tgt").agg(F.count("*").alias("both")).where(F.col("both") >= least)
+    out = both.join(s.groupBy("src").agg(F.count("*").alias("n_s")), "src").join(t.groupBy("tgt").agg(F.count("*").alias("n_t")), "tgt")
+    out = out.crossJoin(F.broadcast(bitext.agg(F.count("*").cast("double").alias("n"))))
+    n, a, x, y = F.col("n"), F.col("both"), F.col("n_s"), F.col("n_t")
+    cell = lambda k, row, col: F.when(k > 0, k * F.log(k * n / (row * col))).otherwise(F.lit(0.0))
+    likelihood = 2 * (cell(a, x, y) + cell(x - a, x, n - y) + cell(y - a, n - x, y) + cell(n - x - y + a, n - x, n - y))
+    return out.select("src", "tgt", "both", F.round(2 * a / (x + y), 6).alias("dice"), F.round(F.log2(a * n / (x * y)), 6).alias("pmi"), F.round(likelihood, 4).alias("log_likelihood"))
+
+
 def dice(bitext: DataFrame, least: int = 2) -> DataFrame:
     """(src, tgt, both, score): Dice coefficient of sentence presence; the plain association baseline."""
     s = bitext.select("sent_id", F.explode(F.array_distinct("src")).alias("src"))

@@ -483,3 +483,65 @@ def q_prose_precision(spark, d):
     counted = sample.agg(F.count("*").alias("n"), F.count_if(W.is_right(F.col("src"), F.col("tgt"))).alias("correct"))
     low, high = M.wilson(F.col("correct"), F.col("n"))
     return counted.select("n", "correct", F.round(low, 6).alias("low"), F.round(high, 6).alias("high"))
+
+
+@query("q_script_class", f"with {PROSE_EN}, t as (select distinct unnest(tgt) as tgt from en_tgt) select tgt, {_CLASS} as class from t")
+def q_script_class(spark, d):
+    return prose(spark, d).select(F.explode("tgt").alias("tgt")).distinct().select("tgt", T.script_class(F.col("tgt"), **P.TWIN_SCRIPTS).alias("class"))
+
+
+_CELL = "case when {0} > 0 then {0} * ln({0} * n / ({1} * {2})) else 0 end"
+
+
+@query("q_association", f"""with {RETOK}, s as (select distinct sent_id, unnest(src) as src from rsrc), t as (select distinct sent_id, unnest(tgt) as tgt from rtgt),
+b as (select src, tgt, count(*)::double as k from s join t using (sent_id) group by all having count(*) >= 2),
+x as (select b.*, n_s::double as x, n_t::double as y, (select count(*) from rsrc)::double as n from b join (select src, count(*) as n_s from s group by src) using (src) join (select tgt, count(*) as n_t from t group by tgt) using (tgt))
+select src, tgt, k::bigint as "both", round(2 * k / (x + y), 6) as dice, round(log2(k * n / (x * y)), 6) as pmi,
+ round(2 * ({_CELL.format('k', 'x', 'y')} + {_CELL.format('(x - k)', 'x', '(n - y)')} + {_CELL.format('(y - k)', '(n - x)', 'y')} + {_CELL.format('(n - x - y + k)', '(n - x)', '(n - y)')}), 4) as log_likelihood from x""")
+def q_association(spark, d):
+    return A.association(retok(spark, d))
+
+
+@query("q_extract_exact", f"with {S.ORDER_SRC}, r as (select sent_id, row_number() over (order by md5('7' || sent_id::varchar), sent_id) as k from order_src) select sent_id, case when k <= 1000 then 'train' when k <= 1100 then 'tune' else 'test' end as split from r where k <= 1200")
+def q_extract_exact(spark, d):
+    return T.extract_exact(_order(spark, d), {"train": 1000, "tune": 100, "test": 100})
+
+
+def _harmonized_sql() -> str:
+    both = f"both_sides as (select sent_id, src, list_transform(tgt, lambda t: translate(t, '{_MAP[0]}', '{_MAP[1]}')) as conv from en_src join en_tgt using (sent_id))"
+    sql = _retok_sql("both_sides", "src", "unused", "hsrc")
+    return f"{both}, " + sql.replace("array_to_string(src[i:i + n - 1], ' ') in (select term_key from unused)", "list_contains(conv, array_to_string(src[i:i + n - 1], ''))")
+
+
+@query("q_harmonize_source", f"with {PROSE_EN}, {_harmonized_sql()} select sent_id, array_to_string(src, ' ') as src from hsrc")
+def q_harmonize_source(spark, d):
+    return R.harmonize_source(prose(spark, d), P.convert).select("sent_id", F.array_join("src", " ").alias("src"))
+
+
+@query("q_compare_aligners")
+def q_compare_aligners(spark, d):
+    """(method, pairs, right_pairs, seconds): marked pairs of the sampling aligner at 0.6, and those where the lexical EM
+    aligner (three rounds) prefers each other's word in both directions."""
+    import time
+
+    from ..operators import lexical_em as E
+
+    corpus = prose_retok(spark, d)
+    right = W.is_right(F.col("src"), F.col("tgt"))
+    rows = []
+
+    def measured(method, make):
+        began = time.time()
+        pairs = make().agg(F.count("*").alias("n"), F.count_if(right).alias("k")).first()
+        rows.append((method, pairs["n"], pairs["k"], round(time.time() - began, 2)))
+
+    def em():
+        best = lambda t, by, of: t.groupBy(by).agg(F.max_by(of, F.struct("t", of)).alias(of), F.max("t").alias("t"))
+        forward = best(E.lexical_em(corpus, 3).where(F.col("src") != E.EMPTY), "src", "tgt")
+        back = E.lexical_em(corpus.select("sent_id", F.col("tgt").alias("src"), F.col("src").alias("tgt")), 3).where(F.col("src") != E.EMPTY)
+        backward = best(back.select(F.col("tgt").alias("src"), F.col("src").alias("tgt"), "t"), "tgt", "src")
+        return P.both_marked(forward.where("t >= 0.6").join(backward.where("t >= 0.6").select("src", "tgt"), ["src", "tgt"]))
+
+    measured("sampling", lambda: P.filter_a(A.translation_probs(A.align(corpus, seed=SEED)), 0.6))
+    measured("lexical EM", em)
+    return spark.createDataFrame(rows, "method string, pairs long, right_pairs long, seconds double")

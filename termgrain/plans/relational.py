@@ -221,6 +221,16 @@ def _(d):
     return part.groupBy("source").agg(F.sum("n").alias("n"), F.sum("k").alias("k"))
 
 
+@table_query("q_join_bloom", "select o_orderpriority, count(*) as n, sum(l_quantity) as q from lineitem join orders on o_orderkey = l_orderkey where o_orderpriority = '1-URGENT' group by 1", "lineitem", "orders")
+def _(li, o):
+    # one row with the hash slots that the small side fills, 65,536 at most, lets few rows of the large side into the shuffle
+    urgent = o.where("o_orderpriority = '1-URGENT'").select("o_orderkey", "o_orderpriority")
+    slot = lambda key: F.pmod(F.xxhash64(key), F.lit(1 << 16))
+    slots = urgent.select(slot("o_orderkey").alias("slot")).distinct()
+    some = li.select("l_orderkey", "l_quantity", slot("l_orderkey").alias("slot")).join(F.broadcast(slots), "slot", "left_semi")
+    return some.join(urgent, F.col("l_orderkey") == F.col("o_orderkey")).groupBy("o_orderpriority").agg(F.count("*").alias("n"), F.sum("l_quantity").alias("q"))
+
+
 @table_query("q_join_lateral", "select w, count(*) as n from part, unnest(string_split(p_name, ' ')) as t(w) group by w", "part")
 def _(p):
     p.createOrReplaceTempView("part_lateral")

@@ -211,9 +211,10 @@ def q_balanced_terms(spark, d):
 
 
 @query("q_context_rank", f"""with {S.TERMS}, {S.RANKED},
-near as (select w.lang, term_key, unnest(list_filter([case when start > 0 then tokens[start] end, tokens[start + w.n + 1]], lambda x: x is not null)) as word from win w join tagged using (sent_id)),
-cnt as (select lang, term_key, word, count(*) as c from near group by all),
-wt as (select lang, word, count(distinct term_key) / 100.0 as w from cnt where (lang, term_key) in (select (lang, term_key) from ranked where rank <= 100) group by all),
+side as (select w.lang, term_key, case when start > 0 then tokens[start] end as l, tokens[start + w.n + 1] as r from win w join tagged using (sent_id)),
+cnt as (select lang, term_key, word, count(*) as c from (select lang, term_key, l as word from side where l is not null union all select lang, term_key, r from side where r is not null) group by all),
+best as (select lang, term_key from ranked where rank <= 100),
+wt as (select lang, word, count(*) / 100.0 as w from cnt semi join best using (lang, term_key) group by all),
 ctx as (select lang, term_key, sum(c * w) as context from cnt join wt using (lang, word) group by all)
 select h.lang, h.term_key, score, round(0.8 * score + (1 - 0.8) * coalesce(context, 0)::double, 6) as weighted from hood h left join ctx using (lang, term_key)""")
 def q_context_rank(spark, d):
@@ -288,3 +289,18 @@ def q_label_density(spark, d):
     scores = H.termhood(H.frequencies(found)).select("lang", "term_key", "score")
     per = found.select("doc_id", "lang", "term_key").join(scores, ["lang", "term_key"]).groupBy("doc_id").agg((F.sum("score") / F.count("*")).alias("mean"))
     return per.join(load(spark, d, "labels"), "doc_id").groupBy("quality", "toxic").agg(F.count("*").alias("docs"), F.round(F.avg("mean"), 4).alias("density"))
+
+
+@query("q_udaf_geomean", f"with {S.TERMS} select lang, round(exp(avg(ln(f))), 6) as mean_f from hood group by lang")
+def q_udaf_geomean(spark, d):
+    from ..functions.udfs import geometric_mean
+
+    return H.termhood(_types(spark, d)).groupBy("lang").agg(F.round(geometric_mean()(F.col("f").cast("double")), 6).alias("mean_f"))
+
+
+@query("q_udtf_parts", """with t as (select distinct lower(p_type) || ' ' || p_name as term from part) select term, array_to_string(string_split(term, ' ')[1:n], ' ') as part, n::int as n from t, unnest(range(2, len(string_split(term, ' ')) + 1)) as x(n)""")
+def q_udtf_parts(spark, d):
+    from ..functions.udfs import term_parts
+
+    terms = load(spark, d, "part").select(F.concat_ws(" ", F.lower("p_type"), "p_name").alias("term")).distinct()
+    return terms.lateralJoin(term_parts()(F.col("term").outer())).select("term", "part", "n")

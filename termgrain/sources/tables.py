@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
@@ -15,18 +15,21 @@ def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def read_lines(spark: SparkSession, path: str) -> DataFrame:
-    """(line_no, value): files of one item a line; the number counts within a file, so it survives any splitting.
+    """(file, line_no, value): files of one item a line; ``file`` counts the files by name, ``line_no`` the lines of one.
 
-    Each file is one value here: use for aligned line files, whose two sides must agree line by line."""
-    whole = spark.read.text(path, wholetext=True).select(F.regexp_replace("value", r"\n$", "").alias("body"))
-    return whole.select(F.posexplode(F.split("body", "\n")).alias("line_no", "value"))
+    Each file is one value here: use for aligned line files, whose two sides must agree line by line; keep files small
+    enough for a task."""
+    whole = spark.read.text(path, wholetext=True).select(F.regexp_extract(F.input_file_name(), "[^/]*$", 0).alias("name"), F.regexp_replace("value", r"\n$", "").alias("body"))
+    names = whole.select("name").distinct().withColumn("file", F.row_number().over(Window.orderBy("name")) - 1)  # one row a file
+    lines = whole.select("name", F.posexplode(F.split("body", "\n")).alias("line_no", "value"))
+    return lines.join(F.broadcast(names), "name").select("file", "line_no", "value")
 
 
 def zip_lines(spark: SparkSession, src_path: str, tgt_path: str) -> DataFrame:
-    """Two aligned line files as a bitext, joined on the line number."""
-    src = read_lines(spark, src_path).select("line_no", F.split("value", " ").alias("src"))
-    tgt = read_lines(spark, tgt_path).select("line_no", F.split("value", " ").alias("tgt"))
-    return src.join(tgt, "line_no").select(F.col("line_no").cast("long").alias("sent_id"), "src", "tgt")
+    """Two aligned line files, or folders of them in the same order, as a bitext: joined on file and line."""
+    src = read_lines(spark, src_path).select("file", "line_no", F.split("value", " ").alias("src"))
+    tgt = read_lines(spark, tgt_path).select("file", "line_no", F.split("value", " ").alias("tgt"))
+    return src.join(tgt, ["file", "line_no"]).select((F.col("file").cast("long") * (1 << 31) + F.col("line_no")).alias("sent_id"), "src", "tgt")
 
 
 def read_lexicon(spark: SparkSession, path: str, schema: StructType | str) -> DataFrame:
@@ -35,8 +38,10 @@ def read_lexicon(spark: SparkSession, path: str, schema: StructType | str) -> Da
 
 
 def write_partitioned(df: DataFrame, path: str, by: str, sort: str, fmt: str = "parquet") -> None:
-    """One folder per value of ``by``, sorted inside: later scans prune folders and skip row groups."""
-    df.repartition(by).sortWithinPartitions(by, sort).write.mode("overwrite").partitionBy(by).format(fmt).save(path)
+    """One folder per value of ``by``, sorted inside files: later scans prune folders and skip row groups.
+
+    Dealt by ranges of both columns, so that a frequent value is written by many tasks."""
+    df.repartitionByRange(by, sort).sortWithinPartitions(by, sort).write.mode("overwrite").partitionBy(by).format(fmt).save(path)
 
 
 def write_bucketed(df: DataFrame, table: str, by: str, buckets: int = 64) -> None:
