@@ -137,3 +137,107 @@ def test_phrases_and_monotone_decoding(spark):
     assert {(" ".join(r["src_phrase"]), " ".join(r["tgt_phrase"])) for r in table.collect()} == {("a", "A"), ("b", "B"), ("a b", "A B")}
     out = phrases.decode_monotone(spark.createDataFrame([(5, ["a", "b", "q"])], "sent_id long, src array<string>"), table).first()
     assert out["hyp"] == ["A", "B", "q"]
+
+
+# Printed pairs, kept or not at 0.6, source, target, both probabilities.
+PRINTED_PAIRS = [
+    (True, "葡萄糖__浓度", "グルコース__濃度", 0.962121, 0.891228),
+    (True, "血糖__正常__水平", "正常__血糖__レベル", 1.0, 1.0),
+    (True, "心脏__周期", "心臓__周期", 1.0, 1.0),
+    (True, "心收缩__期", "心__収縮__期", 1.0, 0.833333),
+    (True, "脂肪__酸酯", "脂肪__酸__エステル", 1.0, 0.983333),
+    (True, "糖尿病__小鼠__中肾__小管__上皮__细胞", "上皮__細胞", 1.0, 1.0),
+    (True, "上述__液体状", "前記__アルカリ__活性__結合__材", 1.0, 1.0),
+    (True, "上述靶__蛋白", "種々の__上記", 1.0, 1.0),
+    (False, "糖尿病", "糖尿__病", 1.0, 0.666667),
+    (False, "肺癌", "肺__癌", 1.0, 1.0),
+    (False, "杀生__物剂", "殺生__物__剤", 0.6, 0.107143),
+    (False, "官能__基", "官能__基", 0.25, 0.009231),
+    (False, "废__热", "廃__熱", 0.844444, 0.240506),
+]
+# Printed conversions by origin (0: none needed, 2 and 3), source, target, converted target.
+PRINTED_CONVERSIONS = [
+    (0, "官能__基", "官能__基", "官能__基"),
+    (0, "肺癌", "肺__癌", "肺__癌"),
+    (0, "免疫原", "免疫__原", "免疫__原"),
+    (2, "脉管", "脈__管", "脉__管"),
+    (2, "高温__杀菌", "高温__殺菌", "高温__杀菌"),
+    (2, "放射线__源", "放射__線__源", "放射__线__源"),
+    (3, "心收缩__期", "心__収縮__期", "心__收缩__期"),
+    (3, "废热__回收", "廃__熱__回収", "废__热__回收"),
+    (3, "肺气肿", "肺__気腫", "肺__气肿"),
+    (3, "添加剂", "添加__剤", "添加__剂"),
+    (3, "肝脏__再生__作用", "肝臓__再生__作用", "肝脏__再生__作用"),
+]
+# The characters those conversions need, by origin.
+PRINTED_CHARACTERS = {1: ("", ""), 2: ("脈殺線熱縮腫", "脉杀线热缩肿"), 3: ("収廃気剤臓", "收废气剂脏")}
+
+
+def test_printed_pairs(spark):
+    p = spark.createDataFrame([x[1:] for x in PRINTED_PAIRS], "src string, tgt string, p_ts double, p_st double")
+    kept = {(r["src"], r["tgt"]) for r in pairfilter.filter_a(p, 0.6).collect()}
+    assert kept == {x[1:3] for x in PRINTED_PAIRS if x[0]}
+    further = {(r["src"], r["tgt"]) for r in pairfilter.filter_b(pairfilter.filter_a(p, 0.6), scripts=pairfilter.CJK_SCRIPTS).collect()}
+    # the wrong ones go: six words against two, two against five, and a native letter
+    assert further == {x[1:3] for x in PRINTED_PAIRS[:5]}
+
+
+def test_printed_conversions(spark, monkeypatch):
+    monkeypatch.setattr(pairfilter, "CHARMAP", PRINTED_CHARACTERS)
+    rows = spark.createDataFrame([(x[1], x[2]) for x in PRINTED_CONVERSIONS], "src string, tgt string")
+    got = {(r["src"], r["tgt"]): r["converted"] for r in pairfilter.conversion_pairs(rows, scripts=pairfilter.CJK_SCRIPTS).collect()}
+    assert got == {(x[1], x[2]): x[3] for x in PRINTED_CONVERSIONS}
+    origin = {(r["src"], r["tgt"]): r["origin"] for r in pairfilter.conversion_origin(rows).collect()}
+    assert origin == {(x[1], x[2]): x[0] for x in PRINTED_CONVERSIONS}
+    lost = spark.createDataFrame([x[1:] for x in PRINTED_PAIRS if not x[0]], "src string, tgt string, p_ts double, p_st double")
+    assert pairfilter.conversion_pairs(lost, scripts=pairfilter.CJK_SCRIPTS).count() == lost.count()
+
+
+def test_printed_script_classes_and_third_case(spark):
+    # fixed values: printed samples of the four classes, then of the third case
+    rows = spark.createDataFrame([("心__収縮__期",), ("正常__血糖__レベル",), ("ホスト__システム",), ("様々な__分野",), ("好適な__重力__ミキサー",)], "tgt string")
+    got = [r[0] for r in rows.select(T.script_class(F.col("tgt"))).collect()]
+    assert got == ["ideograph", "loan", "loan", "ideograph+native", "ideograph+native+loan"]
+    third = spark.createDataFrame([("控制器", "コント__ローラ"), ("氧化物", "酸化__物"), ("逆变__器", "インバータ"), ("癌细胞", "がん")], "src string, tgt string")
+    kinds = {r["src"]: r["kind"] for r in pairfilter.third_case(third, pairfilter.CJK_SCRIPTS).collect()}
+    assert kinds == {"控制器": "loan", "氧化物": "unshared", "逆变__器": "loan"}
+
+
+def test_arrow_engine_equals_the_plan(spark):
+    terms = spark.createDataFrame([("a b", 1.0), ("b c d", 9.0), ("a b c", 0.5)], "term_key string, score double")
+    rows = corpus(spark)
+    plain = lambda df: sorted((r["sent_id"], tuple(r["tokens"])) for r in df.collect())
+    assert plain(retoken.retokenize_arrow(rows, terms)) == plain(retoken.retokenize(rows, terms))
+
+
+def test_source_is_harmonised_to_the_target(spark):
+    b = spark.createDataFrame([(1, ["ab", "cd", "x"], ["ábcd", "x"]), (2, ["q"], ["z"])], "sent_id long, src array<string>, tgt array<string>")
+    got = {r["sent_id"]: r["src"] for r in retoken.harmonize_source(b, pairfilter.convert).collect()}
+    assert got == {1: ["ab__cd", "x"], 2: ["q"]}
+
+
+def test_groups_of_several_tokens_are_contiguous_and_ordered(spark):
+    rows = [(i, ["z", "a", "q"] if i % 2 else ["b", "m", "c"], ["Y", "X"] if i % 2 else ["B", "C"]) for i in range(60)]
+    b = spark.createDataFrame(rows, "sent_id long, src array<string>, tgt array<string>")
+    got = {(r["src"], r["tgt"]) for r in sampling_align.align(b, 60, max_tokens=3).collect()}
+    assert got == {("z a q", "Y X"), ("b m c", "B C")}
+
+
+def test_aligning_stops_when_draws_bring_nothing_new(spark):
+    from termgrain.sources.store import materialize
+
+    total, new = sampling_align.align_until(bitext(spark), 100, 0.5, 6, materialize)
+    assert {("b", "B"), ("c", "C")} <= {(r["src"], r["tgt"]) for r in total.collect()} and len(new) < 6
+
+
+def test_significance_against_a_baseline(spark):
+    ref = [f"w{i}" for i in range(9)]
+    rows = [(i, s, ref if s == "new" else ref[:3] + ["x"] + ref[4:], ref) for i in range(40) for s in ("old", "new", "same")]
+    df = spark.createDataFrame(rows, "sent_id long, system string, hyp array<string>, ref array<string>")
+    stats = None
+    for name in ("old", "new", "same"):
+        own = measures.bleu_stats(df.where(F.col("system") == name)).withColumn("system", F.lit(name))
+        stats = own if stats is None else stats.unionByName(own)
+    got = {r["system"]: r for r in measures.against(stats, "old", 50).collect()}
+    assert got["new"]["bleu"] == 1.0 and got["new"]["p_bootstrap"] == 0 and got["new"]["p_randomization"] < 0.05
+    assert got["same"]["p_bootstrap"] == 1 and got["same"]["p_randomization"] == 1 and got["old"]["p_bootstrap"] is None

@@ -4,7 +4,7 @@ from oracle import connect, same
 from termgrain import registry
 
 #: One or two of each family; the driver compares all of them.
-CHOSEN = "q_tokens q_maximal_runs q_nesting q_termhood q_part_termhood q_order_bitext q_truth q_retok_balanced q_align_probs q_sweep_abc q_conversion_origin q_bleu q_lexical_em_1 q_lm_logp q_join_asof q_rollup q_win_session q_tumbling q_cosine_topk q_page_text".split()
+CHOSEN = "q_tokens q_maximal_runs q_nesting q_termhood q_part_termhood q_order_bitext q_truth q_retok_balanced q_align_probs q_sweep_abc q_conversion_origin q_bleu q_lexical_em_1 q_lm_logp q_join_asof q_rollup q_win_session q_tumbling q_cosine_topk q_page_text q_prose_sweep q_prose_precision q_third_case q_conversion_pairs q_association q_extract_exact q_harmonize_source q_join_bloom q_udtf_parts".split()
 
 
 @pytest.fixture(scope="module")
@@ -38,3 +38,8 @@ def test_entry_imports_without_llm(monkeypatch):
     entry = importlib.import_module("__spark_entry__")
     assert "q_termhood" in entry.queries() and not any(k.startswith("op") for k in entry.queries())
     sys.modules.pop("__spark_entry__", None)
+
+
+def test_conversion_yields_pairs(spark, sf):
+    assert registry.QUERIES["q_conversion_pairs"](spark, sf).count() > 0
+    assert registry.QUERIES["q_added_by_c"](spark, sf).agg({"n": "max"}).first()[0] > 0
