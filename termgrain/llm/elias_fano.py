@@ -52,18 +52,19 @@ class EliasFano:
         values = values.astype(_U)
         n = len(values)
         ratio = (int(values[-1]) + 1) // n if n else 1
-        low_bits = min(56, -(-max(0, ratio.bit_length() - 1) // 8) * 8)
+        low_bits = min(56, max(0, ratio.bit_length() - 1))  # about two values to each high part
         high = (values >> _U(low_bits)).astype(np.int64)
         size = (int(high[-1]) + n) // 64 + 1 if n else 1
         bits = np.zeros(size * 64, dtype=np.uint8)
         bits[high + np.arange(n)] = 1
         words = np.packbits(bits, bitorder="little").view(_U)
         ones = np.concatenate([[0], np.cumsum(np.bitwise_count(words), dtype=np.int64)[:-1]])
-        return [np.array([n, low_bits], dtype=np.int64), words, ones, *(((values >> _U(8 * k)) & _U(255)).astype(np.uint8) for k in range(low_bits // 8))]
+        low = values & _U((1 << low_bits) - 1)
+        return [np.array([n, low_bits], dtype=np.int64), words, ones, *(((low >> _U(8 * k)) & _U(255)).astype(np.uint8) for k in range(-(-low_bits // 8)))]
 
     @staticmethod
     def parts(low_bits: int) -> int:
-        return 3 + low_bits // 8
+        return 3 + -(-low_bits // 8)
 
     def _low(self, i: np.ndarray) -> np.ndarray:
         out = np.zeros(len(i), dtype=np.int64)
