@@ -49,6 +49,11 @@ def _padded(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarr
     return out, first
 
 
+def _beyond(first: np.ndarray) -> np.ndarray:
+    """Positions at the end of every row from which a filter would read into the next one; no text begins there."""
+    return (first[1:, None] * HALF - np.arange(WIDTH - 1, 0, -1)).ravel()
+
+
 def _chunks(halves: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Indices of the first half of every chunk, and where each row's chunks begin."""
     whole = np.ones(len(halves), dtype=bool)
@@ -63,10 +68,12 @@ def _scores(model: ByteCnn, tables, data: np.ndarray, offsets: np.ndarray) -> np
     f = model.bias.shape[0]
     halves = np.empty((first[-1], f), dtype=np.float32)
     step = 512 * HALF
+    beyond = _beyond(first)
     for at in range(0, n, step):
         to = min(n, at + step)
         response = tables[0][code[at:to]]
         response += tables[1][code[at + 2 : to + 2]]
+        response[beyond[np.searchsorted(beyond, at) : np.searchsorted(beyond, to)] - at] = -1e30
         halves[at // HALF : to // HALF] = response.reshape(-1, HALF, f).max(axis=1)
     index, begin = _chunks(halves, first)
     pooled = np.maximum(np.maximum(halves[index], halves[index + 1]), 0)
@@ -110,6 +117,7 @@ def train(texts: list[bytes], labels: list[int], filters: int = 16, embedding: i
             n = first[-1] * HALF
             response = pair0[code[:n]]
             response += pair1[code[2 : n + 2]]
+            response[_beyond(first)] = -1e30
             response = response.reshape(-1, HALF, filters)
             where = response.argmax(axis=1)
             halves = np.take_along_axis(response, where[:, None], 1)[:, 0] + weights["bias"]

@@ -177,6 +177,36 @@ def brute_fingerprint(text):
     return sum(1 << b for b in range(64) if 2 * sum(x >> b & 1 for x in h) > len(h))
 
 
+def test_byte_cnn_score_equals_the_formula(spark):
+    rng = np.random.default_rng(3)
+    f = 3
+    model = byte_cnn.ByteCnn(rng.normal(0, 1, (4, 256, f)).astype(np.float32), rng.normal(0, 1, f).astype(np.float32), rng.normal(0, 0.2, (2, f)), 0.1)
+    rows = [(1, ""), (2, "ab"), (3, "words of a text " * 30), (4, None), (5, "é東 x" * 90), (6, "z" * 256)]
+    got = {r["doc_id"]: r["score"] for r in byte_cnn.score(odd(spark, rows), model).collect()}
+    for i, t in rows:
+        raw = (t or "").encode()
+        halves = max(-(-(len(raw) + 3) // 128), 2)
+        padded = raw + bytes(halves * 128 + 4 - len(raw))
+        response = [[model.bias[k] + sum(model.tables[j, padded[at + j], k] for j in range(4)) for k in range(f)] for at in range(halves * 128 - 3)]
+        chunks = [[max(0.0, max(response[at][k] for at in range(c * 128, min(c * 128 + 256, len(response))))) for k in range(f)] for c in range(halves - 1)]
+        z = 0.1 + sum(model.out[0, k] * np.mean([c[k] for c in chunks]) + model.out[1, k] * max(c[k] for c in chunks) for k in range(f))
+        assert got[i] == pytest.approx(1 / (1 + np.exp(-z)), abs=1e-4)
+
+
+def test_quality_posterior_equals_bayes(spark):
+    rows = [(1, "the of and to in is that " * 20), (2, "# $ % & " * 30), (3, "SHOUT LOUD WORDS EVER " * 20), (4, "plain words and the text of a page " * 9)]
+    judged = quality_rules.judge(odd(spark, rows)).collect()
+    patterns = {}
+    for r in judged:
+        patterns[tuple(r["votes"])] = patterns.get(tuple(r["votes"]), 0) + 1
+    model = quality_rules.estimate(list(patterns.items()), len(quality_rules.rules()))
+    for r in judged:
+        clean, junk = model.prior, 1 - model.prior
+        for k, v in enumerate(r["votes"]):
+            clean, junk = clean * model.clean[k][v + 1], junk * model.junk[k][v + 1]
+        assert r["posterior"] == pytest.approx(clean / (clean + junk), abs=2e-6)
+
+
 def test_simhash_fingerprints(spark):
     got = {r["doc_id"]: r["fp"] & (2**64 - 1) for r in simhash.fingerprints(odd(spark)).collect()}
     assert got == {i: brute_fingerprint(t) for i, t in ODD}
