@@ -43,3 +43,8 @@ def test_entry_imports_without_llm(monkeypatch):
 def test_conversion_yields_pairs(spark, sf):
     assert registry.QUERIES["q_conversion_pairs"](spark, sf).count() > 0
     assert registry.QUERIES["q_added_by_c"](spark, sf).agg({"n": "max"}).first()[0] > 0
+
+
+@pytest.mark.parametrize("name", ["q_sampled_precision"])
+def test_judged_pairs_are_those_of_the_prose_corpus(spark, con, sf, name):
+    same(spark, con, registry.QUERIES[name], registry.ORACLES[name], sf)
