@@ -45,6 +45,6 @@ def test_conversion_yields_pairs(spark, sf):
     assert registry.QUERIES["q_added_by_c"](spark, sf).agg({"n": "max"}).first()[0] > 0
 
 
-@pytest.mark.parametrize("name", ["q_sampled_precision"])
+@pytest.mark.parametrize("name", ["q_sampled_precision", "q_recall"])
 def test_judged_pairs_are_those_of_the_prose_corpus(spark, con, sf, name):
     same(spark, con, registry.QUERIES[name], registry.ORACLES[name], sf)
