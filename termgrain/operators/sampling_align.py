@@ -51,16 +51,35 @@ def dense_ids(df: DataFrame) -> DataFrame:
 
 def draw_plan(spark, sentences: int, draws: int, seed: str = "7", largest: int = LARGEST, first: int = 0) -> DataFrame:
     """(draw, size) for draws first .. first + draws - 1."""
-    cumulative = F.array(*(F.lit(w) for w in size_weights(sentences, largest)))
+    cumulative = size_weights(sentences, largest)
     u = md5_number(F.concat(F.lit(seed + "|"), F.col("id").cast("string"), F.lit("|size"))) / F.lit(float(1 << 32))
     plan = spark.range(first, first + draws).select(F.col("id").alias("draw"), u.alias("u"))
-    return plan.select("draw", F.least(1 + F.size(F.filter(cumulative, lambda c: c < F.col("u"))), F.lit(min(largest, max(1, sentences - 1)))).cast("long").alias("size"))
+    return plan.select("draw", F.least(_position(cumulative, F.col("u")) + 1, F.lit(min(largest, max(1, sentences - 1)))).cast("long").alias("size"))
+
+
+def _position(ascending: list[float], u: Column, plain: int = 8) -> Column:
+    """How many of the ascending numbers lie below ``u``: the first few are asked in turn, since most draws are small,
+    the others by halving steps."""
+    steps = [1 << k for k in reversed(range(len(ascending).bit_length()))]
+    padded = F.array(*(F.lit(w) for w in [*ascending, *[math.inf] * (2 * steps[0] - 1 - len(ascending))]))
+    halved = F.aggregate(F.array(*(F.lit(s) for s in steps)), F.lit(0), lambda at, s: at + F.when(F.get(padded, at + s - 1) < u, s).otherwise(0))
+    out = F.when(u <= ascending[0], 0)
+    for k, w in enumerate(ascending[1:plain], 1):
+        out = out.when(u <= w, k)
+    return out.otherwise(halved)
+
+
+def _slots(plan: DataFrame, sentences: int, seed: str) -> Column:
+    """The sentences of a draw, each once: slot j of draw d takes the sentence hash(d, j) modulo their number."""
+    slot = lambda j: md5_number(F.concat_ws("|", F.lit(seed), F.col("draw").cast("string"), j.cast("string"))) % sentences
+    return F.array_distinct(F.transform(F.expr("sequence(1L, size)"), slot))
 
 
 def draw_members(plan: DataFrame, sentences: int, seed: str = "7") -> DataFrame:
-    """(draw, idx): slot j of draw d takes the sentence hash(d, j) modulo their number; repeats are dropped."""
-    slots = plan.select("draw", F.explode(F.expr("sequence(1L, size)")).alias("slot"))
-    return slots.select("draw", (md5_number(F.concat_ws("|", F.lit(seed), F.col("draw").cast("string"), F.col("slot").cast("string"))) % sentences).alias("idx")).distinct()
+    """(draw, idx): slot j of draw d takes the sentence hash(d, j) modulo their number; repeats are dropped.
+
+    A draw's repeats meet in its own row, so nothing is exchanged."""
+    return plan.select("draw", F.explode(_slots(plan, sentences, seed)).alias("idx"))
 
 
 def perfect_groups(members: DataFrame, bitext: DataFrame) -> DataFrame:

@@ -241,3 +241,18 @@ def test_significance_against_a_baseline(spark):
     got = {r["system"]: r for r in measures.against(stats, "old", 50).collect()}
     assert got["new"]["bleu"] == 1.0 and got["new"]["p_bootstrap"] == 0 and got["new"]["p_randomization"] < 0.05
     assert got["same"]["p_bootstrap"] == 1 and got["same"]["p_randomization"] == 1 and got["old"]["p_bootstrap"] is None
+
+
+def test_sizes_and_members_of_draws_by_search_and_without_exchange(spark):
+    from bisect import bisect_left
+
+    n, draws = 5000, 4000
+    plan = sampling_align.draw_plan(spark, n, draws)
+    weights = sampling_align.size_weights(n)
+    u = T.md5_number(F.concat(F.lit("7|"), F.col("id").cast("string"), F.lit("|size"))) / F.lit(float(1 << 32))
+    asked = {r["id"]: min(1 + bisect_left(weights, r["u"]), 1000) for r in spark.range(draws).select("id", u.alias("u")).collect()}
+    assert {r["draw"]: r["size"] for r in plan.collect()} == asked
+    assert "filter(" not in plan._jdf.queryExecution().executedPlan().toString()  # no pass over all sizes for each draw
+    members = sampling_align.draw_members(plan, n)
+    assert "Exchange" not in members._jdf.queryExecution().executedPlan().toString()
+    assert members.count() == members.distinct().count() > draws
