@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.text import MARK
+from .vectors import join_terms, term_index
 
 #: A term list of at most this many rows is broadcast; beyond, the join shuffles.
 BROADCAST_TERMS = 500_000
@@ -49,6 +50,11 @@ def _join_spans(tokens: Column, chosen: Column) -> Column:
 
 def retokenize(corpus: DataFrame, terms: DataFrame, column: str = "tokens", policy: str = "longest", most: int = 6) -> DataFrame:
     """``corpus`` with the listed terms of ``column`` joined; rows without terms unchanged."""
+    return retokenize_arrow(corpus, terms, column, most) if policy == "longest" else _retokenize_joined(corpus, terms, column, policy, most)
+
+
+def _retokenize_joined(corpus: DataFrame, terms: DataFrame, column: str, policy: str, most: int) -> DataFrame:
+    """By a join of all windows with the terms, for lists of any length and both policies."""
     plain = corpus.select("sent_id", F.col(column).alias("tokens"))
     chosen = _spans(plain, terms, most).select("sent_id", _chosen(F.col("spans"), policy).alias("_chosen"))
     out = corpus.join(chosen, "sent_id", "left")
@@ -56,30 +62,19 @@ def retokenize(corpus: DataFrame, terms: DataFrame, column: str = "tokens", poli
 
 
 def retokenize_arrow(corpus: DataFrame, terms: DataFrame, column: str = "tokens", most: int = 6) -> DataFrame:
-    """As ``retokenize`` with the leftmost-longest policy, by a dictionary of terms in Arrow functions: one pass, no
-    exchange.  The list must have at most ``BROADCAST_TERMS`` rows; longer ones go to ``retokenize``."""
-    held = terms.select("term_key").distinct().limit(BROADCAST_TERMS + 1).collect()
+    """As ``retokenize`` with the leftmost-longest policy, by a trie of terms in Arrow batches: one pass, no
+    exchange.  Lists of more than ``BROADCAST_TERMS`` rows are joined instead."""
+    listed = terms.select("term_key").distinct()
+    held = [r["term_key"] for r in listed.limit(BROADCAST_TERMS + 1).collect()]
     if len(held) > BROADCAST_TERMS:
-        return retokenize(corpus, terms, column, most=most)
-    known = corpus.sparkSession.sparkContext.broadcast({r["term_key"] for r in held})
+        return _retokenize_joined(corpus, terms, column, "longest", most)
+    index = corpus.sparkSession.sparkContext.broadcast(term_index(held, MARK, most))  # plain arrays: executors need no class of this package
 
+    @F.arrow_udf("array<string>")
     def joined(tokens):
-        out, i, keys = [], 0, known.value
-        while i < len(tokens):
-            n = next((n for n in range(min(most, len(tokens) - i), 1, -1) if " ".join(tokens[i : i + n]) in keys), 1)
-            out.append(MARK.join(tokens[i : i + n]))
-            i += n
-        return out
-
-    def run(batches):
-        import pyarrow as pa
-
-        for batch in batches:
-            at = batch.schema.get_field_index(column)
-            field = batch.schema.field(at)
-            yield batch.set_column(at, field, pa.array([None if t is None else joined(t) for t in batch.column(at).to_pylist()], field.type))
-
-    return corpus.mapInArrow(run, corpus.schema)
+        return join_terms(index.value, tokens)
+
+    return corpus.withColumn(column, joined(column))
 
 
 def harmonize_source(bitext: DataFrame, converted, most: int = 6) -> DataFrame:

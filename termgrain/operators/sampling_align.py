@@ -12,7 +12,8 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.text import md5_number
-from ..sources.store import materialize
+from ..sources.store import materialize, written
+from .vectors import pair_groups
 
 BUCKETS = 64
 LARGEST = 1000
@@ -85,12 +86,13 @@ def draw_members(plan: DataFrame, sentences: int, seed: str = "7") -> DataFrame:
 def perfect_groups(members: DataFrame, bitext: DataFrame) -> DataFrame:
     """(draw, src array, tgt array, size): tokens of either side with the same set of member sentences.
 
-    A set is known by its size and two sums of 64-bit hashes of its members, so no task gathers a frequent token's
+    A set is known by its size and sums of two 64-bit hashes of its members, so no task gathers a frequent token's
     sentences: two sets are taken for one with a probability of about 2**-120."""
     own = members.join(bitext.select("idx", "src", "tgt"), "idx")
     side = lambda column, name: own.select("draw", "idx", F.lit(name).alias("side"), F.explode(F.array_distinct(column)).alias("token"))
-    mark = F.xxhash64("idx")
-    signature = [F.count("*").alias("size"), F.bit_xor(mark).alias("x"), F.sum(F.shiftrightunsigned(F.xxhash64(F.lit(7), "idx"), 1).cast("decimal(38,0)")).alias("s")]
+    mark, other = F.xxhash64("idx"), F.xxhash64(F.lit(7), "idx")
+    # the sum of the upper halves and the xor of the whole; sums of 32 bits can't overflow below 2**31 sentences
+    signature = [F.count("*").alias("size"), F.bit_xor(mark).alias("x"), F.struct(F.bit_xor(other).alias("o"), F.sum(F.shiftrightunsigned(other, 32)).alias("u")).alias("s")]
     sets = side("src", "s").unionByName(side("tgt", "t")).groupBy("draw", "side", "token").agg(*signature)
     pick = lambda name: F.sort_array(F.collect_list(F.when(F.col("side") == name, F.col("token"))))
     groups = sets.groupBy("draw", "size", "x", "s").agg(pick("s").alias("src"), pick("t").alias("tgt"))
@@ -121,6 +123,27 @@ def count_pairs(groups: DataFrame, max_tokens: int = 1) -> DataFrame:
     return small.select(F.array_join("src", " ").alias("src"), F.array_join("tgt", " ").alias("tgt"), "size").groupBy("src", "tgt").agg(F.sum("size").alias("c"))
 
 
+def pair_counts(plan: DataFrame, dense: DataFrame, sentences: int, seed: str = "7") -> DataFrame:
+    """``count_pairs`` of the ``perfect_groups`` of all draws, one token a side; ``dense`` (idx, src, tgt).
+
+    Tokens travel as 64-bit hashes, of which it is made sure that no two tokens share one; a draw's sentences meet once, in
+    one task, and its sets are compared there in Arrow batches.  Memory follows the largest draw."""
+    tokens = dense.select(F.explode(F.array_distinct(F.concat("src", "tgt"))).alias("token")).distinct()
+    names = materialize(tokens.groupBy(F.xxhash64("token").alias("h")).agg(F.min("token").alias("token"), F.count("*").alias("n")))
+    if names.where("n > 1").limit(1).count():
+        return count_pairs(perfect_groups(draw_members(plan, sentences, seed), dense))
+    coded = lambda c: F.transform(F.array_distinct(c), lambda t: F.xxhash64(t))
+    own = written(dense.select("idx", coded("src").alias("src"), coded("tgt").alias("tgt")))
+    slots = plan.select("draw", _slots(plan, sentences, seed).alias("slots"))
+    members = slots.select("draw", (F.size("slots") == 1).alias("alone"), F.explode("slots").alias("idx"))
+    # all tokens of a draw of one sentence are in the same set
+    rows = members.join(own, "idx").where("not alone or (size(src) = 1 and size(tgt) = 1)").select("draw", "src", "tgt")
+    groups = rows.repartition("draw").sortWithinPartitions("draw").mapInArrow(pair_groups, "src long, tgt long, size long")
+    counts = groups.groupBy("src", "tgt").agg(F.sum("size").alias("c"))
+    name = lambda side: names.select(F.col("h").alias(side), F.col("token").alias(f"_{side}"))
+    return counts.join(name("src"), "src").join(name("tgt"), "tgt").select(F.col("_src").alias("src"), F.col("_tgt").alias("tgt"), "c")
+
+
 def translation_probs(counts: DataFrame) -> DataFrame:
     """(src, tgt, c, c_s, c_t, p_ts, p_st): shares of each pair among all pairs of its source and of its target.
 
@@ -133,15 +156,18 @@ def translation_probs(counts: DataFrame) -> DataFrame:
 
 def align(bitext: DataFrame, draws: int | None = None, seed: str = "7", largest: int = LARGEST, max_tokens: int = 1) -> DataFrame:
     """Counts of one run of draws; ``bitext`` (sent_id, src, tgt).  Without ``draws`` their number follows the corpus."""
-    dense = materialize(dense_ids(bitext.select("sent_id", "src", "tgt")))
+    dense = written(dense_ids(bitext.select("sent_id", "src", "tgt")))
     n = dense.count()
     if n == 0:
         return bitext.sparkSession.createDataFrame([], "src string, tgt string, c long")
     if draws is None:
         draws = draws_for(n, largest=largest)
-    members = draw_members(draw_plan(bitext.sparkSession, n, draws, seed, largest), n, seed)
+    plan = draw_plan(bitext.sparkSession, n, draws, seed, largest)
+    if max_tokens == 1:
+        return pair_counts(plan, dense, n, seed)
+    members = draw_members(plan, n, seed)
     groups = perfect_groups(members, dense)
-    return count_pairs(contiguous_groups(groups, members, dense, max_tokens) if max_tokens > 1 else groups, max_tokens)
+    return count_pairs(contiguous_groups(groups, members, dense, max_tokens), max_tokens)
 
 
 def align_until(bitext: DataFrame, batch: int, min_new_rate: float, most_batches: int, written, seed: str = "7", largest: int = LARGEST) -> tuple[DataFrame, list[int]]:
@@ -168,11 +194,19 @@ def align_full(bitext: DataFrame) -> DataFrame:
     return count_pairs(perfect_groups(whole, bitext.select(F.col("sent_id").alias("idx"), "src", "tgt")))
 
 
+def _present(bitext: DataFrame, least: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """The words of either side by sentence, and (src, tgt, both) of the pairs that meet in ``least`` sentences and more.
+
+    A sentence's words stand in one row, so pairs are made and counted there, before the one exchange."""
+    once = bitext.select(F.array_distinct("src").alias("s"), F.array_distinct("tgt").alias("t"))
+    pairs = once.select(F.explode("s").alias("src"), "t").select("src", F.explode("t").alias("tgt"))
+    both = pairs.groupBy("src", "tgt").agg(F.count("*").alias("both")).where(F.col("both") >= least)
+    return once.select(F.explode("s").alias("src")), once.select(F.explode("t").alias("tgt")), both
+
+
 def association(bitext: DataFrame, least: int = 2) -> DataFrame:
     """(src, tgt, both, dice, pmi, log_likelihood) of sentence presence: the plain association baselines."""
-    s = bitext.select("sent_id", F.explode(F.array_distinct("src")).alias("src"))
-    t = bitext.select("sent_id", F.explode(F.array_distinct("tgt")).alias("tgt"))
-    both = s.join(t, "sent_id").groupBy("src", "tgt").agg(F.count("*").alias("both")).where(F.col("both") >= least)
+    s, t, both = _present(bitext, least)
     out = both.join(s.groupBy("src").agg(F.count("*").alias("n_s")), "src").join(t.groupBy("tgt").agg(F.count("*").alias("n_t")), "tgt")
     out = out.crossJoin(F.broadcast(bitext.agg(F.count("*").cast("double").alias("n"))))
     n, a, x, y = F.col("n"), F.col("both"), F.col("n_s"), F.col("n_t")
@@ -183,8 +217,6 @@ def association(bitext: DataFrame, least: int = 2) -> DataFrame:
 
 def dice(bitext: DataFrame, least: int = 2) -> DataFrame:
     """(src, tgt, both, score): Dice coefficient of sentence presence; the plain association baseline."""
-    s = bitext.select("sent_id", F.explode(F.array_distinct("src")).alias("src"))
-    t = bitext.select("sent_id", F.explode(F.array_distinct("tgt")).alias("tgt"))
-    both = s.join(t, "sent_id").groupBy("src", "tgt").agg(F.count("*").alias("both")).where(F.col("both") >= least)
+    s, t, both = _present(bitext, least)
     out = both.join(s.groupBy("src").agg(F.count("*").alias("n_s")), "src").join(t.groupBy("tgt").agg(F.count("*").alias("n_t")), "tgt")
     return out.select("src", "tgt", "both", F.round(2 * F.col("both") / (F.col("n_s") + F.col("n_t")), 6).alias("score"))

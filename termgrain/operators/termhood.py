@@ -6,9 +6,12 @@ of types with the types, never a containment test between all pairs.
 
 from __future__ import annotations
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .vectors import window_counts
+
 NOUN_PATTERN = "^[JN]+N$"
 NOUNS_ONLY = "^N+N$"
 FREQ = ("lang", "term_key", "n")
@@ -54,6 +57,22 @@ def frequencies(found: DataFrame, min_freq: int = 1, with_docs: bool = False) ->
     return out.where(F.col("f") >= min_freq) if min_freq > 1 else out
 
 
+def window_types(tagged: DataFrame, pattern: str = NOUN_PATTERN, least: int = 2, most: int = 6) -> DataFrame:
+    """``frequencies`` of ``windows``, counted in Arrow batches before the exchange; a token has one ASCII tag."""
+
+    def run(batches):
+        known: dict = {}
+        for b in batches:
+            rows = window_counts(b.column(0), b.column(1), b.column(2), pattern, least, most, known)
+            lang, key, n, f = zip(*rows, strict=True) if rows else ((), (), (), ())
+            yield pa.RecordBatch.from_arrays([pa.array(lang, pa.string()), pa.array(key, pa.string()), pa.array(n, pa.int64()), pa.array(f, pa.int64())], ["lang", "term_key", "n", "f"])
+
+    if least < 2:
+        return frequencies(windows(tagged, pattern, least, most))
+    counted = tagged.select("lang", "tokens", "tags").mapInArrow(run, "lang string, term_key string, n long, f long")
+    return counted.groupBy(*FREQ).agg(F.sum("f").alias("f"))
+
+
 def nesting(types: DataFrame) -> DataFrame:
     """(lang, inner_key, outer_key, f_outer): every type with each longer type that holds it, once."""
     words = types.where("n > 2").select("lang", F.col("term_key").alias("outer_key"), F.col("f").alias("f_outer"), F.split("term_key", " ").alias("w"))

@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.text import dedup_sentences, md5_number, sentences, tag, tokenize
+from .vectors import number, twins
 
 VOWELS, ACCENTED = "aeiou", "áéíóú"
 LOAN, NATIVE = "ŵ", "ø"
@@ -37,25 +38,25 @@ def is_right(src: Column, tgt: Column) -> Column:
     return F.replace(tgt, F.lit("__"), F.lit("")) == F.array_join(F.transform(F.split(src, "__"), role), "")
 
 
-def twin_tokens(tokens: Column) -> Column:
-    """The target side: roles by hash (shared, loan, native), long tokens cut in two, some neighbours merged."""
+def _parts(word: str) -> list[str]:
+    """The target form of a word, as ``role``, cut in two if the word is long and its hash says so."""
+    h = number(word)
+    accented = word.translate(str.maketrans(VOWELS, ACCENTED))
+    r = accented if h % 10 <= 6 else LOAN + word[::-1] if h % 10 <= 8 else accented + NATIVE
+    half = len(r) // 2
+    return [r[:half], r[half:]] if len(word) >= 8 and h // 10 % 3 == 0 else [r]
+
 
-    def parts(w):
-        h = md5_number(w)
-        r = role(w)
-        half = F.floor(F.length(r) / 2).cast("int")
-        return F.when((F.length(w) >= 8) & (F.floor(h / 10) % 3 == 0), F.array(F.substring(r, F.lit(1), half), F.substring(r, half + 1, F.length(r)))).otherwise(F.array(r))
+def twin_tokens(tokens: Column) -> Column:
+    """The target side: roles by hash (shared, loan, native), long tokens cut in two, some neighbours merged.
 
-    def merged(flat):
-        def pair(i):
-            both = F.slice(flat, 2 * i + 1, 2)
-            total = F.aggregate(both, F.lit(0).cast("long"), lambda a, x: a + md5_number(x))
-            return F.when((F.size(both) == 2) & (total % 11 == 0), F.array(F.array_join(both, ""))).otherwise(both)
+    In Arrow batches: hashes are taken once for each word and pair of parts of a batch."""
 
-        return F.flatten(F.transform(F.sequence(F.lit(0), F.floor((F.size(flat) - 1) / 2).cast("int")), pair))
+    @F.arrow_udf("array<string>")
+    def target(tokens):
+        return twins(tokens, _parts)
 
-    # the one-element array binds the parts, which the loop would else compute again at every step
-    return F.transform(F.array(F.flatten(F.transform(tokens, parts))), merged)[0]
+    return target(tokens)
 
 
 def order_bitext(lineitem: DataFrame, part: DataFrame) -> DataFrame:

@@ -3,16 +3,32 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
 from pyspark.sql import DataFrame
 
 
-def materialize(df: DataFrame) -> DataFrame:
-    """Cuts the plan here by a reliable checkpoint; lost executors don't undo it."""
-    sc = df.sparkSession.sparkContext
+def _named(spark) -> None:
+    """Makes sure that the session has a folder for checkpoints."""
+    sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
-        named = df.sparkSession.conf.get("spark.checkpoint.dir", None)
+        named = spark.conf.get("spark.checkpoint.dir", None)
         if named is None and sc.master.split("[")[0] != "local":
             raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
         sc.setCheckpointDir(named or "file://" + tempfile.mkdtemp(prefix="termgrain-"))
+
+
+def materialize(df: DataFrame) -> DataFrame:
+    """Cuts the plan here by a reliable checkpoint; lost executors don't undo it."""
+    _named(df.sparkSession)
     return df.checkpoint()
+
+
+def written(df: DataFrame) -> DataFrame:
+    """As ``materialize`` for large tables: columns in Parquet, a fraction of a checkpoint's size, of which later steps read
+    only those they need."""
+    spark = df.sparkSession
+    _named(spark)
+    path = f"{spark.sparkContext.getCheckpointDir()}/table-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)

@@ -256,3 +256,41 @@ def test_sizes_and_members_of_draws_by_search_and_without_exchange(spark):
     members = sampling_align.draw_members(plan, n)
     assert "Exchange" not in members._jdf.queryExecution().executedPlan().toString()
     assert members.count() == members.distinct().count() > draws
+
+
+def test_pairs_of_draws_equal_those_of_the_groups(spark):
+    import random
+
+    rng = random.Random(5)
+    rows = [(i, [rng.choice("abcdefgh") for _ in range(rng.randint(1, 5))], [rng.choice("STUVWXYZ") for _ in range(rng.randint(0, 5))]) for i in range(90)]
+    dense = sampling_align.dense_ids(spark.createDataFrame(rows, "sent_id long, src array<string>, tgt array<string>"))
+    plan = sampling_align.draw_plan(spark, 90, 300)
+    want = sampling_align.count_pairs(sampling_align.perfect_groups(sampling_align.draw_members(plan, 90), dense))
+    got = sampling_align.pair_counts(plan, dense, 90)
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect())) != []
+    # what passes to Python is sorted by draw, and no string travels with a draw
+    assert got.schema.simpleString() == want.schema.simpleString()
+
+
+def test_window_types_equal_counted_windows(spark):
+    rows = [(1, "en", ["a", "bb", "c", "a", "bb"], "JNSJN"), (2, None, ["a", "bb", "c"], "NNN"), (3, "en", ["a", "bb"], "JN"), (4, "de", [], "")]
+    tagged = spark.createDataFrame([(i, i, lang, w, t) for i, lang, w, t in rows], "sent_id long, doc_id long, lang string, tokens array<string>, tags string")
+    want = termhood.frequencies(termhood.windows(tagged))
+    assert sorted(map(repr, termhood.window_types(tagged).collect())) == sorted(map(repr, want.collect()))
+
+
+def test_both_ways_of_joining_terms_agree(spark):
+    import random
+
+    rng = random.Random(3)
+    rows = [(i, None if i == 7 else [rng.choice("abcd") for _ in range(rng.randint(0, 9))]) for i in range(200)]
+    sentences = spark.createDataFrame(rows, "sent_id long, tokens array<string>")
+    terms = spark.createDataFrame([(t,) for t in ("a b", "b c d", "a b c", "d d d d", "c", "a a a a a a a")], "term_key string")
+    plain = lambda df: {r[0]: r[1] for r in df.collect()}
+    assert plain(retoken.retokenize(sentences, terms)) == plain(retoken._retokenize_joined(sentences, terms, "tokens", "longest", 6))
+
+
+def test_pairs_of_one_sentence_meet_without_a_join(spark):
+    for df in (sampling_align.association(bitext(spark)), sampling_align.dice(bitext(spark))):
+        plan = df._jdf.queryExecution().optimizedPlan().toString()
+        assert "sent_id" not in plan.split("LocalRelation")[0].split("LogicalRDD")[0]
