@@ -48,3 +48,11 @@ def test_conversion_yields_pairs(spark, sf):
 @pytest.mark.parametrize("name", ["q_sampled_precision", "q_recall"])
 def test_judged_pairs_are_those_of_the_prose_corpus(spark, con, sf, name):
     same(spark, con, registry.QUERIES[name], registry.ORACLES[name], sf)
+
+
+@pytest.mark.parametrize("name", ["q_charmap", "q_tagmap"])
+def test_maps_are_applied_to_a_given_table(spark, con, sf, name):
+    same(spark, con, registry.QUERIES[name], registry.ORACLES[name], sf)
+    got = registry.QUERIES[name](spark, sf)
+    assert any(f.endswith("documents.parquet") for f in got.inputFiles())
+    assert sum(r["n"] for r in got.collect()) > 0
