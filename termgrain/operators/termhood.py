@@ -10,6 +10,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..sources.store import materialize, written
 from .vectors import window_counts
 
 NOUN_PATTERN = "^[JN]+N$"
@@ -75,10 +76,15 @@ def window_types(tagged: DataFrame, pattern: str = NOUN_PATTERN, least: int = 2,
 
 def nesting(types: DataFrame) -> DataFrame:
     """(lang, inner_key, outer_key, f_outer): every type with each longer type that holds it, once."""
+    pairs = _inner(types)
+    return pairs.join(types.select("lang", F.col("term_key").alias("inner_key")), ["lang", "inner_key"], "left_semi").select("lang", "inner_key", "outer_key", "f_outer")
+
+
+def _inner(types: DataFrame) -> DataFrame:
+    """(lang, outer_key, f_outer, inner_key): every shorter window of the longer types, once, whether a type or not."""
     words = types.where("n > 2").select("lang", F.col("term_key").alias("outer_key"), F.col("f").alias("f_outer"), F.split("term_key", " ").alias("w"))
     inner = F.expr("array_distinct(flatten(transform(sequence(0, size(w) - 2), i -> transform(sequence(2, size(w) - i), n -> array_join(slice(w, i + 1, n), ' ')))))")
-    pairs = words.select("lang", "outer_key", "f_outer", F.explode_outer(inner).alias("inner_key")).where("inner_key <> outer_key")
-    return pairs.join(types.select("lang", F.col("term_key").alias("inner_key")), ["lang", "inner_key"], "left_semi").select("lang", "inner_key", "outer_key", "f_outer")
+    return words.select("lang", "outer_key", "f_outer", F.explode_outer(inner).alias("inner_key")).where("inner_key <> outer_key")
 
 
 def termhood_expr(n: Column, f: Column, containers: Column, f_containers: Column) -> Column:
@@ -98,8 +104,10 @@ def termhood(types: DataFrame, nest: DataFrame | None = None) -> DataFrame:
 def termhood_accepted(types: DataFrame, min_score: float, longest: int = 6) -> DataFrame:
     """Termhood with containers restricted to accepted terms, decided from the longest length down.
 
-    One join on types a length; plans stay small because lengths are few."""
-    nest = nesting(types)
+    One join on types a length; plans stay small because lengths are few.  A container whose score would be too low even if
+    it stood in no other is never accepted, so that the rare types, which are most, are not taken apart."""
+    types = written(types)
+    nest = written(_inner(types.where(F.round(F.log2(F.col("n").cast("double")) * F.col("f"), 6) >= min_score)))
     done = termhood(types.where(F.col("n") == longest), nest.where("false"))
     for n in range(longest - 1, 1, -1):
         accepted = done.where(F.col("score") >= min_score).select("lang", F.col("term_key").alias("outer_key"))
@@ -120,15 +128,46 @@ def balanced_top(terms: DataFrame, k: int | None = None, by: str = "score") -> D
     return ranked(terms, by).where(F.col("rank") <= k)
 
 
-def context_weighted(terms: DataFrame, found: DataFrame, tagged: DataFrame, alpha: float = 0.8, top: int = 100) -> DataFrame:
+#: Context words of at most this many (language, word) rows are sent to all tasks; beyond, all neighbours are joined.
+CONTEXT_WORDS = 500_000
+
+
+def context_weighted(terms: DataFrame, tagged: DataFrame, alpha: float = 0.8, top: int = 100, most_words: int = CONTEXT_WORDS) -> DataFrame:
     """Second-stage score: alpha * termhood + (1 - alpha) * weight of the words next to a term's occurrences.
 
-    A neighbour word weighs the share of the ``top`` best terms of its language that it stands next to."""
-    at = found.join(tagged.select("sent_id", "tokens"), "sent_id")
-    near = at.select("lang", "term_key", F.explode(F.array_compact(F.array(F.get("tokens", (F.col("start") - 1).cast("int")), F.get("tokens", (F.col("start") + F.col("n")).cast("int"))))).alias("word"))
-    counts = near.groupBy("lang", "term_key", "word").agg(F.count("*").alias("c"))
-    best = ranked(terms).where(F.col("rank") <= top).select("lang", "term_key")
-    weight = counts.join(best, ["lang", "term_key"], "left_semi").groupBy("lang", "word").agg((F.count_distinct("term_key") / F.lit(float(top))).alias("w"))
-    context = counts.join(weight, ["lang", "word"]).groupBy("lang", "term_key").agg(F.sum(F.col("c") * F.col("w")).alias("context"))
+    A neighbour word weighs the share of the ``top`` best terms of its language that it stands next to.  Neighbours are looked
+    up in the sentence's own row: first those of the best terms alone, then, by the few words that have a weight, those of
+    all; one number a term is exchanged, never sentences or pairs of terms and words."""
+    spark = terms.sparkSession
+    rows = tagged.select("lang", "tokens", "tags").where("lang is not null")
+    best = {(r["lang"], r["term_key"]) for r in ranked(terms).where(F.col("rank") <= top).select("lang", "term_key").where("lang is not null").collect()}
+    asked = spark.sparkContext.broadcast(best)
+
+    def neighbours(batches):
+        known: dict = {}
+        for b in batches:
+            yield _batch(window_counts(*b.columns, NOUN_PATTERN, 2, 6, known, asked=asked.value), ("lang", "term_key", "word"), (pa.string(), pa.string(), pa.string()))
+
+    near = rows.mapInArrow(neighbours, "lang string, term_key string, word string")
+    weight = materialize(near.groupBy("lang", "word").agg(F.count_distinct("term_key").alias("k")))
+    if weight.limit(most_words + 1).count() > most_words:
+        at = windows(tagged).join(tagged.select("sent_id", "tokens"), "sent_id")
+        words = at.select("lang", "term_key", F.explode(F.array_compact(F.array(F.get("tokens", (F.col("start") - 1).cast("int")), F.get("tokens", (F.col("start") + F.col("n")).cast("int"))))).alias("word"))
+        sums = words.join(weight, ["lang", "word"]).select("lang", "term_key", "k")
+    else:
+        worth = spark.sparkContext.broadcast({(r["lang"], r["word"]): r["k"] for r in weight.collect()})
+
+        def weighed(batches):
+            known: dict = {}
+            for b in batches:
+                yield _batch(window_counts(*b.columns, NOUN_PATTERN, 2, 6, known, worth=worth.value), ("lang", "term_key", "k"), (pa.string(), pa.string(), pa.int64()))
+
+        sums = rows.mapInArrow(weighed, "lang string, term_key string, k long")
+    context = sums.groupBy("lang", "term_key").agg((F.sum("k") / F.lit(float(top))).alias("context"))
     out = terms.join(context, ["lang", "term_key"], "left")
     return out.select("lang", "term_key", "score", F.round(alpha * F.col("score") + (1 - alpha) * F.coalesce("context", F.lit(0.0)), 6).alias("weighted"))
+
+
+def _batch(rows: list[tuple], names: tuple, types: tuple) -> pa.RecordBatch:
+    columns = zip(*rows, strict=True) if rows else [()] * len(names)
+    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], list(names))

@@ -294,3 +294,17 @@ def test_pairs_of_one_sentence_meet_without_a_join(spark):
     for df in (sampling_align.association(bitext(spark)), sampling_align.dice(bitext(spark))):
         plan = df._jdf.queryExecution().optimizedPlan().toString()
         assert "sent_id" not in plan.split("LocalRelation")[0].split("LogicalRDD")[0]
+
+
+def test_context_weights_by_lookup_and_by_join_agree(spark):
+    rows = [(1, "en", "of red apple pie in red apple", "SJNNSJN"), (2, "en", "red apple of pie in", "JNSNS"), (3, None, "red apple", "JN"), (4, "de", "pie red apple of", "NJNS")]
+    tagged = spark.createDataFrame([(i, i, lang, w.split(), t) for i, lang, w, t in rows], "sent_id long, doc_id long, lang string, tokens array<string>, tags string")
+    terms = termhood.termhood(termhood.window_types(tagged))
+    looked, joined = (sorted(map(repr, termhood.context_weighted(terms, tagged, most_words=k).collect())) for k in (9, 0))
+    assert looked == joined and any(r["weighted"] != round(0.8 * r["score"], 6) for r in termhood.context_weighted(terms, tagged).collect())
+
+
+def test_containers_that_cannot_be_accepted_change_nothing(spark):
+    t = types(spark, [("x", "a b", 2, 10), ("x", "a b c", 3, 4), ("x", "a b c d", 4, 1), ("x", "d a b", 3, 2), ("x", "b c", 2, 3)])
+    got = {r["term_key"]: (r["nested_in"], r["f_nested"]) for r in termhood.termhood_accepted(t, 4.0).collect()}
+    assert got == {"a b": (1, 4), "a b c": (0, 0), "a b c d": (0, 0), "d a b": (0, 0), "b c": (1, 4)}

@@ -56,3 +56,9 @@ def test_maps_are_applied_to_a_given_table(spark, con, sf, name):
     got = registry.QUERIES[name](spark, sf)
     assert any(f.endswith("documents.parquet") for f in got.inputFiles())
     assert sum(r["n"] for r in got.collect()) > 0
+
+
+def test_context_words_without_exchanged_sentences(spark, con, sf):
+    same(spark, con, registry.QUERIES["q_context_rank"], registry.ORACLES["q_context_rank"], sf)
+    plan = registry.QUERIES["q_context_rank"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+    assert "Generate" not in plan  # neighbours were exploded and joined for every window
