@@ -12,14 +12,17 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.text import md5_number
-from ..sources.store import materialize, written
-from .vectors import pair_groups
+from ..sources.store import mapped_folder, materialize, written
+from .vectors import draw_pairs, pair_groups, store_sentences
 
 BUCKETS = 64
 LARGEST = 1000
 #: Slots of all draws together for each sentence, where the number of draws follows the corpus; about exp(-10) of
 #: the sentences are then never drawn.
 PER_SENTENCE = 10.0
+#: Bytes of a coded corpus (8 a token) that draws look their sentences up in, in mapped files of the shared folder; beyond, sentences
+#: are joined to the draws.
+MAPPED_BYTES = 16 << 30
 
 
 def size_weights(sentences: int, largest: int = LARGEST) -> list[float]:
@@ -123,11 +126,21 @@ def count_pairs(groups: DataFrame, max_tokens: int = 1) -> DataFrame:
     return small.select(F.array_join("src", " ").alias("src"), F.array_join("tgt", " ").alias("tgt"), "size").groupBy("src", "tgt").agg(F.sum("size").alias("c"))
 
 
-def pair_counts(plan: DataFrame, dense: DataFrame, sentences: int, seed: str = "7") -> DataFrame:
+def pair_counts(plan: DataFrame, dense: DataFrame, sentences: int, seed: str = "7", mapped_bytes: int = MAPPED_BYTES) -> DataFrame:
     """``count_pairs`` of the ``perfect_groups`` of all draws, one token a side; ``dense`` (idx, src, tgt).
 
     Tokens travel as 64-bit hashes, of which it is made sure that no two tokens share one; a draw's sentences meet once, in
-    one task, and its sets are compared there in Arrow batches.  Memory follows the largest draw."""
+    one task, and its sets are compared there in Arrow batches.  Up to ``mapped_bytes`` the draws look their sentences up
+    in mapped files, and no sentence is exchanged; beyond, they are joined.  Memory follows the largest draw."""
+    name = lambda side: names.select(F.col("h").alias(side), F.col("token").alias(f"_{side}"))
+    named = lambda groups: groups.groupBy("src", "tgt").agg(F.sum("size").alias("c")).join(name("src"), "src").join(name("tgt"), "tgt").select(F.col("_src").alias("src"), F.col("_tgt").alias("tgt"), "c")
+    folder = mapped_folder(dense.sparkSession)
+    if folder and 8 * (dense.agg(F.sum(F.size("src") + F.size("tgt"))).first()[0] or 0) <= mapped_bytes:
+        told = written(dense.select("idx", "src", "tgt").mapInArrow(store_sentences(folder), "file string, h long, token string"))
+        names = materialize(told.where("h is not null").groupBy("h").agg(F.min("token").alias("token"), F.max("token").alias("other")))
+        if not names.where("token <> other").limit(1).count():
+            files = sorted(r["file"] for r in told.where("file is not null").select("file").collect())
+            return named(plan.select("draw", "size").mapInArrow(draw_pairs(files, sentences, seed), "src long, tgt long, size long"))
     tokens = dense.select(F.explode(F.array_distinct(F.concat("src", "tgt"))).alias("token")).distinct()
     names = materialize(tokens.groupBy(F.xxhash64("token").alias("h")).agg(F.min("token").alias("token"), F.count("*").alias("n")))
     if names.where("n > 1").limit(1).count():
@@ -139,9 +152,7 @@ def pair_counts(plan: DataFrame, dense: DataFrame, sentences: int, seed: str = "
     # all tokens of a draw of one sentence are in the same set
     rows = members.join(own, "idx").where("not alone or (size(src) = 1 and size(tgt) = 1)").select("draw", "src", "tgt")
     groups = rows.repartition("draw").sortWithinPartitions("draw").mapInArrow(pair_groups, "src long, tgt long, size long")
-    counts = groups.groupBy("src", "tgt").agg(F.sum("size").alias("c"))
-    name = lambda side: names.select(F.col("h").alias(side), F.col("token").alias(f"_{side}"))
-    return counts.join(name("src"), "src").join(name("tgt"), "tgt").select(F.col("_src").alias("src"), F.col("_tgt").alias("tgt"), "c")
+    return named(groups)
 
 
 def translation_probs(counts: DataFrame) -> DataFrame:

@@ -6,12 +6,14 @@ of types with the types, never a containment test between all pairs.
 
 from __future__ import annotations
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..sources.store import materialize, written
-from .vectors import window_counts
+from .vectors import inner_terms, term_index, window_counts
 
 NOUN_PATTERN = "^[JN]+N$"
 NOUNS_ONLY = "^N+N$"
@@ -96,7 +98,11 @@ def termhood_expr(n: Column, f: Column, containers: Column, f_containers: Column
 def termhood(types: DataFrame, nest: DataFrame | None = None) -> DataFrame:
     """(lang, term_key, n, f, nested_in, f_nested, score)."""
     nest = nesting(types) if nest is None else nest
-    inside = nest.groupBy("lang", F.col("inner_key").alias("term_key")).agg(F.count("*").alias("nested_in"), F.sum("f_outer").alias("f_nested"))
+    return _scored(types, nest.groupBy("lang", F.col("inner_key").alias("term_key")).agg(F.count("*").alias("nested_in"), F.sum("f_outer").alias("f_nested")))
+
+
+def _scored(types: DataFrame, inside: DataFrame) -> DataFrame:
+    """``termhood`` by (lang, term_key, nested_in, f_nested) of the types that have containers."""
     out = types.join(inside, ["lang", "term_key"], "left")
     return out.select("lang", "term_key", "n", "f", F.coalesce("nested_in", F.lit(0)).alias("nested_in"), F.coalesce("f_nested", F.lit(0)).alias("f_nested"), F.round(termhood_expr(F.col("n"), F.col("f"), F.col("nested_in"), F.col("f_nested")), 6).alias("score"))
 
@@ -121,6 +127,60 @@ def ranked(terms: DataFrame, by: str = "score") -> DataFrame:
     return terms.withColumn("rank", F.row_number().over(order).cast("long"))
 
 
+#: Terms of at most this many (language, key) rows are looked up in their containers by all tasks; beyond, they are joined.
+LOOKED_UP = 200_000
+
+
+def _containers(types: DataFrame, few: DataFrame) -> DataFrame:
+    """(lang, term_key, nested_in, f_nested) of the types ``few`` among all ``types``: looked up by a trie in Arrow batches, so
+    that one row a term and batch is exchanged."""
+    keys = {r["term_key"] for r in few.select("term_key").limit(LOOKED_UP + 1).collect()}
+    if len(keys) > LOOKED_UP:
+        nest = _inner(types).join(few.select("lang", F.col("term_key").alias("inner_key")), ["lang", "inner_key"], "left_semi")
+        return nest.groupBy("lang", F.col("inner_key").alias("term_key")).agg(F.count("*").alias("nested_in"), F.sum("f_outer").alias("f_nested"))
+    index = types.sparkSession.sparkContext.broadcast(term_index(sorted(keys), " ", 6))
+
+    def run(batches):
+        trie, terms = index.value, index.value[1]
+        for b in batches:
+            row, term = inner_terms(trie, pc.split_pattern(b.column("term_key"), " "))
+            lang = b.column("lang").dictionary_encode(null_encoding="encode")
+            codes, names = lang.indices.to_numpy(zero_copy_only=False).astype(np.int64), lang.dictionary.to_pylist()
+            kinds, which, count = np.unique(codes[row] * len(terms) + term, return_inverse=True, return_counts=True)
+            total = np.zeros(len(kinds), np.int64)
+            np.add.at(total, which, b.column("f").to_numpy()[row])
+            yield _batch(
+                [(names[k // len(terms)], terms[k % len(terms)], c, t) for k, c, t in zip(kinds.tolist(), count.tolist(), total.tolist(), strict=True)],
+                ("lang", "term_key", "k", "s"), (pa.string(), pa.string(), pa.int64(), pa.int64()),
+            )
+
+    met = types.where("n > 2").select("lang", "term_key", "f").mapInArrow(run, "lang string, term_key string, k long, s long")
+    return met.groupBy("lang", "term_key").agg(F.sum("k").alias("nested_in"), F.sum("s").alias("f_nested"))
+
+
+def top_terms(types: DataFrame, k: int) -> DataFrame:
+    """``ranked(termhood(types))`` up to rank ``k``, of which only those types are scored that can get there.
+
+    No score is above that of a type without containers.  So the types that would come first without containers are scored;
+    where their k-th best score is above what any other type could have, they hold the best, else all types that could
+    reach that score are scored too."""
+    types = written(types)
+    bound = types.withColumn("bound", F.round(F.log2(F.col("n").cast("double")) * F.col("f"), 6))
+    first = max(k, min(4 * k, 1000))  # up to 1,000 rows Spark cuts a ranking before its exchange
+    few = written(ranked(bound, "bound").where(F.col("rank") <= first).drop("rank"))
+    scores = lambda some: written(_scored(some, _containers(types, some)))
+    out = scores(few)
+    best = ranked(out).where(F.col("rank") == k).select("lang", F.col("score").alias("least"))
+    ends = {r["lang"]: r for r in few.groupBy("lang").agg(F.count("*").alias("c"), F.min("bound").alias("last")).collect()}
+    least = {r["lang"]: r["least"] for r in best.collect()}
+    if any(e["c"] == first and least[lang] <= e["last"] for lang, e in ends.items()):
+        able = F.lit(False)
+        for lang in ends:
+            able = able | (F.col("lang").eqNullSafe(F.lit(lang).cast("string")) & (F.col("bound") >= least.get(lang, float("-inf"))))
+        out = scores(written(bound.where(able)))
+    return ranked(out).where(F.col("rank") <= k)
+
+
 def balanced_top(terms: DataFrame, k: int | None = None, by: str = "score") -> DataFrame:
     """The same number of best terms in every language; by default as many as the smallest language has."""
     if k is None:

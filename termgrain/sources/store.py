@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from urllib.parse import urlparse
 
 from pyspark.sql import DataFrame
 
@@ -24,6 +25,13 @@ def materialize(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+def mapped_folder(spark) -> str | None:
+    """A new folder beside the checkpoints, as a path that executors can map files of; None where the store has no such paths."""
+    _named(spark)
+    uri = urlparse(spark.sparkContext.getCheckpointDir())
+    return f"{uri.path.rstrip('/')}/files-{uuid.uuid4().hex}" if uri.scheme in ("", "file") else None
+
+
 def written(df: DataFrame) -> DataFrame:
     """As ``materialize`` for large tables: columns in Parquet, a fraction of a checkpoint's size, of which later steps read
     only those they need."""

@@ -308,3 +308,31 @@ def test_containers_that_cannot_be_accepted_change_nothing(spark):
     t = types(spark, [("x", "a b", 2, 10), ("x", "a b c", 3, 4), ("x", "a b c d", 4, 1), ("x", "d a b", 3, 2), ("x", "b c", 2, 3)])
     got = {r["term_key"]: (r["nested_in"], r["f_nested"]) for r in termhood.termhood_accepted(t, 4.0).collect()}
     assert got == {"a b": (1, 4), "a b c": (0, 0), "a b c d": (0, 0), "d a b": (0, 0), "b c": (1, 4)}
+
+
+def test_draws_look_their_sentences_up(spark):
+    import random
+
+    rng = random.Random(6)
+    word = lambda c: c + str(int(rng.paretovariate(0.7)) % 40)
+    rows = [(i, None if i == 9 else [word("s") for _ in range(rng.randint(0, 6))], [word(rng.choice("st")) for _ in range(rng.randint(0, 6))]) for i in range(150)]
+    dense = sampling_align.dense_ids(spark.createDataFrame(rows, "sent_id long, src array<string>, tgt array<string>"))
+    plan = sampling_align.draw_plan(spark, 150, 2500)
+    joined = sampling_align.pair_counts(plan, dense, 150, mapped_bytes=-1)
+    mapped = sampling_align.pair_counts(plan, dense, 150)
+    assert sorted(map(tuple, mapped.collect())) == sorted(map(tuple, joined.collect())) != []
+    # no exchange but those of the counts and names: sentences went with their draws
+    assert "draw" not in [line for line in mapped._jdf.queryExecution().executedPlan().toString().split("\n") if "Exchange" in line].__str__()
+
+
+def test_best_terms_equal_the_whole_ranking(spark):
+    import random
+
+    rng = random.Random(4)
+    rows = [(i, rng.choice(["en", "de", None]), [rng.choice("abcde") for _ in range(rng.randint(1, 9))]) for i in range(400)]
+    tagged = spark.createDataFrame([(i, i, lang, w, "".join("J" if t == "a" else "N" for t in w)) for i, lang, w in rows], "sent_id long, doc_id long, lang string, tokens array<string>, tags string")
+    types = termhood.window_types(tagged)
+    for k in (1, 3, 40, 5000):  # few terms: containers take most of a score away, so that others than the first get there
+        want = termhood.ranked(termhood.termhood(types)).where(F.col("rank") <= k)
+        got = termhood.top_terms(types, k)
+        assert sorted(map(repr, got.select(*want.columns).collect())) == sorted(map(repr, want.collect()))
