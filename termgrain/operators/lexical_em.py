@@ -5,9 +5,12 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..sources.store import materialize
+from ..sources.store import materialize, written
+from .vectors import expected_links, link_index
 
 EMPTY = "<none>"
+#: A table of at most this many rows is sent to all tasks, and no links are written; beyond, written links are joined to it.
+BROADCAST_TABLE = 300_000
 
 
 def word_links(bitext: DataFrame) -> DataFrame:
@@ -20,17 +23,31 @@ def em_round(links: DataFrame, table: DataFrame | None) -> DataFrame:
     """One round: (src, tgt, t).  Without a table every source word is equally likely."""
     weighted = links.withColumn("w", F.col("k").cast("double")) if table is None else links.join(table, ["src", "tgt"]).withColumn("w", F.col("k") * F.col("t"))
     share = F.col("w") / F.sum("w").over(Window.partitionBy("sent_id", "j"))
-    counts = weighted.withColumn("share", share).groupBy("src", "tgt").agg(F.sum("share").alias("c"))
+    return _shares(weighted.withColumn("share", share).groupBy("src", "tgt").agg(F.sum("share").alias("c")))
+
+
+def _shares(counts: DataFrame) -> DataFrame:
+    """(src, tgt, t): the share of each target word in its source word's counts (src, tgt, c)."""
     total = counts.groupBy("src").agg(F.sum("c").alias("total"))
     return counts.join(total, "src").select("src", "tgt", (F.col("c") / F.col("total")).alias("t"))
 
 
-def lexical_em(bitext: DataFrame, rounds: int = 5) -> DataFrame:
-    """(src, tgt, t) after the rounds; each round's table is written so that plans don't grow."""
-    links = materialize(word_links(bitext))
-    table = None
+def lexical_em(bitext: DataFrame, rounds: int = 5, broadcast: int = BROADCAST_TABLE) -> DataFrame:
+    """(src, tgt, t) after the rounds; each round's table is written so that plans don't grow.
+
+    A sentence's links are made and counted in its own row, by a table that all tasks hold while it has at most ``broadcast``
+    rows; a larger one is joined to written links."""
+    spark = bitext.sparkSession
+    corpus = written(bitext.select("sent_id", "src", "tgt"))
+    table = links = None
     for _ in range(rounds):
-        table = materialize(em_round(links, table))
+        if table is not None and table.limit(broadcast + 1).count() > broadcast:
+            links = materialize(word_links(corpus)) if links is None else links
+            table = materialize(em_round(links, table))
+            continue
+        index = spark.sparkContext.broadcast(None if table is None else link_index(table.collect()))
+        counts = corpus.select("src", "tgt").mapInArrow(expected_links(index, EMPTY), "src string, tgt string, c double")
+        table = materialize(_shares(counts.groupBy("src", "tgt").agg(F.sum("c").alias("c"))))
     return table
 
 

@@ -336,3 +336,28 @@ def test_best_terms_equal_the_whole_ranking(spark):
         want = termhood.ranked(termhood.termhood(types)).where(F.col("rank") <= k)
         got = termhood.top_terms(types, k)
         assert sorted(map(repr, got.select(*want.columns).collect())) == sorted(map(repr, want.collect()))
+
+
+def test_links_are_weighed_in_their_row(spark):
+    import random
+
+    from termgrain.operators import lexical_em
+
+    rng = random.Random(8)
+    rows = [(i, None if i == 3 else [rng.choice("abcd") for _ in range(rng.randint(0, 6))], [] if i == 4 else [rng.choice("UVWXYZ") for _ in range(rng.randint(0, 6))]) for i in range(120)]
+    b = spark.createDataFrame(rows, "sent_id long, src array<string>, tgt array<string>")
+    links, table = lexical_em.word_links(b), None
+    for _ in range(3):
+        table = lexical_em.em_round(links, table).localCheckpoint()
+    want = {(r["src"], r["tgt"]): r["t"] for r in table.collect()}
+    for most in (lexical_em.BROADCAST_TABLE, 5):  # looked up, and joined
+        got = {(r["src"], r["tgt"]): r["t"] for r in lexical_em.lexical_em(b, 3, most).collect()}
+        assert got.keys() == want.keys() and all(abs(got[k] - want[k]) < 1e-9 for k in want)
+
+
+def test_no_links_are_written_for_a_small_table(spark, monkeypatch):
+    from termgrain.operators import lexical_em
+
+    monkeypatch.setattr(lexical_em, "word_links", lambda *_: 1 / 0)
+    b = spark.createDataFrame([(1, ["a", "b"], ["A", "B"]), (2, ["a"], ["A"])], "sent_id long, src array<string>, tgt array<string>")
+    assert lexical_em.lexical_em(b, 2).count() == 6
