@@ -37,34 +37,53 @@ def _select_in_word(word: np.ndarray, rank: np.ndarray) -> np.ndarray:
 
 
 class EliasFano:
-    """arrays: [n, low bits], high words, ones before each word, then the low byte planes."""
+    """arrays: [n, low bits], high words, ones and zeros before each word, then the low byte planes.
+
+    All of them are used where they lie, in a mapped file: an opened sequence has no memory of its own."""
 
     def __init__(self, arrays: list[np.ndarray]):
         self.n, self.low_bits = arrays[0].tolist()
-        self.words, self.ones = arrays[1], arrays[2]
-        self.planes = arrays[3:]
-        self.zeros = np.arange(len(self.words), dtype=np.int64) * 64 - self.ones
+        self.words, self.ones, self.zeros = arrays[1:4]
+        self.planes = arrays[4:]
         self.high_end = int(self.zeros[-1]) + 64 - int(np.bitwise_count(self.words[-1])) if len(self.words) else 0
 
     @staticmethod
     def arrays_of(values: np.ndarray) -> list[np.ndarray]:
         """``values``: non-decreasing non-negative integers."""
-        values = values.astype(_U)
-        n = len(values)
-        ratio = (int(values[-1]) + 1) // n if n else 1
+        return EliasFano.arrays_from([values], len(values), int(values[-1]) if len(values) else 0)
+
+    @staticmethod
+    def arrays_from(chunks, n: int, last: int) -> list[np.ndarray]:
+        """``chunks`` of one non-decreasing sequence of n non-negative integers up to ``last``; each is packed on its own, so
+        that the sequence never lies unpacked in memory."""
+        ratio = (last + 1) // n if n else 1
         low_bits = min(56, max(0, ratio.bit_length() - 1))  # about two values to each high part
-        high = (values >> _U(low_bits)).astype(np.int64)
-        size = (int(high[-1]) + n) // 64 + 1 if n else 1
-        bits = np.zeros(size * 64, dtype=np.uint8)
-        bits[high + np.arange(n)] = 1
-        words = np.packbits(bits, bitorder="little").view(_U)
+        size = ((last >> low_bits) + n) // 64 + 1 if n else 1
+        words = np.zeros(size, dtype=_U)
+        planes = [np.empty(n, dtype=np.uint8) for _ in range(-(-low_bits // 8))]
+        at = 0
+        for values in chunks:
+            if not len(values):
+                continue
+            values = values.astype(_U)
+            to = at + len(values)
+            place = (values >> _U(low_bits)).astype(np.int64) + np.arange(at, to)
+            begin, end = int(place[0]) >> 6, (int(place[-1]) >> 6) + 1
+            bits = np.zeros((end - begin) * 64, dtype=np.uint8)
+            bits[place - 64 * begin] = 1
+            words[begin:end] |= np.packbits(bits, bitorder="little").view(_U)
+            low = values & _U((1 << low_bits) - 1)
+            for k, plane in enumerate(planes):
+                plane[at:to] = (low >> _U(8 * k)) & _U(255)
+            at = to
         ones = np.concatenate([[0], np.cumsum(np.bitwise_count(words), dtype=np.int64)[:-1]])
-        low = values & _U((1 << low_bits) - 1)
-        return [np.array([n, low_bits], dtype=np.int64), words, ones, *(((low >> _U(8 * k)) & _U(255)).astype(np.uint8) for k in range(-(-low_bits // 8)))]
+        zeros = np.arange(size, dtype=np.int64) * 64 - ones
+        kind = np.uint32 if size < 1 << 26 else np.int64
+        return [np.array([n, low_bits], dtype=np.int64), words, ones.astype(kind), zeros.astype(kind), *planes]
 
     @staticmethod
     def parts(low_bits: int) -> int:
-        return 3 + -(-low_bits // 8)
+        return 4 + -(-low_bits // 8)
 
     def _low(self, i: np.ndarray) -> np.ndarray:
         out = np.zeros(len(i), dtype=np.int64)
@@ -73,7 +92,7 @@ class EliasFano:
         return out
 
     def _select(self, before: np.ndarray, k: np.ndarray, flip: bool) -> np.ndarray:
-        word = np.searchsorted(before, k, "right") - 1
+        word = np.searchsorted(before, k.astype(before.dtype), "right") - 1
         x = self.words[word]
         return word * 64 + _select_in_word(~x if flip else x, k - before[word])
 

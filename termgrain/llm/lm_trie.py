@@ -11,7 +11,8 @@ as one Elias-Fano sequence, offset by context so that the whole level is monoton
 Elias-Fano, say where each context's successors begin.  A query searches its successor only between two
 pointers.  On level 3 a successor's id is its place among the successors of the middle word, which is far
 smaller than its word id.  Probabilities and back-off weights are logarithms in one byte.  Every level is
-cut by ranges of contexts into files in the shared folder, which scoring tasks map into memory.
+cut by ranges of contexts into files in the shared folder, which scoring tasks map into memory.  A reducer takes
+one shard at a time, yet packs up to sixteen neighbours into one file, since a block asks every file.
 
 Smoothing is absolute discounting: an entry has (count - d) / count of context, with d = n1 / (n1 + 2 n2)
 from the numbers of pairs seen once and twice; what remains in a context is spread as the lower order
@@ -26,6 +27,7 @@ an empty training part scores every token alike (N = V = 0); other columns are i
 from __future__ import annotations
 
 from dataclasses import dataclass
+from itertools import groupby
 
 import numpy as np
 import pyarrow as pa
@@ -109,7 +111,7 @@ class Trie:
 
     path: str
     shards: int
-    base: np.ndarray  # first word id of every shard of level 1
+    base: np.ndarray  # first word id of every file of level 1
     n_types: int = 0
     n_tokens: int = 0
     n_docs: int = 0
@@ -117,13 +119,28 @@ class Trie:
     base2: np.ndarray | None = None  # first entry index of every file of level 2
     least: int = 1
 
+    @property
+    def files(self) -> int:
+        """Files of a level; each holds as many neighbouring shards."""
+        return max(1, min(self.shards // 4, 32), self.shards // 16)
+
+    @property
+    def each(self) -> int:
+        return self.shards // self.files
+
     def range_of(self, i: np.ndarray, total: int) -> np.ndarray:
-        """The file of a context index; ranges of equal width."""
+        """The shard of a context index; ranges of equal width."""
         return (i * self.shards // max(total, 1)).astype(np.int64)
 
     def range_begin(self, shard: int, total: int) -> int:
         return -(-shard * max(total, 1) // self.shards)
 
+    def file_of(self, i: np.ndarray, total: int) -> np.ndarray:
+        return self.range_of(i, total) // self.each
+
+    def file_begin(self, file: int, total: int) -> int:
+        return self.range_begin(file * self.each, total)
+
     @property
     def contexts(self) -> int:
         return self.n_types + 1  # the start sign follows all words
@@ -149,16 +166,6 @@ class Level:
         self.successors = EliasFano(arrays[n : n + m])
         self.prob, self.weight = arrays[n + m], arrays[n + m + 1]
 
-    @staticmethod
-    def arrays_of(context: np.ndarray, n_contexts: int, successor: np.ndarray, prob: np.ndarray, weight: np.ndarray) -> list[np.ndarray]:
-        """``context`` (from 0, ascending) and ``successor`` (ascending in a context) of every entry."""
-        pointers = np.searchsorted(context, np.arange(n_contexts + 1))
-        last = np.zeros(n_contexts + 1, dtype=np.int64)
-        some = np.flatnonzero(np.diff(pointers))
-        last[some + 1] = successor[pointers[some + 1] - 1] + 1
-        offset = np.cumsum(last)
-        return [*EliasFano.arrays_of(pointers), *EliasFano.arrays_of(successor + offset[context]), to_code(prob), weight]
-
     def bounds(self, context: np.ndarray):
         """begin, end and the offset of the successors of each context."""
         begin, end = self.pointers.access(context), self.pointers.access(context + 1)
@@ -168,6 +175,68 @@ class Level:
         return begin, end, offset
 
 
+class LevelFile:
+    """What becomes a file of level 2 or 3, taken in shard by shard; entries are held in five bytes each until all are known."""
+
+    def __init__(self, trie: Trie, file: int, total: int):
+        self.edges = [trie.range_begin(s, total) for s in range(file * trie.each, (file + 1) * trie.each + 1)]
+        self.first = file * trie.each
+        self.sizes, self.successors, self.prob, self.weight = [], [], [], []
+
+    def add(self, shard: int, context: np.ndarray, successor: np.ndarray, prob: np.ndarray) -> None:
+        """``context`` (from the shard's first one, ascending) and ``successor`` (ascending in a context) of every entry."""
+        self._skip(shard)
+        n = self.edges[shard - self.first + 1] - self.edges[shard - self.first]
+        self.sizes.append(np.bincount(context, minlength=n).astype(np.uint32))
+        self.successors.append(successor.astype(np.uint32))
+        self.prob.append(to_code(prob))
+        self.weight.append(_left_over(context, n, prob))
+
+    def _skip(self, shard: int) -> None:
+        none = np.empty(0, dtype=np.int64)
+        while self.first + len(self.sizes) < shard:
+            self.add(self.first + len(self.sizes), none, none, none)
+
+    def _lasts(self):
+        """For each shard: the entries of every context, the ends of those, and the greatest successor plus one."""
+        for size, successor in zip(self.sizes, self.successors, strict=True):
+            end = np.cumsum(size, dtype=np.int64)
+            last = np.zeros(len(size), dtype=np.int64)
+            some = np.flatnonzero(size)
+            last[some] = successor[end[some] - 1].astype(np.int64) + 1
+            yield size, end, last
+
+    def _pointers(self):
+        at = 0
+        for size, end, _ in self._lasts():
+            yield at + end - size
+            at += int(end[-1]) if len(end) else 0
+        yield np.array([at])
+
+    def _values(self):
+        at = 0
+        for (size, _, last), successor in zip(self._lasts(), self.successors, strict=True):
+            yield successor + np.repeat(at + np.cumsum(last) - last, size)
+            at += int(last.sum())
+
+    def arrays(self) -> list[np.ndarray]:
+        self._skip(self.first + len(self.edges) - 1)
+        n = sum(map(len, self.successors))
+        greatest = max(0, sum(int(last.sum()) for *_, last in self._lasts()) - 1)
+        pointers = EliasFano.arrays_from(self._pointers(), self.edges[-1] - self.edges[0] + 1, n)
+        return [*pointers, *EliasFano.arrays_from(self._values(), n, greatest), np.concatenate(self.prob), np.concatenate(self.weight)]
+
+
+def _by_file(trie: Trie, df: DataFrame, function, schema: str) -> DataFrame:
+    """Applies function(file, its (shard, runs) one after another) -> record batches to every file."""
+
+    def run(batches):
+        for file, own in groupby(R.by_shard(batches), lambda x: x[0] // trie.each):
+            yield from function(file, own)
+
+    return R.dealt(df, trie.shards, trie.each).mapInArrow(run, schema)
+
+
 def _count_words(rows, data, offsets):
     w = K.words_of(data, offsets)
     return w, K.span_hashes(data, w.starts, w.ends, K.lower_ascii())
@@ -188,12 +257,15 @@ def _words_map(shards: int):
     return run
 
 
-def _words_reduce(path: str):
-    def run(shard, held):
-        key, count = R.merged(held)
-        key, count = _summed(key, count.astype(np.int64))
-        put_file(f"{path}/1-{shard:07d}", R.flat_pack([key, count]))
-        yield pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), pa.array([len(key)]), pa.array([int(count.sum())])], names=["shard", "n", "total"])
+def _words_reduce(trie: Trie):
+    def run(file, shards):
+        own = []
+        for _, held in shards:
+            key, count = R.merged(held)
+            own.append(_summed(key, count.astype(np.int64)))
+        key, count = R.merged(own)
+        put_file(f"{trie.path}/1-{file:07d}", R.flat_pack([key, count]))
+        yield pa.RecordBatch.from_arrays([pa.array([file], pa.int32()), pa.array([len(key)]), pa.array([int(count.sum())])], names=["file", "n", "total"])
 
     return run
 
@@ -201,7 +273,7 @@ def _words_reduce(path: str):
 def _lookup(trie: Trie, h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(id, count) of sorted distinct word hashes; -1 and 0 for unknown ones."""
     ids, counts = np.full(len(h), -1, dtype=np.int64), np.zeros(len(h), dtype=np.int64)
-    edges = R.cut(h, trie.shards)
+    edges = R.cut(h, trie.files)
     for s in np.flatnonzero(np.diff(edges)).tolist():
         got = _opened(f"{trie.path}/1-{s:07d}")
         if got is None:
@@ -261,17 +333,22 @@ def _pairs_map(trie: Trie):
 
 
 def _pairs_reduce(trie: Trie):
-    """Entries seen often enough go on to the file of their context; a last row (shard -1) has n1 and n2."""
+    """Entries seen often enough go on to the shard of their context; a last row (shard -1) has n1 and n2."""
 
     def run(batches):
-        once = twice = 0
-        for _, held in R.by_shard(batches):
-            key, count = _received(held)
-            once += int((count == 1).sum())
-            twice += int((count == 2).sum())
-            key, count = key[count >= trie.least], count[count >= trie.least]
-            yield from R.send_to(trie.range_of(_halves(key)[0], trie.contexts).astype(np.int32), [key, count.astype(np.uint32)])
-        yield R.rows([-1], [R.pack(np.array([once, twice], dtype=np.int64))])
+        seen = np.zeros(2, dtype=np.int64)
+
+        def entries():
+            for _, held in R.by_shard(batches):
+                key, count = _received(held)
+                seen[:] += (count == 1).sum(), (count == 2).sum()
+                yield [key[count >= trie.least], count[count >= trie.least].astype(np.uint32)]
+
+        for key, count in R.gathered(entries(), 1_000_000):
+            order = np.argsort(key)
+            key, count = key[order], count[order]
+            yield from R.send_to(trie.range_of(_halves(key)[0], trie.contexts).astype(np.int32), [key, count])
+        yield R.rows([-1], [R.pack(seen)])
 
     return run
 
@@ -279,7 +356,7 @@ def _pairs_reduce(trie: Trie):
 def _id_counts(trie: Trie, begin: int, end: int) -> np.ndarray:
     """Counts of the word ids begin..end-1 as contexts; the start sign has one for each text."""
     out = np.full(end - begin, max(trie.n_docs, 1), dtype=np.int64)
-    for s in range(max(0, int(np.searchsorted(trie.base, begin, "right")) - 1), trie.shards):
+    for s in range(max(0, int(np.searchsorted(trie.base, begin, "right")) - 1), trie.files):
         if trie.base[s] >= end:
             break
         got = _opened(f"{trie.path}/1-{s:07d}")
@@ -297,20 +374,20 @@ def _left_over(context: np.ndarray, n_contexts: int, prob: np.ndarray) -> np.nda
 
 
 def _level2(trie: Trie):
-    def run(shard, held):
-        if shard < 0:
-            return
-        key, count = R.merged(held)
-        order = np.argsort(key)
-        first, second = _halves(key[order])
-        count = count[order].astype(np.int64)
-        begin, end = trie.range_begin(shard, trie.contexts), trie.range_begin(shard + 1, trie.contexts)
-        total = _id_counts(trie, begin, end)
-        context = first - begin
-        prob = (count - trie.discount) / total[context]
-        put_file(f"{trie.path}/2-{shard:07d}", R.flat_pack(Level.arrays_of(context, end - begin, second, prob, _left_over(context, end - begin, prob))))
-        put_file(f"{trie.path}/c-{shard:07d}", [count.astype(np.int64).tobytes()])
-        yield pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), pa.array([len(key)])], names=["shard", "n"])
+    def run(file, shards):
+        level, counts = LevelFile(trie, file, trie.contexts), []
+        for shard, held in shards:
+            key, count = R.merged(held)
+            order = np.argsort(key)
+            first, second = _halves(key[order])
+            count = count[order]
+            begin, end = trie.range_begin(shard, trie.contexts), trie.range_begin(shard + 1, trie.contexts)
+            context = first - begin
+            level.add(shard, context, second, (count - trie.discount) / _id_counts(trie, begin, end)[context])
+            counts.append(count)
+        put_file(f"{trie.path}/2-{file:07d}", R.flat_pack(level.arrays()))
+        put_file(f"{trie.path}/c-{file:07d}", [c.tobytes() for c in counts])
+        yield pa.RecordBatch.from_arrays([pa.array([file], pa.int32()), pa.array([sum(map(len, counts))])], names=["file", "n"])
 
     return run
 
@@ -329,11 +406,11 @@ def _pair_entries(trie: Trie, context: np.ndarray, word: np.ndarray):
     probability, and back-off weight of the context (1 where it has no entries)."""
     index, place = np.full(len(word), -1, dtype=np.int64), np.zeros(len(word), dtype=np.int64)
     prob, weight = np.zeros(len(word)), np.ones(len(word))
-    for s, own in _ranges(trie.range_of(context, trie.contexts)):
+    for s, own in _ranges(trie.file_of(context, trie.contexts)):
         level = _opened(f"{trie.path}/2-{s:07d}")
         if level is None:
             continue
-        local = context[own] - trie.range_begin(s, trie.contexts)
+        local = context[own] - trie.file_begin(s, trie.contexts)
         distinct, which = _runs_of(local)
         begin, end, offset = (x[which] for x in level.bounds(distinct))
         at = level.successors.find(word[own] + offset, begin, end)
@@ -387,7 +464,7 @@ def _triples_map(trie: Trie):
             count = np.bincount(which, minlength=len(context))
             shard = trie.range_of(context, trie.n_pairs)
             begin = np.flatnonzero(np.concatenate([[True], shard[1:] != shard[:-1]]))
-            # inside a file contexts count from its first one
+            # inside a shard contexts count from its first one
             first = np.array([trie.range_begin(int(s), trie.n_pairs) for s in shard[begin]], dtype=np.int64)
             key = _key(context - np.repeat(first, np.diff(np.append(begin, len(shard)))), place)
             step = key.copy()
@@ -400,25 +477,27 @@ def _triples_map(trie: Trie):
 
 def _pair_counts(trie: Trie, begin: int, end: int) -> np.ndarray:
     out = np.ones(end - begin, dtype=np.int64)
-    for s in range(max(0, int(np.searchsorted(trie.base2, begin, "right")) - 1), trie.shards):
+    for s in range(max(0, int(np.searchsorted(trie.base2, begin, "right")) - 1), trie.files):
         if trie.base2[s] >= end:
             break
         a, b = max(begin, int(trie.base2[s])), min(end, int(trie.base2[s + 1]))
         if a < b:
-            got = np.frombuffer(map_file(f"{trie.path}/c-{s:07d}"), dtype=np.int64)
+            got = np.frombuffer(map_file(f"{trie.path}/c-{s:07d}"), dtype=np.uint32)
             out[a - begin : b - begin] = got[a - int(trie.base2[s]) : b - int(trie.base2[s])]
     return out
 
 
 def _level3(trie: Trie):
-    def run(shard, held):
-        key, count = _received(held)
-        key, count = key[count >= trie.least], count[count >= trie.least]
-        begin, end = trie.range_begin(shard, trie.n_pairs), trie.range_begin(shard + 1, trie.n_pairs)
-        context, place = _halves(key)
-        prob = (count - trie.discount) / np.maximum(_pair_counts(trie, begin, end)[context], count)
-        put_file(f"{trie.path}/3-{shard:07d}", R.flat_pack(Level.arrays_of(context, end - begin, place, prob, _left_over(context, end - begin, prob))))
-        yield pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), pa.array([len(key)])], names=["shard", "n"])
+    def run(file, shards):
+        level = LevelFile(trie, file, trie.n_pairs)
+        for shard, held in shards:
+            key, count = _received(held)
+            key, count = key[count >= trie.least], count[count >= trie.least]
+            begin, end = trie.range_begin(shard, trie.n_pairs), trie.range_begin(shard + 1, trie.n_pairs)
+            context, place = _halves(key)
+            level.add(shard, context, place, (count - trie.discount) / np.maximum(_pair_counts(trie, begin, end)[context], count))
+        put_file(f"{trie.path}/3-{file:07d}", R.flat_pack(level.arrays()))
+        yield pa.RecordBatch.from_arrays([pa.array([file], pa.int32()), pa.array([sum(map(len, level.successors))])], names=["file", "n"])
 
     return run
 
@@ -432,29 +511,28 @@ def build(docs: DataFrame, least: int = 1) -> Trie:
     texts = _texts(docs).select("text")
     shards = R.shard_count(docs, bytes_each=4 << 20, least=64)
     path = fresh_path(docs.sparkSession, "trie")
-    trie = Trie(path, shards, np.zeros(shards + 1, dtype=np.int64), least=least)
-    sizes = np.zeros((shards, 2), dtype=np.int64)
-    for r in R.reduced(texts.mapInArrow(_words_map(shards), R.RUN), shards, _words_reduce(path), "shard int, n long, total long").collect():
-        sizes[r["shard"]] = r["n"], r["total"]
-    trie.base[1:] = np.cumsum(sizes[:, 0])
+    trie = Trie(path, shards, np.zeros(1, dtype=np.int64), least=least)
+    sizes = np.zeros((trie.files, 2), dtype=np.int64)
+    for r in _by_file(trie, texts.mapInArrow(_words_map(shards), R.RUN), _words_reduce(trie), "file int, n long, total long").collect():
+        sizes[r["file"]] = r["n"], r["total"]
+    trie.base = np.concatenate([[0], np.cumsum(sizes[:, 0])])
     trie.n_types, trie.n_tokens = int(sizes[:, 0].sum()), int(sizes[:, 1].sum())
     if trie.n_types >= 1 << 32:
         raise ValueError("more than 2**32 distinct words")
     if trie.n_tokens:
         trie.n_docs = int(_lookup(trie, np.array([END]))[1][0])
     # pairs: counted by shard, then sent to the file of their context
-    counted = R.dealt(texts.mapInArrow(_pairs_map(trie), R.RUN), shards).mapInArrow(_pairs_reduce(trie), R.RUN)
+    counted = R.dealt(texts.mapInArrow(_pairs_map(trie), R.RUN), shards, trie.each).mapInArrow(_pairs_reduce(trie), R.RUN)
     counted = written(counted, "pair-counts")
     seen = [R.unpack(bytes(r["run"]))[0] for r in counted.where("shard = -1").select("run").collect()]
     once, twice = (int(sum(x[i] for x in seen)) for i in (0, 1))
     trie.discount = once / (once + 2 * twice) if once and twice else 0.5
-    trie.base2 = np.zeros(shards + 1, dtype=np.int64)
-    sizes = np.zeros(shards, dtype=np.int64)
-    for r in R.reduced(counted.where("shard >= 0"), shards, _level2(trie), "shard int, n long").collect():
-        sizes[r["shard"]] = r["n"]
-    trie.base2[1:] = np.cumsum(sizes)
+    sizes = np.zeros(trie.files, dtype=np.int64)
+    for r in _by_file(trie, counted.where("shard >= 0"), _level2(trie), "file int, n long").collect():
+        sizes[r["file"]] = r["n"]
+    trie.base2 = np.concatenate([[0], np.cumsum(sizes)])
     if trie.n_pairs:
-        R.reduced(texts.mapInArrow(_triples_map(trie), R.RUN), shards, _level3(trie), "shard int, n long").agg(F.sum("n")).collect()
+        _by_file(trie, texts.mapInArrow(_triples_map(trie), R.RUN), _level3(trie), "file int, n long").agg(F.sum("n")).collect()
     return trie
 
 
@@ -473,11 +551,11 @@ def _block_scores(trie: Trie, rows, data, offsets):
         place = np.where(index[at] >= 0, p.place[p.which[at]], 0xFFFFFFFF)
         c, s, which = _distinct_pairs(context[at], place)
         found, weight = np.zeros(len(c)), np.ones(len(c))
-        for shard, own in _ranges(trie.range_of(c, trie.n_pairs)):
+        for shard, own in _ranges(trie.file_of(c, trie.n_pairs)):
             level = _opened(f"{trie.path}/3-{shard:07d}")
             if level is None:
                 continue
-            local = c[own] - trie.range_begin(shard, trie.n_pairs)
+            local = c[own] - trie.file_begin(shard, trie.n_pairs)
             distinct, of = _runs_of(local)
             begin, end, offset = (x[of] for x in level.bounds(distinct))
             entry = level.successors.find(s[own] + offset, begin, end)

@@ -129,9 +129,11 @@ def gathered(batches: Iterator[list[np.ndarray]], limit: int) -> Iterator[list[n
         yield [np.concatenate(x) for x in zip(*held, strict=True)]
 
 
-def dealt(df: DataFrame, shards: int) -> DataFrame:
-    """Rows of one shard in one partition, next to each other; four shards a partition.  Shard numbers may run on
-    beyond ``shards`` for records of another kind."""
+def dealt(df: DataFrame, shards: int, neighbours: int = 0) -> DataFrame:
+    """Rows of one shard in one partition, next to each other; four shards a partition, or as many ``neighbours`` as are
+    asked for.  Without these, shard numbers may run on beyond ``shards`` for records of another kind."""
+    if neighbours:
+        return df.repartitionById(shards // neighbours, F.floor(F.col("shard") / neighbours).cast("int")).sortWithinPartitions("shard")
     n = max(1, shards // 4)
     return df.repartitionById(n, F.pmod("shard", F.lit(n)).cast("int")).sortWithinPartitions("shard")
 

@@ -76,8 +76,8 @@ def map_file(uri: str):
         return f.read_buffer()
 
 
-#: Bytes of opened files that a worker keeps: those it read, and those it only mapped.
-_KEPT_READ, _KEPT_MAPPED = 256 << 20, 4 << 30
+#: Bytes of opened files that a worker keeps: those it read, and those it only mapped, which take addresses but no memory.
+_KEPT_READ, _KEPT_MAPPED = 256 << 20, 64 << 30
 
 
 def cached_file(uri: str, parse):
