@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from ..functions.text import md5_number
 from ..sources.store import mapped_folder, materialize, written
-from .vectors import draw_pairs, pair_groups, store_sentences
+from .vectors import draw_groups, draw_pairs, pair_groups, store_sentences
 
 BUCKETS = 64
 LARGEST = 1000
@@ -126,6 +126,33 @@ def count_pairs(groups: DataFrame, max_tokens: int = 1) -> DataFrame:
     return small.select(F.array_join("src", " ").alias("src"), F.array_join("tgt", " ").alias("tgt"), "size").groupBy("src", "tgt").agg(F.sum("size").alias("c"))
 
 
+def _mapped(dense: DataFrame, mapped_bytes: int, ordered: bool = False) -> tuple[list[str], DataFrame | None]:
+    """(files of the sentences, names (h, token) of their words); no names where the sentences can't be mapped or two words
+    share a number."""
+    folder = mapped_folder(dense.sparkSession)
+    if not folder or 8 * (dense.agg(F.sum(F.size("src") + F.size("tgt"))).first()[0] or 0) > mapped_bytes:
+        return [], None
+    told = written(dense.select("idx", "src", "tgt").mapInArrow(store_sentences(folder, ordered), "file string, h long, token string"))
+    names = materialize(told.where("h is not null").groupBy("h").agg(F.min("token").alias("token"), F.max("token").alias("other")))
+    if names.where("token <> other").limit(1).count():
+        return [], None
+    return sorted(r["file"] for r in told.where("file is not null").select("file").collect()), names
+
+
+def ngram_counts(plan: DataFrame, dense: DataFrame, sentences: int, max_tokens: int, seed: str = "7", mapped_bytes: int = MAPPED_BYTES) -> DataFrame:
+    """``count_pairs`` of the ``contiguous_groups`` of all draws.  As in ``pair_counts``, up to ``mapped_bytes`` a draw's sentences
+    are looked up and its groups are tested in one task; beyond, all is joined."""
+    files, names = _mapped(dense, mapped_bytes, ordered=True)
+    if names is None:
+        members = draw_members(plan, sentences, seed)
+        return count_pairs(contiguous_groups(perfect_groups(members, dense), members, dense, max_tokens), max_tokens)
+    groups = plan.select("draw", "size").mapInArrow(draw_groups(files, sentences, seed, max_tokens), "src array<long>, tgt array<long>, size long")
+    counts = groups.groupBy("src", "tgt").agg(F.sum("size").alias("c"))
+    each = counts.select("src", "tgt", "c", F.posexplode(F.concat("src", "tgt")).alias("pos", "h")).join(names, "h")
+    words = each.groupBy("src", "tgt", "c").agg(F.transform(F.sort_array(F.collect_list(F.struct("pos", "token"))), lambda w: w["token"]).alias("w"))
+    return words.select(F.array_join(F.slice("w", 1, F.size("src")), " ").alias("src"), F.array_join(F.slice("w", F.size("src") + 1, F.size("tgt")), " ").alias("tgt"), "c").groupBy("src", "tgt").agg(F.sum("c").alias("c"))
+
+
 def pair_counts(plan: DataFrame, dense: DataFrame, sentences: int, seed: str = "7", mapped_bytes: int = MAPPED_BYTES) -> DataFrame:
     """``count_pairs`` of the ``perfect_groups`` of all draws, one token a side; ``dense`` (idx, src, tgt).
 
@@ -134,13 +161,9 @@ def pair_counts(plan: DataFrame, dense: DataFrame, sentences: int, seed: str = "
     in mapped files, and no sentence is exchanged; beyond, they are joined.  Memory follows the largest draw."""
     name = lambda side: names.select(F.col("h").alias(side), F.col("token").alias(f"_{side}"))
     named = lambda groups: groups.groupBy("src", "tgt").agg(F.sum("size").alias("c")).join(name("src"), "src").join(name("tgt"), "tgt").select(F.col("_src").alias("src"), F.col("_tgt").alias("tgt"), "c")
-    folder = mapped_folder(dense.sparkSession)
-    if folder and 8 * (dense.agg(F.sum(F.size("src") + F.size("tgt"))).first()[0] or 0) <= mapped_bytes:
-        told = written(dense.select("idx", "src", "tgt").mapInArrow(store_sentences(folder), "file string, h long, token string"))
-        names = materialize(told.where("h is not null").groupBy("h").agg(F.min("token").alias("token"), F.max("token").alias("other")))
-        if not names.where("token <> other").limit(1).count():
-            files = sorted(r["file"] for r in told.where("file is not null").select("file").collect())
-            return named(plan.select("draw", "size").mapInArrow(draw_pairs(files, sentences, seed), "src long, tgt long, size long"))
+    files, names = _mapped(dense, mapped_bytes)
+    if names is not None:
+        return named(plan.select("draw", "size").mapInArrow(draw_pairs(files, sentences, seed), "src long, tgt long, size long"))
     tokens = dense.select(F.explode(F.array_distinct(F.concat("src", "tgt"))).alias("token")).distinct()
     names = materialize(tokens.groupBy(F.xxhash64("token").alias("h")).agg(F.min("token").alias("token"), F.count("*").alias("n")))
     if names.where("n > 1").limit(1).count():
@@ -176,9 +199,7 @@ def align(bitext: DataFrame, draws: int | None = None, seed: str = "7", largest:
     plan = draw_plan(bitext.sparkSession, n, draws, seed, largest)
     if max_tokens == 1:
         return pair_counts(plan, dense, n, seed)
-    members = draw_members(plan, n, seed)
-    groups = perfect_groups(members, dense)
-    return count_pairs(contiguous_groups(groups, members, dense, max_tokens), max_tokens)
+    return ngram_counts(plan, dense, n, max_tokens, seed)
 
 
 def align_until(bitext: DataFrame, batch: int, min_new_rate: float, most_batches: int, written, seed: str = "7", largest: int = LARGEST) -> tuple[DataFrame, list[int]]:

@@ -1,6 +1,7 @@
 """Worked examples and invariants of the methods."""
 
 import math
+import random
 
 import pytest
 from pyspark.sql import functions as F
@@ -223,6 +224,19 @@ def test_groups_of_several_tokens_are_contiguous_and_ordered(spark):
     assert got == {("z a q", "Y X"), ("b m c", "B C")}
 
 
+def test_groups_tested_in_batches_are_those_of_joins(spark):
+    rng = random.Random(4)
+    phrases = [["a", "b"], ["c", "d", "e"], ["f"], ["g", "h"], ["h", "g"], ["i", "i"], [None], ["j", None, "k"]]
+    side = lambda: [w for _ in range(rng.randint(0, 4)) for w in rng.choice(phrases)]
+    rows = [(i, side(), [w and w.upper() for w in side()]) for i in range(60)] + [(60, ["x", "y"], ["z"]), (61, [], ["z"])]
+    dense = spark.createDataFrame(rows, "idx long, src array<string>, tgt array<string>")
+    plan = sampling_align.draw_plan(spark, len(rows), 150)
+    counts = lambda most: sorted(map(tuple, sampling_align.ngram_counts(plan, dense, len(rows), 3, mapped_bytes=most).collect()))
+    got = counts(1 << 20)
+    assert got == counts(0) and any(" " in s for s, _, _ in got) and any(" " in t for _, t, _ in got)
+
+
+
 def test_aligning_stops_when_draws_bring_nothing_new(spark):
     from termgrain.sources.store import materialize
 
