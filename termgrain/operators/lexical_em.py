@@ -5,12 +5,17 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..sources.store import materialize, written
-from .vectors import expected_links, link_index
+from ..sources.store import mapped_folder, materialize, written
+from .vectors import expected_links, link_index, store_links
 
 EMPTY = "<none>"
-#: A table of at most this many rows is sent to all tasks, and no links are written; beyond, written links are joined to it.
+#: A table of at most this many rows is sent to all tasks, and no links are written.
 BROADCAST_TABLE = 300_000
+#: Beyond, up to this many, tasks look links up in mapped files of the shared folder (16 bytes a row); beyond, or where the store
+#: has no local paths, written links are joined to the table.
+MAPPED_TABLE = 1_000_000_000
+#: Rows of such a file.
+_FILE_ROWS = 1_000_000
 
 
 def word_links(bitext: DataFrame) -> DataFrame:
@@ -32,22 +37,67 @@ def _shares(counts: DataFrame) -> DataFrame:
     return counts.join(total, "src").select("src", "tgt", (F.col("c") / F.col("total")).alias("t"))
 
 
-def lexical_em(bitext: DataFrame, rounds: int = 5, broadcast: int = BROADCAST_TABLE) -> DataFrame:
+def _numbered(corpus: DataFrame) -> tuple[DataFrame, DataFrame, int] | None:
+    """(the corpus with words as 64-bit hashes, names (h, token), the empty word's); None if two words share a hash."""
+    words = corpus.select(F.explode(F.array_distinct(F.concat("src", "tgt"))).alias("token")).where("token is not null").distinct()
+    words = words.unionByName(corpus.sparkSession.createDataFrame([(EMPTY,)], "token string")).distinct()
+    names = written(words.groupBy(F.xxhash64("token").alias("h")).agg(F.min("token").alias("token"), F.count("*").alias("n")))
+    if names.where("n > 1").limit(1).count():
+        return None
+    coded = lambda c: F.transform(c, lambda w: F.when(w.isNotNull(), F.xxhash64(w)))
+    empty = names.where(F.col("token") == EMPTY).first()["h"]
+    return written(corpus.select(coded("src").alias("src"), coded("tgt").alias("tgt"))), names.drop("n"), empty
+
+
+def _stored(table: DataFrame, folder: str, rows: int) -> tuple[str, int]:
+    """(folder, files) of the table's rows; each file is written by one task."""
+    files = 1
+    while files * _FILE_ROWS < rows:
+        files *= 2
+    known = table.where("src is not null and tgt is not null").select("src", "tgt", "t")
+    dealt = known.repartitionById(files, F.col("src").bitwiseXOR(F.col("tgt")).bitwiseAND(F.lit(files - 1)).cast("int"))
+    dealt.mapInArrow(store_links(folder, files), "n long").agg(F.sum("n")).collect()
+    return folder, files
+
+
+def _mapped_rounds(corpus: DataFrame, table: DataFrame, rounds: int, mapped: int) -> DataFrame | None:
+    """``rounds`` more after the table, whose words travel as numbers and are looked up in mapped files; None if that can't be."""
+    spark = corpus.sparkSession
+    coded = _numbered(corpus) if mapped_folder(spark) else None
+    if coded is None:
+        return None
+    corpus, names, empty = coded
+    table = table.select(F.xxhash64("src").alias("src"), F.when(F.col("tgt").isNotNull(), F.xxhash64("tgt")).alias("tgt"), "t")
+    for _ in range(rounds):
+        rows = table.count()
+        if rows > mapped:
+            return None
+        index = _stored(table, mapped_folder(spark), rows)
+        counts = corpus.mapInArrow(expected_links(index, empty), "src long, tgt long, c double")
+        table = written(_shares(counts.groupBy("src", "tgt").agg(F.sum("c").alias("c"))))
+    name = lambda side: names.select(F.col("h").alias(side), F.col("token").alias(f"_{side}"))
+    return table.join(name("src"), "src").join(name("tgt"), "tgt").select(F.col("_src").alias("src"), F.col("_tgt").alias("tgt"), "t")
+
+
+def lexical_em(bitext: DataFrame, rounds: int = 5, broadcast: int = BROADCAST_TABLE, mapped: int = MAPPED_TABLE) -> DataFrame:
     """(src, tgt, t) after the rounds; each round's table is written so that plans don't grow.
 
     A sentence's links are made and counted in its own row, by a table that all tasks hold while it has at most ``broadcast``
-    rows; a larger one is joined to written links."""
+    rows, and map up to ``mapped`` rows; a larger one is joined to written links."""
     spark = bitext.sparkSession
     corpus = written(bitext.select("sent_id", "src", "tgt"))
     table = links = None
-    for _ in range(rounds):
+    for done in range(rounds):
         if table is not None and table.limit(broadcast + 1).count() > broadcast:
+            found = _mapped_rounds(corpus, table, rounds - done, mapped) if links is None and mapped else None
+            if found is not None:
+                return found
             links = materialize(word_links(corpus)) if links is None else links
             table = materialize(em_round(links, table))
             continue
         index = spark.sparkContext.broadcast(None if table is None else link_index(table.collect()))
         counts = corpus.select("src", "tgt").mapInArrow(expected_links(index, EMPTY), "src string, tgt string, c double")
-        table = materialize(_shares(counts.groupBy("src", "tgt").agg(F.sum("c").alias("c"))))
+        table = written(_shares(counts.groupBy("src", "tgt").agg(F.sum("c").alias("c"))))
     return table
 
 

@@ -237,6 +237,20 @@ def test_groups_tested_in_batches_are_those_of_joins(spark):
 
 
 
+def test_lexical_em_by_mapped_tables_is_that_of_joins(spark, monkeypatch):
+    rng = random.Random(9)
+    rows = [(i, [rng.choice("abcdefgh") for _ in range(rng.randint(0, 6))], [rng.choice("ABCDEF") for _ in range(rng.randint(0, 6))]) for i in range(300)]
+    rows.append((300, ["a", None], ["A", None]))
+    b = spark.createDataFrame(rows, "sent_id long, src array<string>, tgt array<string>")
+    table = lambda **k: {(r["src"], r["tgt"]): r["t"] for r in lexical_em.lexical_em(b, 3, broadcast=0, **k).collect() if r["src"] and r["tgt"]}
+    joined = table(mapped=0)
+    monkeypatch.setattr(lexical_em, "_FILE_ROWS", 20)
+    monkeypatch.setattr(lexical_em, "word_links", None)  # no links are written
+    got = table()
+    assert got.keys() == joined.keys() and len(got) > 50
+    assert all(got[k] == pytest.approx(joined[k], abs=1e-9) for k in got)
+
+
 def test_aligning_stops_when_draws_bring_nothing_new(spark):
     from termgrain.sources.store import materialize
 
