@@ -8,6 +8,8 @@ from __future__ import annotations
 
 import math
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -20,14 +22,16 @@ LARGEST = 1000
 #: Slots of all draws together for each sentence, where the number of draws follows the corpus; about exp(-10) of
 #: the sentences are then never drawn.
 PER_SENTENCE = 10.0
+#: Sizes whose weights are held at once where no size is left out.
+SIZES_AT_ONCE = 1 << 16
 #: Bytes of a coded corpus (8 a token) that draws look their sentences up in, in mapped files of the shared folder; beyond, sentences
 #: are joined to the draws.
 MAPPED_BYTES = 16 << 30
 
 
 def size_weights(sentences: int, largest: int = LARGEST) -> list[float]:
-    """Cumulative weights of the draw sizes 1, 2, ...; small draws far more often.  The sizes beyond ``largest``,
-    together under a thousandth, count as ``largest``."""
+    """Cumulative weights of the draw sizes 1, 2, ... ``largest``; small draws far more often.  The sizes beyond, together
+    under a thousandth, are left out; ``size_blocks`` has them all."""
     top = max(1, min(largest, sentences - 1))
     raw = [-1.0 / (k * math.log1p(-k / sentences)) if k < sentences else 1.0 for k in range(1, top + 1)]
     total, at, out = sum(raw), 0.0, []
@@ -37,10 +41,29 @@ def size_weights(sentences: int, largest: int = LARGEST) -> list[float]:
     return out
 
 
-def draws_for(sentences: int, per_sentence: float = PER_SENTENCE, largest: int = LARGEST) -> int:
-    """How many draws hold ``per_sentence`` slots for each sentence in expectation."""
-    cumulative = size_weights(sentences, largest)
-    mean = 1.0 + sum(1.0 - c for c in cumulative)
+def _sums(sentences: int, block: int, before: float) -> np.ndarray:
+    """Sums of the weights of all sizes up to each of a block's sizes; ``before`` is that of the blocks before."""
+    k = np.arange(1 + block * SIZES_AT_ONCE, 1 + min(max(1, sentences - 1), (block + 1) * SIZES_AT_ONCE), dtype=np.float64)
+    w = -1.0 / (k * np.log1p(-k / sentences)) if sentences > 1 else np.ones(1)
+    return np.cumsum(np.concatenate([[before], w]))[1:]
+
+
+def size_blocks(sentences: int) -> tuple[np.ndarray, float]:
+    """(the sums of weights before each block of sizes, and of all; the mean size) of every draw size from 1 to one less than
+    the sentences.  One block is held at a time, so memory doesn't follow the corpus."""
+    ends = [0.0]
+    for block in range(-(-max(1, sentences - 1) // SIZES_AT_ONCE)):
+        ends.append(float(_sums(sentences, block, ends[-1])[-1]))
+    beyond = sum(float((1.0 - np.round(_sums(sentences, block, before) / ends[-1], 12)).sum()) for block, before in enumerate(ends[:-1]))
+    return np.array(ends), 1.0 + beyond
+
+
+def draws_for(sentences: int, per_sentence: float = PER_SENTENCE, largest: int | None = LARGEST) -> int:
+    """How many draws hold ``per_sentence`` slots for each sentence in expectation; of all sizes without ``largest``."""
+    if largest is None:
+        mean = size_blocks(sentences)[1]
+    else:
+        mean = 1.0 + sum(1.0 - c for c in size_weights(sentences, largest))
     return max(1, math.ceil(per_sentence * sentences / mean))
 
 
@@ -53,14 +76,40 @@ def dense_ids(df: DataFrame) -> DataFrame:
     return df.join(F.broadcast(before), "_bucket").withColumn("idx", F.col("_offset") + F.row_number().over(order) - 1).drop("_bucket", "_offset")
 
 
-def draw_plan(spark, sentences: int, draws: int, seed: str = "7", largest: int = LARGEST, first: int = 0) -> DataFrame:
-    """(draw, size) for draws first .. first + draws - 1."""
-    cumulative = size_weights(sentences, largest)
+def draw_plan(spark, sentences: int, draws: int, seed: str = "7", largest: int | None = LARGEST, first: int = 0) -> DataFrame:
+    """(draw, size) for draws first .. first + draws - 1; of all sizes without ``largest``."""
     u = md5_number(F.concat(F.lit(seed + "|"), F.col("id").cast("string"), F.lit("|size"))) / F.lit(float(1 << 32))
     plan = spark.range(first, first + draws).select(F.col("id").alias("draw"), u.alias("u"))
+    if largest is None:
+        return plan.select("draw", _any_size(sentences)("u").alias("size"))
+    cumulative = size_weights(sentences, largest)
     return plan.select("draw", F.least(_position(cumulative, F.col("u")) + 1, F.lit(min(largest, max(1, sentences - 1)))).cast("long").alias("size"))
 
 
+def _any_size(sentences: int):
+    """The size, of all sizes, whose share of the weights a number from 0 to 1 falls in.  Its block is found first, and only the
+    blocks that are met are made again."""
+    ends, _ = size_blocks(sentences)
+    last = np.round(ends[1:] / ends[-1], 12)
+    known: dict = {}
+
+    @F.arrow_udf("long")
+    def size(u: pa.Array) -> pa.Array:
+        asked = u.to_numpy()
+        block = np.minimum(np.searchsorted(last, asked), len(last) - 1)
+        out = np.empty(len(asked), np.int64)
+        for b in np.unique(block).tolist():
+            if b not in known:
+                for other in [k for k in known if k]:  # small sizes are met in every batch
+                    del known[other]
+                known[b] = np.round(_sums(sentences, b, ends[b]) / ends[-1], 12)
+            own = block == b
+            out[own] = 1 + b * SIZES_AT_ONCE + np.minimum(np.searchsorted(known[b], asked[own]), len(known[b]) - 1)
+        return pa.array(out)
+
+    return size
+
+
 def _position(ascending: list[float], u: Column, plain: int = 8) -> Column:
     """How many of the ascending numbers lie below ``u``: the first few are asked in turn, since most draws are small,
     the others by halving steps."""

@@ -389,3 +389,22 @@ def test_no_links_are_written_for_a_small_table(spark, monkeypatch):
     monkeypatch.setattr(lexical_em, "word_links", lambda *_: 1 / 0)
     b = spark.createDataFrame([(1, ["a", "b"], ["A", "B"]), (2, ["a"], ["A"])], "sent_id long, src array<string>, tgt array<string>")
     assert lexical_em.lexical_em(b, 2).count() == 6
+
+
+def test_no_draw_size_is_left_out(spark, monkeypatch):
+    n, draws = 5000, 60_000
+    k = [-1 / (k * math.log1p(-k / n)) for k in range(1, n)]
+    total, at, weights = sum(k), 0.0, []
+    for w in k:
+        at += w / total
+        weights.append(round(at, 12))
+    monkeypatch.setattr(sampling_align, "SIZES_AT_ONCE", 700)  # several blocks
+    u = T.md5_number(F.concat(F.lit("7|"), F.col("id").cast("string"), F.lit("|size"))) / F.lit(float(1 << 32))
+    asked = {r["id"]: min(1 + sum(c < r["u"] for c in weights) if r["u"] > weights[30] else 1 + sum(c < r["u"] for c in weights[:31]), n - 1) for r in spark.range(draws).select("id", u.alias("u")).collect()}
+    assert max(asked.values()) > 2000
+    got = sampling_align.draw_plan(spark, n, draws, largest=None)
+    assert {r["draw"]: r["size"] for r in got.collect()} == asked
+    assert sampling_align.size_blocks(n)[1] == pytest.approx(1 + sum(1 - c for c in weights), rel=1e-9)
+    for few in (0, 1, 2):
+        assert {r["size"] for r in sampling_align.draw_plan(spark, few, 5, largest=None).collect()} == {1}
+        assert sampling_align.draws_for(few, largest=None) == sampling_align.draws_for(few)

@@ -62,3 +62,9 @@ def test_context_words_without_exchanged_sentences(spark, con, sf):
     same(spark, con, registry.QUERIES["q_context_rank"], registry.ORACLES["q_context_rank"], sf)
     plan = registry.QUERIES["q_context_rank"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
     assert "Generate" not in plan  # neighbours were exploded and joined for every window
+
+
+def test_plan_has_draws_of_every_size(spark, con, sf):
+    same(spark, con, registry.QUERIES["q_draw_plan"], registry.ORACLES["q_draw_plan"], sf)
+    assert "range(1, 1000 + 1)" not in registry.ORACLES["q_draw_plan"]
+    assert registry.QUERIES["q_draw_plan"](spark, sf).agg({"size": "max"}).first()[0] > 1000
