@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+import os
+
+import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..sources.store import mapped_folder, materialize, written
-from .vectors import expected_links, link_index, store_links
+from .vectors import column_counts, expected_links, link_index, store_columns, store_links
 
 EMPTY = "<none>"
 #: A table of at most this many rows is sent to all tasks, and no links are written.
@@ -16,6 +19,10 @@ BROADCAST_TABLE = 300_000
 MAPPED_TABLE = 1_000_000_000
 #: Rows of such a file.
 _FILE_ROWS = 1_000_000
+#: Distinct words up to which their numbers and totals pass the driver (8 bytes a word each).
+LISTED_WORDS = 10_000_000
+#: Target words of the text that a task weighs, about.
+_SHARE = 500_000
 
 
 def word_links(bitext: DataFrame) -> DataFrame:
@@ -79,6 +86,61 @@ def _mapped_rounds(corpus: DataFrame, table: DataFrame, rounds: int, mapped: int
     return table.join(name("src"), "src").join(name("tgt"), "tgt").select(F.col("_src").alias("src"), F.col("_tgt").alias("tgt"), "t")
 
 
+def listed_words(bitext: DataFrame, words: int = LISTED_WORDS) -> tuple[DataFrame, np.ndarray, int] | None:
+    """(names (h, token) of both sides' words, their numbers ascending, the empty word's place), of either direction; None if a
+    word or side is null, or words are too many or share a hash."""
+    null = F.col("src").isNull() | F.col("tgt").isNull() | F.exists(F.concat("src", "tgt"), lambda w: w.isNull())
+    if bitext.where(null).limit(1).count():
+        return None
+    tokens = bitext.select(F.explode(F.array_distinct(F.concat("src", "tgt"))).alias("token")).distinct()
+    tokens = tokens.unionByName(bitext.sparkSession.createDataFrame([(EMPTY,)], "token string")).distinct()
+    names = written(tokens.groupBy(F.xxhash64("token").alias("h")).agg(F.min("token").alias("token"), F.count("*").alias("n")))
+    if names.count() > words or names.where("n > 1").limit(1).count():
+        return None
+    numbers = np.sort(names.select("h").toArrow().column("h").to_numpy())
+    return names, numbers, int(np.searchsorted(numbers, names.where(F.col("token") == EMPTY).first()["h"]))
+
+
+def lexical_em_columns(bitext: DataFrame, rounds: int = 5, least: float = 0.0, listed: tuple | None = None) -> DataFrame:
+    """The rows (src, tgt, t) of ``lexical_em`` with t of ``least`` and more, for corpora of many different words.
+
+    A target word's counts follow from its own sentences and the totals of the source words, so that a task makes those of a
+    share of the target words from the first round on, and only totals, one number a source word and task, are exchanged: the
+    table, which may be larger than the corpus by far, is never stored.  A round makes those before again.  Where the store
+    has no local paths or there are no ``listed_words``: ``lexical_em``.
+
+    One task weighs all sentences of a target word, so the longest follows the most frequent word."""
+    spark = bitext.sparkSession
+    folder = mapped_folder(spark)
+    listed = (listed or listed_words(bitext)) if folder and rounds else None
+    size = bitext.agg(F.sum(F.size("tgt"))).first()[0] if listed else 0
+    if not size:
+        return lexical_em(bitext, rounds).where(F.col("t") >= least)
+    names, numbers, empty = listed
+    os.makedirs(folder)
+    numbers.tofile(f"{folder}/words")
+    totals: list[str] = []
+
+    def told(counts: DataFrame) -> None:
+        """The next round's totals, as a file that tasks map."""
+        sums, rows = np.zeros(len(numbers)), counts.groupBy("id").agg(F.sum("c").alias("c")).toArrow()
+        np.add.at(sums, rows.column("id").to_numpy(), rows.column("c").to_numpy())
+        totals.append(f"{folder}/totals-{len(totals)}")
+        sums.tofile(totals[-1])
+
+    coded = lambda c: F.transform(c, lambda w: F.xxhash64(w))
+    stored = written(bitext.select(coded("src").alias("src"), coded("tgt").alias("tgt")).mapInArrow(store_columns(folder), "file string, id long, c double"))
+    files = sorted(r["file"] for r in stored.where("file is not null").select("file").collect())
+    told(stored.where("file is null").select(F.when(F.col("id") < 0, empty).otherwise(F.col("id")).alias("id"), "c"))
+    shares = max(2 * spark.sparkContext.defaultParallelism, -(-size // _SHARE))
+    made = spark.range(0, shares, 1, shares)
+    for _ in range(rounds - 1):
+        told(made.mapInArrow(column_counts(files, folder, totals[:], shares, empty), "id long, c double"))
+    table = made.mapInArrow(column_counts(files, folder, totals, shares, empty, least), "src long, tgt long, t double")
+    name = lambda side: names.select(F.col("h").alias(side), F.col("token").alias(f"_{side}"))
+    return table.join(name("src"), "src").join(name("tgt"), "tgt").select(F.col("_src").alias("src"), F.col("_tgt").alias("tgt"), "t")
+
+
 def lexical_em(bitext: DataFrame, rounds: int = 5, broadcast: int = BROADCAST_TABLE, mapped: int = MAPPED_TABLE) -> DataFrame:
     """(src, tgt, t) after the rounds; each round's table is written so that plans don't grow.
 

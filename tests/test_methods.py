@@ -408,3 +408,36 @@ def test_no_draw_size_is_left_out(spark, monkeypatch):
     for few in (0, 1, 2):
         assert {r["size"] for r in sampling_align.draw_plan(spark, few, 5, largest=None).collect()} == {1}
         assert sampling_align.draws_for(few, largest=None) == sampling_align.draws_for(few)
+
+
+def test_columns_of_target_words_equal_the_whole_table(spark, monkeypatch):
+    import random
+
+    from termgrain.operators import lexical_em, vectors
+
+    rng = random.Random(9)
+    word = lambda c: c + str(int(rng.paretovariate(0.6)) % 90)
+    rows = [(i, [word("s") for _ in range(rng.randint(0, 8))] + ["<none>"] * (i == 5), [word(rng.choice("st")) for _ in range(rng.randint(0, 8))]) for i in range(300)]
+    b = spark.createDataFrame(rows, "sent_id long, src array<string>, tgt array<string>").repartition(3)
+    plain = lambda t: {(r["src"], r["tgt"]): r["t"] for r in t.collect()}
+    made = vectors.column_counts
+    for rounds in (1, 2, 4):
+        want = plain(lexical_em.lexical_em(b, rounds))
+        for links in (1 << 20, 40):  # words' links together, and a word's sentences one after the other
+            monkeypatch.setattr(lexical_em, "column_counts", lambda *a, links=links: made(*a, links=links))
+            monkeypatch.setattr(vectors, "_FILE_WORDS", 500 if links == 40 else 1 << 22)
+            for least in (0.0, 0.2):
+                got = plain(lexical_em.lexical_em_columns(b, rounds, least))
+                assert all(abs(got.get(k, least) - t) < 1e-9 if t >= least else k not in got or t > least - 1e-9 for k, t in want.items()) and got.keys() <= want.keys()
+                assert least or len(got) == len(want)
+    with_null = b.unionByName(spark.createDataFrame([(900, ["s1", None], ["t1"]), (901, None, ["t2"]), (902, ["s2"], None)], b.schema))
+    assert plain(lexical_em.lexical_em_columns(with_null, 2)) == plain(lexical_em.lexical_em(with_null, 2))
+
+
+def test_no_table_of_pairs_is_stored(spark, sf, monkeypatch):
+    from termgrain.operators import lexical_em
+    from termgrain.plans import align_queries
+
+    monkeypatch.setattr(lexical_em, "lexical_em", lambda *_: 1 / 0)
+    got = {r["method"]: (r["pairs"], r["right_pairs"]) for r in align_queries.q_compare_aligners(spark, sf).collect()}
+    assert got == {"sampling": (9, 5), "lexical EM": (2, 2)}  # as with tables
