@@ -8,7 +8,7 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..sources.store import mapped_folder, materialize, written
+from ..sources.store import dropped, mapped_folder, materialize, written
 from .vectors import column_counts, expected_links, link_index, store_columns, store_links
 
 EMPTY = "<none>"
@@ -105,8 +105,8 @@ def lexical_em_columns(bitext: DataFrame, rounds: int = 5, least: float = 0.0, l
     """The rows (src, tgt, t) of ``lexical_em`` with t of ``least`` and more, for corpora of many different words.
 
     A target word's counts follow from its own sentences and the totals of the source words, so that a task makes those of a
-    share of the target words from the first round on, and only totals, one number a source word and task, are exchanged: the
-    table, which may be larger than the corpus by far, is never stored.  A round makes those before again.  Where the store
+    share of the target words from the first round on, and only totals, one number a source word and task, are exchanged: of the
+    table, which may be larger than the corpus by far, only the rows asked for are stored.  A round makes those before again.  Where the store
     has no local paths or there are no ``listed_words``: ``lexical_em``.
 
     One task weighs all sentences of a target word, so the longest follows the most frequent word."""
@@ -123,7 +123,9 @@ def lexical_em_columns(bitext: DataFrame, rounds: int = 5, least: float = 0.0, l
 
     def told(counts: DataFrame) -> None:
         """The next round's totals, as a file that tasks map."""
-        sums, rows = np.zeros(len(numbers)), counts.groupBy("id").agg(F.sum("c").alias("c")).toArrow()
+        own = written(counts.groupBy("id").agg(F.sum("c").alias("c")))  # its exchange goes
+        sums, rows = np.zeros(len(numbers)), own.toArrow()
+        dropped(spark, own)
         np.add.at(sums, rows.column("id").to_numpy(), rows.column("c").to_numpy())
         totals.append(f"{folder}/totals-{len(totals)}")
         sums.tofile(totals[-1])
@@ -136,7 +138,8 @@ def lexical_em_columns(bitext: DataFrame, rounds: int = 5, least: float = 0.0, l
     made = spark.range(0, shares, 1, shares)
     for _ in range(rounds - 1):
         told(made.mapInArrow(column_counts(files, folder, totals[:], shares, empty), "id long, c double"))
-    table = made.mapInArrow(column_counts(files, folder, totals, shares, empty, least), "src long, tgt long, t double")
+    table = written(made.mapInArrow(column_counts(files, folder, totals, shares, empty, least), "src long, tgt long, t double"))
+    dropped(spark, folder, stored)
     name = lambda side: names.select(F.col("h").alias(side), F.col("token").alias(f"_{side}"))
     return table.join(name("src"), "src").join(name("tgt"), "tgt").select(F.col("_src").alias("src"), F.col("_tgt").alias("tgt"), "t")
 

@@ -14,7 +14,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.text import md5_number
-from ..sources.store import mapped_folder, materialize, written
+from ..sources.store import dropped, mapped_folder, materialize, written
 from .vectors import draw_groups, draw_pairs, pair_groups, store_sentences
 
 BUCKETS = 64
@@ -182,10 +182,12 @@ def _mapped(dense: DataFrame, mapped_bytes: int, ordered: bool = False) -> tuple
     if not folder or 8 * (dense.agg(F.sum(F.size("src") + F.size("tgt"))).first()[0] or 0) > mapped_bytes:
         return [], None
     told = written(dense.select("idx", "src", "tgt").mapInArrow(store_sentences(folder, ordered), "file string, h long, token string"))
-    names = materialize(told.where("h is not null").groupBy("h").agg(F.min("token").alias("token"), F.max("token").alias("other")))
+    names = written(told.where("h is not null").groupBy("h").agg(F.min("token").alias("token"), F.max("token").alias("other")))
+    files = sorted(r["file"] for r in told.where("file is not null").select("file").collect())
+    dropped(dense.sparkSession, told)
     if names.where("token <> other").limit(1).count():
         return [], None
-    return sorted(r["file"] for r in told.where("file is not null").select("file").collect()), names
+    return files, names
 
 
 def ngram_counts(plan: DataFrame, dense: DataFrame, sentences: int, max_tokens: int, seed: str = "7", mapped_bytes: int = MAPPED_BYTES) -> DataFrame:
@@ -212,7 +214,9 @@ def pair_counts(plan: DataFrame, dense: DataFrame, sentences: int, seed: str = "
     named = lambda groups: groups.groupBy("src", "tgt").agg(F.sum("size").alias("c")).join(name("src"), "src").join(name("tgt"), "tgt").select(F.col("_src").alias("src"), F.col("_tgt").alias("tgt"), "c")
     files, names = _mapped(dense, mapped_bytes)
     if names is not None:
-        return named(plan.select("draw", "size").mapInArrow(draw_pairs(files, sentences, seed), "src long, tgt long, size long"))
+        counts = written(named(plan.select("draw", "size").mapInArrow(draw_pairs(files, sentences, seed), "src long, tgt long, size long")))
+        dropped(dense.sparkSession, *{f.rsplit("/", 1)[0] for f in files})
+        return counts
     tokens = dense.select(F.explode(F.array_distinct(F.concat("src", "tgt"))).alias("token")).distinct()
     names = materialize(tokens.groupBy(F.xxhash64("token").alias("h")).agg(F.min("token").alias("token"), F.count("*").alias("n")))
     if names.where("n > 1").limit(1).count():
@@ -246,9 +250,10 @@ def align(bitext: DataFrame, draws: int | None = None, seed: str = "7", largest:
     if draws is None:
         draws = draws_for(n, largest=largest)
     plan = draw_plan(bitext.sparkSession, n, draws, seed, largest)
-    if max_tokens == 1:
-        return pair_counts(plan, dense, n, seed)
-    return ngram_counts(plan, dense, n, max_tokens, seed)
+    counts = pair_counts(plan, dense, n, seed) if max_tokens == 1 else ngram_counts(plan, dense, n, max_tokens, seed)
+    if not set(dense.inputFiles()) & set(counts.inputFiles()):  # draws look their sentences up elsewhere
+        dropped(bitext.sparkSession, dense)
+    return counts
 
 
 def align_until(bitext: DataFrame, batch: int, min_new_rate: float, most_batches: int, written, seed: str = "7", largest: int = LARGEST) -> tuple[DataFrame, list[int]]:

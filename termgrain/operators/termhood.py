@@ -12,7 +12,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..sources.store import materialize, written
+from ..sources.store import dropped, materialize, written
 from .vectors import inner_terms, term_index, window_counts
 
 NOUN_PATTERN = "^[JN]+N$"
@@ -178,6 +178,7 @@ def top_terms(types: DataFrame, k: int) -> DataFrame:
         for lang in ends:
             able = able | (F.col("lang").eqNullSafe(F.lit(lang).cast("string")) & (F.col("bound") >= least.get(lang, float("-inf"))))
         out = scores(written(bound.where(able)))
+    dropped(types.sparkSession, types)
     return ranked(out).where(F.col("rank") <= k)
 
 

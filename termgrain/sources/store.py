@@ -8,6 +8,9 @@ from urllib.parse import urlparse
 
 from pyspark.sql import DataFrame
 
+#: While a table is written, its exchanges' files go when the table stands.
+_RELEASE = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
 
 def _named(spark) -> None:
     """Makes sure that the session has a folder for checkpoints."""
@@ -38,5 +41,18 @@ def written(df: DataFrame) -> DataFrame:
     spark = df.sparkSession
     _named(spark)
     path = f"{spark.sparkContext.getCheckpointDir()}/table-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    before = spark.conf.get(_RELEASE, None)
+    spark.conf.set(_RELEASE, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.unset(_RELEASE) if before is None else spark.conf.set(_RELEASE, before)
     return spark.read.schema(df.schema).parquet(path)
+
+
+def dropped(spark, *what: DataFrame | str) -> None:
+    """Deletes tables of ``written`` and folders of ``mapped_folder`` that no later step reads."""
+    for path in [p for w in what for p in ([w] if isinstance(w, str) else {f.rsplit("/", 1)[0] for f in w.inputFiles()})]:
+        if path.rsplit("/", 1)[-1].startswith(("table-", "files-")):
+            at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
